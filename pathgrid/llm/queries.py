@@ -7,10 +7,13 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathgrid.llm import flac, langid, merkle, packing, secrets
+from pathgrid.llm import flac, langid, merkle, packing, secrets, toxicity
 from pathgrid.runtime import ship, table
 
 
+TOXIC_FROM = 0.7
+
+
 def _id_remainder(n: int) -> F.Column:
     return F.crc32(F.col("doc_id").cast("string").cast("binary")) % n
 
@@ -52,8 +55,15 @@ def op6_merkle(spark: SparkSession, sf_dir: str) -> DataFrame:
     return merkle.fingerprint_edits(table(ship(spark), sf_dir, "documents"))
 
 
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = table(ship(spark), sf_dir, "documents"), table(spark, sf_dir, "labels")
+    held = F.coalesce(_id_remainder(3) == 1, F.lit(False))
+    scored = toxicity.score(docs.withColumn("doc_id", F.col("doc_id").cast("long")), toxicity.train(docs, labels, held))
+    return scored.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= TOXIC_FROM).cast("int").alias("predicted"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_packing, op2_secrets, op4_language, op5_flac, op6_merkle)}
+    return {f.__name__: f for f in (op1_packing, op2_secrets, op4_language, op5_flac, op6_merkle, op10_toxicity)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -123,3 +123,59 @@ def chunks(texts: list[str], limit: int = 4_000_000) -> list[tuple[int, int]]:
     if begin < len(texts):
         out.append((begin, len(texts)))
     return out
+
+
+class HashIndex:
+    """Numbers from 1 for 64-bit hashes, in an open-addressed table; whole arrays are looked up at once."""
+
+    def __init__(self, slots: int = 1 << 21, most: int = 1_000_000) -> None:
+        self.slots, self.most = slots, most
+        self.clear()
+
+    def clear(self) -> None:
+        self.keys, self.at, self.used = np.zeros(self.slots, _U), np.zeros(self.slots, np.int32), 0
+
+    def _place(self, h: np.ndarray) -> np.ndarray:
+        mask = _U(self.slots - 1)
+        slot = h & mask
+        todo = np.arange(len(h))
+        while len(todo):
+            there = self.keys[slot[todo]]
+            todo = todo[(there != h[todo]) & (there != 0)]
+            slot[todo] = (slot[todo] + _U(1)) & mask
+        return slot
+
+    def lookup(self, h: np.ndarray) -> np.ndarray:
+        """Number of each hash (none is 0), 0 for those not in the table."""
+        slot = self._place(h)
+        return np.where(self.keys[slot] == h, self.at[slot], 0)
+
+    def add(self, h: np.ndarray) -> np.ndarray:
+        """Numbers of distinct new hashes; the caller clears the table before it would overflow."""
+        number = self.used + 1 + np.arange(len(h), dtype=np.int32)
+        left = np.arange(len(h))
+        while len(left):
+            slot = self._place(h[left])
+            self.keys[slot], self.at[slot] = h[left], number[left]
+            left = left[self.keys[slot] != h[left]]
+        self.used += len(h)
+        return number
+
+
+def bounded_words(points: np.ndarray, start: np.ndarray, end: np.ndarray, left: int, right: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The words one after another, each between two marks: code points, and start and end of each with its marks."""
+    size = end - start + 2
+    stop = np.cumsum(size)
+    out = np.full(int(stop[-1]) if len(stop) else 0, right, np.uint32)
+    begin = stop - size
+    inner = np.repeat(start - begin - 1, end - start) + np.flatnonzero(_inner(len(out), begin, stop))
+    out[_inner(len(out), begin, stop)] = points[inner]
+    out[begin] = left
+    return out, begin, stop
+
+
+def _inner(n: int, begin: np.ndarray, stop: np.ndarray) -> np.ndarray:
+    mask = np.ones(n, bool)
+    mask[begin] = False
+    mask[stop - 1] = False
+    return mask
