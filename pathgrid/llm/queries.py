@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathgrid.llm import flac, langid, merkle, packing, secrets, toxicity
+from pathgrid.llm import flac, langid, merkle, neardup, packing, secrets, toxicity
 from pathgrid.runtime import ship, table
 
 
@@ -35,6 +35,10 @@ def op2_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", *counts[:3], F.sha2(secrets.joined("__base").cast("binary"), 256).alias("base_sha256"), secrets.joined().alias("spans"), counts[3])
 
 
+def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.near_duplicate_classes(table(ship(spark), sf_dir, "documents"))
+
+
 def op4_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(ship(spark), sf_dir, "documents")
     held = F.coalesce(_id_remainder(4) == 2, F.lit(False))
@@ -63,7 +67,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_packing, op2_secrets, op4_language, op5_flac, op6_merkle, op10_toxicity)}
+    return {f.__name__: f for f in (op1_packing, op2_secrets, op3_near_duplicates, op4_language, op5_flac, op6_merkle, op10_toxicity)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -107,7 +107,7 @@ def shingle_hashes(texts: list[str], size: int) -> tuple[np.ndarray, np.ndarray]
     short = count[doc[pick]]
     for k in range(size):
         here = np.minimum(pick + k, len(h) - 1)
-        part = mix(h[here] + _U(0x9E3779B97F4A7C15) * _U(k + 1))
+        part = mix(h[here] + _U((0x9E3779B97F4A7C15 * (k + 1)) & 0xFFFFFFFFFFFFFFFF))
         out += np.where(k < short, part, _U(0))
     return mix(out), doc[pick]
 
