@@ -3,14 +3,16 @@
 A text is the set of its runs of five words, weighted by sublinear term frequency and by inverse document
 frequency. Runs found in at most ``COMMON`` of all documents have full weight; more common ones less, down to
 a half. Each run draws once from its own hash (improved consistent weighted sampling), the least draw of each
-of 64 bins is the bin's sample, and bins that stay empty borrow from others by a fixed rule, so a text of any
-size costs one draw a run. Bands of four samples find candidates; the weighted Jaccard similarity of their
-texts decides. A pair also counts if its unweighted similarity reaches the threshold: a very large group of
+of 128 bins is the bin's sample, and bins that stay empty borrow from others by a fixed rule, so a text of any
+size costs one draw a run. Sixteen bands of four samples find candidates (a pair of similarity 0.8 is missed
+with probability 0.0002); the weighted Jaccard similarity of their texts decides. A pair also counts if its unweighted similarity reaches the threshold: a very large group of
 near copies makes its own runs common, and must not fall apart by that.
 
-Equal texts are one node. Within a bucket candidates are linked to leaders (rows not near an earlier leader),
-never all with all. Buckets are first worked off where their rows are, and only leaders are shuffled, so a
-group of any size sends at most a few rows from each task.
+Equal texts are one node. In a bucket of at most ``SMALL`` rows all rows are compared by four bits of each
+sample, and pairs that may be similar go on. In a larger one rows are linked to leaders: the row near most
+others leads, rows surely similar to it need no leader of their own, and so on, so links stay far below all
+pairs. Buckets are first worked off where their rows are and, if large, only leaders are shuffled, so a group
+of any size sends at most a few rows from each task.
 
 Defined results: null text counts as empty; texts without words are equal only to equal texts; a class id is
 the least doc_id of the class (null only if it has none).
@@ -30,10 +32,11 @@ from pathgrid.llm.words import _U, chunks, mix, shingle_hashes
 from pathgrid.runtime import checkpointed
 
 SIZE, THRESHOLD = 5, 0.8
-BINS, ROWS = 64, 4
-BANDS = BINS // ROWS
+BINS, BANDS, ROWS = 128, 16, 4
+SKETCH = BINS // 2  # bytes: four bits of each sample
 COMMON, LEAST_WEIGHT = 0.02, 0.5
-MARGIN = 0.22  # below the threshold, of a similarity estimated from 64 one-byte samples
+MAYBE, SURELY = THRESHOLD - 0.1, THRESHOLD + 0.07  # estimates have a standard deviation of 0.037
+SMALL = 32
 _LOW = _U((1 << 48) - 1)
 
 
@@ -149,34 +152,45 @@ def samples(texts: list[str], weights: Weights) -> tuple[np.ndarray, np.ndarray]
 
 
 def band_keys(sample: np.ndarray) -> np.ndarray:
-    parts = sample.reshape(len(sample), BANDS, ROWS)
+    parts = sample[:, : BANDS * ROWS].reshape(len(sample), BANDS, ROWS)
     key = np.zeros((len(sample), BANDS), _U)
     for i in range(ROWS):
         key = mix(key + parts[:, :, i] + _U(i + 1))
     return mix(key + np.arange(BANDS, dtype=_U) * _U(0x9E3779B97F4A7C15))
 
 
-def _near(sketch: np.ndarray, leader: int) -> np.ndarray:
-    """Rows whose estimated similarity to the leader's is not far below the threshold."""
-    equal = (sketch == sketch[leader]).sum(1) / BINS
-    return (equal - 1 / 256) / (1 - 1 / 256) >= THRESHOLD - MARGIN
+def pack_sketch(sample: np.ndarray) -> np.ndarray:
+    low = (sample & _U(15)).astype(np.uint8)
+    return low[:, 0::2] << 4 | low[:, 1::2]
 
 
-def link_to_leaders(sketch: np.ndarray) -> tuple[list[int], list[tuple[int, int]]]:
-    """Leaders of one bucket, and (leader, row) for every row near a leader."""
-    free = np.ones(len(sketch), bool)
+def _alike(sketch: np.ndarray, rows: np.ndarray) -> np.ndarray:
+    """Estimated similarity of the given rows (first axis) to all rows."""
+    equal = np.empty((len(rows), len(sketch)), np.float32)
+    for i, r in enumerate(rows.tolist()):
+        x = sketch ^ sketch[r]
+        equal[i] = (((x & 15) == 0).sum(1, dtype=np.int32) + ((x >> 4) == 0).sum(1, dtype=np.int32)) / BINS
+    return (equal - 1 / 16) / (1 - 1 / 16)
+
+
+def link_bucket(sketch: np.ndarray) -> tuple[list[int], list[tuple[int, int]]]:
+    """Rows of one bucket that go on to meet others, and pairs that may be similar."""
+    n = len(sketch)
+    if n <= SMALL:
+        i, j = np.nonzero(np.triu(_alike(sketch, np.arange(n)) >= MAYBE, 1))
+        return list(range(n)), list(zip(i.tolist(), j.tolist(), strict=True))
+    free = np.ones(n, bool)
     leaders, links = [], []
-    while True:
-        i = int(free.argmax())
-        if not free[i]:
-            return leaders, links
-        near = _near(sketch[i:], 0)
-        near[0] = False
-        rows = np.flatnonzero(near) + i
-        links += [(i, int(j)) for j in rows]
-        leaders.append(i)
-        free[i] = False
-        free[rows] = False
+    while free.any():
+        tried = np.flatnonzero(free)[: 16 if n < 1000 else 4]
+        alike = _alike(sketch, tried)
+        best = int(((alike >= SURELY) & free).sum(1).argmax())
+        leader = int(tried[best])
+        links += [(leader, int(j)) for j in np.flatnonzero(alike[best] >= MAYBE) if j != leader]
+        leaders.append(leader)
+        free &= alike[best] < SURELY
+        free[leader] = False
+    return leaders, links
 
 
 def candidates(docs: DataFrame, weights: Weights) -> DataFrame:
@@ -190,9 +204,9 @@ def candidates(docs: DataFrame, weights: Weights) -> DataFrame:
                 keys = batch.column(0).slice(a, b - a).filter(pa.array(has))
                 s = s[has]
                 bands = band_keys(s).astype("<u8").tobytes()
-                small = (s & _U(0xFF)).astype(np.uint8).tobytes()
+                small = pack_sketch(s).tobytes()
                 yield pa.RecordBatch.from_arrays(
-                    [keys, pa.FixedSizeBinaryArray.from_buffers(pa.binary(BINS), len(s), [None, pa.py_buffer(small)]).cast(pa.binary()), pa.FixedSizeBinaryArray.from_buffers(pa.binary(8 * BANDS), len(s), [None, pa.py_buffer(bands)]).cast(pa.binary())],
+                    [keys, pa.FixedSizeBinaryArray.from_buffers(pa.binary(SKETCH), len(s), [None, pa.py_buffer(small)]).cast(pa.binary()), pa.FixedSizeBinaryArray.from_buffers(pa.binary(8 * BANDS), len(s), [None, pa.py_buffer(bands)]).cast(pa.binary())],
                     ["__key", "sketch", "bands"],
                 )
 
@@ -204,7 +218,7 @@ def candidates(docs: DataFrame, weights: Weights) -> DataFrame:
             rows = pa.Table.from_batches(held)
             held.clear()
             keys = rows.column(0).to_pylist()
-            sketch = np.frombuffer(b"".join(rows.column(1).to_pylist()), np.uint8).reshape(-1, BINS)
+            sketch = np.frombuffer(b"".join(rows.column(1).to_pylist()), np.uint8).reshape(-1, SKETCH)
             bands = np.frombuffer(b"".join(rows.column(2).to_pylist()), "<u8").reshape(-1, BANDS)
             links: set[tuple[int, int]] = set()
             for j in range(BANDS):
@@ -215,7 +229,7 @@ def candidates(docs: DataFrame, weights: Weights) -> DataFrame:
                 lead = np.ones(len(key), bool)
                 for f, n in zip(first[size > 1].tolist(), size[size > 1].tolist(), strict=True):
                     own = order[f : f + n]
-                    leaders, pairs = link_to_leaders(sketch[own])
+                    leaders, pairs = link_bucket(sketch[own])
                     lead[f : f + n] = False
                     lead[[f + i for i in leaders]] = True
                     links.update((int(own[a]), int(own[b])) for a, b in pairs)
@@ -252,7 +266,7 @@ def candidates(docs: DataFrame, weights: Weights) -> DataFrame:
                 sketches = rows.column("sketch").to_pylist()
                 for f, n in zip(first[many].tolist(), size[many].tolist(), strict=True):
                     own = at[f : f + n].tolist()
-                    _, links = link_to_leaders(np.frombuffer(b"".join(sketches[i] for i in own), np.uint8).reshape(-1, BINS))
+                    _, links = link_bucket(np.frombuffer(b"".join(sketches[i] for i in own), np.uint8).reshape(-1, SKETCH))
                     out += [(a[own[i]], a[own[j]]) for i, j in links]
             out = list({(x, y) if x < y else (y, x) for x, y in out if x != y})
             return pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.binary()), pa.array([y for _, y in out], pa.binary())], ["a", "b"])
