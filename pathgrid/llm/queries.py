@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathgrid.llm import flac, langid, merkle, neardup, packing, secrets, toxicity
+from pathgrid.llm import flac, langid, licenses, merkle, mixing, neardup, packing, pii, secrets, toxicity
 from pathgrid.runtime import ship, table
 
 
@@ -59,16 +59,28 @@ def op6_merkle(spark: SparkSession, sf_dir: str) -> DataFrame:
     return merkle.fingerprint_edits(table(ship(spark), sf_dir, "documents"))
 
 
+def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix_sources(table(ship(spark), sf_dir, "documents"))
+
+
+def op8_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.pseudonymise(table(ship(spark), sf_dir, "documents"))
+
+
+def op9_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan_licenses(table(ship(spark), sf_dir, "documents"))
+
+
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = table(ship(spark), sf_dir, "documents"), table(spark, sf_dir, "labels")
     held = F.coalesce(_id_remainder(3) == 1, F.lit(False))
     scored = toxicity.score(docs.withColumn("doc_id", F.col("doc_id").cast("long")), toxicity.train(docs, labels, held))
-    return scored.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= TOXIC_FROM).cast("int").alias("predicted"))
+    return scored.select("doc_id", held.alias("held_out"), F.col("__score").alias("score"), (F.col("__score") >= TOXIC_FROM).cast("int").alias("predicted"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_packing, op2_secrets, op3_near_duplicates, op4_language, op5_flac, op6_merkle, op10_toxicity)}
+    return {f.__name__: f for f in (op1_packing, op2_secrets, op3_near_duplicates, op4_language, op5_flac, op6_merkle, op7_mixing, op8_pseudonyms, op9_licenses, op10_toxicity)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op7_mixing": mixing.SQL}

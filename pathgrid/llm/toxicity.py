@@ -261,9 +261,10 @@ def train(docs: DataFrame, labels: DataFrame, held_out: F.Column | None = None,
     return model
 
 
-def score(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """The kept columns and ``score`` of every row."""
-    own = docs.select(*[F.col(c) for c in keep], F.col("text").alias("__text"))
+def score(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
+    """The kept columns and ``__score`` of every row."""
+    names = [f"c{i}" for i in range(len(keep))]  # kept columns may have any name
+    own = docs.select(*[F.col(f"`{c}`").alias(n) for c, n in zip(keep, names, strict=True)], F.col(f"`{text}`").alias("text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memory = _Memory()
@@ -271,7 +272,8 @@ def score(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",)) ->
             texts = [t or "" for t in batch.column(len(keep)).to_pylist()]
             for a, b in chunks(texts, 1_000_000):
                 s = model.score(model.features(texts[a:b], memory))
-                yield pa.RecordBatch.from_arrays([*(batch.column(i).slice(a, b - a) for i in range(len(keep))), pa.array(s)], [*keep, "score"])
+                yield pa.RecordBatch.from_arrays([*(batch.column(i).slice(a, b - a) for i in range(len(keep))), pa.array(s)], [*names, "score"])
 
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in own.schema.fields[:-1])
-    return own.mapInArrow(run, f"{schema}, score double")
+    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in own.schema.fields[:-1])
+    scored = own.mapInArrow(run, f"{schema}, score double")
+    return scored.select(*[F.col(n).alias(c) for c, n in zip(keep, names, strict=True)], F.col("score").alias("__score"))
