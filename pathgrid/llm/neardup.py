@@ -9,10 +9,12 @@ with probability 0.0002); the weighted Jaccard similarity of their texts decides
 near copies makes its own runs common, and must not fall apart by that.
 
 Equal texts are one node. In a bucket of at most ``SMALL`` rows all rows are compared by four bits of each
-sample, and pairs that may be similar go on. In a larger one rows are linked to leaders: the row near most
-others leads, rows surely similar to it need no leader of their own, and so on, so links stay far below all
-pairs. Buckets are first worked off where their rows are and, if large, only leaders are shuffled, so a group
-of any size sends at most a few rows from each task.
+sample, and pairs that may be similar go on. In a larger one each row is paired with the ``NEAREST`` rows
+most like it, in each of its buckets, so pairs grow with the rows and not with their square, and a class
+holds together through its closest pairs. Buckets are first worked off where their rows are; of a large one
+only rows that no forwarded row surely resembles go on to meet those of other tasks, ``FORWARD`` at most from
+each 50,000 rows. So a link may be lost only in a bucket of over ``SMALL`` different texts, and only if it is
+the one tie between two parts of a class; tests and the README give the measured loss.
 
 Defined results: null text counts as empty; texts without words are equal only to equal texts; a class id is
 the least doc_id of the class (null only if it has none).
@@ -36,7 +38,7 @@ BINS, BANDS, ROWS = 128, 16, 4
 SKETCH = BINS // 2  # bytes: four bits of each sample
 COMMON, LEAST_WEIGHT = 0.02, 0.5
 MAYBE, SURELY = THRESHOLD - 0.1, THRESHOLD + 0.07  # estimates have a standard deviation of 0.037
-SMALL = 32
+SMALL, NEAREST, FORWARD, CHUNK = 32, 5, 256, 2048
 _LOW = _U((1 << 48) - 1)
 
 
@@ -98,7 +100,7 @@ def common_runs(docs: DataFrame, block: int = 500) -> Weights:
         left = counts >= max(2, n * COMMON / 2)
         yield pa.RecordBatch.from_arrays([pa.array(np.append(keys[left].astype(np.int64), -1)), pa.array(np.append(counts[left], n))], ["run", "n"])
 
-    found = docs.select("text").mapInArrow(run, "run long, n long").groupBy("run").agg(F.sum("n").alias("n"))
+    found = checkpointed(docs.select("text").mapInArrow(run, "run long, n long").groupBy("run").agg(F.sum("n").alias("n")))
     total = found.where("run = -1").first()
     if total is None or not total["n"]:
         return Weights(np.zeros(0, _U), np.zeros(0))
@@ -164,33 +166,43 @@ def pack_sketch(sample: np.ndarray) -> np.ndarray:
     return low[:, 0::2] << 4 | low[:, 1::2]
 
 
-def _alike(sketch: np.ndarray, rows: np.ndarray) -> np.ndarray:
+def _alike(sketch: np.ndarray, some: slice | None = None) -> np.ndarray:
     """Estimated similarity of the given rows (first axis) to all rows."""
-    equal = np.empty((len(rows), len(sketch)), np.float32)
-    for i, r in enumerate(rows.tolist()):
-        x = sketch ^ sketch[r]
-        equal[i] = (((x & 15) == 0).sum(1, dtype=np.int32) + ((x >> 4) == 0).sum(1, dtype=np.int32)) / BINS
-    return (equal - 1 / 16) / (1 - 1 / 16)
+    part = sketch if some is None else sketch[some]
+    equal = np.zeros((len(part), len(sketch)), np.int16)
+    for j in range(sketch.shape[1]):  # one byte after another keeps the arrays small
+        x = part[:, j, None] ^ sketch[None, :, j]
+        equal += ((x & 15) == 0).astype(np.int16)
+        equal += (x < 16).astype(np.int16)
+    return (equal / np.float32(BINS) - np.float32(1 / 16)) / np.float32(1 - 1 / 16)
 
 
 def link_bucket(sketch: np.ndarray) -> tuple[list[int], list[tuple[int, int]]]:
     """Rows of one bucket that go on to meet others, and pairs that may be similar."""
     n = len(sketch)
     if n <= SMALL:
-        i, j = np.nonzero(np.triu(_alike(sketch, np.arange(n)) >= MAYBE, 1))
+        i, j = np.nonzero(np.triu(_alike(sketch) >= MAYBE, 1))
         return list(range(n)), list(zip(i.tolist(), j.tolist(), strict=True))
-    free = np.ones(n, bool)
-    leaders, links = [], []
-    while free.any():
-        tried = np.flatnonzero(free)[: 16 if n < 1000 else 4]
-        alike = _alike(sketch, tried)
-        best = int(((alike >= SURELY) & free).sum(1).argmax())
-        leader = int(tried[best])
-        links += [(leader, int(j)) for j in np.flatnonzero(alike[best] >= MAYBE) if j != leader]
-        leaders.append(leader)
-        free &= alike[best] < SURELY
-        free[leader] = False
-    return leaders, links
+    order = np.lexsort(sketch.T[::-1]) if n > CHUNK else np.arange(n)
+    links: set[tuple[int, int]] = set()
+    onward: list[int] = []
+    for begin in range(0, max(1, n - CHUNK // 2), CHUNK // 2):
+        rows = order[begin : begin + CHUNK]
+        alike = np.concatenate([_alike(sketch[rows], slice(i, i + 256)) for i in range(0, len(rows), 256)])
+        np.fill_diagonal(alike, -1)
+        k = min(NEAREST, len(rows) - 1)
+        near = np.argpartition(-alike, k - 1, axis=1)[:, :k]
+        good = np.take_along_axis(alike, near, 1) >= MAYBE
+        for i, j in zip(np.repeat(rows, k)[good.ravel()].tolist(), rows[near.ravel()[good.ravel()]].tolist(), strict=True):
+            links.add((i, j) if i < j else (j, i))
+        free = np.ones(len(rows), bool)
+        for i in np.argsort(alike.max(1), kind="stable").tolist():  # the loneliest first
+            if free[i]:
+                onward.append(int(rows[i]))
+                free &= alike[i] < SURELY
+    few = FORWARD if len(onward) <= FORWARD else FORWARD // 2
+    onward = list(dict.fromkeys(onward))
+    return onward if len(onward) <= FORWARD else onward[:few] + onward[few :: max(1, (len(onward) - few) // few)][:few], sorted(links)
 
 
 def candidates(docs: DataFrame, weights: Weights) -> DataFrame:
