@@ -24,6 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pathgrid.llm.words import HashIndex, batch_points, bounded_words, chunks, code_points, span_hashes, word_hashes
+from pathgrid.runtime import checkpointed
 
 ORDER, DISCOUNT = 8, 0.75
 LEFT, RIGHT = 0x02, 0x03  # control characters that no word holds
@@ -221,12 +222,12 @@ def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3, steps: int =
     return w
 
 
-def train(docs: DataFrame, labels: DataFrame, held_out: F.Column | None = None, most_docs: int = 40_000, most_grams: int = 400_000, fit_docs: int = 8_000) -> Model:
+def train(docs: DataFrame, labels: DataFrame, held_out: F.Column | None = None, most_docs: int = 40_000, most_grams: int = 150_000, fit_docs: int = 8_000) -> Model:
     """Fits the models on labelled documents outside ``held_out`` (a condition on doc_id).
 
     At most about ``most_docs`` labels of each class are used, drawn by a hash of the id, so the label side of
     the join is bounded and broadcast. Counts are added up on the executors; the driver receives the
-    ``most_grams`` most frequent grams and two features of at most about ``fit_docs`` texts of each class.
+    ``most_grams`` most frequent grams at most and two features of at most about ``fit_docs`` texts of each class.
     """
     own = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull())
     if held_out is not None:
@@ -242,8 +243,16 @@ def train(docs: DataFrame, labels: DataFrame, held_out: F.Column | None = None,
 
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where(F.col("text").isNotNull())
     few = texts.join(F.broadcast(marks.where(share(most_docs))), "doc_id")
-    table = gram_table_of(word_table_of(few.select("text", "toxic"))).where(F.col("toxic") + F.col("ordinary") >= 2)
-    grams = table.orderBy((F.col("toxic") + F.col("ordinary")).desc(), "gram").limit(most_grams).toPandas()
+    total = F.col("toxic") + F.col("ordinary")
+    table = checkpointed(gram_table_of(word_table_of(few.select("text", "toxic"))).where(total >= 2))
+    sizes = {r["n"]: r["grams"] for r in table.groupBy(F.least(total, F.lit(1000)).alias("n")).agg(F.count(F.lit(1)).alias("grams")).collect()}
+    least, kept = 1001, 0
+    for n_grams in sorted(sizes, reverse=True):  # the least count for which the grams are few enough
+        kept += sizes[n_grams]
+        if kept > most_grams:
+            break
+        least = n_grams
+    grams = table.where(total >= least).toArrow().to_pandas()
     model = Model(*ratio_tables(grams), np.zeros(0))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -254,7 +263,7 @@ def train(docs: DataFrame, labels: DataFrame, held_out: F.Column | None = None,
                 f = model.features(texts[a:b], memory)
                 yield pa.RecordBatch.from_arrays([pa.array(f[:, 0]), pa.array(f[:, 1]), toxic.slice(a, b - a)], ["mean", "strong", "toxic"])
 
-    got = few.where(share(fit_docs)).select("text", F.col("toxic").cast("int").alias("toxic")).mapInArrow(run, "mean double, strong double, toxic int").toPandas()
+    got = few.where(share(fit_docs)).select("text", F.col("toxic").cast("int").alias("toxic")).mapInArrow(run, "mean double, strong double, toxic int").toArrow().to_pandas()
     if got["toxic"].nunique() < 2:
         return model
     model.weights = fit_logistic(got[["mean", "strong"]].to_numpy(), got["toxic"].to_numpy(np.float64))
