@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathgrid.llm.words import chunks, code_points, letter_table
+from pathgrid.llm.words import code_points, letter_table, text_chunks
 
 BLANK = 0x20
 
@@ -62,12 +62,6 @@ def ranked(doc: np.ndarray, code: np.ndarray, count: np.ndarray, size: int) -> t
     return d[top], code[order][top], rank[top]
 
 
-def _batches(texts: list[str]) -> Iterator[tuple[int, int]]:
-    for a, b in chunks(texts, 1_000_000):
-        for x in range(a, b, 60_000):
-            yield x, min(b, x + 60_000)
-
-
 class Profiles:
     def __init__(self, ranks: dict[str, list[int]], size: int, text_size: int) -> None:
         self.langs, self.size, self.text_size = sorted(ranks), size, text_size
@@ -104,11 +98,11 @@ def learn(labelled: DataFrame, size: int = 400, text_size: int = 300, sample_doc
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts, langs = batch.column(0).to_pylist(), batch.column(1).to_pylist()
+            langs = batch.column(1).to_pylist()
             names = sorted(set(langs))
             number = np.array([names.index(x) for x in langs], np.int64)
-            for a, b in _batches(texts):
-                doc, code, count = gram_counts(texts[a:b])
+            for a, b, texts in text_chunks(batch.column(0)):
+                doc, code, count = gram_counts(texts)
                 key, where = np.unique((number[a:b][doc].astype(np.uint64) << np.uint64(48)) | code, return_inverse=True)
                 total = np.bincount(where, count, minlength=len(key)).astype(np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array([names[i] for i in (key >> np.uint64(48)).tolist()]), pa.array((key & np.uint64((1 << 48) - 1)).astype(np.int64)), pa.array(total)], ["lang", "code", "n"])
@@ -126,9 +120,8 @@ def identify(docs: DataFrame, profiles: Profiles | None) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = [t or "" for t in batch.column(1).to_pylist()]
-            for a, b in _batches(texts):
-                lang, score = profiles.predict(texts[a:b]) if profiles else (["und"] * (b - a), [0.0] * (b - a))
+            for a, b, texts in text_chunks(batch.column(1)):
+                lang, score = profiles.predict(texts) if profiles else (["und"] * (b - a), [0.0] * (b - a))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(lang, pa.string()), pa.array(score, pa.float64())], ["doc_id", "lang_pred", "score"])
 
     return docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"]).mapInArrow(run, "doc_id long, lang_pred string, score double")

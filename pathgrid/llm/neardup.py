@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pathgrid.llm.graphs import components
-from pathgrid.llm.words import _U, chunks, mix, shingle_hashes
+from pathgrid.llm.words import _U, mix, shingle_hashes, text_chunks
 from pathgrid.runtime import checkpointed
 
 SIZE, THRESHOLD = 5, 0.8
@@ -42,12 +42,6 @@ SMALL, NEAREST, FORWARD, CHUNK = 32, 5, 256, 2048
 _LOW = _U((1 << 48) - 1)
 
 
-def _pieces(texts: list[str]) -> Iterator[tuple[int, int]]:
-    for a, b in chunks(texts, 1_500_000):
-        for x in range(a, b, 60_000):
-            yield x, min(b, x + 60_000)
-
-
 def weighted_sets(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Text, 48-bit hash and count of each distinct run of words, by text and hash."""
     h, doc = shingle_hashes(texts, SIZE)
@@ -85,9 +79,8 @@ def common_runs(docs: DataFrame, block: int = 500) -> Weights:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, counts, n, since = np.zeros(0, _U), np.zeros(0, np.int64), 0, 0
         for batch in batches:
-            texts = [t or "" for t in batch.column(0).to_pylist()]
-            for a, b in _pieces(texts):
-                _, h, _ = weighted_sets(texts[a:b])
+            for a, b, texts in text_chunks(batch.column(0)):
+                _, h, _ = weighted_sets(texts)
                 new, c = np.unique(h, return_counts=True)
                 if b - a >= 50:
                     new, c = new[c > 1], c[c > 1]
@@ -210,9 +203,8 @@ def candidates(docs: DataFrame, weights: Weights) -> DataFrame:
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = batch.column(1).to_pylist()
-            for a, b in _pieces(texts):
-                s, has = samples(texts[a:b], weights)
+            for a, b, texts in text_chunks(batch.column(1)):
+                s, has = samples(texts, weights)
                 keys = batch.column(0).slice(a, b - a).filter(pa.array(has))
                 s = s[has]
                 bands = band_keys(s).astype("<u8").tobytes()
@@ -325,9 +317,8 @@ def verified(docs: DataFrame, pairs: DataFrame, weights: Weights, threshold: flo
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            left, right = batch.column(2).to_pylist(), batch.column(3).to_pylist()
-            for a, b in _pieces([x + y for x, y in zip(left, right, strict=True)]):
-                w, plain = similarities(left[a:b], right[a:b], weights)
+            for a, b, left in text_chunks(batch.column(2), 250_000):
+                w, plain = similarities(left, batch.column(3).slice(a, b - a).to_pylist(), weights)
                 s = np.maximum(w, plain)
                 ok = pa.array(s >= threshold)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a).filter(ok), batch.column(1).slice(a, b - a).filter(ok), pa.array(s).filter(ok)], ["a", "b", "similarity"])

@@ -27,7 +27,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from pathgrid.llm.words import chunks, code_points, span_hashes
+from pathgrid.llm.words import code_points, span_hashes, text_chunks
 
 SCHEMA = "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long, tier int, step_group long"
 END_ID = 1
@@ -62,8 +62,8 @@ class WordPieces:
 
     #: Fixed values of the tokenizer's splitting rule: an apostrophe and these letters are a word of their own.
     SUFFIXES = ("s", "t", "m", "d", "re", "ve", "ll")
-    SLOTS = 1 << 22
-    REMEMBERED = 1_500_000
+    SLOTS = 1 << 21
+    REMEMBERED = 1_000_000
 
     def __init__(self, path: str) -> None:
         from tokenizers import Tokenizer
@@ -312,9 +312,9 @@ def pack_documents(docs: DataFrame, vocabulary: str | None = None, tiers: tuple[
         packer = Packer(TaskContext.get().partitionId(), tiers, pool_tokens, step_tokens)
         end = np.asarray([END_ID], dtype="<u4").tobytes()
         for batch in batches:
-            ids, texts = batch.column(0).to_pylist(), [t or "" for t in batch.column(1).to_pylist()]
-            for at, to in chunks(texts, 1_000_000):
-                for doc, tokens in zip(ids[at:to], pieces.encode(texts[at:to]), strict=True):
+            ids = batch.column(0).to_pylist()
+            for at, to, texts in text_chunks(batch.column(1)):
+                for doc, tokens in zip(ids[at:to], pieces.encode(texts), strict=True):
                     packer.add(doc, tokens.tobytes() + end)
                 if packer.out:
                     yield packer.rows()

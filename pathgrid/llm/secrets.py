@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathgrid.llm.words import chunks, code_points
+from pathgrid.llm.words import code_points, text_chunks
 
 #: The base patterns.
 ASSIGN = re.compile(r"""(?ai:password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
@@ -196,10 +196,9 @@ def learn(docs: DataFrame, sample_docs: int = 20_000, examples: int = 2_000) ->
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = [t or "" for t in batch.column(0).to_pylist()]
-            for a, b in chunks(texts, 1_000_000):
+            for _, _, texts in text_chunks(batch.column(0)):
                 kinds, values = [], []
-                for text, base, others in zip(texts[a:b], *find_spans(texts[a:b]), strict=True):
+                for text, base, others in zip(texts, *find_spans(texts), strict=True):
                     for s, kind, e in base:
                         kinds.append(kind)
                         values.append(ASSIGN.match(text, s)[1] if kind == 0 else text[s:e])
@@ -232,10 +231,9 @@ def scan(docs: DataFrame, models: tuple[list[Automaton], Automaton | None] | Non
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kind = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("stop", pa.int64()), ("score", pa.float64())]))
         for batch in batches:
-            texts = [t or "" for t in batch.column(1).to_pylist()]
-            for a, b in chunks(texts, 1_000_000):
+            for a, b, texts in text_chunks(batch.column(1)):
                 out = []
-                for text, base, others in zip(texts[a:b], *find_spans(texts[a:b]), strict=True):
+                for text, base, others in zip(texts, *find_spans(texts), strict=True):
                     spans = [(s, k, e, None) for s, k, e in base]
                     spans += [(s, 3, e, x) for s, e in others if (x := score(text[s:e])) >= margin]
                     out.append([{"kind": KINDS[k], "start": s, "stop": e, "score": x} for s, k, e, x in sorted(spans, key=lambda v: v[:3])])

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathgrid.llm.words import HashIndex, batch_points, bounded_words, chunks, code_points, span_hashes, word_hashes
+from pathgrid.llm.words import HashIndex, batch_points, bounded_words, code_points, span_hashes, text_chunks, word_hashes
 from pathgrid.runtime import checkpointed
 
 ORDER, DISCOUNT = 8, 0.75
@@ -43,9 +43,9 @@ def word_table_of(labelled: DataFrame) -> DataFrame:
             return rows
 
         for batch in batches:
-            texts, toxic = [t or "" for t in batch.column(0).to_pylist()], batch.column(1).to_pylist()
-            for a, b in chunks(texts, 1_000_000):
-                points, first = batch_points(texts[a:b])
+            toxic = batch.column(1).to_pylist()
+            for a, b, texts in text_chunks(batch.column(0)):
+                points, first = batch_points(texts)
                 start, end, h = word_hashes(points)
                 label = np.array(toxic[a:b], np.int64)[np.searchsorted(first, start, side="right") - 1]
                 _, at, where = np.unique(h, return_index=True, return_inverse=True)
@@ -55,7 +55,7 @@ def word_table_of(labelled: DataFrame) -> DataFrame:
                     c = counts.setdefault(joined[s:e], [0, 0])
                     c[0] += x
                     c[1] += y
-                if len(counts) > 200_000:
+                if len(counts) > 100_000:
                     yield flush()
         if counts:
             yield flush()
@@ -258,9 +258,9 @@ def train(docs: DataFrame, labels: DataFrame, held_out: F.Column | None = None,
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memory = _Memory()
         for batch in batches:
-            texts, toxic = batch.column(0).to_pylist(), batch.column(1)
-            for a, b in chunks(texts, 1_000_000):
-                f = model.features(texts[a:b], memory)
+            toxic = batch.column(1)
+            for a, b, texts in text_chunks(batch.column(0)):
+                f = model.features(texts, memory)
                 yield pa.RecordBatch.from_arrays([pa.array(f[:, 0]), pa.array(f[:, 1]), toxic.slice(a, b - a)], ["mean", "strong", "toxic"])
 
     got = few.where(share(fit_docs)).select("text", F.col("toxic").cast("int").alias("toxic")).mapInArrow(run, "mean double, strong double, toxic int").toArrow().to_pandas()
@@ -278,9 +278,8 @@ def score(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",), te
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memory = _Memory()
         for batch in batches:
-            texts = [t or "" for t in batch.column(len(keep)).to_pylist()]
-            for a, b in chunks(texts, 1_000_000):
-                s = model.score(model.features(texts[a:b], memory))
+            for a, b, texts in text_chunks(batch.column(len(keep))):
+                s = model.score(model.features(texts, memory))
                 yield pa.RecordBatch.from_arrays([*(batch.column(i).slice(a, b - a) for i in range(len(keep))), pa.array(s)], [*names, "score"])
 
     schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in own.schema.fields[:-1])

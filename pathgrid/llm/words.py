@@ -8,9 +8,12 @@ so every step is a NumPy pass over a whole batch instead of a Python loop over w
 from __future__ import annotations
 
 import re
+from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 _BASE = 0x9E3779B97F4A7C15 | 1
 _U = np.uint64
@@ -47,7 +50,7 @@ def code_points(text: str) -> np.ndarray:
     return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
 
 
-@lru_cache(maxsize=4)
+@lru_cache(maxsize=1)
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     """Base to the i and its inverse to the i, modulo 2 to the 64."""
     inverse = pow(_BASE, -1, 1 << 64)
@@ -57,9 +60,13 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
         return np.multiply.accumulate(up), np.multiply.accumulate(down)
 
 
+_size = 0
+
+
 def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
-    size = 1 << max(16, int(n).bit_length())
-    return _powers(size)
+    global _size
+    _size = max(_size, 1 << max(16, int(n).bit_length()))
+    return _powers(_size)
 
 
 def span_hashes(points: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
@@ -125,10 +132,25 @@ def chunks(texts: list[str], limit: int = 4_000_000) -> list[tuple[int, int]]:
     return out
 
 
+def text_chunks(column: pa.Array, limit: int = 500_000, most: int = 60_000) -> Iterator[tuple[int, int, list[str]]]:
+    """Ranges of a text column of at most ``limit`` bytes (one text at least), with their texts; null is empty.
+
+    Only one range at a time becomes Python strings, so a worker's memory follows the range, not the batch.
+    """
+    total = np.cumsum(pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False))
+    a, n = 0, len(column)
+    while a < n:
+        b = int(np.searchsorted(total, (total[a - 1] if a else 0) + limit, side="right"))
+        b = min(max(b, a + 1), a + most, n)
+        yield a, b, [t or "" for t in column.slice(a, b - a).to_pylist()]
+        a = b
+    pa.default_memory_pool().release_unused()
+
+
 class HashIndex:
     """Numbers from 1 for 64-bit hashes, in an open-addressed table; whole arrays are looked up at once."""
 
-    def __init__(self, slots: int = 1 << 21, most: int = 1_000_000) -> None:
+    def __init__(self, slots: int = 1 << 20, most: int = 500_000) -> None:
         self.slots, self.most = slots, most
         self.clear()
 
