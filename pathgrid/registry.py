@@ -15,7 +15,7 @@ def enrol(sightings: DataFrame, registry: DataFrame, min_age_s: int = 86_400) ->
     """Sightings of emitters that were old enough at the time, and those kept aside until then."""
     known = registry.select("building_id", "emitter", "first_seen")
     both = sightings.join(known, ["building_id", "emitter"], "left")
-    old = F.coalesce(F.unix_micros("peak_ts") - F.unix_micros("first_seen") >= F.lit(min_age_s) * 1_000_000, F.lit(False))
+    old = F.coalesce(F.unix_micros("peak_ts") - F.unix_micros("first_seen") >= F.lit(min_age_s * 1_000_000), F.lit(False))
     return both.where(old).drop("first_seen"), both.where(~old).drop("first_seen")
 
 
