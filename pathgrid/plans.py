@@ -477,6 +477,22 @@ def _(spark, sf):
     return metrics.ger(start_positions(spark, sf), truth(spark, sf)).select("building_id", rounded("ger", 4).alias("ger"), "pairs")
 
 
+def placed_landmarks(spark: SparkSession, sf: str, min_members: int = cluster.MIN_MEMBERS) -> DataFrame:
+    """Readings and steps to sightings, nodes, displacements and coordinates with the centroid of each part at the origin."""
+    ship(spark)
+    labelled = checkpointed(cluster.identify(sightings(spark, sf), "direction" if min_members > 1 else "full"))
+    own = cluster.assign_nodes(labelled, cluster.enrol_clusters(labelled, min_members))
+    moves = motion.displacements(own.select("building_id", "walk_id", "scan_id", "node_id"), track(spark, sf))
+    measured = moves.select("building_id", F.col("dst").alias("src"), F.col("src").alias("dst"), "dx", "dy")
+    coords = solve.plan(measured)
+    return graph.fix_translation(coords, parts=graph.components(measured))
+
+
+@query("placed_landmarks")
+def _(spark, sf):
+    return placed_landmarks(spark, sf)
+
+
 # --- map ------------------------------------------------------------------------------------------------
 
 
