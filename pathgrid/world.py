@@ -74,13 +74,19 @@ def walk_steps(leg_rows: DataFrame, noise: float = 0.2, side_m: float = 0.0) ->
     )
 
 
-def sweeps(steps: DataFrame, aps: DataFrame, jitter_db: float = 2.0) -> DataFrame:
-    """Readings of every emitter (tens of rows, broadcast) at each record: log-distance loss, device, placement, jitter."""
+SENSITIVITY_DBM = -72.0
+
+
+def sweeps(steps: DataFrame, aps: DataFrame, jitter_db: float = 2.0, sensitivity_dbm: float | None = None) -> DataFrame:
+    """Readings of every emitter (tens of rows, broadcast) at each record: log-distance loss, device, placement,
+    jitter. Emitters whose signal arrives below the sensitivity are not heard."""
+    floor = SENSITIVITY_DBM if sensitivity_dbm is None else sensitivity_dbm
     near = steps.crossJoin(F.broadcast(aps))
     d = F.hypot(F.col("true_x") - F.col("ex"), F.col("true_y") - F.col("ey"))
     j = (F.pmod(F.xxhash64("walk_id", "seq_w", "emitter_no"), F.lit(2001)) / 1000 - 1) * jitter_db
     dbm = F.lit(-40.0) - 30 * F.log10(F.greatest(d, F.lit(1.0))) + F.col("gain") - F.col("loss") + j
-    return near.select("building_id", "walk_id", "scan_id", "ts", "emitter", F.col("emitter").alias("heard"), F.greatest(F.lit(-10000), F.round(dbm * 100)).cast("long").alias("rss_c"), F.col("seq_w").alias("seq"))
+    heard = near.withColumn("__dbm", dbm).where(F.col("__dbm") - F.col("gain") + F.col("loss") >= floor)
+    return heard.select("building_id", "walk_id", "scan_id", "ts", "emitter", F.col("emitter").alias("heard"), F.greatest(F.lit(-10000), F.round(F.col("__dbm") * 100)).cast("long").alias("rss_c"), F.col("seq_w").alias("seq"))
 
 
 def variant(df: DataFrame, number: int) -> DataFrame:
