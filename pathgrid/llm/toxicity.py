@@ -18,12 +18,11 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathgrid.llm.words import HashIndex, batch_points, bounded_words, code_points, span_hashes, text_chunks, word_hashes
+from pathgrid.llm.words import HashIndex, batch_points, bounded_words, code_points, mix, span_hashes, text_chunks, word_hashes
 from pathgrid.runtime import checkpointed
 
 ORDER, DISCOUNT = 8, 0.75
@@ -72,31 +71,55 @@ def gram_table_of(words: DataFrame) -> DataFrame:
     return grams.groupBy("gram").agg(F.sum("toxic").alias("toxic"), F.sum("ordinary").alias("ordinary"))
 
 
-def shared_backoff(grams: pd.Series) -> dict[str, float]:
-    """Kneser-Ney probability of the last character of each proper suffix of the grams, by continuation counts."""
-    by_size: dict[int, set[str]] = {}
-    for g in grams:
-        by_size.setdefault(len(g), set()).add(g)
-    counts: dict[int, pd.Series] = {}
-    for m in range(max(by_size, default=1), 1, -1):
-        c = pd.Series([g[1:] for g in by_size.get(m, ())], dtype=object).value_counts()
-        counts[m - 1] = c
-        by_size.setdefault(m - 1, set()).update(c.index)
-    out: dict[str, float] = {}
-    if 1 not in counts:
-        return out
-    total = counts[1].sum()
-    base = 1.0 / (len(counts[1]) + 1)
-    for s, c in counts[1].items():
-        out[s] = (max(c - DISCOUNT, 0) + DISCOUNT * len(counts[1]) * base) / total
-    for m in range(2, max(counts) + 1):
-        frame = pd.DataFrame({"gram": counts[m].index, "c": counts[m].to_numpy()})
-        frame["h"] = frame["gram"].str[:-1]
-        of = frame.groupby("h")["c"]
-        total, kinds = of.transform("sum").to_numpy(), of.transform("size").to_numpy()
-        lower = np.array([out.get(g[1:], base) for g in frame["gram"]])
-        p = (np.maximum(frame["c"].to_numpy() - DISCOUNT, 0) + DISCOUNT * kinds * lower) / total
-        out.update(zip(frame["gram"], p.tolist(), strict=True))
+def _letters(grams: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """Code points of the grams, one row each, at the right end; and their sizes."""
+    size = np.fromiter(map(len, grams), np.int64, len(grams))
+    out = np.zeros((len(grams), ORDER), np.uint32)
+    row = np.repeat(np.arange(len(grams)), size)
+    at = np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size)
+    out[row, ORDER - size[row] + at] = code_points("".join(grams))
+    return out, size
+
+
+def _chains(letters: np.ndarray, first: int) -> list[np.ndarray]:
+    """Hashes of the runs of 0, 1, 2, ... letters that end ``first`` letters before the end."""
+    h = np.full(len(letters), 0x2545F4914F6CDD1D, np.uint64)
+    out = [h]
+    for c in range(ORDER - 1 - first, -1, -1):
+        h = mix(h * np.uint64(0x9E3779B97F4A7C15) + letters[:, c].astype(np.uint64) + np.uint64(1))
+        out.append(h)
+    return out
+
+
+def shared_backoff(letters: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """For each gram the Kneser-Ney probability of its last letter after its context less the first letter.
+
+    Counts are continuation counts: in how many distinct longer runs a run occurs as the end.
+    """
+    ends, contexts = _chains(letters, 0), _chains(letters, 1)
+    out = np.full(len(letters), 1e-4)
+    lower_keys, lower_p = np.zeros(0, np.uint64), np.zeros(0)
+    base = 0.0
+    for m in range(1, ORDER):
+        longer = np.flatnonzero(size > m)
+        if not len(longer):
+            break
+        pick = longer[np.unique(ends[m + 1][longer], return_index=True)[1]]  # one of each distinct longer run
+        keys, at, count = np.unique(ends[m][pick], return_index=True, return_counts=True)
+        one = pick[at]
+        if m == 1:
+            base = 1.0 / (len(keys) + 1)
+            p = (np.maximum(count - DISCOUNT, 0) + DISCOUNT * len(keys) * base) / count.sum()
+        else:
+            _, group = np.unique(contexts[m - 1][one], return_inverse=True)
+            total, kinds = np.bincount(group, count)[group], np.bincount(group)[group]
+            place = np.minimum(np.searchsorted(lower_keys, ends[m - 1][one]), len(lower_keys) - 1)
+            lower = np.where(lower_keys[place] == ends[m - 1][one], lower_p[place], base)
+            p = (np.maximum(count - DISCOUNT, 0) + DISCOUNT * kinds * lower) / total
+        lower_keys, lower_p = keys, p
+        own = np.flatnonzero(size == m + 1)
+        place = np.minimum(np.searchsorted(keys, ends[m][own]), len(keys) - 1)
+        out[own] = np.where(keys[place] == ends[m][own], p[place], 1e-4)
     return out
 
 
@@ -174,25 +197,22 @@ class _Memory:
         return self.value[number]
 
 
-def ratio_tables(grams: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes and log-likelihood ratios of the grams, and of their contexts for characters not seen after them."""
-    if not len(grams):
+def ratio_tables(grams: list[str], toxic: np.ndarray, ordinary: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes and log-likelihood ratios of the grams, and of their contexts for letters not seen after them."""
+    if not grams:
         return np.zeros(0, np.uint64), np.zeros(0)
-    lower = shared_backoff(grams["gram"])
-    h = grams["gram"].str[:-1]
-    p = np.array([lower.get(g[1:], 1e-4) for g in grams["gram"]])
+    p = shared_backoff(*_letters(grams))
+    context = _hashes([g[:-1] for g in grams]) ^ np.uint64(1)
+    keys, first, group = np.unique(context, return_index=True, return_inverse=True)
     logs, spare = [], []
-    for side in ("toxic", "ordinary"):
-        c = grams[side].to_numpy(np.float64)
-        total = grams[side].groupby(h).transform("sum").to_numpy(np.float64)
-        kinds = (grams[side] > 0).groupby(h).transform("sum").to_numpy(np.float64)
-        with np.errstate(divide="ignore", invalid="ignore"):
-            left = np.where(total > 0, DISCOUNT * kinds / total, 1.0)
-            mass = np.where(total > 0, np.maximum(c - DISCOUNT, 0) / total, 0.0)
-        logs.append(np.log(mass + left * p))
+    for count in (toxic, ordinary):
+        c = count.astype(np.float64)
+        total, kinds = np.bincount(group, c)[group], np.bincount(group, c > 0)[group]
+        seen = np.maximum(total, 1)
+        left = np.where(total > 0, DISCOUNT * kinds / seen, 1.0)
+        logs.append(np.log(np.where(total > 0, np.maximum(c - DISCOUNT, 0) / seen, 0.0) + left * p))
         spare.append(np.log(left))
-    first = ~h.duplicated()
-    return _sorted(np.concatenate([_hashes(grams["gram"].tolist()), _hashes(h[first].tolist()) ^ np.uint64(1)]), np.concatenate([logs[0] - logs[1], (spare[0] - spare[1])[first.to_numpy()]]))
+    return _sorted(np.concatenate([_hashes(grams), keys]), np.concatenate([logs[0] - logs[1], (spare[0] - spare[1])[first]]))
 
 
 def _hashes(grams: list[str]) -> np.ndarray:
@@ -252,8 +272,9 @@ def train(docs: DataFrame, labels: DataFrame, held_out: F.Column | None = None,
         if kept > most_grams:
             break
         least = n_grams
-    grams = table.where(total >= least).toArrow().to_pandas()
-    model = Model(*ratio_tables(grams), np.zeros(0))
+    grams = table.where(total >= least).toArrow()
+    columns = [grams.column(c).to_numpy(zero_copy_only=False) if c != "gram" else grams.column(c).to_pylist() for c in ("gram", "toxic", "ordinary")]
+    model = Model(*ratio_tables(*columns), np.zeros(0))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memory = _Memory()
@@ -263,10 +284,11 @@ def train(docs: DataFrame, labels: DataFrame, held_out: F.Column | None = None,
                 f = model.features(texts, memory)
                 yield pa.RecordBatch.from_arrays([pa.array(f[:, 0]), pa.array(f[:, 1]), toxic.slice(a, b - a)], ["mean", "strong", "toxic"])
 
-    got = few.where(share(fit_docs)).select("text", F.col("toxic").cast("int").alias("toxic")).mapInArrow(run, "mean double, strong double, toxic int").toArrow().to_pandas()
-    if got["toxic"].nunique() < 2:
+    got = few.where(share(fit_docs)).select("text", F.col("toxic").cast("int").alias("toxic")).mapInArrow(run, "mean double, strong double, toxic int").toArrow()
+    x, y = np.stack([got.column(c).to_numpy() for c in ("mean", "strong")], 1), got.column("toxic").to_numpy().astype(np.float64)
+    if len(np.unique(y)) < 2:
         return model
-    model.weights = fit_logistic(got[["mean", "strong"]].to_numpy(), got["toxic"].to_numpy(np.float64))
+    model.weights = fit_logistic(x, y)
     return model
 
 
