@@ -27,7 +27,7 @@ def count_steps(imu: DataFrame, min_gap_s: float = 0.3, floor: float = 0.6) -> D
     Of peaks closer than the gap the higher one counts (ties: the earlier).
     """
     w = Window.partitionBy("walk_id").orderBy("t")
-    around = Window.partitionBy("walk_id").orderBy(F.col("t").cast("double")).rangeBetween(-min_gap_s, min_gap_s)
+    around = Window.partitionBy("walk_id").orderBy((F.col("t") * 1000).cast("long")).rangeBetween(1 - round(min_gap_s * 1000), round(min_gap_s * 1000) - 1)
     peaks = imu.where(F.col("acc") >= floor).join(imu.select("walk_id", "t", F.lag("acc").over(w).alias("__l"), F.lead("acc").over(w).alias("__r")), ["walk_id", "t"])
     peaks = peaks.where((F.col("acc") > F.coalesce("__l", F.lit(float("-inf")))) & (F.col("acc") >= F.coalesce("__r", F.lit(float("-inf")))))
     best = F.max(F.struct("acc", (-F.col("t")).alias("n"))).over(around)
