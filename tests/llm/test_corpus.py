@@ -214,7 +214,9 @@ def test_sampling_estimates_weighted_similarity():
 
 
 def test_languages_and_no_letters(spark):
-    rows = [(i, " ".join(random.Random(i).choice(("der die das und nicht ein", "the and of with this is", "les des une dans pour que")[i % 3].split()) for _ in range(40)), ("de", "en", "fr")[i % 3]) for i in range(60)]
+    phrases = ("der die das und nicht ein mit von", "the and of with this is for from", "les des une dans pour que avec sur")
+    r = random.Random(5)
+    rows = [(i, " ".join(r.choice(phrases[i % 3].split()) for _ in range(40)), ("de", "en", "fr")[i % 3]) for i in range(60)]
     df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
     profiles = langid.learn(df.where("doc_id < 30"))
     got = {r["doc_id"]: r for r in langid.identify(df.unionByName(spark.createDataFrame([(99, "123 !", None)], df.schema)), profiles).collect()}
