@@ -13,8 +13,9 @@ sample, and pairs that may be similar go on. In a larger one each row is paired
 most like it, in each of its buckets, so pairs grow with the rows and not with their square, and a class
 holds together through its closest pairs. Buckets are first worked off where their rows are; of a large one
 only rows that no forwarded row surely resembles go on to meet those of other tasks, ``FORWARD`` at most from
-each 50,000 rows. So a link may be lost only in a bucket of over ``SMALL`` different texts, and only if it is
-the one tie between two parts of a class; tests and the README give the measured loss.
+each 50,000 rows. That is a first pass and only saves work: a second one compares, in every bucket of over
+``SMALL`` different texts, all rows of different classes found so far, so no tie between classes is left out.
+Its buckets are cut into blocks, so that no task holds a whole one.
 
 Defined results: null text counts as empty; texts without words are equal only to equal texts; a class id is
 the least doc_id of the class (null only if it has none).
@@ -39,6 +40,7 @@ SKETCH = BINS // 2  # bytes: four bits of each sample
 COMMON, LEAST_WEIGHT = 0.02, 0.5
 MAYBE, SURELY = THRESHOLD - 0.1, THRESHOLD + 0.07  # estimates have a standard deviation of 0.037
 SMALL, NEAREST, FORWARD, CHUNK = 32, 5, 256, 2048
+MOST_BROADCAST = 500_000  # large buckets; a row is a bucket's key, its sizes and a text's key
 _LOW = _U((1 << 48) - 1)
 
 
@@ -161,7 +163,10 @@ def pack_sketch(sample: np.ndarray) -> np.ndarray:
 
 def _alike(sketch: np.ndarray, some: slice | None = None) -> np.ndarray:
     """Estimated similarity of the given rows (first axis) to all rows."""
-    part = sketch if some is None else sketch[some]
+    return _estimates(sketch if some is None else sketch[some], sketch)
+
+
+def _estimates(part: np.ndarray, sketch: np.ndarray) -> np.ndarray:
     equal = np.zeros((len(part), len(sketch)), np.int16)
     for j in range(sketch.shape[1]):  # one byte after another keeps the arrays small
         x = part[:, j, None] ^ sketch[None, :, j]
@@ -198,8 +203,8 @@ def link_bucket(sketch: np.ndarray) -> tuple[list[int], list[tuple[int, int]]]:
     return onward if len(onward) <= FORWARD else onward[:few] + onward[few :: max(1, (len(onward) - few) // few)][:few], sorted(links)
 
 
-def candidates(docs: DataFrame, weights: Weights) -> DataFrame:
-    """Pairs a, b (keys of texts) that share a band with a leader. ``docs``: __key (binary), text."""
+def signatures(docs: DataFrame, weights: Weights) -> DataFrame:
+    """__key, sketch and bands of each distinct text with words. ``docs``: __key (binary), text."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -207,12 +212,32 @@ def candidates(docs: DataFrame, weights: Weights) -> DataFrame:
                 s, has = samples(texts, weights)
                 keys = batch.column(0).slice(a, b - a).filter(pa.array(has))
                 s = s[has]
-                bands = band_keys(s).astype("<u8").tobytes()
+                bands = pa.ListArray.from_arrays(np.arange(len(s) + 1, dtype=np.int32) * BANDS, pa.array(band_keys(s).view(np.int64).ravel()))
                 small = pack_sketch(s).tobytes()
-                yield pa.RecordBatch.from_arrays(
-                    [keys, pa.FixedSizeBinaryArray.from_buffers(pa.binary(SKETCH), len(s), [None, pa.py_buffer(small)]).cast(pa.binary()), pa.FixedSizeBinaryArray.from_buffers(pa.binary(8 * BANDS), len(s), [None, pa.py_buffer(bands)]).cast(pa.binary())],
-                    ["__key", "sketch", "bands"],
-                )
+                yield pa.RecordBatch.from_arrays([keys, pa.FixedSizeBinaryArray.from_buffers(pa.binary(SKETCH), len(s), [None, pa.py_buffer(small)]).cast(pa.binary()), bands], ["__key", "sketch", "bands"])
+
+    signed = docs.mapInArrow(sign, "__key binary, sketch binary, bands array<long>")
+    return signed.groupBy("__key").agg(F.first("sketch").alias("sketch"), F.first("bands").alias("bands"))
+
+
+def _whole_groups(batches: Iterator[pa.RecordBatch], name: str) -> Iterator[pa.Table]:
+    """Tables of rows sorted by a column that hold all rows of each of its values."""
+    rest: pa.Table | None = None
+    for batch in batches:
+        rows = pa.Table.from_batches([batch])
+        if rest is not None:
+            rows = pa.concat_tables([rest, rows])
+        value = rows.column(name).to_numpy()
+        cut = int(np.searchsorted(value, value[-1], side="left")) if len(value) else 0
+        if cut:
+            yield rows.slice(0, cut)
+        rest = rows.slice(cut)
+    if rest is not None and rest.num_rows:
+        yield rest
+
+
+def candidates(signed: DataFrame) -> DataFrame:
+    """First pass: pairs a, b (keys of texts) of one bucket; and, with null a and b, the large buckets."""
 
     def near_by(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Works off the buckets within up to 50,000 rows; passes leaders and links on."""
@@ -223,26 +248,27 @@ def candidates(docs: DataFrame, weights: Weights) -> DataFrame:
             held.clear()
             keys = rows.column(0).to_pylist()
             sketch = np.frombuffer(b"".join(rows.column(1).to_pylist()), np.uint8).reshape(-1, SKETCH)
-            bands = np.frombuffer(b"".join(rows.column(2).to_pylist()), "<u8").reshape(-1, BANDS)
+            bands = np.concatenate([c.flatten().to_numpy() for c in rows.column(2).chunks]).view(_U).reshape(-1, BANDS)
             links: set[tuple[int, int]] = set()
             for j in range(BANDS):
                 order = np.argsort(bands[:, j], kind="stable")
                 key = bands[order, j]
                 first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
                 size = np.diff(np.append(first, len(key)))
-                lead = np.ones(len(key), bool)
+                lead, weight = np.ones(len(key), bool), np.ones(len(key), np.int64)
                 for f, n in zip(first[size > 1].tolist(), size[size > 1].tolist(), strict=True):
                     own = order[f : f + n]
                     leaders, pairs = link_bucket(sketch[own])
                     lead[f : f + n] = False
                     lead[[f + i for i in leaders]] = True
+                    weight[f + leaders[0]] += n - len(leaders)
                     links.update((int(own[a]), int(own[b])) for a, b in pairs)
                 some = order[lead]
-                yield pa.RecordBatch.from_arrays([pa.array(key[lead].astype(np.int64)), pa.array([keys[i] for i in some.tolist()], pa.binary()), pa.array([sketch[i].tobytes() for i in some.tolist()], pa.binary()), pa.nulls(len(some), pa.binary())], ["band", "a", "sketch", "b"])
+                yield pa.RecordBatch.from_arrays([pa.array(key[lead].astype(np.int64)), pa.array([keys[i] for i in some.tolist()], pa.binary()), pa.array([sketch[i].tobytes() for i in some.tolist()], pa.binary()), pa.nulls(len(some), pa.binary()), pa.array(weight[lead])], ["band", "a", "sketch", "b", "n"])
             if links:
                 x, y = zip(*sorted(links), strict=True)
                 spread = mix(np.arange(len(x), dtype=_U)).astype(np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(spread), pa.array([keys[i] for i in x], pa.binary()), pa.nulls(len(x), pa.binary()), pa.array([keys[i] for i in y], pa.binary())], ["band", "a", "sketch", "b"])
+                yield pa.RecordBatch.from_arrays([pa.array(spread), pa.array([keys[i] for i in x], pa.binary()), pa.nulls(len(x), pa.binary()), pa.array([keys[i] for i in y], pa.binary()), pa.array(np.zeros(len(x), np.int64))], ["band", "a", "sketch", "b", "n"])
 
         n = 0
         for batch in batches:
@@ -256,13 +282,11 @@ def candidates(docs: DataFrame, weights: Weights) -> DataFrame:
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Rows sorted by band: links pass, leaders of one band are compared."""
-        rest: pa.Table | None = None
-
-        def pairs(rows: pa.Table) -> pa.RecordBatch:
+        for rows in _whole_groups(batches, "band"):
             a, b = rows.column("a").to_pylist(), rows.column("b").to_pylist()
             out = [(x, y) for x, y in zip(a, b, strict=True) if y is not None]
             at = np.array([i for i, y in enumerate(b) if y is None], np.int64)
-            band = rows.column("band").to_numpy()[at]
+            band, weight = rows.column("band").to_numpy()[at], rows.column("n").to_numpy()[at]
             first = np.flatnonzero(np.concatenate([[True], band[1:] != band[:-1]])) if len(band) else np.zeros(0, np.int64)
             size = np.diff(np.append(first, len(band)))
             many = size > 1
@@ -273,24 +297,60 @@ def candidates(docs: DataFrame, weights: Weights) -> DataFrame:
                     _, links = link_bucket(np.frombuffer(b"".join(sketches[i] for i in own), np.uint8).reshape(-1, SKETCH))
                     out += [(a[own[i]], a[own[j]]) for i, j in links]
             out = list({(x, y) if x < y else (y, x) for x, y in out if x != y})
-            return pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.binary()), pa.array([y for _, y in out], pa.binary())], ["a", "b"])
+            large = band[first][np.add.reduceat(weight, first) > SMALL] if len(band) else band
+            none, nulls = pa.nulls(len(large), pa.binary()), pa.nulls(len(out), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.concat_arrays([pa.array([x for x, _ in out], pa.binary()), none]), pa.concat_arrays([pa.array([y for _, y in out], pa.binary()), none]), pa.concat_arrays([nulls, pa.array(large, pa.int64())])], ["a", "b", "band"])
 
-        for batch in batches:
-            rows = pa.Table.from_batches([batch])
-            if rest is not None:
-                rows = pa.concat_tables([rest, rows])
-            band = rows.column("band").to_numpy()
-            cut = int(np.searchsorted(band, band[-1], side="left")) if len(band) else 0
-            if cut:
-                yield pairs(rows.slice(0, cut))
-            rest = rows.slice(cut)
-        if rest is not None and rest.num_rows:
-            yield pairs(rest)
-
-    signed = docs.mapInArrow(sign, "__key binary, sketch binary, bands binary")
-    distinct = signed.groupBy("__key").agg(F.first("sketch").alias("sketch"), F.first("bands").alias("bands"))
-    led = distinct.mapInArrow(near_by, "band long, a binary, sketch binary, b binary")
-    return led.repartition("band").sortWithinPartitions("band").mapInArrow(meet, "a binary, b binary").distinct()
+    led = signed.select("__key", "sketch", "bands").mapInArrow(near_by, "band long, a binary, sketch binary, b binary, n long")
+    return led.repartition("band").sortWithinPartitions("band").mapInArrow(meet, "a binary, b binary, band long").distinct()
+
+
+def in_large_buckets(signed: DataFrame, large: DataFrame) -> DataFrame:
+    """band, __key, sketch: the rows of the large buckets. ``large``: band."""
+    few = large.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST
+    return signed.select("__key", "sketch", F.explode("bands").alias("band")).join(F.broadcast(large) if few else large, "band")
+
+
+def across(rows: DataFrame, roots: DataFrame, few: bool, nearest: int | None = None) -> DataFrame:
+    """Second pass: pairs a, b that share a large bucket, are of different classes so far and may be similar.
+
+    Of a bucket all rows outside its largest class meet all rows, block against block. With ``nearest`` each
+    of them keeps so many rows of a block: they join most classes, so that few pairs are left for a pass
+    without it. ``rows``: band, __key, sketch; ``roots``: node, root; ``few``: can buckets be broadcast?
+    """
+    named = rows.join(roots.select(F.col("node").alias("__key"), "root"), "__key", "left").withColumn("root", F.coalesce("root", "__key"))
+    parts = named.groupBy("band", "root").agg(F.count(F.lit(1)).alias("n"))
+    buckets = parts.groupBy("band").agg(F.sum("n").alias("all"), F.max(F.struct("n", "root")).alias("main")).where(F.col("all") > F.col("main.n"))
+    buckets = buckets.select("band", F.col("main.root").alias("main"), F.ceil(F.col("all") / CHUNK).alias("nj"), F.ceil((F.col("all") - F.col("main.n")) / CHUNK).alias("ni"))
+    cells = """concat(transform(sequence(0L, ni - 1), x -> named_struct('i', x, 'j', pmod(h, nj), 'other', false)),
+        IF(root = main, CAST(array() AS array<struct<i: bigint, j: bigint, other: boolean>>), transform(sequence(0L, nj - 1), x -> named_struct('i', pmod(h, ni), 'j', x, 'other', true))))"""
+    placed = named.join(F.broadcast(buckets) if few else buckets, "band").withColumn("h", F.xxhash64("__key"))
+    dealt = placed.select("band", "__key", "root", "sketch", F.explode(F.expr(cells)).alias("c"))
+    dealt = dealt.select(F.xxhash64("band", "c.i", "c.j").alias("cell"), "__key", "root", "sketch", F.col("c.other").alias("other"))
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for table in _whole_groups(batches, "cell"):
+            cell, other = table.column("cell").to_numpy(), table.column("other").to_numpy()
+            keys, sketches, number = table.column("__key").to_pylist(), table.column("sketch").to_pylist(), {}
+            code = np.array([number.setdefault(r, len(number)) for r in table.column("root").to_pylist()], np.int64)
+            out: set[tuple[bytes, bytes]] = set()
+            first = np.flatnonzero(np.concatenate([[True], cell[1:] != cell[:-1]]))
+            for f, e in zip(first.tolist(), [*first[1:].tolist(), len(cell)], strict=True):
+                left, right = f + np.flatnonzero(other[f:e]), f + np.flatnonzero(~other[f:e])
+                if not len(left) or not len(right):
+                    continue
+                a, b = (np.frombuffer(b"".join(sketches[i] for i in x.tolist()), np.uint8).reshape(-1, SKETCH) for x in (left, right))
+                for begin in range(0, len(left), 256):
+                    some = left[begin : begin + 256]
+                    alike = np.where(code[some][:, None] != code[right], _estimates(a[begin : begin + 256], b), -1)
+                    if nearest is not None and nearest < len(right):
+                        alike = np.where(alike >= np.partition(alike, -nearest, axis=1)[:, -nearest, None], alike, -1)
+                    for i, j in np.argwhere(alike >= MAYBE).tolist():
+                        x, y = keys[some[i]], keys[right[j]]
+                        out.add((x, y) if x < y else (y, x))
+            yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.binary()), pa.array([y for _, y in out], pa.binary())], ["a", "b"])
+
+    return dealt.repartition("cell").sortWithinPartitions("cell").mapInArrow(compare, "a binary, b binary").distinct()
 
 
 def similarities(left: list[str], right: list[str], weights: Weights) -> tuple[np.ndarray, np.ndarray]:
@@ -326,6 +386,16 @@ def verified(docs: DataFrame, pairs: DataFrame, weights: Weights, threshold: flo
     return two.select("a", "b", "__ta", "__tb").mapInArrow(run, "a binary, b binary, similarity double").distinct()
 
 
+def merged(roots: DataFrame, links: DataFrame) -> DataFrame:
+    """node, root after more links, which are followed between roots only."""
+    ra, rb = (roots.select(F.col("node").alias(x), F.col("root").alias(f"__{x}")) for x in ("a", "b"))
+    between = links.join(ra, "a", "left").join(rb, "b", "left").select(F.coalesce("__a", "a").alias("a"), F.coalesce("__b", "b").alias("b")).where("a != b").distinct()
+    found = checkpointed(components(between))
+    nodes = roots.union(found.select("node", F.col("node").alias("root")).join(roots.select("node"), "node", "left_anti"))
+    up = found.select(F.col("node").alias("root"), F.col("root").alias("__up"))
+    return checkpointed(nodes.join(up, "root", "left").select("node", F.coalesce("__up", "root").alias("root")))
+
+
 def classes(docs: DataFrame, threshold: float = THRESHOLD) -> tuple[DataFrame, DataFrame]:
     """Of each distinct text (by ``__key``): its representative doc_id and its class.
 
@@ -335,13 +405,26 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD) -> tuple[DataFrame, D
     own = docs.withColumn("__key", F.unhex(F.md5(text.cast("binary"))))
     weights = common_runs(docs)
     keys = own.groupBy("__key").agg(F.min(F.col("doc_id").cast("long")).alias("__rep_id"))
-    pairs = checkpointed(candidates(own.select("__key", text.alias("text")), weights))
-    ends = pairs.select(F.col("a").alias("__key")).union(pairs.select(F.col("b").alias("__key"))).distinct()
-    reps = keys.join(ends, "__key", "left_semi")
-    involved = own.select(F.col("__key"), F.col("doc_id").cast("long").alias("__id"), text.alias("text"))
-    involved = involved.join(reps, "__key").where(F.col("__id").eqNullSafe(F.col("__rep_id"))).select("__key", F.lit(True).alias("__rep"), "text")
-    links = checkpointed(verified(involved, pairs, weights, threshold))
-    roots = components(links)
+    signed = checkpointed(signatures(own.select("__key", text.alias("text")), weights))
+    found = checkpointed(candidates(signed))
+
+    def similar(pairs: DataFrame) -> DataFrame:
+        ends = pairs.select(F.col("a").alias("__key")).union(pairs.select(F.col("b").alias("__key"))).distinct()
+        reps = keys.join(ends, "__key", "left_semi")
+        involved = own.select(F.col("__key"), F.col("doc_id").cast("long").alias("__id"), text.alias("text"))
+        involved = involved.join(reps, "__key").where(F.col("__id").eqNullSafe(F.col("__rep_id"))).select("__key", F.lit(True).alias("__rep"), "text")
+        return checkpointed(verified(involved, pairs, weights, threshold))
+
+    roots = components(similar(found.where("a IS NOT NULL").select("a", "b")))
+    large = found.where("a IS NULL").select("band")
+    n_large = large.count()
+    if n_large:
+        rows = checkpointed(in_large_buckets(signed, large))
+        for nearest in (1, None):
+            left_out = checkpointed(across(rows, roots, n_large <= MOST_BROADCAST, nearest))
+            if not left_out.limit(1).count():
+                break
+            roots = merged(roots, similar(left_out))
     linked = roots.withColumnRenamed("node", "__key").join(keys, "__key")
     least = linked.groupBy("root").agg(F.min(F.struct(F.col("__rep_id").isNull().alias("n"), F.col("__rep_id").alias("i"), F.col("__key").alias("k"))).alias("m"))
     named = linked.join(least, "root").select("__key", F.col("m.i").alias("__class"), F.col("m.k").alias("__class_key"))

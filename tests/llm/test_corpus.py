@@ -309,3 +309,22 @@ def test_pipeline_keeps_clean_documents(spark, sf):
         if name == "toxicity":
             assert step.count() > 0.8 * docs.count()
             assert step.exceptAll(docs).count() == 0
+
+
+def test_star_over_several_tasks_is_one_class(spark):
+    """Copies near one base only, in more tasks than one: the base must meet the copies of all tasks."""
+    r = random.Random(12)
+    base = prose(600, 77).split()
+    texts = [" ".join(base)]
+    for i in range(3600):
+        v = list(base)
+        for at in r.sample(range(600), 10):
+            v[at] = f"own{i}x{at}"
+        texts.append(" ".join(v))
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    try:
+        got = [x["class_id"] for x in neardup.near_duplicate_classes(df).collect()]
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    assert len(got) == 3601 and set(got) == {0}
