@@ -6,7 +6,9 @@ a half. Each run draws once from its own hash (improved consistent weighted samp
 of 128 bins is the bin's sample, and bins that stay empty borrow from others by a fixed rule, so a text of any
 size costs one draw a run. Sixteen bands of four samples find candidates (a pair of similarity 0.8 is missed
 with probability 0.0002); the weighted Jaccard similarity of their texts decides. A pair also counts if its unweighted similarity reaches the threshold: a very large group of
-near copies makes its own runs common, and must not fall apart by that.
+near copies makes its own runs common, and must not fall apart by that. So a text whose weights change its
+samples is also signed without weights, and two texts meet by either kind. Pairs whose estimate is four standard
+deviations below the threshold are left out, of which 0.00003 are similar.
 
 Equal texts are one node. In a bucket of at most ``SMALL`` rows all rows are compared by four bits of each
 sample, and pairs that may be similar go on. In a larger one each row is paired with the ``NEAREST`` rows
@@ -38,7 +40,7 @@ SIZE, THRESHOLD = 5, 0.8
 BINS, BANDS, ROWS = 128, 16, 4
 SKETCH = BINS // 2  # bytes: four bits of each sample
 COMMON, LEAST_WEIGHT = 0.02, 0.5
-MAYBE, SURELY = THRESHOLD - 0.1, THRESHOLD + 0.07  # estimates have a standard deviation of 0.037
+MAYBE, SURELY = THRESHOLD - 0.15, THRESHOLD + 0.07  # estimates have a standard deviation of 0.037
 SMALL, NEAREST, FORWARD, CHUNK = 32, 5, 256, 2048
 MOST_BROADCAST = 500_000  # large buckets; a row is a bucket's key, its sizes and a text's key
 _LOW = _U((1 << 48) - 1)
@@ -110,8 +112,22 @@ def _uniform(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 def samples(texts: list[str], weights: Weights) -> tuple[np.ndarray, np.ndarray]:
     """64-bit sample of each bin for each text, and which texts have any."""
+    return _samples(len(texts), *weighted_sets(texts), weights)
+
+
+def both_samples(texts: list[str], weights: Weights) -> tuple[np.ndarray, np.ndarray, int]:
+    """Samples of the texts that have any, then those without weights where they differ; whose they are; how many come first."""
     doc, h, count = weighted_sets(texts)
-    n = len(texts)
+    out, has = _samples(len(texts), doc, h, count, weights)
+    other = np.zeros(len(texts), bool)
+    other[doc[weights.of(h, count) != 1]] = True
+    own, of = other[doc], np.flatnonzero(other)
+    plain, _ = _samples(len(of), (np.cumsum(other) - 1)[doc[own]], h[own], np.ones(own.sum(), np.int64), Weights(np.zeros(0, _U), np.zeros(0)))
+    differ = (plain != out[of]).any(1)
+    return np.concatenate([out[has], plain[differ]]), np.concatenate([np.flatnonzero(has), of[differ]]), int(has.sum())
+
+
+def _samples(n: int, doc: np.ndarray, h: np.ndarray, count: np.ndarray, weights: Weights) -> tuple[np.ndarray, np.ndarray]:
     out = np.zeros((n, BINS), _U)
     has = np.bincount(doc, minlength=n) > 0
     if not len(h):
@@ -204,20 +220,20 @@ def link_bucket(sketch: np.ndarray) -> tuple[list[int], list[tuple[int, int]]]:
 
 
 def signatures(docs: DataFrame, weights: Weights) -> DataFrame:
-    """__key, sketch and bands of each distinct text with words. ``docs``: __key (binary), text."""
+    """__key, sketch and bands of each distinct text with words, with and (if they differ) without weights. ``docs``: __key (binary), text."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for a, b, texts in text_chunks(batch.column(1)):
-                s, has = samples(texts, weights)
-                keys = batch.column(0).slice(a, b - a).filter(pa.array(has))
-                s = s[has]
+                s, of, n_weighted = both_samples(texts, weights)
+                keys = batch.column(0).slice(a, b - a).take(pa.array(of))
+                plain = np.arange(len(of)) >= n_weighted
                 bands = pa.ListArray.from_arrays(np.arange(len(s) + 1, dtype=np.int32) * BANDS, pa.array(band_keys(s).view(np.int64).ravel()))
                 small = pack_sketch(s).tobytes()
-                yield pa.RecordBatch.from_arrays([keys, pa.FixedSizeBinaryArray.from_buffers(pa.binary(SKETCH), len(s), [None, pa.py_buffer(small)]).cast(pa.binary()), bands], ["__key", "sketch", "bands"])
+                yield pa.RecordBatch.from_arrays([keys, pa.FixedSizeBinaryArray.from_buffers(pa.binary(SKETCH), len(s), [None, pa.py_buffer(small)]).cast(pa.binary()), bands, pa.array(plain)], ["__key", "sketch", "bands", "plain"])
 
-    signed = docs.mapInArrow(sign, "__key binary, sketch binary, bands array<long>")
-    return signed.groupBy("__key").agg(F.first("sketch").alias("sketch"), F.first("bands").alias("bands"))
+    signed = docs.mapInArrow(sign, "__key binary, sketch binary, bands array<long>, plain boolean")
+    return signed.groupBy("__key", "plain").agg(F.first("sketch").alias("sketch"), F.first("bands").alias("bands"))
 
 
 def _whole_groups(batches: Iterator[pa.RecordBatch], name: str) -> Iterator[pa.Table]:

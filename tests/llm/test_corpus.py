@@ -328,3 +328,12 @@ def test_star_over_several_tasks_is_one_class(spark):
     finally:
         spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
     assert len(got) == 3601 and set(got) == {0}
+
+
+def test_plain_similarity_counts_in_a_group_of_common_runs(spark):
+    """Copies at plain similarity 0.81 to their base only, whose shared runs weigh half: 0.68 with weights."""
+    base = prose(400, 31)
+    texts = [base] + [f"{base} " + " ".join(f"own{i}x{k}" for k in range(95)) for i in range(40)] + [prose(50, 500 + i) for i in range(20)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {x["doc_id"]: x["class_id"] for x in neardup.near_duplicate_classes(df).collect()}
+    assert got == {i: 0 if i <= 40 else i for i in range(61)}
