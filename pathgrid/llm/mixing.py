@@ -2,10 +2,12 @@
 
 A source with target weight w and size c (characters) is to be seen w * total / c times. Each document draws
 its number of copies from a Poisson distribution of that mean, by inverting it at a number hashed from the
-seed, its id and its text; copies are exploded and all rows are put in an order hashed from the copy.
+seed, its id and its text. A mean above ``MOST_RATE`` is cut into equal parts that are not, each drawn at a
+number of its own: the sum of independent draws has the same distribution. Copies are exploded and all rows are
+put in an order hashed from the copy.
 
 Defined results: null text has size 0; a source of size 0 gets no copies; null sources are one source;
-repeated rows draw the same number; a rate above ``MOST_RATE`` raises an error; columns named ``replica`` and
+repeated rows draw the same number; columns named ``replica`` and
 ``mix_key`` are replaced.
 """
 
@@ -16,7 +18,7 @@ from pyspark.sql import functions as F
 
 from pathgrid.runtime import checkpointed
 
-MOST_RATE = 500.0
+MOST_RATE = 500.0  # of one draw; exp(-rate) must not vanish
 MOST_BROADCAST = 100_000  # sources; a row of the rate table is its name and a short array
 
 
@@ -26,7 +28,7 @@ def uniform_sql(key: str) -> str:
 
 
 def rates(docs: DataFrame, targets: dict[str, float] | None = None, power: float = 0.5) -> DataFrame:
-    """source, rate, cdf. Without ``targets`` weights are sizes to ``power``; sources not in targets get 0."""
+    """source, rate, parts (draws of a document), cdf (of one draw). Without ``targets`` weights are sizes to ``power``; sources not in targets get 0."""
     own = docs.groupBy("source").agg(F.sum(F.coalesce(F.length("text"), F.lit(0)).cast("long")).cast("double").alias("size"))
     if targets is None:
         weighted = own.withColumn("weight", F.sqrt("size") if power == 0.5 else F.pow("size", F.lit(power)))
@@ -37,15 +39,15 @@ def rates(docs: DataFrame, targets: dict[str, float] | None = None, power: float
     weighted = weighted.withColumn("weight", F.when(F.col("size") > 0, F.col("weight")).otherwise(0.0))
     total = weighted.agg(F.sum("size").alias("__size"), F.sum("weight").alias("__weight"))
     rate = F.when((F.col("size") > 0) & (F.col("__weight") > 0), F.col("weight") / F.col("__weight") * F.col("__size") / F.col("size")).otherwise(0.0)
-    checked = F.when(rate > MOST_RATE, F.raise_error(F.lit(f"a source would be repeated more than {MOST_RATE:g} times"))).otherwise(rate)
-    found = weighted.crossJoin(F.broadcast(total)).select("source", checked.alias("rate"))
+    found = weighted.crossJoin(F.broadcast(total)).select("source", rate.alias("rate"))
+    found = found.withColumn("parts", F.greatest(F.lit(1), F.ceil(F.col("rate") / MOST_RATE).cast("int"))).withColumn("__part", F.col("rate") / F.col("parts"))
     cdf = F.expr(
-        """aggregate(sequence(1, CAST(ceil(rate + 12 * sqrt(rate) + 30) AS INT)),
-             named_struct('p', exp(-rate), 'c', array(exp(-rate))),
-             (s, k) -> named_struct('p', s.p * rate / k, 'c', concat(s.c, array(element_at(s.c, -1) + s.p * rate / k))),
+        """aggregate(sequence(1, CAST(ceil(__part + 12 * sqrt(__part) + 30) AS INT)),
+             named_struct('p', exp(-__part), 'c', array(exp(-__part))),
+             (s, k) -> named_struct('p', s.p * __part / k, 'c', concat(s.c, array(element_at(s.c, -1) + s.p * __part / k))),
              s -> s.c)"""
     )
-    return found.withColumn("cdf", cdf)
+    return found.withColumn("cdf", cdf).drop("__part")
 
 
 def mix_sources(docs: DataFrame, targets: dict[str, float] | None = None, power: float = 0.5, seed: str = "mix-1") -> DataFrame:
@@ -55,7 +57,7 @@ def mix_sources(docs: DataFrame, targets: dict[str, float] | None = None, power:
     one is joined by source and one of 64 salts, so a source that holds a third of all rows is spread.
     """
     plain = docs.drop(*[c for c in docs.columns if c.lower() in ("replica", "mix_key")])
-    table = checkpointed(rates(plain, targets, power)).select(F.col("source").alias("__source"), F.col("cdf").alias("__cdf"))
+    table = checkpointed(rates(plain, targets, power)).select(F.col("source").alias("__source"), F.col("parts").alias("__parts"), F.col("cdf").alias("__cdf"))
     identity = f"concat_ws('|', '{seed}', coalesce(CAST(doc_id AS STRING), ''), md5(CAST(coalesce(text, '') AS BINARY)))"
     keyed = plain.withColumn("__identity", F.expr(identity))
     same = F.col("source").eqNullSafe(F.col("__source"))
@@ -64,7 +66,9 @@ def mix_sources(docs: DataFrame, targets: dict[str, float] | None = None, power:
     else:
         salted = table.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(63))))
         joined = keyed.withColumn("__of", F.pmod(F.xxhash64("__identity"), F.lit(64)).cast("int")).join(salted, same & (F.col("__of") == F.col("__salt")))
-    drawn = joined.withColumn("__u", F.expr(uniform_sql("__identity"))).withColumn("__n", F.expr("size(filter(__cdf, c -> c < __u))"))
+    others = uniform_sql("concat_ws('|', __identity, 'part', CAST(i AS STRING))")
+    more = f"aggregate(transform(sequence(2, greatest(2, __parts)), i -> {others}), 0, (s, u) -> s + size(filter(__cdf, c -> c < u)))"
+    drawn = joined.withColumn("__u", F.expr(uniform_sql("__identity"))).withColumn("__n", F.expr(f"size(filter(__cdf, c -> c < __u)) + IF(__parts = 1, 0, {more})"))
     copies = drawn.where("__n > 0").withColumn("replica", F.explode(F.expr("sequence(1, __n)")))
     keys = copies.withColumn("mix_key", F.expr("substr(md5(concat_ws('|', __identity, CAST(replica AS STRING))), 1, 16)"))
     return keys.select(*plain.columns, "replica", "mix_key").repartition("mix_key").sortWithinPartitions("mix_key")

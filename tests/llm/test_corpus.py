@@ -337,3 +337,12 @@ def test_plain_similarity_counts_in_a_group_of_common_runs(spark):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = {x["doc_id"]: x["class_id"] for x in neardup.near_duplicate_classes(df).collect()}
     assert got == {i: 0 if i <= 40 else i for i in range(61)}
+
+
+def test_mixing_draws_large_rates(spark):
+    rows = [(i, prose(40, i), "big") for i in range(100)] + [(100, "ten chars.", "rare")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    rate = {r["source"]: r["rate"] for r in mixing.rates(df, {"big": 0.1, "rare": 0.9}).collect()}["rare"]
+    assert rate > 2 * mixing.MOST_RATE
+    got = sorted(r["replica"] for r in mixing.mix_sources(df, {"big": 0.1, "rare": 0.9}).where("source = 'rare'").collect())
+    assert got == list(range(1, len(got) + 1)) and abs(len(got) - rate) < 5 * rate**0.5
