@@ -11,7 +11,8 @@ pool of token ids, and a retried task gives the same rows. At the end of a task
 along the binary digits of its size, so it needs no padding either.
 
 Defined results: null text counts as empty (one end id); a null doc_id stays null; repeated rows are packed
-as often as they occur; an empty table gives no rows; other columns are ignored.
+as often as they occur, and ``doc_number``, unique to each input row, tells their pieces apart; a word of any
+length is tokenised whole; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -29,7 +30,7 @@ from pyspark.sql import DataFrame
 
 from pathgrid.llm.words import code_points, span_hashes, text_chunks
 
-SCHEMA = "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long, tier int, step_group long"
+SCHEMA = "doc_id long, doc_number long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long, tier int, step_group long"
 END_ID = 1
 
 
@@ -64,6 +65,7 @@ class WordPieces:
     SUFFIXES = ("s", "t", "m", "d", "re", "ve", "ll")
     SLOTS = 1 << 21
     REMEMBERED = 1_000_000
+    MOST_IDS = 1 << 23  # ids of all words that are remembered; a batch may add its own on top
 
     def __init__(self, path: str) -> None:
         from tokenizers import Tokenizer
@@ -81,7 +83,7 @@ class WordPieces:
 
     def forget(self) -> None:
         self.keys, self.at = np.zeros(self.SLOTS, np.uint64), np.zeros(self.SLOTS, np.int32)
-        self.first, self.size = np.zeros(self.REMEMBERED + 1, np.int32), np.zeros(self.REMEMBERED + 1, np.int16)
+        self.first, self.size = np.zeros(self.REMEMBERED + 1, np.int64), np.zeros(self.REMEMBERED + 1, np.int32)
         self.flat, self.words, self.used = np.zeros(1 << 20, np.uint32), 0, 0
 
     def plain(self, text: str) -> bool:
@@ -155,11 +157,11 @@ class WordPieces:
         number = self.lookup(h)
         if len(miss := np.flatnonzero(number == 0)):
             fresh, where = np.unique(h[miss], return_index=True)
-            if self.words + len(fresh) > self.REMEMBERED:
+            if self.words and (self.words + len(fresh) > self.REMEMBERED or self.used > self.MOST_IDS):
                 self.forget()
-                if len(fresh) > self.REMEMBERED // 2:
-                    return out if not plain else self.slowly(texts, out, plain)
                 return self.encode(texts)
+            if len(fresh) > self.REMEMBERED:
+                return self.slowly(texts, out, plain)
             at = miss[where]
             self.learn(fresh, [joined[a:b] for a, b in zip(start[at].tolist(), end[at].tolist(), strict=True)])
             number[miss] = self.lookup(h[miss])
@@ -185,13 +187,13 @@ class WordPieces:
 
 
 class Packer:
-    """One task's windows. A piece is (doc, start, ids, doc_tokens), ids as bytes of four per token."""
+    """One task's windows. A piece is (doc, start, ids, doc_tokens); doc is (doc_id, doc_number), ids are bytes of four per token."""
 
     def __init__(self, task: int, tiers: tuple[int, ...], pool_tokens: int, step_tokens: int) -> None:
         self.tiers, self.top = tuple(sorted(tiers)), max(tiers)
         self.pool_tokens, self.step_tokens = pool_tokens, step_tokens
         self.next_window, self.next_group = task << 33, task << 33
-        self.held = 0
+        self.held, self.next_doc = 0, task << 33
         self.pool: list[list[tuple]] = [[] for _ in self.tiers]  # by tier, sorted by (length, arrival)
         self.arrival = 0
         self.open: dict[int, tuple[int, int]] = {}  # tier -> (step group, tokens in it)
@@ -209,7 +211,7 @@ class Packer:
         group, at = self.group_of(size), 0
         for doc, start, ids, total in pieces:
             n = len(ids) // 4
-            self.out.append((doc, start, n, ids, total, self.next_window, at, size, group))
+            self.out.append((*doc, start, n, ids, total, self.next_window, at, size, group))
             at += n
         self.next_window += 1
 
@@ -221,8 +223,9 @@ class Packer:
         bisect.insort(self.pool[bisect.bisect_left(self.tiers, n)], (n, self.arrival, doc, start, ids, total))
         self.held += n
 
-    def add(self, doc, ids: bytes) -> None:
-        total, at, step = len(ids) // 4, 0, self.top * 4
+    def add(self, doc_id, ids: bytes) -> None:
+        total, at, step, doc = len(ids) // 4, 0, self.top * 4, (doc_id, self.next_doc)
+        self.next_doc += 1
         while len(ids) - at >= step:
             self.emit([(doc, at // 4, ids[at : at + step], total)], self.top)
             at += step
@@ -277,10 +280,10 @@ class Packer:
             self.fill(min(self.top, 1 << (self.held.bit_length() - 1)), len(self.tiers) - 1)
 
     def rows(self) -> pa.RecordBatch:
-        cols = list(zip(*self.out, strict=True)) or [[]] * 9
+        cols = list(zip(*self.out, strict=True)) or [[]] * 10
         self.out = []
-        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64())
-        names = ("doc_id", "start", "length", "ids", "doc_tokens", "sequence_id", "offset", "tier", "step_group")
+        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64())
+        names = ("doc_id", "doc_number", "start", "length", "ids", "doc_tokens", "sequence_id", "offset", "tier", "step_group")
         return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names)
 
 

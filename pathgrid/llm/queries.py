@@ -24,7 +24,7 @@ def _equals(value: str) -> Callable[[F.Column], F.Column]:
 
 def op1_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     pieces = packing.pack_documents(table(ship(spark), sf_dir, "documents"))
-    return pieces.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset", "tier", "step_group")
+    return pieces.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset", "tier", "step_group", "doc_number")
 
 
 def op2_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
