@@ -4,11 +4,13 @@ Payment card numbers (13 to 19 digits with a valid check digit), phone numbers,
 dates are found and permuted within their format by an eight-round Feistel network whose rounds are keyed
 md5 sums: a card number stays one with a valid check digit and its first digit, a phone number keeps its
 country code and punctuation, an address stays an address, a date stays a date from 1900-01-01 to 2099-11-13
-(others are left). A permutation maps equal values to equal values and different to different ones, so values
+(others are left; with slashes the day comes first if it can, else the month). A permutation maps equal values to equal values and different to different ones, so values
 stay linked across documents. The local part of a mail address is no number; it becomes a keyed token.
 
 Numbers that fail validation are left alone. Without the key a pseudonym can't be undone; the default key is
-for tests. Defined results: null text stays null; text without matches is unchanged, byte for byte.
+for tests. Defined results: null text stays null; text without matches is unchanged, byte for byte; equal
+rows stay equal; other columns, whatever their names, are kept; texts of any length and runs of any characters
+are scanned in linear time.
 """
 
 from __future__ import annotations
@@ -16,15 +18,17 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: What may be personal data; in this order. The same in Java's and RE2's syntax.
-MAIL = r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+"
+#: What may be personal data; in this order. Every repetition is bounded or possessive, and the
+#: unbounded ones start only where a run of their characters starts (or where the match before ended), so the
+#: scan is linear and uses no stack, however long a run is.
+MAIL = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++"
 PHONE = r"\+[0-9]{1,3}[ .-]?\(?[0-9]{2,4}\)?[ .-]?[0-9]{3,4}[ .-]?[0-9]{4}"
 DATE = r"[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{2}/[0-9]{2}/[0-9]{4}"
-DOTTED = r"[0-9]+(?:\.[0-9]+)+"
-CARD = r"[0-9]{4}(?:[ -][0-9]{4}){3}|[0-9A-Za-z]*[0-9]{13,}[0-9A-Za-z]*"
+DOTTED = r"(?:\G|(?<![0-9]))[0-9]++(?:\.[0-9]++)++"
+CARD = r"[0-9]{4}(?:[ -][0-9]{4}){3}|[0-9]{4}[ -][0-9]{6}[ -][0-9]{5}|(?<![0-9A-Za-z])[0-9]{13,19}(?![0-9A-Za-z])"
 ANY = f"{MAIL}|{PHONE}|{DATE}|{DOTTED}|{CARD}"
-#: A cheaper pattern that every match contains.
-HINT = r"@[A-Za-z0-9]|[0-9][0-9 ./()-]{4,}[0-9]"
+#: A cheaper pattern that every match that is replaced contains.
+HINT = r"@[A-Za-z0-9-]|[0-9][0-9 ./()-]{4,}[0-9]"
 ROUNDS, DAY_ROWS, DAY_COLUMNS = 8, 250, 292
 
 
@@ -83,12 +87,12 @@ def pseudonym_sql(m: str, key: str) -> str:
     moved_day = _feistel(key, "date", f"{day} div {DAY_COLUMNS}", f"{day} % {DAY_COLUMNS}", str(DAY_ROWS), str(DAY_COLUMNS))
     out_day = f"date_add(DATE'1900-01-01', CAST(q.l * {DAY_COLUMNS} + q.r AS INT))"
 
-    def date(parse: str, show: str) -> str:
-        return _bound("t", f"try_to_timestamp(x, '{parse}')", f"IF(t IS NOT NULL AND {day} BETWEEN 0 AND {DAY_ROWS * DAY_COLUMNS - 1}, {_bound('q', moved_day, f"date_format({out_day}, '{show}')")}, x)")
+    def date(form: str, other: str = "x") -> str:
+        return _bound("t", f"try_to_timestamp(x, '{form}')", f"IF(t IS NULL, {other}, IF({day} BETWEEN 0 AND {DAY_ROWS * DAY_COLUMNS - 1}, {_bound('q', moved_day, f"date_format({out_day}, '{form}')")}, x))")
 
     choice = f"""CASE WHEN x LIKE '%@%' THEN {mail} WHEN x LIKE '+%' THEN {phone}
-      WHEN x RLIKE '^[0-9]{{4}}-[0-9]{{2}}-[0-9]{{2}}$' THEN {date('yyyy-MM-dd', 'yyyy-MM-dd')}
-      WHEN x RLIKE '^[0-9]{{2}}/' THEN {date('dd/MM/yyyy', 'dd/MM/yyyy')}
+      WHEN x RLIKE '^[0-9]{{4}}-[0-9]{{2}}-[0-9]{{2}}$' THEN {date('yyyy-MM-dd')}
+      WHEN x RLIKE '^[0-9]{{2}}/' THEN {date('dd/MM/yyyy', date('MM/dd/yyyy'))}
       WHEN x LIKE '%.%' THEN {dotted} ELSE {card} END"""
     return _bound("x", m, choice)
 

@@ -3,6 +3,8 @@
 import random
 import re
 import time
+import re
+import time
 import zlib
 
 import numpy as np
@@ -34,3 +36,38 @@ def test_registered_packing_digests(spark, sf):
         at[x["doc_id"]] += x["length"]
     assert at == {d: len(v) for d, v in ids.items()}
     assert len({x["doc_number"] for x in rows}) == len(texts)
+
+
+RUNS = {
+    "dotted": "1." * 100_000 + "1",
+    "dotted mail": "a@" + "b." * 100_000 + "c",
+    "letters": "x" * 1_000_000,
+    "digits": "7" * 1_000_000,
+    "mail characters": "a.%+-" * 200_000,
+    "at signs": "a@" * 300_000,
+    "digit and space": "1 " * 300_000,
+    "slashes": "12/" * 200_000,
+}
+
+
+def test_pseudonyms_of_long_runs_take_linear_time(spark):
+    df = spark.createDataFrame([(i, f"{t} joe.x@mail.example.com") for i, t in enumerate(RUNS.values())], "doc_id long, text string")
+    begin = time.time()
+    got = {r["doc_id"]: r["text"] for r in pii.pseudonymise(df).collect()}
+    assert time.time() - begin < 60
+    for i, (name, t) in enumerate(RUNS.items()):
+        assert "joe.x@" not in got[i], name
+        if name not in ("dotted mail",):
+            assert got[i].startswith(t[:50]), name
+
+
+def test_pseudonyms_of_odd_forms(spark):
+    texts = ["joe@-host.com", "12/31/2020 and 31/12/2020", "5500-0000-0000-0004", "3782 822463 10005", "x4111111111111111", "+1 (017) 555-7713joe@x.com", None, "", "4111111111111111 4111111111111111"]
+    df = spark.createDataFrame([(i, t, "k") for i, t in enumerate(texts)], "doc_id long, text string, `__key` string")
+    got = {r["doc_id"]: r["text"] for r in pii.pseudonymise(df).collect()}
+    assert "joe@" not in got[0] and got[0].endswith("@-host.com")
+    first, second = got[1].split(" and ")
+    assert first != "12/31/2020" and time.strptime(first, "%m/%d/%Y") == time.strptime(second, "%d/%m/%Y")
+    assert got[2] != texts[2] and re.fullmatch(r"5\d{3}-\d{4}-\d{4}-\d{4}", got[2]) and got[3] != texts[3]
+    assert got[4] == texts[4] and "joe@" not in got[5] and "555-7713" not in got[5]
+    assert got[6] is None and got[7] == "" and len(set(got[8].split())) == 1
