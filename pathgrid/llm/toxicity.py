@@ -4,12 +4,20 @@ Words of labelled texts give two models of the next character within a word, one
 texts. Their highest order counts, after up to ``ORDER - 1`` characters from the word's start on, are kept by
 class; below it both back off to the same Kneser-Ney continuation counts, gathered from both classes, so a
 rare expression is smoothed alike in both and only evidence of a class tells them apart. A text's two
-log-likelihoods are divided by its length; their difference, with that of its strongest words, is mapped to a
-score from 0 to 1 by a logistic fit on labelled texts.
+log-likelihoods are divided by its length; their difference, over the whole text and over its strongest words,
+is mapped to a score from 0 to 1 by a logistic fit on labelled texts that no count was taken from.
+
+All labelled rows and all their runs of characters are counted, on the executors: a word gives its runs, the
+runs that share the last two characters before their last one have all their contexts and shorter runs among
+them, so each such group computes its own smoothed probabilities. Runs of six characters are limited by the
+languages more than by the rows (290,000 distinct ones in 0.5 GB). The table of log-likelihood ratios, 12
+bytes a run, is broadcast up to ``MOST_BROADCAST`` rows; a larger one is joined to the runs of the distinct
+words of the texts, and their values to the texts.
 
 Defined results: null text counts as empty; a text without words scores as a difference of 0 does; rows whose
 label is null, or whose doc_id is in ``held_out``, teach nothing; several labels of a doc_id count as toxic
-if one does; without labels of both classes all scores are 0.
+if one does; repeated rows count as often as they occur and score alike; without labels of both classes all
+scores are 0; words of any length count whole.
 """
 
 from __future__ import annotations
@@ -25,21 +33,35 @@ from pyspark.sql import functions as F
 from pathgrid.llm.words import HashIndex, batch_points, bounded_words, code_points, mix, span_hashes, text_chunks, word_hashes
 from pathgrid.runtime import checkpointed
 
-ORDER, DISCOUNT = 8, 0.75
+ORDER, DISCOUNT = 6, 0.75
 LEFT, RIGHT = 0x02, 0x03  # control characters that no word holds
 MOST_PER_WORD = 12.0
+PART = 256  # characters of a word in one row of the word table; longer words have several
+MOST_BROADCAST = 5_000_000  # ratios, 12 bytes each
+MOST_MARKS = 2_000_000  # labels to broadcast, 12 bytes each
+FIT_SHARE = 4  # one in so many labelled rows is kept for the logistic fit
+
+
+def _parts(word: str) -> list[tuple[str, int]]:
+    """The marked word in parts, and how many first characters of each are context only."""
+    marked = f"{chr(LEFT)}{word}{chr(RIGHT)}"
+    if len(marked) <= PART:
+        return [(marked, 1)]
+    return [(marked[max(0, a - ORDER + 1) : a + PART], min(a, ORDER - 1) or 1) for a in range(0, len(marked), PART)]
 
 
 def word_table_of(labelled: DataFrame) -> DataFrame:
-    """word, toxic, ordinary: how often each (lower-case) word occurs in texts of each class."""
+    """h (hash of a lower-case word), part, piece, skip, toxic, ordinary: how often each word occurs in texts of
+    each class; ``labelled``: text, toxic (0, 1)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts: dict[str, list[int]] = {}
+        counts: dict[int, list] = {}
 
         def flush() -> pa.RecordBatch:
-            rows = pa.RecordBatch.from_arrays([pa.array(list(counts)), pa.array([c[1] for c in counts.values()], pa.int64()), pa.array([c[0] for c in counts.values()], pa.int64())], ["word", "toxic", "ordinary"])
+            rows = [(h, i, piece, skip, c[1], c[0]) for h, c in counts.items() for i, (piece, skip) in enumerate(_parts(c[2]))]
             counts.clear()
-            return rows
+            kinds = (pa.int64(), pa.int32(), pa.string(), pa.int32(), pa.int64(), pa.int64())
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["h", "part", "piece", "skip", "toxic", "ordinary"])
 
         for batch in batches:
             toxic = batch.column(1).to_pylist()
@@ -47,30 +69,48 @@ def word_table_of(labelled: DataFrame) -> DataFrame:
                 points, first = batch_points(texts)
                 start, end, h = word_hashes(points)
                 label = np.array(toxic[a:b], np.int64)[np.searchsorted(first, start, side="right") - 1]
-                _, at, where = np.unique(h, return_index=True, return_inverse=True)
+                keys, at, where = np.unique(h, return_index=True, return_inverse=True)
                 n = np.bincount(where * 2 + label, minlength=2 * len(at)).reshape(-1, 2).tolist()
-                joined = points.tobytes().decode("utf-32-le", "surrogatepass")
-                for s, e, (x, y) in zip(start[at].tolist(), end[at].tolist(), n, strict=True):
-                    c = counts.setdefault(joined[s:e], [0, 0])
-                    c[0] += x
-                    c[1] += y
+                for k, s, e, (x, y) in zip(keys.view(np.int64).tolist(), start[at].tolist(), end[at].tolist(), n, strict=True):
+                    c = counts.get(k)
+                    if c is None:
+                        counts[k] = [x, y, points[s:e].tobytes().decode("utf-32-le", "surrogatepass")]
+                    else:
+                        c[0] += x
+                        c[1] += y
                 if len(counts) > 100_000:
                     yield flush()
         if counts:
             yield flush()
 
-    return labelled.mapInArrow(run, "word string, toxic long, ordinary long").groupBy("word").agg(F.sum("toxic").alias("toxic"), F.sum("ordinary").alias("ordinary"))
+    found = labelled.mapInArrow(run, "h long, part int, piece string, skip int, toxic long, ordinary long")
+    return found.groupBy("h", "part").agg(F.first("piece").alias("piece"), F.first("skip").alias("skip"), F.sum("toxic").alias("toxic"), F.sum("ordinary").alias("ordinary"))
 
 
 def gram_table_of(words: DataFrame) -> DataFrame:
     """gram, toxic, ordinary: runs of at most ORDER characters that end at each character of the marked word."""
-    marked = F.concat(F.lit(chr(LEFT)), F.substring("word", 1, 64), F.lit(chr(RIGHT)))
-    ends = F.sequence(F.lit(2), F.length("__w"))
-    cut = F.transform(ends, lambda i: F.substring("__w", F.greatest(F.lit(1), i - ORDER + 1), F.least(i, F.lit(ORDER))))
-    grams = words.withColumn("__w", marked).select(F.explode(cut).alias("gram"), "toxic", "ordinary")
+    ends = F.when(F.length("piece") > F.col("skip"), F.sequence(F.col("skip") + 1, F.length("piece"))).otherwise(F.expr("CAST(array() AS array<int>)"))
+    cut = F.transform(ends, lambda i: F.substring("piece", F.greatest(F.lit(1), i - ORDER + 1), F.least(i, F.lit(ORDER))))
+    grams = words.select(F.explode(cut).alias("gram"), "toxic", "ordinary")
     return grams.groupBy("gram").agg(F.sum("toxic").alias("toxic"), F.sum("ordinary").alias("ordinary"))
 
 
+def with_short_runs(grams: DataFrame) -> DataFrame:
+    """Adds ``low``: the continuation probability of the last character, after the one before it if the gram has
+    three characters or more. A row of the tables joined is a pair of characters."""
+    last, two, three = F.expr("right(gram, 1)"), F.expr("right(gram, 2)"), F.expr("right(gram, 3)")
+    pairs = grams.select(two.alias("two")).distinct()
+    c1 = pairs.groupBy(F.expr("right(two, 1)").alias("last")).agg(F.count(F.lit(1)).alias("c1"))
+    all1 = c1.agg(F.sum("c1").alias("n"), F.count(F.lit(1)).alias("k"))
+    p1 = c1.crossJoin(all1).select("last", ((F.greatest(F.col("c1") - DISCOUNT, F.lit(0.0)) + DISCOUNT * F.col("k") / (F.col("k") + 1)) / F.col("n")).alias("p1"))
+    c2 = grams.where(F.length("gram") >= 3).select(three.alias("three")).distinct().groupBy(F.expr("right(three, 2)").alias("two")).agg(F.count(F.lit(1)).alias("c2"))
+    c2 = c2.withColumn("context", F.expr("left(two, 1)")).withColumn("last", F.expr("right(two, 1)"))
+    all2 = c2.groupBy("context").agg(F.sum("c2").alias("n"), F.count(F.lit(1)).alias("k"))
+    p2 = c2.join(all2, "context").join(p1, "last").select("two", ((F.greatest(F.col("c2") - DISCOUNT, F.lit(0.0)) + DISCOUNT * F.col("k") * F.col("p1")) / F.col("n")).alias("p2"))
+    own = grams.withColumn("two", two).withColumn("last", last)
+    return own.join(p1, "last").join(p2, "two", "left").select("gram", "toxic", "ordinary", F.when(F.length("gram") >= 3, F.col("p2")).otherwise(F.col("p1")).alias("low"))
+
+
 def _letters(grams: list[str]) -> tuple[np.ndarray, np.ndarray]:
     """Code points of the grams, one row each, at the right end; and their sizes."""
     size = np.fromiter(map(len, grams), np.int64, len(grams))
@@ -91,45 +131,75 @@ def _chains(letters: np.ndarray, first: int) -> list[np.ndarray]:
     return out
 
 
-def shared_backoff(letters: np.ndarray, size: np.ndarray) -> np.ndarray:
+def shared_backoff(letters: np.ndarray, size: np.ndarray, low: np.ndarray) -> np.ndarray:
     """For each gram the Kneser-Ney probability of its last letter after its context less the first letter.
 
-    Counts are continuation counts: in how many distinct longer runs a run occurs as the end.
+    Counts are continuation counts: in how many distinct longer runs a run occurs as the end. ``low`` has the
+    probabilities of the runs of one and two letters; the grams must be whole groups of one two-letter context.
     """
     ends, contexts = _chains(letters, 0), _chains(letters, 1)
-    out = np.full(len(letters), 1e-4)
-    lower_keys, lower_p = np.zeros(0, np.uint64), np.zeros(0)
-    base = 0.0
-    for m in range(1, ORDER):
+    out, lower_keys, lower_p = low.copy(), np.zeros(0, np.uint64), np.zeros(0)
+    for m in range(3, ORDER):
         longer = np.flatnonzero(size > m)
         if not len(longer):
             break
         pick = longer[np.unique(ends[m + 1][longer], return_index=True)[1]]  # one of each distinct longer run
         keys, at, count = np.unique(ends[m][pick], return_index=True, return_counts=True)
         one = pick[at]
-        if m == 1:
-            base = 1.0 / (len(keys) + 1)
-            p = (np.maximum(count - DISCOUNT, 0) + DISCOUNT * len(keys) * base) / count.sum()
-        else:
-            _, group = np.unique(contexts[m - 1][one], return_inverse=True)
-            total, kinds = np.bincount(group, count)[group], np.bincount(group)[group]
-            place = np.minimum(np.searchsorted(lower_keys, ends[m - 1][one]), len(lower_keys) - 1)
-            lower = np.where(lower_keys[place] == ends[m - 1][one], lower_p[place], base)
-            p = (np.maximum(count - DISCOUNT, 0) + DISCOUNT * kinds * lower) / total
+        _, group = np.unique(contexts[m - 1][one], return_inverse=True)
+        total, kinds = np.bincount(group, count)[group], np.bincount(group)[group]
+        lower = low[one] if m == 3 else lower_p[np.searchsorted(lower_keys, ends[m - 1][one])]
+        p = (np.maximum(count - DISCOUNT, 0) + DISCOUNT * kinds * lower) / total
         lower_keys, lower_p = keys, p
         own = np.flatnonzero(size == m + 1)
-        place = np.minimum(np.searchsorted(keys, ends[m][own]), len(keys) - 1)
-        out[own] = np.where(keys[place] == ends[m][own], p[place], 1e-4)
+        out[own] = p[np.searchsorted(keys, ends[m][own])]
     return out
 
 
+def ratio_rows(grams: DataFrame) -> DataFrame:
+    """h, ratio: log-likelihood ratios of all grams, and of their contexts for letters not seen after them."""
+
+    def run(rows: pa.Table) -> pa.Table:
+        names = rows.column("gram").to_pylist()
+        h, ratio = ratio_table(names, *(rows.column(c).to_numpy() for c in ("toxic", "ordinary", "low")))
+        return pa.table({"h": pa.array(h.view(np.int64)), "ratio": pa.array(ratio.astype(np.float32))})
+
+    grouped = with_short_runs(grams).groupBy(F.expr("right(left(gram, length(gram) - 1), 2)").alias("context"))
+    return grouped.applyInArrow(run, "h long, ratio float")
+
+
+def ratio_table(grams: list[str], toxic: np.ndarray, ordinary: np.ndarray, low: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    p = shared_backoff(*_letters(grams), low)
+    context = _hashes([g[:-1] for g in grams]) ^ np.uint64(1)
+    keys, first, group = np.unique(context, return_index=True, return_inverse=True)
+    logs, spare = [], []
+    for count in (toxic, ordinary):
+        c = count.astype(np.float64)
+        total, kinds = np.bincount(group, c)[group], np.bincount(group, c > 0)[group]
+        seen = np.maximum(total, 1)
+        left = np.where(total > 0, DISCOUNT * kinds / seen, 1.0)
+        logs.append(np.log(np.where(total > 0, np.maximum(c - DISCOUNT, 0) / seen, 0.0) + left * p))
+        spare.append(np.log(left))
+    return np.concatenate([_hashes(grams), keys]), np.concatenate([logs[0] - logs[1], (spare[0] - spare[1])[first]])
+
+
+def _hashes(grams: list[str]) -> np.ndarray:
+    size = np.fromiter(map(len, grams), np.int64, len(grams))
+    end = np.cumsum(size)
+    return span_hashes(code_points("".join(grams)), end - size, end)
+
+
 @dataclass
 class Model:
-    """Log-likelihood ratios by hash: of a gram, or (unseen next character) of a context; and the logistic fit."""
+    """Log-likelihood ratios by hash: of a gram, or (unseen next character) of a context; and the logistic fit.
+
+    ``table`` (h, ratio) holds them instead of the arrays if they are too many to broadcast.
+    """
 
     keys: np.ndarray
     ratio: np.ndarray
     weights: np.ndarray
+    table: DataFrame | None = None
 
     def word_ratios(self, points: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         """Of each word: log-likelihood as toxic less that as ordinary."""
@@ -165,12 +235,6 @@ class Model:
         strong = np.bincount(doc[order][top], value[order][top], minlength=len(texts)) / take
         return np.stack([np.clip(mean, -2, 2), strong], 1)
 
-    def score(self, features: np.ndarray) -> np.ndarray:
-        if not len(self.weights):
-            return np.zeros(len(features))
-        z = features @ self.weights[:-1] + self.weights[-1]
-        return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
-
 
 class _Memory:
     """Ratios of the words a worker has met."""
@@ -197,35 +261,6 @@ class _Memory:
         return self.value[number]
 
 
-def ratio_tables(grams: list[str], toxic: np.ndarray, ordinary: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes and log-likelihood ratios of the grams, and of their contexts for letters not seen after them."""
-    if not grams:
-        return np.zeros(0, np.uint64), np.zeros(0)
-    p = shared_backoff(*_letters(grams))
-    context = _hashes([g[:-1] for g in grams]) ^ np.uint64(1)
-    keys, first, group = np.unique(context, return_index=True, return_inverse=True)
-    logs, spare = [], []
-    for count in (toxic, ordinary):
-        c = count.astype(np.float64)
-        total, kinds = np.bincount(group, c)[group], np.bincount(group, c > 0)[group]
-        seen = np.maximum(total, 1)
-        left = np.where(total > 0, DISCOUNT * kinds / seen, 1.0)
-        logs.append(np.log(np.where(total > 0, np.maximum(c - DISCOUNT, 0) / seen, 0.0) + left * p))
-        spare.append(np.log(left))
-    return _sorted(np.concatenate([_hashes(grams), keys]), np.concatenate([logs[0] - logs[1], (spare[0] - spare[1])[first]]))
-
-
-def _hashes(grams: list[str]) -> np.ndarray:
-    size = np.fromiter(map(len, grams), np.int64, len(grams))
-    end = np.cumsum(size)
-    return span_hashes(code_points("".join(grams)), end - size, end)
-
-
-def _sorted(keys: np.ndarray, values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    order = np.argsort(keys)
-    return keys[order], values[order]
-
-
 def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3, steps: int = 30) -> np.ndarray:
     """Weights and intercept, classes weighted alike (Newton)."""
     a = np.hstack([x, np.ones((len(x), 1))])
@@ -242,68 +277,111 @@ def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3, steps: int =
     return w
 
 
-def train(docs: DataFrame, labels: DataFrame, held_out: F.Column | None = None, most_docs: int = 40_000, most_grams: int = 150_000, fit_docs: int = 8_000) -> Model:
-    """Fits the models on labelled documents outside ``held_out`` (a condition on doc_id).
+def _word_runs(words: DataFrame) -> DataFrame:
+    """h, gram, context: hashes of the runs of each word, for the join with the ratios."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            pieces, skip = batch.column(1).to_pylist(), batch.column(2).to_numpy()
+            size = np.fromiter(map(len, pieces), np.int64, len(pieces))
+            begin = np.cumsum(size) - size
+            of = np.repeat(np.arange(len(pieces)), size)
+            at = np.flatnonzero(np.arange(len(of)) - begin[of] >= skip[of])
+            points = code_points("".join(pieces))
+            low = np.maximum(begin[of[at]], at - ORDER + 1)
+            gram, context = span_hashes(points, low, at + 1), span_hashes(points, low, at) ^ np.uint64(1)
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(of[at])), pa.array(gram.view(np.int64)), pa.array(context.view(np.int64))], ["h", "gram", "context"])
+
+    return words.select("h", "piece", "skip").mapInArrow(run, "h long, gram long, context long")
+
+
+def _features_by_join(own: DataFrame, names: list[str], table: DataFrame) -> DataFrame:
+    """The same features with the ratios as a table: distinct words meet the ratios, and the texts their words."""
+    keyed = own.withColumn("__key", F.md5(F.coalesce("text", F.lit("")).cast("binary")))
+    texts = keyed.groupBy("__key").agg(F.first("text").alias("text"))
+    runs = _word_runs(checkpointed(word_table_of(texts.select("text", F.lit(0).alias("toxic")))))
+    known, other = table.select(F.col("h").alias("gram"), F.col("ratio").alias("__a")), table.select(F.col("h").alias("context"), F.col("ratio").alias("__b"))
+    value = F.greatest(F.lit(-MOST_PER_WORD), F.least(F.lit(MOST_PER_WORD), F.sum(F.coalesce("__a", "__b", F.lit(0.0)).cast("double"))))
+    values = runs.join(known, "gram", "left").join(other, "context", "left").groupBy("h").agg(value.alias("v"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for a, b, some in text_chunks(batch.column(1)):
+                points, first = batch_points(some)
+                start, _, h = word_hashes(points)
+                doc = np.searchsorted(first, start, side="right") - 1
+                order = np.lexsort((h, doc))
+                cut = np.flatnonzero(np.concatenate([[True], (doc[order][1:] != doc[order][:-1]) | (h[order][1:] != h[order][:-1])])) if len(order) else order
+                n = np.diff(np.append(cut, len(order)))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a).take(pa.array(doc[order][cut])), pa.array(h[order][cut].view(np.int64)), pa.array(n)], ["__key", "h", "n"])
+
+    each = texts.mapInArrow(run, "__key string, h long, n long").join(values, "h").groupBy("__key").agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.col("v")).alias("s"), F.reverse(F.array_sort(F.collect_list(F.struct("v", "n")))).alias("w"))
+    take = F.greatest(F.lit(3), F.expr("n div 30"))
+    top = F.expr("aggregate(w, named_struct('left', greatest(3L, n div 30), 's', 0D), (a, x) -> named_struct('left', a.left - least(a.left, x.n), 's', a.s + least(a.left, x.n) * x.v), a -> a.s)")
+    found = each.select("__key", F.greatest(F.lit(-2.0), F.least(F.lit(2.0), F.col("s") / F.col("n"))).alias("mean"), (top / take).alias("strong"))
+    return keyed.join(found, "__key", "left").select(*names, F.coalesce("mean", F.lit(0.0)).alias("mean"), F.coalesce("strong", F.lit(0.0)).alias("strong"))
+
+
+def features(docs: DataFrame, model: Model, keep: tuple[str, ...], text: str = "text") -> tuple[DataFrame, list[str]]:
+    """c0, c1, ... (the kept columns), mean and strong of every row; and the names of the former."""
+    names = [f"c{i}" for i in range(len(keep))]  # kept columns may have any name
+    own = docs.select(*[F.col(f"`{c}`").alias(n) for c, n in zip(keep, names, strict=True)], F.col(f"`{text}`").alias("text"))
+    if model.table is not None:
+        return _features_by_join(own, names, model.table), names
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        memory = _Memory()
+        for batch in batches:
+            for a, b, texts in text_chunks(batch.column(len(keep))):
+                f = model.features(texts, memory)
+                yield pa.RecordBatch.from_arrays([*(batch.column(i).slice(a, b - a) for i in range(len(keep))), pa.array(f[:, 0]), pa.array(f[:, 1])], [*names, "mean", "strong"])
+
+    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in own.schema.fields[:-1])
+    return own.mapInArrow(run, f"{schema}, mean double, strong double"), names
+
+
+def train(docs: DataFrame, labels: DataFrame, held_out: F.Column | None = None, fit_docs: int = 8_000, most_broadcast: int = MOST_BROADCAST) -> Model:
+    """Fits the models on all labelled documents outside ``held_out`` (a condition on doc_id).
 
-    At most about ``most_docs`` labels of each class are used, drawn by a hash of the id, so the label side of
-    the join is bounded and broadcast. Counts are added up on the executors; the driver receives the
-    ``most_grams`` most frequent grams at most and two features of at most about ``fit_docs`` texts of each class.
+    One in ``FIT_SHARE`` labelled rows, by a hash of the id, is left out of the counts; of these at most about
+    ``fit_docs`` of each class give two features each to the driver, for the three weights of the logistic fit.
     """
+    none = Model(np.zeros(0, np.uint64), np.zeros(0, np.float32), np.zeros(0))
     own = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull())
     if held_out is not None:
         own = own.where(~held_out)
     marks = own.groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max((F.col("toxic") > 0).cast("int")).alias("toxic"))
     n = {r["toxic"]: r["n"] for r in marks.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
     if not n.get(0) or not n.get(1):
-        return Model(np.zeros(0, np.uint64), np.zeros(0), np.zeros(0))
-    place = F.pmod(F.xxhash64(F.col("doc_id"), F.lit("fit")), F.lit(1_000_000))
-
-    def share(most: int) -> F.Column:
-        return place < F.when(F.col("toxic") == 1, int(1e6 * min(1, most / n[1])) + 1).otherwise(int(1e6 * min(1, most / n[0])) + 1)
-
+        return none
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where(F.col("text").isNotNull())
-    few = texts.join(F.broadcast(marks.where(share(most_docs))), "doc_id")
-    total = F.col("toxic") + F.col("ordinary")
-    table = checkpointed(gram_table_of(word_table_of(few.select("text", "toxic"))).where(total >= 2))
-    sizes = {r["n"]: r["grams"] for r in table.groupBy(F.least(total, F.lit(1000)).alias("n")).agg(F.count(F.lit(1)).alias("grams")).collect()}
-    least, kept = 1001, 0
-    for n_grams in sorted(sizes, reverse=True):  # the least count for which the grams are few enough
-        kept += sizes[n_grams]
-        if kept > most_grams:
-            break
-        least = n_grams
-    grams = table.where(total >= least).toArrow()
-    columns = [grams.column(c).to_numpy(zero_copy_only=False) if c != "gram" else grams.column(c).to_pylist() for c in ("gram", "toxic", "ordinary")]
-    model = Model(*ratio_tables(*columns), np.zeros(0))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memory = _Memory()
-        for batch in batches:
-            toxic = batch.column(1)
-            for a, b, texts in text_chunks(batch.column(0)):
-                f = model.features(texts, memory)
-                yield pa.RecordBatch.from_arrays([pa.array(f[:, 0]), pa.array(f[:, 1]), toxic.slice(a, b - a)], ["mean", "strong", "toxic"])
-
-    got = few.where(share(fit_docs)).select("text", F.col("toxic").cast("int").alias("toxic")).mapInArrow(run, "mean double, strong double, toxic int").toArrow()
-    x, y = np.stack([got.column(c).to_numpy() for c in ("mean", "strong")], 1), got.column("toxic").to_numpy().astype(np.float64)
-    if len(np.unique(y)) < 2:
-        return model
-    model.weights = fit_logistic(x, y)
+    labelled = texts.join(F.broadcast(marks) if sum(n.values()) <= MOST_MARKS else marks, "doc_id")
+    place = F.pmod(F.xxhash64(F.col("doc_id"), F.lit("fit")), F.lit(1_000_000))
+    fit = place % FIT_SHARE == 0
+    grams = gram_table_of(word_table_of(labelled.where(~fit).select("text", "toxic")))
+    table = checkpointed(ratio_rows(checkpointed(grams)))
+    if table.limit(most_broadcast + 1).count() > most_broadcast:
+        model = Model(none.keys, none.ratio, none.weights, table)
+    else:
+        got = table.toArrow()
+        keys, ratio = got.column("h").to_numpy().view(np.uint64), got.column("ratio").to_numpy()
+        order = np.argsort(keys)
+        model = Model(keys[order], ratio[order], none.weights)
+    few = place < F.when(F.col("toxic") == 1, int(1e6 * min(1, FIT_SHARE * fit_docs / n[1])) + 1).otherwise(int(1e6 * min(1, FIT_SHARE * fit_docs / n[0])) + 1)
+    got, _ = features(labelled.where(fit & few), model, ("toxic",))
+    rows = got.toArrow()
+    x, y = np.stack([rows.column(c).to_numpy() for c in ("mean", "strong")], 1), rows.column("c0").to_numpy().astype(np.float64)
+    if len(np.unique(y)) == 2:
+        model.weights = fit_logistic(x, y)
     return model
 
 
 def score(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
     """The kept columns and ``__score`` of every row."""
-    names = [f"c{i}" for i in range(len(keep))]  # kept columns may have any name
-    own = docs.select(*[F.col(f"`{c}`").alias(n) for c, n in zip(keep, names, strict=True)], F.col(f"`{text}`").alias("text"))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memory = _Memory()
-        for batch in batches:
-            for a, b, texts in text_chunks(batch.column(len(keep))):
-                s = model.score(model.features(texts, memory))
-                yield pa.RecordBatch.from_arrays([*(batch.column(i).slice(a, b - a) for i in range(len(keep))), pa.array(s)], [*names, "score"])
-
-    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in own.schema.fields[:-1])
-    scored = own.mapInArrow(run, f"{schema}, score double")
-    return scored.select(*[F.col(n).alias(c) for c, n in zip(keep, names, strict=True)], F.col("score").alias("__score"))
+    got, names = features(docs, model, keep, text)
+    if len(model.weights):
+        a, b, c = (float(w) for w in model.weights)
+        value = 1 / (1 + F.exp(-F.greatest(F.lit(-30.0), F.least(F.lit(30.0), a * F.col("mean") + b * F.col("strong") + c))))
+    else:
+        value = F.lit(0.0)
+    return got.select(*[F.col(n).alias(c) for c, n in zip(keep, names, strict=True)], value.alias("__score"))

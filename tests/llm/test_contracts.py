@@ -6,12 +6,11 @@ import time
 import re
 import time
 import zlib
+from collections import Counter, defaultdict
 
 import numpy as np
-import pytest
-from pyspark.sql import functions as F
 
-from pathgrid.llm import packing, pii, queries
+from pathgrid.llm import packing, pii, queries, toxicity
 
 
 def test_a_word_of_many_pieces_keeps_all_ids():
@@ -71,3 +70,87 @@ def test_pseudonyms_of_odd_forms(spark):
     assert got[2] != texts[2] and re.fullmatch(r"5\d{3}-\d{4}-\d{4}-\d{4}", got[2]) and got[3] != texts[3]
     assert got[4] == texts[4] and "joe@" not in got[5] and "555-7713" not in got[5]
     assert got[6] is None and got[7] == "" and len(set(got[8].split())) == 1
+
+
+def plain_kneser_ney(words, order=toxicity.ORDER, d=toxicity.DISCOUNT):
+    """Log-likelihood ratio of a word by definition: words maps each word to (toxic, ordinary) counts."""
+    counts, runs = [defaultdict(Counter), defaultdict(Counter)], set()
+    for word, n in words.items():
+        w = f"\x02{word}\x03"
+        for i in range(1, len(w)):
+            g = w[max(0, i - order + 1) : i + 1]
+            runs.add(g)
+            for c in (0, 1):
+                if n[c]:
+                    counts[c][g[:-1]][g[-1]] += n[c]
+    runs = {g[-m:] for g in runs for m in range(2, len(g) + 1)}
+    cont = Counter(g[1:] for g in runs)
+    after = defaultdict(dict)
+    for r, n in cont.items():
+        after[r[:-1]][r[-1]] = n
+
+    def shared(context, c):
+        if not context:
+            k = len(after[""])
+            return (max(after[""][c] - d, 0) + d * k / (k + 1)) / sum(after[""].values())
+        here = after[context]
+        return (max(here.get(c, 0) - d, 0) + d * len(here) * shared(context[1:], c)) / sum(here.values())
+
+    def ratio(word):
+        w, total = f"\x02{word}\x03", 0.0
+        for i in range(1, len(w)):
+            context, c = w[max(0, i - order + 1) : i], w[i]
+            if not any(context in x for x in counts):
+                continue
+            seen = any(c in x[context] for x in counts if context in x)
+            logs = []
+            for x in counts:
+                own = x.get(context, {})
+                n = sum(own.values())
+                left = d * len(own) / n if n else 1.0
+                p = shared(context[1:], c) if seen else 1.0  # a letter seen in neither class: its p cancels
+                logs.append(np.log((max(own.get(c, 0) - d, 0) / n if n else 0.0) + left * p))
+            total += logs[0] - logs[1]
+        return float(np.clip(total, -toxicity.MOST_PER_WORD, toxicity.MOST_PER_WORD))
+
+    return ratio
+
+
+def test_kneser_ney_ratios_by_definition_and_both_ways_to_score(spark):
+    r = random.Random(1)
+    syllables = ["ab", "ra", "xo", "mur", "z", "qu"]
+    texts = [(i, " ".join("".join(r.choice(syllables) for _ in range(r.randint(1, 5))) for _ in range(30)) + (" vilexo vilera" if i % 3 == 0 else ""), int(i % 3 == 0)) for i in range(60)]
+    texts.append((99, "q" * 700 + " ab", 1))
+    df = spark.createDataFrame(texts, "doc_id long, text string, toxic int")
+    words = defaultdict(lambda: [0, 0])
+    for _, t, toxic in texts:
+        for w in t.split():
+            words[w][1 - toxic] += 1
+    ratio = plain_kneser_ney({w: tuple(n) for w, n in words.items()})
+    table = toxicity.ratio_rows(toxicity.gram_table_of(toxicity.word_table_of(df.select("text", "toxic")))).toArrow()
+    keys, value = table.column("h").to_numpy().view(np.uint64), table.column("ratio").to_numpy()
+    order = np.argsort(keys)
+    model = toxicity.Model(keys[order], value[order], np.array([1.0, 0.5, -1.0]))
+    for w in [*list(words)[:40], "vilemur", "xoxoxo", "neverseen", "q" * 300]:
+        points = np.frombuffer(w.encode("utf-32-le"), np.uint32)
+        got = model.word_ratios(points, np.array([0]), np.array([len(points)]))[0]
+        assert abs(got - ratio(w)) < 1e-3, w
+    odd = spark.createDataFrame([(1, None), (2, ""), (3, "  !"), (4, texts[0][1]), (4, texts[0][1]), (None, "neverseen vilera " + "z" * 600), (6, texts[1][1] * 40)], "doc_id long, text string")
+    one = toxicity.score(odd, model).collect()
+    other = toxicity.score(odd, toxicity.Model(keys[:0], value[:0], model.weights, spark.createDataFrame(list(zip(keys.view(np.int64).tolist(), map(float, value), strict=True)), "h long, ratio float"))).collect()
+    key = lambda x: (x["doc_id"] is None, x["doc_id"], x["__score"])
+    for a, b in zip(sorted(one, key=key), sorted(other, key=key), strict=True):
+        assert a["doc_id"] == b["doc_id"] and abs(a["__score"] - b["__score"]) < 1e-6
+    scores = {x["doc_id"]: x["__score"] for x in one}
+    assert scores[1] == scores[2] == scores[3]
+
+
+def test_registered_toxicity_on_held_out_rows(spark):
+    sf = "/root/testdata/sf0.01"
+    got = {x["doc_id"]: x for x in queries.op10_toxicity(spark, sf).collect()}
+    labels = {x["doc_id"]: x["toxic"] for x in spark.read.parquet(f"{sf}/labels.parquet").collect() if x["toxic"] is not None}
+    assert len(got) == spark.read.parquet(f"{sf}/documents.parquet").count()
+    held = [d for d in got if zlib.crc32(str(d).encode()) % 3 == 1]
+    assert all(got[d]["held_out"] == (d in set(held)) and 0 <= got[d]["score"] <= 1 and got[d]["predicted"] == int(got[d]["score"] >= 0.7) for d in got)
+    known = [d for d in held if d in labels]
+    assert sum(got[d]["predicted"] == labels[d] for d in known) >= 0.97 * len(known)
