@@ -1,14 +1,21 @@
 """Secret scans by grammar inference.
 
-Base patterns find credentials of three kinds. The strings they find in a bounded sample of documents label
-what credentials look like; ordinary long tokens of the same documents show what they do not. Each set gives
-a probabilistic prefix tree over character classes, whose states are merged where Hoeffding's bound cannot
-tell their futures apart (red and blue states, as in stochastic merging). The automata then score every
-candidate token of every text by its likelihood per symbol, and tokens far likelier as credentials than as
-ordinary tokens are added as spans of kind ``format``. Base spans always stay.
+Base patterns find credentials of three kinds in all documents; the strings they find are the labelled
+credentials. Other long tokens of the documents show what ordinary ones look like. Each set gives a
+probabilistic prefix tree over character classes, whose states are merged where Hoeffding's bound cannot tell
+their futures apart (red and blue states, as in stochastic merging). The automata score every candidate of every
+text, base spans too, by its log-likelihood per symbol above that of an ordinary token. A token that is in no
+base span is added as a span of kind ``format`` if it scores at least the margin, which is set on strings that no
+automaton was fitted on: where recall less ``FALSE_WEIGHT`` times the share of ordinary tokens above it is best.
+Base spans always stay.
+
+The fit is bounded: of each kind the ``examples`` distinct strings of least hash among all documents, of at most
+``LONGEST`` characters (longer ones are left out of the fit, not cut); half of the ordinary and a quarter of the
+credentials only measure the margin and the recall. Scoring reads candidates of any length whole.
 
 Defined results: null text counts as empty; spans are in code points, end exclusive; an assignment's span is
-the whole match; a sample without credentials gives no automaton and so no added spans.
+the whole match, its score that of the value; without credentials or without ordinary tokens there is no
+automaton, no score and no added span; equal rows get equal spans.
 """
 
 from __future__ import annotations
@@ -17,10 +24,11 @@ import hashlib
 import math
 import re
 from collections.abc import Iterator
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from pathgrid.llm.words import code_points, text_chunks
@@ -30,10 +38,12 @@ ASSIGN = re.compile(r"""(?ai:password|passwd|secret|token|api_?key)["']?\x20*[:=
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 KEYWORDS = ("password", "passwd", "secret", "token", "api_key", "apikey")
 KINDS = ("assign", "access", "hex", "format")
-ASSIGN_LEAST, ACCESS_LEAST, HEX_LEAST, TOKEN_LEAST = 12, 18, 16, 16
+ASSIGN_LEAST, ACCESS_LEAST, HEX_LEAST, TOKEN_LEAST = 12, 18, 16, 12
+LONGEST, FALSE_WEIGHT, LEAST_MARGIN = 256, 50.0, 0.25
 
 SYMBOLS = {c: s for s, chars in {"d": "0123456789", "h": "abcdef", "l": "ghijklmnopqrstuvwxyz", "H": "ABCDEF", "U": "GHIJKLMNOPQRSTUVWXYZ"}.items() for c in chars}
 END = "$"
+ALPHABET = "dhlHU+/_=-." + END
 
 
 def _class_table(chars: str) -> np.ndarray:
@@ -43,7 +53,10 @@ def _class_table(chars: str) -> np.ndarray:
 
 
 _HEX = _class_table("0123456789abcdef")
-_TOKEN = _class_table("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-")
+_TOKEN = _class_table("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-.")
+_CODES = np.zeros(128, np.int64)
+for _c in range(128):
+    _CODES[_c] = max(0, ALPHABET.find(SYMBOLS.get(chr(_c), chr(_c))))
 
 
 def _runs(points: np.ndarray, table: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
@@ -53,6 +66,15 @@ def _runs(points: np.ndarray, table: np.ndarray, least: int) -> tuple[np.ndarray
     return start[long], end[long]
 
 
+def _trimmed(points: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Spans without the full stops at their ends."""
+    other = np.flatnonzero(points != 46)
+    first = np.searchsorted(other, start)
+    last = np.searchsorted(other, end) - 1
+    some = first <= last
+    return other[first[some]], other[last[some]] + 1
+
+
 def _assignments(text: str) -> Iterator[tuple[int, int]]:
     """Leftmost matches that do not overlap; the pattern is tried only where a keyword stands."""
     low = text.replace("İ", "i").lower()
@@ -77,13 +99,19 @@ def _assignments(text: str) -> Iterator[tuple[int, int]]:
 
 
 def find_spans(texts: list[str]) -> tuple[list[list[tuple[int, int, int]]], list[list[tuple[int, int]]]]:
-    """Base spans of each text as (start, kind, end), and its other long tokens as (start, end)."""
+    """Base spans of each text as (start, kind, end), and its other long tokens as (start, end).
+
+    A token neither starts nor ends with a full stop.
+    """
     points = code_points("\n".join(texts) + "\n")
     first = np.concatenate([[0], np.cumsum([len(t) + 1 for t in texts])])
     base: list[list[tuple[int, int, int]]] = [[] for _ in texts]
     others: list[list[tuple[int, int]]] = [[] for _ in texts]
     for table, least, keep in ((_HEX, HEX_LEAST, True), (_TOKEN, TOKEN_LEAST, False)):
         start, end = _runs(points, table, least)
+        if not keep and len(start):
+            start, end = _trimmed(points, start, end)
+            start, end = start[end - start >= least], end[end - start >= least]
         doc = np.searchsorted(first, start, side="right") - 1
         for d, s, e in zip(doc.tolist(), (start - first[doc]).tolist(), (end - first[doc]).tolist(), strict=True):
             if keep:
@@ -107,12 +135,12 @@ def symbols(token: str) -> str:
 class Automaton:
     """A probabilistic automaton merged from the prefix tree of its examples."""
 
-    def __init__(self, words: list[str], alpha: float = 0.05, depth: int = 48) -> None:
+    def __init__(self, words: list[str], alpha: float = 0.05) -> None:
         self.next: list[dict[str, int]] = [{}]
         self.count: list[dict[str, int]] = [{}]
         for w in words:
             q = 0
-            for s in w[:depth]:
+            for s in w:
                 self.count[q][s] = self.count[q].get(s, 0) + 1
                 if s not in self.next[q]:
                     self.next[q][s] = len(self.next)
@@ -122,8 +150,10 @@ class Automaton:
             self.count[q][END] = self.count[q].get(END, 0) + 1
         self.bound = math.sqrt(0.5 * math.log(2 / alpha))
         self.merge_all()
-        self.alphabet = 8 + len({s for c in self.count for s in c})
-        self.total = [sum(c.values()) for c in self.count]
+        total = np.array([[sum(c.values())] for c in self.count], np.float64)
+        count = np.array([[c.get(s, 0) for s in ALPHABET] for c in self.count], np.float64)
+        self.step = np.array([[n.get(s, 0) for s in ALPHABET] for n in self.next], np.int64)
+        self.logp = np.log((count + 0.5) / (total + 0.5 * len(ALPHABET)))
 
     def differ(self, a: int, b: int) -> bool:
         """Do the futures of two states differ by more than chance allows?"""
@@ -176,67 +206,141 @@ class Automaton:
 
     def likelihood(self, word: str) -> float:
         """Mean log probability of a symbol; unseen symbols get half a count and lead to the start state."""
-        q, total = 0, 0.0
-        for s in word:
-            total += math.log((self.count[q].get(s, 0) + 0.5) / (self.total[q] + 0.5 * self.alphabet))
-            q = self.next[q].get(s, 0)
-        return total / max(1, len(word))
-
-
-def learn(docs: DataFrame, sample_docs: int = 20_000, examples: int = 2_000) -> tuple[list[Automaton], Automaton | None]:
-    """Automata of the credential kinds, and of ordinary tokens.
-
-    Fitted on at most about ``sample_docs`` documents, drawn by a hash of their ids, of which at most
-    ``examples`` strings of each kind (least hash first) come to the driver.
+        points = code_points(word)
+        codes = np.array([max(0, ALPHABET.find(chr(p))) for p in points], np.int64)
+        return float(self.likelihoods(codes, np.array([0]), np.array([len(codes)]))[0]) if len(codes) else 0.0
+
+    def likelihoods(self, codes: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """The same of many spans of symbol codes: all advance by one symbol at a time."""
+        size = end - start
+        order = np.argsort(-size, kind="stable")
+        at, longest = start[order], size[order]
+        state, total = np.zeros(len(order), np.int64), np.zeros(len(order))
+        left = len(order)
+        for i in range(int(longest[0]) if len(order) else 0):
+            while longest[left - 1] <= i:
+                left = int(np.searchsorted(-longest, -i, side="left"))
+            symbol = codes[at[:left] + i]
+            total[:left] += self.logp[state[:left], symbol]
+            state[:left] = self.step[state[:left], symbol]
+        out = np.empty(len(order))
+        out[order] = total / np.maximum(longest, 1)
+        return out
+
+
+@dataclass
+class Grammar:
+    """The fitted automata, the margin, and what the strings left out of the fit say about it."""
+
+    credential: list[Automaton] = field(default_factory=list)
+    ordinary: Automaton | None = None
+    margin: float = math.inf
+    recall: dict[str, float] = field(default_factory=dict)
+    false_rate: float = 0.0
+
+    def scores(self, points: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """Of each span: log-likelihood per symbol of the best credential automaton above that of an ordinary token."""
+        codes = _CODES[np.minimum(points, 127)]
+        best = np.max([a.likelihoods(codes, start, end) for a in self.credential], axis=0)
+        return best - self.ordinary.likelihoods(codes, start, end)
+
+    def score(self, token: str) -> float:
+        points = code_points(token)
+        return float(self.scores(points, np.array([0]), np.array([len(points)]))[0])
+
+
+def _order(value: str) -> int:
+    return int.from_bytes(hashlib.blake2b(value.encode(), digest_size=7).digest(), "big")
+
+
+def fit(by_kind: dict[int, list[str]], false_weight: float = FALSE_WEIGHT) -> Grammar:
+    """The grammar of example strings (kinds 0 to 2: credentials, 3: ordinary), in any order."""
+    mine: dict[int, list[str]] = {}
+    test: dict[int, list[str]] = {}
+    for k, values in by_kind.items():
+        every = 2 if k == 3 else 4
+        ordered = sorted(set(values), key=lambda v: (_order(v), v))
+        test[k] = ordered[::every] if len(ordered) >= 2 * every else []
+        mine[k] = sorted(symbols(v) for v in (ordered if not test[k] else [v for i, v in enumerate(ordered) if i % every]))
+    known = [k for k in range(3) if mine.get(k)]
+    if not known or not mine.get(3):
+        return Grammar()
+    g = Grammar([Automaton(mine[k]) for k in known], Automaton(mine[3]))
+
+    def scores(values: list[str]) -> np.ndarray:
+        size = np.fromiter(map(len, values), np.int64, len(values))
+        return g.scores(code_points("".join(values)), np.cumsum(size) - size, np.cumsum(size)) if values else np.zeros(0)
+
+    plain, real = np.sort(scores(test[3])), np.sort(np.concatenate([scores(test[k]) for k in known]))
+    g.margin = LEAST_MARGIN
+    if len(plain) and len(real):
+        level = np.unique(np.concatenate([plain, real]))
+        above = lambda x: 1 - np.searchsorted(x, level, side="left") / len(x)
+        best = int(np.argmax(above(real) - false_weight * above(plain)))
+        g.margin = max(LEAST_MARGIN, float(level[best] + level[max(0, best - 1)]) / 2)
+    g.false_rate = float((plain >= g.margin).mean()) if len(plain) else 0.0
+    g.recall = {KINDS[k]: float((scores(test[k]) >= g.margin).mean()) for k in known if test[k]}
+    return g
+
+
+def learn(docs: DataFrame, examples: int = 2_000, ordinary: int = 8_000, false_weight: float = FALSE_WEIGHT) -> Grammar:
+    """The grammar of the documents' own credentials.
+
+    All documents are read; a task keeps the ``examples`` (or ``ordinary``) distinct strings of least hash of each
+    kind, and so does every later step, so that many reach the driver in the end.
     """
-    own = docs.select(docs["doc_id"].cast("string").alias("doc_id"), docs["text"])
-    n = own.count()
-    if n > sample_docs:
-        own = own.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < int(1_000_000 * sample_docs / n) + 1)
+    most = [examples] * 3 + [ordinary]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[dict[str, int]] = [{} for _ in most]
+
+        def cut(k: int) -> None:
+            held[k] = dict(sorted(held[k].items(), key=lambda x: (x[1], x[0]))[: most[k]])
+
         for batch in batches:
             for _, _, texts in text_chunks(batch.column(0)):
-                kinds, values = [], []
                 for text, base, others in zip(texts, *find_spans(texts), strict=True):
-                    for s, kind, e in base:
-                        kinds.append(kind)
-                        values.append(ASSIGN.match(text, s)[1] if kind == 0 else text[s:e])
-                    kinds += [3] * len(others)
-                    values += [text[s:e] for s, e in others]
-                yield pa.RecordBatch.from_arrays([pa.array(kinds, pa.int32()), pa.array([v[:256] for v in values], pa.string())], ["kind", "value"])
-
-    found = own.select("text").mapInArrow(run, "kind int, value string").distinct()
-    from pyspark.sql import Window
-
-    salted = Window.partitionBy("kind", F.pmod(F.xxhash64("value"), F.lit(64))).orderBy(F.xxhash64("value"), "value")
-    few = found.withColumn("__n", F.row_number().over(salted)).where(F.col("__n") <= examples).drop("__n")
-    rows = few.withColumn("__n", F.row_number().over(Window.partitionBy("kind").orderBy(F.xxhash64("value"), "value"))).where(F.col("__n") <= examples).drop("__n").collect()
-    by = {k: sorted(symbols(r["value"]) for r in rows if r["kind"] == k) for k in range(4)}
-    return [Automaton(by[k]) for k in range(3) if len(by[k]) >= 5], Automaton(by[3]) if len(by[3]) >= 5 else None
-
-
-def scan(docs: DataFrame, models: tuple[list[Automaton], Automaton | None] | None = None, margin: float = 0.75) -> DataFrame:
+                    found = [(kind, ASSIGN.match(text, s)[1] if kind == 0 else text[s:e]) for s, kind, e in base]
+                    for kind, value in found + [(3, text[s:e]) for s, e in others]:
+                        if len(value) <= LONGEST and value not in held[kind]:
+                            held[kind][value] = _order(value)
+                for k in range(4):
+                    if len(held[k]) > 4 * most[k]:
+                        cut(k)
+        for k in range(4):
+            cut(k)
+            yield pa.RecordBatch.from_arrays([pa.array([k] * len(held[k]), pa.int32()), pa.array(list(held[k]), pa.string()), pa.array(list(held[k].values()), pa.int64())], ["kind", "value", "place"])
+
+    found = docs.select("text").mapInArrow(run, "kind int, value string, place long").distinct()
+    limit = F.when(F.col("kind") == 3, ordinary).otherwise(examples)
+    for keys in (("kind", F.pmod(F.col("place"), F.lit(64))), ("kind",)):  # salted first
+        w = Window.partitionBy(*keys).orderBy("place", "value")
+        found = found.withColumn("__n", F.row_number().over(w)).where(F.col("__n") <= limit).drop("__n")
+    rows = found.collect()
+    return fit({k: [r["value"] for r in rows if r["kind"] == k] for k in range(4)}, false_weight)
+
+
+def scan(docs: DataFrame, grammar: Grammar | None = None) -> DataFrame:
     """doc_id and ``spans``: array of (kind, start, stop, score), by start, then kind as listed in KINDS."""
-    credential, ordinary = models if models is not None else learn(docs)
-    plain = -math.log(16)
-
-    def score(token: str) -> float:
-        """Log-likelihood per symbol above that of an ordinary token."""
-        if not credential or not any(c.isdigit() for c in token):
-            return -math.inf
-        w = symbols(token)
-        return max(a.likelihood(w) for a in credential) - (ordinary.likelihood(w) if ordinary else plain)
+    g = grammar if grammar is not None else learn(docs)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kind = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("stop", pa.int64()), ("score", pa.float64())]))
         for batch in batches:
             for a, b, texts in text_chunks(batch.column(1)):
-                out = []
-                for text, base, others in zip(texts, *find_spans(texts), strict=True):
-                    spans = [(s, k, e, None) for s, k, e in base]
-                    spans += [(s, 3, e, x) for s, e in others if (x := score(text[s:e])) >= margin]
-                    out.append([{"kind": KINDS[k], "start": s, "stop": e, "score": x} for s, k, e, x in sorted(spans, key=lambda v: v[:3])])
+                rows = []  # (text, start, kind, end, start and end of what is scored)
+                for d, (text, base, others) in enumerate(zip(texts, *find_spans(texts), strict=True)):
+                    rows += [(d, s, k, e, *(ASSIGN.match(text, s).span(1) if k == 0 else (s, e))) for s, k, e in base]
+                    rows += [(d, s, 3, e, s, e) for s, e in others]
+                first = np.concatenate([[0], np.cumsum([len(t) for t in texts])])
+                score = [None] * len(rows)
+                if rows and g.credential:
+                    at = np.array([(first[r[0]] + r[4], first[r[0]] + r[5]) for r in rows], np.int64)
+                    score = g.scores(code_points("".join(texts)), at[:, 0], at[:, 1]).tolist()
+                out: list[list[dict]] = [[] for _ in texts]
+                for (d, s, k, e, *_), x in sorted(zip(rows, score, strict=True), key=lambda r: r[0][:4]):
+                    if k < 3 or (x is not None and x >= g.margin):
+                        out[d].append({"kind": KINDS[k], "start": s, "stop": e, "score": x})
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(out, kind)], ["doc_id", "spans"])
 
     return docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"]).mapInArrow(run, "doc_id long, spans array<struct<kind: string, start: bigint, stop: bigint, score: double>>")

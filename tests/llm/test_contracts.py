@@ -10,7 +10,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 
-from pathgrid.llm import packing, pii, queries, toxicity
+from pathgrid.llm import packing, pii, queries, secrets, toxicity
 
 
 def test_a_word_of_many_pieces_keeps_all_ids():
@@ -154,3 +154,52 @@ def test_registered_toxicity_on_held_out_rows(spark):
     assert all(got[d]["held_out"] == (d in set(held)) and 0 <= got[d]["score"] <= 1 and got[d]["predicted"] == int(got[d]["score"] >= 0.7) for d in got)
     known = [d for d in held if d in labels]
     assert sum(got[d]["predicted"] == labels[d] for d in known) >= 0.97 * len(known)
+
+
+PLAIN = {0: re.compile(r"""(?ai:password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""), 1: re.compile("AKIA[A-Z0-9]+"), 2: re.compile("[0-9a-f]+")}
+
+
+def test_registered_secrets_by_the_plain_patterns(spark, sf):
+    texts = {x["doc_id"]: x["text"] or "" for x in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    for x in queries.op2_secrets(spark, sf).collect():
+        t = texts[x["doc_id"]]
+        base = [(m.start(), 0, m.end()) for m in PLAIN[0].finditer(t) if len(m[1]) >= 12]
+        base += [(m.start(), 1, m.end()) for m in PLAIN[1].finditer(t) if len(m[0]) >= 18]
+        base += [(m.start(), 2, m.end()) for m in PLAIN[2].finditer(t) if len(m[0]) >= 16]
+        assert [x["n_assign"], x["n_access"], x["n_hex"]] == [sum(k == i for _, k, _ in base) for i in range(3)]
+        assert x["base_sha256"] == secrets.base_digest(sorted(base))
+        got = x["spans"].split(",") if x["spans"] else []
+        assert set(got) >= {f"{secrets.KINDS[k]}:{s}:{e}" for s, k, e in base} and len(got) - len(base) == x["n_format"]
+
+
+def test_a_kind_held_out_is_found_by_the_format_of_the_others(spark):
+    """Keys that stand bare in some documents and in an assignment in others; and credentials of letters only."""
+    r = random.Random(9)
+    key = lambda: "".join(r.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789") for _ in range(32))
+    letters = lambda: "".join(r.choice("QWXZKJVBqwxzkjvb") for _ in range(14))
+    compound = lambda: "".join(r.choice(["stream", "over", "water", "light", "house", "under", "ing", "mont"]) for _ in range(4))
+    rows, bare = [], {}
+    for i in range(400):
+        words = [compound() if r.random() < 0.3 else r.choice(["the", "of", "see", "to"]) for _ in range(40)]
+        made = key() if i % 2 else letters()
+        if i < 200:
+            words[20] = f"token={made}"
+        elif i < 230:
+            words[20] = bare[i] = made
+        rows.append((i, " ".join(words)))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    g = secrets.learn(df)
+    assert g.recall["assign"] > 0.8 and g.false_rate <= 0.02
+    hits = wrong = 0
+    for x in secrets.scan(df, g).collect():
+        text = rows[x["doc_id"]][1]
+        for s in x["spans"]:
+            assert s["score"] is not None
+            if s["kind"] == "format":
+                found = text[s["start"] : s["stop"]]
+                hits, wrong = hits + (found == bare.get(x["doc_id"])), wrong + (found != bare.get(x["doc_id"]))
+    assert hits >= 24 and wrong <= 40
+    long = "k9" * 100_000
+    got = secrets.scan(spark.createDataFrame([(1, f"token={long} x"), (2, None), (2, ""), (None, "secret: ...........")], "doc_id long, text string"), g).collect()
+    spans = {x["doc_id"]: [(s["kind"], s["start"], s["stop"]) for s in x["spans"]] for x in got}
+    assert spans == {1: [("assign", 0, 6 + len(long))], 2: [], None: []}
