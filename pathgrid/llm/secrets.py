@@ -7,6 +7,7 @@ their futures apart (red and blue states, as in stochastic merging). The automat
 text, base spans too, by its log-likelihood per symbol above that of an ordinary token. A token that is in no
 base span is added as a span of kind ``format`` if it scores at least the margin, which is set on strings that no
 automaton was fitted on: where recall less ``FALSE_WEIGHT`` times the share of ordinary tokens above it is best.
+(Ordinary tokens that score as three quarters of the credentials do are taken for unlabelled credentials there.)
 Base spans always stay.
 
 The fit is bounded: of each kind the ``examples`` distinct strings of least hash among all documents, of at most
@@ -39,7 +40,7 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 KEYWORDS = ("password", "passwd", "secret", "token", "api_key", "apikey")
 KINDS = ("assign", "access", "hex", "format")
 ASSIGN_LEAST, ACCESS_LEAST, HEX_LEAST, TOKEN_LEAST = 12, 18, 16, 12
-LONGEST, FALSE_WEIGHT, LEAST_MARGIN = 256, 50.0, 0.25
+LONGEST, FALSE_WEIGHT, LEAST_MARGIN = 256, 10.0, 0.25
 
 SYMBOLS = {c: s for s, chars in {"d": "0123456789", "h": "abcdef", "l": "ghijklmnopqrstuvwxyz", "H": "ABCDEF", "U": "GHIJKLMNOPQRSTUVWXYZ"}.items() for c in chars}
 END = "$"
@@ -273,9 +274,10 @@ def fit(by_kind: dict[int, list[str]], false_weight: float = FALSE_WEIGHT) -> Gr
 
     plain, real = np.sort(scores(test[3])), np.sort(np.concatenate([scores(test[k]) for k in known]))
     g.margin = LEAST_MARGIN
-    if len(plain) and len(real):
+    if len(real):
+        plain = plain[plain < np.quantile(real, 0.25)]
         level = np.unique(np.concatenate([plain, real]))
-        above = lambda x: 1 - np.searchsorted(x, level, side="left") / len(x)
+        above = lambda x: 1 - np.searchsorted(x, level, side="left") / max(1, len(x))
         best = int(np.argmax(above(real) - false_weight * above(plain)))
         g.margin = max(LEAST_MARGIN, float(level[best] + level[max(0, best - 1)]) / 2)
     g.false_rate = float((plain >= g.margin).mean()) if len(plain) else 0.0

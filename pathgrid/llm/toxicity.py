@@ -97,7 +97,7 @@ def gram_table_of(words: DataFrame) -> DataFrame:
 
 def with_short_runs(grams: DataFrame) -> DataFrame:
     """Adds ``low``: the continuation probability of the last character, after the one before it if the gram has
-    three characters or more. A row of the tables joined is a pair of characters."""
+    three characters or more. The table of single characters is broadcast: there are 1.1 million code points."""
     last, two, three = F.expr("right(gram, 1)"), F.expr("right(gram, 2)"), F.expr("right(gram, 3)")
     pairs = grams.select(two.alias("two")).distinct()
     c1 = pairs.groupBy(F.expr("right(two, 1)").alias("last")).agg(F.count(F.lit(1)).alias("c1"))
@@ -106,9 +106,9 @@ def with_short_runs(grams: DataFrame) -> DataFrame:
     c2 = grams.where(F.length("gram") >= 3).select(three.alias("three")).distinct().groupBy(F.expr("right(three, 2)").alias("two")).agg(F.count(F.lit(1)).alias("c2"))
     c2 = c2.withColumn("context", F.expr("left(two, 1)")).withColumn("last", F.expr("right(two, 1)"))
     all2 = c2.groupBy("context").agg(F.sum("c2").alias("n"), F.count(F.lit(1)).alias("k"))
-    p2 = c2.join(all2, "context").join(p1, "last").select("two", ((F.greatest(F.col("c2") - DISCOUNT, F.lit(0.0)) + DISCOUNT * F.col("k") * F.col("p1")) / F.col("n")).alias("p2"))
+    p2 = c2.join(F.broadcast(all2), "context").join(F.broadcast(p1), "last").select("two", ((F.greatest(F.col("c2") - DISCOUNT, F.lit(0.0)) + DISCOUNT * F.col("k") * F.col("p1")) / F.col("n")).alias("p2"))
     own = grams.withColumn("two", two).withColumn("last", last)
-    return own.join(p1, "last").join(p2, "two", "left").select("gram", "toxic", "ordinary", F.when(F.length("gram") >= 3, F.col("p2")).otherwise(F.col("p1")).alias("low"))
+    return own.join(F.broadcast(p1), "last").join(p2, "two", "left").select("gram", "toxic", "ordinary", F.when(F.length("gram") >= 3, F.col("p2")).otherwise(F.col("p1")).alias("low"))
 
 
 def _letters(grams: list[str]) -> tuple[np.ndarray, np.ndarray]:
