@@ -42,6 +42,7 @@ SKETCH = BINS // 2  # bytes: four bits of each sample
 COMMON, LEAST_WEIGHT = 0.02, 0.5
 MAYBE, SURELY = THRESHOLD - 0.15, THRESHOLD + 0.07  # estimates have a standard deviation of 0.037
 SMALL, NEAREST, FORWARD, CHUNK = 32, 5, 256, 2048
+SALTS = 64
 MOST_BROADCAST = 500_000  # large buckets; a row is a bucket's key, its sizes and a text's key
 _LOW = _U((1 << 48) - 1)
 
@@ -412,13 +413,22 @@ def merged(roots: DataFrame, links: DataFrame) -> DataFrame:
     return checkpointed(nodes.join(up, "root", "left").select("node", F.coalesce("__up", "root").alias("root")))
 
 
+def text_key(text: F.Column) -> F.Column:
+    return F.unhex(F.md5(F.coalesce(text, F.lit("")).cast("binary")))
+
+
+def _representative(doc_id: str) -> F.Column:
+    """Joins a row to its text's representative. The id is part of the key, so copies of a text are spread."""
+    return (F.col("__key") == F.col("__of")) & F.col(doc_id).eqNullSafe(F.col("__rep_id"))
+
+
 def classes(docs: DataFrame, threshold: float = THRESHOLD) -> tuple[DataFrame, DataFrame]:
     """Of each distinct text (by ``__key``): its representative doc_id and its class.
 
     Returns the documents with __key, and the table __key, __rep_id, __class (class id), __class_key.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
-    own = docs.withColumn("__key", F.unhex(F.md5(text.cast("binary"))))
+    own = docs.select("doc_id", "text").withColumn("__key", text_key(F.col("text")))
     weights = common_runs(docs)
     keys = own.groupBy("__key").agg(F.min(F.col("doc_id").cast("long")).alias("__rep_id"))
     signed = checkpointed(signatures(own.select("__key", text.alias("text")), weights))
@@ -426,9 +436,9 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD) -> tuple[DataFrame, D
 
     def similar(pairs: DataFrame) -> DataFrame:
         ends = pairs.select(F.col("a").alias("__key")).union(pairs.select(F.col("b").alias("__key"))).distinct()
-        reps = keys.join(ends, "__key", "left_semi")
+        reps = keys.join(ends, "__key", "left_semi").select(F.col("__key").alias("__of"), "__rep_id")
         involved = own.select(F.col("__key"), F.col("doc_id").cast("long").alias("__id"), text.alias("text"))
-        involved = involved.join(reps, "__key").where(F.col("__id").eqNullSafe(F.col("__rep_id"))).select("__key", F.lit(True).alias("__rep"), "text")
+        involved = involved.join(reps, _representative("__id")).select("__key", F.lit(True).alias("__rep"), "text")
         return checkpointed(verified(involved, pairs, weights, threshold))
 
     roots = components(similar(found.where("a IS NOT NULL").select("a", "b")))
@@ -450,16 +460,30 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD) -> tuple[DataFrame, D
 
 
 def near_duplicate_classes(docs: DataFrame) -> DataFrame:
-    """doc_id, class_id (least doc_id of the class) and whether the row is the one that stays, for every row."""
+    """doc_id, class_id (least doc_id of the class) and whether the row is the one that stays, for every row.
+
+    Copies of a text that has over a thousandth of all rows are dealt over ``SALTS`` tasks; fewer than a thousand
+    texts have so many, so their table is broadcast.
+    """
     own, table = classes(docs)
-    rows = own.select(F.col("doc_id").cast("long").alias("doc_id"), "__key").join(table, "__key")
+    rows = own.select(F.col("doc_id").cast("long").alias("doc_id"), "__key")
+    counts = checkpointed(rows.groupBy("__key").agg(F.count(F.lit(1)).alias("n")))
+    total = counts.agg(F.sum("n")).first()[0] or 0
+    hot = counts.where((F.col("n") > total / 1000) & (F.col("n") > 1)).select(F.col("__key").alias("__hot"))
+    salt = F.when(F.col("__hot").isNotNull(), F.pmod(F.xxhash64("doc_id"), F.lit(SALTS))).otherwise(F.lit(0)).cast("int")
+    dealt = rows.join(F.broadcast(hot), F.col("__key") == F.col("__hot"), "left").withColumn("__salt", salt).drop("__hot")
+    every = F.when(F.col("__hot").isNotNull(), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))
+    spread = table.join(F.broadcast(hot), F.col("__key") == F.col("__hot"), "left").withColumn("__salt", F.explode(every)).drop("__hot")
+    joined = dealt.join(spread, ["__key", "__salt"])
     stays = F.col("doc_id").eqNullSafe(F.col("__class")) & (F.col("__key") == F.col("__class_key"))
-    return rows.select("doc_id", F.col("__class").alias("class_id"), stays.alias("stays"))
+    return joined.select("doc_id", F.col("__class").alias("class_id"), stays.alias("stays"))
 
 
 def keep_one_of_each_class(docs: DataFrame) -> DataFrame:
     """The rows of ``docs``, all columns, one for each class: that of the least doc_id; repeated rows once."""
-    own, table = classes(docs)
-    kept = table.where(F.col("__key") == F.col("__class_key")).select("__key", "__rep_id")
-    rows = own.join(kept, "__key").where(F.col("doc_id").cast("long").eqNullSafe(F.col("__rep_id")))
-    return rows.dropDuplicates(["__key"]).select(*docs.columns)
+    _, table = classes(docs.select("doc_id", "text"))
+    kept = table.where(F.col("__key") == F.col("__class_key")).select(F.col("__key").alias("__of"), "__rep_id")
+    own = docs.select(*[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(docs.columns)])  # columns may have any name
+    name = {c: f"c{i}" for i, c in enumerate(docs.columns)}
+    rows = own.withColumn("__key", text_key(F.col(name["text"]))).withColumn("__id", F.col(name["doc_id"]).cast("long")).join(kept, _representative("__id"))
+    return rows.dropDuplicates(["__of"]).select(*[F.col(n).alias(c) for c, n in name.items()])

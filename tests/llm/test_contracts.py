@@ -10,7 +10,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 
-from pathgrid.llm import packing, pii, queries, secrets, toxicity
+from pathgrid.llm import neardup, packing, pii, queries, secrets, toxicity
 
 
 def test_a_word_of_many_pieces_keeps_all_ids():
@@ -203,3 +203,13 @@ def test_a_kind_held_out_is_found_by_the_format_of_the_others(spark):
     got = secrets.scan(spark.createDataFrame([(1, f"token={long} x"), (2, None), (2, ""), (None, "secret: ...........")], "doc_id long, text string"), g).collect()
     spans = {x["doc_id"]: [(s["kind"], s["start"], s["stop"]) for s in x["spans"]] for x in got}
     assert spans == {1: [("assign", 0, 6 + len(long))], 2: [], None: []}
+
+
+def test_one_of_each_class_keeps_all_columns(spark):
+    rows = [(2, "one two three four five six", "a"), (1, "one two three four five six", "b"), (None, "", "c"), (None, None, "d"), (5, "another text", "e"), (5, "another text", "e")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, `__key` string")
+    got = sorted((tuple(r) for r in neardup.keep_one_of_each_class(df).collect()), key=str)
+    assert [r for r in got if r[0] is not None] == [(1, rows[0][1], "b"), (5, "another text", "e")]
+    assert len(got) == 3 and got[-1][2] in ("c", "d")
+    classes = sorted((r["doc_id"] or 0, r["class_id"] or 0, r["stays"]) for r in neardup.near_duplicate_classes(df).collect())
+    assert [c[:2] for c in classes] == [(0, 0), (0, 0), (1, 1), (2, 1), (5, 5), (5, 5)] and (2, 1, False) in classes
