@@ -1,5 +1,6 @@
 """Values of odd rows and of the registered queries, against brute force."""
 
+import hashlib
 import random
 import re
 import time
@@ -10,7 +11,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 
-from pathgrid.llm import neardup, packing, pii, queries, secrets, toxicity
+from pathgrid.llm import merkle, neardup, packing, pii, queries, secrets, toxicity
 
 
 def test_a_word_of_many_pieces_keeps_all_ids():
@@ -213,3 +214,36 @@ def test_one_of_each_class_keeps_all_columns(spark):
     assert len(got) == 3 and got[-1][2] in ("c", "d")
     classes = sorted((r["doc_id"] or 0, r["class_id"] or 0, r["stays"]) for r in neardup.near_duplicate_classes(df).collect())
     assert [c[:2] for c in classes] == [(0, 0), (0, 0), (1, 1), (2, 1), (5, 5), (5, 5)] and (2, 1, False) in classes
+
+
+def check_edits(rows, got):
+    """Rows (doc_id, text) against the rows of fingerprint_edits; ties and null ids in the order of their texts."""
+    line = sorted(((d, t or "") for d, t in rows), key=lambda r: (r[0] is None, -(r[0] or 0), r[1]))
+    want = []
+    for (d, t), (_, after) in zip(line, line[1:] + line[:1], strict=True):
+        new = merkle.edited(t, after)
+        old_print, new_print, next_print = merkle.fingerprints([t, new, after])
+        assert 0 <= merkle.likeness(old_print, new_print) <= 1
+        want.append((d, len(t), hashlib.sha256(new.encode()).hexdigest(), old_print, new_print, round(merkle.likeness(old_print, new_print), 9), round(merkle.likeness(old_print, next_print), 9), ",".join(f"{a}:{b}" for a, b in merkle.changed_spans(t, new))))
+    have = [(x["doc_id"], x["n_chars"], x["edited_sha256"], x["fingerprint"], x["edited_fingerprint"], round(x["near_edited"], 9), round(x["near_next"], 9), x["edits"]) for x in got]
+    assert sorted(want, key=str) == sorted(have, key=str)
+
+
+def test_registered_fingerprints_and_odd_ids(spark, sf):
+    docs = [(x["doc_id"], x["text"]) for x in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    check_edits(docs, queries.op6_merkle(spark, sf).collect())
+    rows = [((1 << 60) + i, f"line {i}\n\nmore {i % 3} words here\nand there") for i in range(120)] + [(None, "a null id"), (None, None), ((1 << 60) + 5, "a tie"), ((1 << 60) + 119, "the greatest again")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    check_edits(rows, merkle.fingerprint_edits(df, rows_in_range=10).collect())
+    none = [(None, "b"), (None, "a"), (None, None)]
+    check_edits(none, merkle.fingerprint_edits(spark.createDataFrame(none, "doc_id long, text string")).collect())
+
+
+def test_branches_locate_the_edit():
+    old = "\n".join(f"paragraph {i} has some words of its own, number {i * i}" for i in range(300))
+    new = old.replace("number 22500", "number 99999")
+    spans = merkle.changed_spans(old, new)
+    assert len(spans) == 1 and spans[0][0] <= new.index("99999") < spans[0][1] and spans[0][1] - spans[0][0] < 120
+    a, b = (merkle.decode(f) for f in merkle.fingerprints([old, new]))
+    assert len(merkle._alone(a.sections, b.sections).nonzero()[0]) == 1 and merkle.tree_likeness(a, b) > 0.99
+    assert merkle.changed_spans(old, old) == [] and merkle.likeness(*merkle.fingerprints(["", ""])) == 1.0
