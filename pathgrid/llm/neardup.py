@@ -417,28 +417,35 @@ def text_key(text: F.Column) -> F.Column:
     return F.unhex(F.md5(F.coalesce(text, F.lit("")).cast("binary")))
 
 
-def _representative(doc_id: str) -> F.Column:
-    """Joins a row to its text's representative. The id is part of the key, so copies of a text are spread."""
-    return (F.col("__key") == F.col("__of")) & F.col(doc_id).eqNullSafe(F.col("__rep_id"))
+def spare_copies(rows: DataFrame, hot: DataFrame, key: str = "__key", doc_id: str = "__id") -> DataFrame:
+    """Rows without those copies of a hot text that do not represent it, so that a join by text is not skewed.
+
+    ``hot`` (__hot, __hot_id) has the texts of over a thousandth of all rows and is broadcast.
+    """
+    both = rows.join(F.broadcast(hot), F.col(key) == F.col("__hot"), "left")
+    return both.where(F.col("__hot").isNull() | F.col(doc_id).eqNullSafe(F.col("__hot_id"))).drop("__hot", "__hot_id")
 
 
-def classes(docs: DataFrame, threshold: float = THRESHOLD) -> tuple[DataFrame, DataFrame]:
+def classes(docs: DataFrame, threshold: float = THRESHOLD) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Of each distinct text (by ``__key``): its representative doc_id and its class.
 
-    Returns the documents with __key, and the table __key, __rep_id, __class (class id), __class_key.
+    Returns the documents with __key; the table __key, __rep_id, __class (class id), __class_key; and the hot texts.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
     own = docs.select("doc_id", "text").withColumn("__key", text_key(F.col("text")))
     weights = common_runs(docs)
-    keys = own.groupBy("__key").agg(F.min(F.col("doc_id").cast("long")).alias("__rep_id"))
+    keys = checkpointed(own.groupBy("__key").agg(F.min(F.col("doc_id").cast("long")).alias("__rep_id"), F.count(F.lit(1)).alias("__n")))
+    total = keys.agg(F.sum("__n")).first()[0] or 0
+    hot = keys.where((F.col("__n") > total / 1000) & (F.col("__n") > 1)).select(F.col("__key").alias("__hot"), F.col("__rep_id").alias("__hot_id"))
+    keys = keys.drop("__n")
     signed = checkpointed(signatures(own.select("__key", text.alias("text")), weights))
     found = checkpointed(candidates(signed))
 
     def similar(pairs: DataFrame) -> DataFrame:
         ends = pairs.select(F.col("a").alias("__key")).union(pairs.select(F.col("b").alias("__key"))).distinct()
-        reps = keys.join(ends, "__key", "left_semi").select(F.col("__key").alias("__of"), "__rep_id")
-        involved = own.select(F.col("__key"), F.col("doc_id").cast("long").alias("__id"), text.alias("text"))
-        involved = involved.join(reps, _representative("__id")).select("__key", F.lit(True).alias("__rep"), "text")
+        reps = keys.join(ends, "__key", "left_semi")
+        involved = spare_copies(own.select(F.col("__key"), F.col("doc_id").cast("long").alias("__id"), text.alias("text")), hot)
+        involved = involved.join(reps, "__key").where(F.col("__id").eqNullSafe(F.col("__rep_id"))).select("__key", F.lit(True).alias("__rep"), "text")
         return checkpointed(verified(involved, pairs, weights, threshold))
 
     roots = components(similar(found.where("a IS NOT NULL").select("a", "b")))
@@ -456,7 +463,7 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD) -> tuple[DataFrame, D
     named = linked.join(least, "root").select("__key", F.col("m.i").alias("__class"), F.col("m.k").alias("__class_key"))
     named = checkpointed(named)
     table = keys.join(named, "__key", "left").select("__key", "__rep_id", F.when(F.col("__class_key").isNull(), F.col("__rep_id")).otherwise(F.col("__class")).alias("__class"), F.coalesce("__class_key", "__key").alias("__class_key"))
-    return own, table
+    return own, table, hot
 
 
 def near_duplicate_classes(docs: DataFrame) -> DataFrame:
@@ -465,15 +472,13 @@ def near_duplicate_classes(docs: DataFrame) -> DataFrame:
     Copies of a text that has over a thousandth of all rows are dealt over ``SALTS`` tasks; fewer than a thousand
     texts have so many, so their table is broadcast.
     """
-    own, table = classes(docs)
+    own, table, hot = classes(docs)
     rows = own.select(F.col("doc_id").cast("long").alias("doc_id"), "__key")
-    counts = checkpointed(rows.groupBy("__key").agg(F.count(F.lit(1)).alias("n")))
-    total = counts.agg(F.sum("n")).first()[0] or 0
-    hot = counts.where((F.col("n") > total / 1000) & (F.col("n") > 1)).select(F.col("__key").alias("__hot"))
+    hot = F.broadcast(hot.select("__hot"))
     salt = F.when(F.col("__hot").isNotNull(), F.pmod(F.xxhash64("doc_id"), F.lit(SALTS))).otherwise(F.lit(0)).cast("int")
-    dealt = rows.join(F.broadcast(hot), F.col("__key") == F.col("__hot"), "left").withColumn("__salt", salt).drop("__hot")
+    dealt = rows.join(hot, F.col("__key") == F.col("__hot"), "left").withColumn("__salt", salt).drop("__hot")
     every = F.when(F.col("__hot").isNotNull(), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))
-    spread = table.join(F.broadcast(hot), F.col("__key") == F.col("__hot"), "left").withColumn("__salt", F.explode(every)).drop("__hot")
+    spread = table.join(hot, F.col("__key") == F.col("__hot"), "left").withColumn("__salt", F.explode(every)).drop("__hot")
     joined = dealt.join(spread, ["__key", "__salt"])
     stays = F.col("doc_id").eqNullSafe(F.col("__class")) & (F.col("__key") == F.col("__class_key"))
     return joined.select("doc_id", F.col("__class").alias("class_id"), stays.alias("stays"))
@@ -481,9 +486,9 @@ def near_duplicate_classes(docs: DataFrame) -> DataFrame:
 
 def keep_one_of_each_class(docs: DataFrame) -> DataFrame:
     """The rows of ``docs``, all columns, one for each class: that of the least doc_id; repeated rows once."""
-    _, table = classes(docs.select("doc_id", "text"))
-    kept = table.where(F.col("__key") == F.col("__class_key")).select(F.col("__key").alias("__of"), "__rep_id")
+    _, table, hot = classes(docs.select("doc_id", "text"))
+    kept = table.where(F.col("__key") == F.col("__class_key")).select("__key", "__rep_id")
     own = docs.select(*[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(docs.columns)])  # columns may have any name
     name = {c: f"c{i}" for i, c in enumerate(docs.columns)}
-    rows = own.withColumn("__key", text_key(F.col(name["text"]))).withColumn("__id", F.col(name["doc_id"]).cast("long")).join(kept, _representative("__id"))
-    return rows.dropDuplicates(["__of"]).select(*[F.col(n).alias(c) for c, n in name.items()])
+    rows = spare_copies(own.withColumn("__key", text_key(F.col(name["text"]))).withColumn("__id", F.col(name["doc_id"]).cast("long")), hot)
+    return rows.join(kept, "__key").where(F.col("__id").eqNullSafe(F.col("__rep_id"))).dropDuplicates(["__key"]).select(*[F.col(n).alias(c) for c, n in name.items()])
