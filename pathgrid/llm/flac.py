@@ -7,8 +7,8 @@ advances every frame by one sample. Header (CRC-8) and frame (CRC-16) checksums
 are verified; damage raises ``ValueError``.
 
 Defined results: null media gives null; empty text is stored as 64 zero bytes; equal bytes give equal files.
-The reader takes any mono 8-bit stream with constant, verbatim, fixed or linear subframes and Rice codes
-without escapes; a stream without a seek table is read frame by frame. Other streams raise ``ValueError``.
+The reader takes any mono 8-bit stream with constant, verbatim, fixed or linear subframes and Rice codes of
+both parameter sizes, escaped partitions included; a stream without a seek table is read frame by frame. Other streams raise ``ValueError``.
 """
 
 from __future__ import annotations
@@ -20,6 +20,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
 BLOCK = 1024
@@ -355,6 +356,7 @@ def _residuals(bits: _Bits, p: np.ndarray, act: np.ndarray, n: np.ndarray, warm:
     q, wide, width = p[act] + 6, 4 + method, int(n[0])
     live = np.searchsorted(-n, -np.arange(width), side="left").tolist()
     k, due = np.zeros(len(act), np.uint64), warm.copy()  # due: the sample before which the next parameter stands
+    raw = np.full(len(act), -1)  # bits a sample of an escaped partition
     into = np.zeros((width, len(act)), np.int32)
     table, one, top, late = _zeros16(), np.uint64(1), np.uint64(63), int(warm.max())
     soon = int(due.min())
@@ -362,20 +364,26 @@ def _residuals(bits: _Bits, p: np.ndarray, act: np.ndarray, n: np.ndarray, warm:
         if i >= soon:
             d = np.flatnonzero(due[:c] == i)
             param = bits.take(q[d], wide[d])
-            if np.any(param == (1 << wide[d]) - 1):
-                raise ValueError("escaped partition")
-            k[d] = param
+            escape = param == (1 << wide[d]) - 1
+            k[d] = np.where(escape, 0, param)
             q[d] += wide[d]
+            raw[d] = np.where(escape, bits.take(q[d], 5), -1)
+            q[d] += 5 * escape
             due[d] = (i // size[d] + 1) * size[d]
             soon = int(due[:c].min())
         w = bits.peek(q[:c])
         zeros = table[w >> np.uint64(48)]
         kc = k[:c]
+        plain = np.flatnonzero(raw[:c] >= 0)
+        zeros[plain] = 0
         if zeros.max() > 15:
             value = _long_codes(bits, q[:c], zeros, kc)
         else:
             value = (zeros << kc.astype(np.int64)) | (((w << (zeros + 1).astype(np.uint64)) >> one) >> (top - kc)).astype(np.int64)
         step = zeros + 1 + kc.astype(np.int64)
+        if len(plain):
+            v = _signed(bits.take(q[plain], raw[plain]), np.maximum(raw[plain], 1))
+            value[plain], step[plain] = (v << 1) ^ (v >> 63), raw[plain]
         if i < late:
             on = warm[:c] <= i
             value, step = value * on, step * on
@@ -479,15 +487,14 @@ def _walk(file: bytes, at: int) -> Iterator[tuple[int, int, int]]:
 # --- operators ------------------------------------------------------------------------------------------
 
 
-def _sized(values: list[bytes], limit: int = 3_000_000) -> Iterator[tuple[int, int]]:
-    begin, total = 0, 0
-    for i, v in enumerate(values):
-        if i > begin and total + len(v) > limit:
-            yield begin, i
-            begin, total = i, 0
-        total += len(v)
-    if begin < len(values):
-        yield begin, len(values)
+def _ranges(column: pa.Array, limit: int = 3_000_000) -> Iterator[tuple[int, int]]:
+    """Ranges of a column of at most so many bytes (one value at least), so a task holds one range at a time."""
+    total = np.cumsum(pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64))
+    a = 0
+    while a < len(column):
+        b = int(np.searchsorted(total, (total[a - 1] if a else 0) + limit, side="right"))
+        yield a, max(b, a + 1)
+        a = max(b, a + 1)
 
 
 def payload_of(text: str | None) -> bytes:
@@ -500,11 +507,10 @@ def store_texts(docs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = batch.column(1).to_pylist()
-            n = [len((t or "").encode("utf-8", "surrogatepass")) for t in texts]
-            payloads = [payload_of(t) for t in texts]
-            for a, b in _sized(payloads):
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(n[a:b], pa.int64()), pa.array(encode_many(payloads[a:b]), pa.binary())], ["doc_id", "n_bytes", "media"])
+            size = pc.fill_null(pc.binary_length(batch.column(1)), 0).cast(pa.int64())
+            for a, b in _ranges(batch.column(1)):
+                payloads = [payload_of(t) for t in batch.column(1).slice(a, b - a).to_pylist()]
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), size.slice(a, b - a), pa.array(encode_many(payloads), pa.binary())], ["doc_id", "n_bytes", "media"])
 
     return docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"]).mapInArrow(run, "doc_id long, n_bytes long, media binary")
 
@@ -525,11 +531,10 @@ def decode_media(media: DataFrame, keep: tuple[str, ...] = ("doc_id", "n_bytes",
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            files = batch.column(len(keep)).to_pylist()
-            for a, b in _sized([f or b"" for f in files]):
-                some = [f for f in files[a:b] if f is not None]
-                got = iter(decode_many(some))
-                rows = [next(got) if f is not None else (None, None) for f in files[a:b]]
+            for a, b in _ranges(batch.column(len(keep)), 1_500_000):
+                files = batch.column(len(keep)).slice(a, b - a).to_pylist()
+                got = iter(decode_many([f for f in files if f is not None]))
+                rows = [next(got) if f is not None else (None, None) for f in files]
                 cols = [batch.column(i).slice(a, b - a) for i in range(len(keep))]
                 cols += [pa.array([p for p, _ in rows], pa.binary()), pa.array([s for _, s in rows], pa.list_(pa.int64())), pa.array([None if p is None else features_of(p, len(s)) for p, s in rows], pa.string())]
                 yield pa.RecordBatch.from_arrays(cols, [*keep, "pcm", "block_start", "feature"])

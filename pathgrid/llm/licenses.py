@@ -1,7 +1,9 @@
 """Licence scans: Dice coefficient over word bigrams, in DataFrame operations only.
 
 Texts and licence templates are normalised to lower-case words of a-z and 0-9. Compared are each sentence or
-line of a text, those of them that may belong to a licence taken together, and the whole text. Dice of sets
+line of a text, those of them that may belong to a licence taken together, the whole text, and windows of a
+template's length, wherever lines and sentences end: each bigram of a template that holds a cue word is a seed, and
+where it occurs the window stands as the template would. Dice of sets
 of a and b bigrams is at most 2 min(a, b) / (a + b), so only templates of fitting size are compared. A match
 holds more than threshold / (2 - threshold) of a template's bigrams; the cue words of a template are chosen so
 that fewer of its bigrams are free of them, so a part without any cue word cannot match and is skipped.
@@ -70,13 +72,23 @@ def cue_words(templates: dict[str, str], threshold: float) -> list[str]:
     return sorted(chosen)
 
 
+def seeds_of(templates: dict[str, str], sets: dict[str, list[str]], threshold: float) -> list[tuple[str, int, int]]:
+    """(bigram, words of the template, position in it) of the bigrams with a cue word. A match holds one of them."""
+    cues = set(cue_words({k: templates[k] for k in sets}, threshold))
+    out = []
+    for name in sets:
+        w = words(templates[name])
+        out += [(f"{a} {b}", len(w), q) for q, (a, b) in enumerate(zip(w, w[1:], strict=False)) if a in cues or b in cues]
+    return sorted(set(out))
+
+
 def _quoted(items: list[str]) -> str:
     return "array(" + ", ".join(f"'{x}'" for x in items) + ")"
 
 
 def scan_licenses(docs: DataFrame, templates: dict[str, str] | None = None, threshold: float = THRESHOLD) -> DataFrame:
-    """doc_id, license (best template, null if none reaches the threshold), dice (6 digits), and matches: each
-    matched part's best template, in order of the parts."""
+    """doc_id, license (best template, null if none reaches the threshold), dice (6 digits), and matches: the
+    best templates of the matched parts, each once, in order of the parts."""
     templates = templates if templates is not None else TEMPLATES
     sets = {k: bigrams(v) for k, v in sorted(templates.items())}
     sets = {k: v for k, v in sets.items() if v}
@@ -95,26 +107,32 @@ def scan_licenses(docs: DataFrame, templates: dict[str, str] | None = None, thre
     best = f"array_max(transform({sized}, t -> named_struct('dice', {dice}, 'rank', -array_position({_quoted(list(sets))}, t.name), 'name', t.name)))"
     of_part = f"get(transform(filter(transform(array({normal}), w -> IF({fits}, {pairs}, CAST(array() AS array<string>))), b -> size(b) <= {most / r + 1!r}D), b -> IF(size(b) = 0, NULL, {best})), 0)"
     scored = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"]).select("doc_id", F.expr(low).alias("__low"))
+    seeds = seeds_of(templates, sets, threshold)
+    seed_table = "array(" + ", ".join(f"named_struct('pair', '{b}', 'n', {n}, 'q', {q})" for b, n, q in seeds) + ")"
+    pairs_of = "transform(sequence(1, greatest(1, size(v) - 1)), i -> concat(v[i - 1], ' ', coalesce(get(v, i), '')))"
+    hits = f"filter(transform({pairs_of}, (x, i) -> named_struct('x', x, 'i', i)), h -> array_contains({_quoted(sorted({b for b, _, _ in seeds}))}, h.x))"
+    places = f"array_distinct(flatten(transform({hits}, h -> transform(filter({seed_table}, s -> s.pair = h.x), s -> named_struct('at', greatest(0, h.i - s.q), 'n', s.n)))))"
+    windows = f"transform(array(split(trim(regexp_replace(__low, '[^a-z0-9]+', ' ')), ' ')), v -> transform({places}, w -> array_join(slice(v, w.at + 1, w.n), ' ')))[0]" if seeds else "CAST(array() AS array<string>)"
     hinted = scored.select("doc_id", F.expr(f"IF(__low RLIKE '{cue}', filter(split(__low, '\\n|[.!?;] +'), p -> p RLIKE '{cue}'), CAST(array() AS array<string>))").alias("__parts"), "__low")
-    whole = "IF(size(__parts) > 0, array(__low), CAST(array() AS array<string>))"
+    whole = f"IF(size(__parts) > 0, concat(array(__low), {windows}), CAST(array() AS array<string>))"
     parts = hinted.select("doc_id", F.expr(f"concat(__parts, IF(size(__parts) > 1, array(array_join(__parts, ' ')), CAST(array() AS array<string>)), {whole})").alias("__parts"))
     found = parts.select("doc_id", F.expr(f"filter(transform(__parts, p -> {of_part}), m -> m.dice >= {threshold})").alias("__found"))
     top = F.expr("array_max(__found)")
-    return found.select("doc_id", top["name"].alias("license"), top["dice"].alias("dice"), F.expr("array_join(transform(__found, m -> m.name), ',')").alias("matches"))
+    return found.select("doc_id", top["name"].alias("license"), top["dice"].alias("dice"), F.expr("array_join(array_distinct(transform(__found, m -> m.name)), ',')").alias("matches"))
 
 
 def brute_force(text: str | None, templates: dict[str, str] | None = None, threshold: float = THRESHOLD) -> tuple[str | None, float | None]:
-    """The same for one text without pruning, for tests."""
+    """The same for one text without cue words, seeds or size bounds, for tests: every line or sentence, the whole text,
+    and every window of a template's length against that template."""
     templates = templates if templates is not None else TEMPLATES
     low = (text or "").lower()
-    parts = re.split(r"\n|[.!?;] +", low)
-    cue = re.compile(f"(^|[^a-z0-9])({'|'.join(cue_words(templates, threshold))})([^a-z0-9]|$)")
-    kept = [p for p in parts if cue.search(p)]
+    w = words(low)
     best: tuple[float, int, str] | None = None
-    for p in [*parts, *([" ".join(kept)] if len(kept) > 1 else []), low]:
-        b = set(bigrams(p))
-        for i, (name, t) in enumerate(sorted(templates.items())):
-            s = set(bigrams(t))
+    for i, (name, t) in enumerate(sorted(templates.items())):
+        s, n = set(bigrams(t)), len(words(t))
+        parts = [*re.split(r"\n|[.!?;] +", low), low, *(" ".join(w[p : p + n]) for p in range(max(1, len(w) - n + 1)))]
+        for p in parts:
+            b = set(bigrams(p))
             d = round(2 * len(b & s) / (len(b) + len(s)), 6) if b and s else 0.0
             if d >= threshold and (best is None or (d, -i) > best[:2]):
                 best = (d, -i, name)

@@ -52,6 +52,7 @@ def op5_flac(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decoded.select(
         "doc_id", "n_bytes", size.alias("payload_bytes"), F.sha2("pcm", 256).alias("payload_sha256"), F.crc32(F.substring("pcm", -64, 64)).alias("tail_crc32"),
         F.length("media").cast("long").alias("media_bytes"), F.sha2("media", 256).alias("media_sha256"), "feature",
+        F.size("block_start").cast("long").alias("n_blocks"), F.element_at("block_start", -1).alias("last_block_start"),
     )
 
 

@@ -4,14 +4,15 @@ import hashlib
 import random
 import re
 import time
-import re
-import time
 import zlib
 from collections import Counter, defaultdict
 
+import corpus_pipeline
 import numpy as np
+import pytest
+from pyspark.sql import functions as F
 
-from pathgrid.llm import merkle, neardup, packing, pii, queries, secrets, toxicity
+from pathgrid.llm import flac, langid, licenses, merkle, mixing, neardup, packing, pii, queries, secrets, toxicity
 
 
 def test_a_word_of_many_pieces_keeps_all_ids():
@@ -247,3 +248,120 @@ def test_branches_locate_the_edit():
     a, b = (merkle.decode(f) for f in merkle.fingerprints([old, new]))
     assert len(merkle._alone(a.sections, b.sections).nonzero()[0]) == 1 and merkle.tree_likeness(a, b) > 0.99
     assert merkle.changed_spans(old, old) == [] and merkle.likeness(*merkle.fingerprints(["", ""])) == 1.0
+
+
+@pytest.mark.parametrize("method", (0, 1))
+def test_flac_reads_escaped_partitions_and_both_parameter_sizes(method):
+    samples = [int(40 * np.sin(i / 9)) for i in range(192)]
+    e = np.diff(np.array(samples))
+    bits = "0" + format(9, "06b") + "0" + format(samples[0] & 255, "08b") + format(method, "02b") + "0010"
+    wide, at = 4 + method, 0
+    for part in range(4):
+        n = 48 - (part == 0)
+        if part % 2:  # escaped: six bits a sample
+            bits += "1" * wide + format(6, "05b") + "".join(format(int(v) & 63, "06b") for v in e[at : at + n])
+        else:
+            bits += format(2, f"0{wide}b")
+            for v in e[at : at + n]:
+                u = 2 * int(v) if v >= 0 else -2 * int(v) - 1
+                bits += "0" * (u >> 2) + "1" + format(u & 3, "02b")
+        at += n
+    bits += "0" * (-len(bits) % 8)
+    frame = flac.frame_header(0, 192) + bytes(int(bits[i : i + 8], 2) for i in range(0, len(bits), 8))
+    crc = int(flac.crc16_many(np.frombuffer(frame, np.uint8), np.array([0]), np.array([len(frame)]))[0])
+    info = (192).to_bytes(2, "big") * 2 + bytes(6) + ((8000 << 44) | (7 << 36) | 192).to_bytes(8, "big") + bytes(16)
+    file = b"fLaC\x80" + len(info).to_bytes(3, "big") + info + frame + crc.to_bytes(2, "big")
+    assert flac.decode_many([file])[0][0] == bytes(s + 128 for s in samples)
+
+
+def test_registered_media_and_its_blocks(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    texts = {x["doc_id"]: x["text"] or "" for x in docs.collect()}
+    for x in queries.op5_flac(spark, sf).collect():
+        payload = flac.payload_of(texts[x["doc_id"]])
+        assert x["n_bytes"] == len(texts[x["doc_id"]].encode()) and x["payload_bytes"] == len(payload) and x["payload_bytes"] % 64 == 0
+        assert x["payload_sha256"] == hashlib.sha256(payload).hexdigest() and x["tail_crc32"] == zlib.crc32(payload[-64:])
+        assert x["n_blocks"] == -(-len(payload) // flac.BLOCK) and x["last_block_start"] == (x["n_blocks"] - 1) * flac.BLOCK
+    blocks = flac.pcm_blocks(flac.decode_media(flac.store_texts(docs.where("doc_id < 20")))).collect()
+    joined = defaultdict(bytes)
+    for b in sorted(blocks, key=lambda b: (b["doc_id"], b["block"])):
+        assert len(joined[b["doc_id"]]) == b["sample_start"]
+        joined[b["doc_id"]] += bytes(b["pcm"])
+    assert joined and all(joined[d] == flac.payload_of(texts[d]) for d in joined)
+
+
+def test_licences_inside_longer_texts(spark):
+    """Whole licences between other text with cue words, wrapped at other places or on one line."""
+    t = licenses.TEMPLATES
+    r = random.Random(5)
+    other = lambda n: " ".join(r.choice(["a walk under the bridge", "terms of trade.", "licensed plumbers and", "software that runs;", "without any fee", "notice the copies"]) for _ in range(n))
+    rows = []
+    for name in ("MIT-text", "BSD-2-Clause", "Apache-2.0-notice", "GPL-3.0-notice", "ISC", "MIT"):
+        body = t[name].split()
+        wrapped = "\n".join(" ".join(body[i : i + 7]) for i in range(0, len(body), 7))
+        rows += [(name, f"{other(40)}\n{wrapped}\n{other(40)}"), (name, f"{other(60)} {t[name]} {other(30)}"), (name, t[name])]
+    rows += [(None, other(200)), (None, ""), (None, None)]
+    df = spark.createDataFrame([(i, x) for i, (_, x) in enumerate(rows)], "doc_id long, text string")
+    for x in licenses.scan_licenses(df).collect():
+        name, text = rows[x["doc_id"]]
+        want = licenses.brute_force(text)
+        assert want[0] == x["license"], (name, x, want)
+        assert want[1] is None or abs(want[1] - x["dice"]) < 0.05, (name, x, want)
+        assert name is None or name in x["matches"].split(","), (name, x)
+
+
+def test_registered_licences_equal_brute_force(spark, sf):
+    texts = {x["doc_id"]: x["text"] for x in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    for x in queries.op9_licenses(spark, sf).collect():
+        assert x["license"] == licenses.brute_force(texts[x["doc_id"]])[0]
+
+
+def test_values_of_odd_rows(spark):
+    rows = [(1, None), (2, ""), (3, "x"), (4, "1." * 50_000 + " pw " + "z" * 200_000), (5, "equal text of some words"), (5, "equal text of some words"), (None, "no id"), (6, "日本語 \n\n ünï"), (7, "  \t")]
+    df = spark.createDataFrame([(i, t, "s", "r", "k", "n") for i, t in rows], "doc_id long, text string, source string, replica string, `__key` string, `__row` string")
+    ids = sorted((i is None, i or 0) for i, _ in rows)
+    back = lambda out: sorted((x["doc_id"] is None, x["doc_id"] or 0) for x in out)
+    private = pii.pseudonymise(df).collect()
+    assert sorted(map(str, private)) == sorted(map(str, df.collect()))  # nothing private in them
+    found = licenses.scan_licenses(df).collect()
+    assert back(found) == ids and all(x["license"] is None and x["matches"] == "" for x in found)
+    mixed = mixing.mix_sources(df).collect()
+    assert all(x["text"] is not None and x["replica"] >= 1 for x in mixed) and {x["__key"] for x in mixed} <= {"k"}
+    packed = packing.pack_documents(df).collect()
+    w = packing.WordPieces(packing.default_vocabulary())
+    assert sum(x["length"] for x in packed) == sum(len(w.whole(t or "")) + 1 for _, t in rows)
+    spans = secrets.scan(df).collect()
+    assert back(spans) == ids and all(not x["spans"] for x in spans)
+    media = flac.decode_media(flac.store_texts(df)).collect()
+    assert back(media) == ids and all(bytes(x["pcm"]) in {flac.payload_of(t) for _, t in rows} for x in media)
+    langs = langid.identify(df, langid.learn(df.withColumn("lang", F.when(F.col("doc_id") == 5, "en").when(F.col("doc_id") == 6, "xx")))).collect()
+    assert {x["doc_id"]: x["lang_pred"] for x in langs}[1] == "und" and {x["doc_id"]: x["lang_pred"] for x in langs}[5] == "en"
+    empty = df.limit(0)
+    assert pii.pseudonymise(empty).columns == df.columns and licenses.scan_licenses(empty).collect() == [] == packing.pack_documents(empty).collect() == mixing.mix_sources(empty).collect()
+
+
+def test_the_whole_pipeline_by_its_stages(spark, sf, tmp_path):
+    """run() gives what its stages give when each is written and read again; windows are whole, copies are told apart."""
+    docs, counts = spark.read.parquet(f"{sf}/documents.parquet"), {}
+    step = docs
+    for name, stage in corpus_pipeline.STAGES:
+        stage(spark, step, sf).write.parquet(str(tmp_path / name))
+        before, step = step, spark.read.parquet(str(tmp_path / name))
+        counts[name] = step.count()
+        if name == "toxicity":
+            score = toxicity.score(before, toxicity.train(before, spark.read.parquet(f"{sf}/labels.parquet")))
+            assert sorted(x["doc_id"] for x in step.collect()) == sorted(x["doc_id"] for x in score.where("__score < 0.7").collect())
+        if name == "near_duplicates":
+            classes = neardup.near_duplicate_classes(before)
+            assert step.count() == classes.select("class_id").distinct().count() and step.exceptAll(before).count() == 0
+        if name == "pii":
+            assert sorted(map(str, step.collect())) == sorted(map(str, pii.pseudonymise(before).collect()))
+        if name == "mixing":
+            mixed = step
+        if name != "packing":
+            assert step.columns == docs.columns
+    w = packing.WordPieces(packing.default_vocabulary())
+    total = sum(len(w.whole(x["text"] or "")) + 1 for x in mixed.collect())
+    own = step.groupBy("doc_number").agg(F.sum("length").alias("n"), F.first("doc_tokens").alias("all")).collect()
+    assert len(own) == counts["mixing"] and all(x["n"] == x["all"] for x in own) and sum(x["n"] for x in own) == total
+    assert corpus_pipeline.run(spark, sf).agg(F.sum("length")).first()[0] == total
