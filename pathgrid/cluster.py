@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import heapq
-
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
@@ -18,11 +16,11 @@ def _circular_groups(angle: str, keys: list[str], name: str, tol: float) -> tupl
     return F.when(F.col(angle) - F.lag(angle).over(w) > tol, 1).otherwise(0), F.sum(f"__{name}").over(w)
 
 
-def direction_groups(sightings: DataFrame, tol_deg: float = DIRECTION_TOLERANCE) -> DataFrame:
+def direction_groups(sightings: DataFrame, tol_deg: float = DIRECTION_TOLERANCE, keys: tuple[str, ...] = ("building_id", "emitter")) -> DataFrame:
     """Adds ``dir_group`` (text): sightings of an emitter linked by steps of at most the tolerance in both
-    directions, first in d_in, then in d_out; groups that meet across 0 degrees are one."""
-    out = sightings
-    keys = ["building_id", "emitter"]
+    directions, first in d_in, then in d_out; groups that meet across 0 degrees are one. ``keys`` may add the
+    emitter's version."""
+    out, keys = sightings, list(keys)
     for angle, name in (("d_in", "gi"), ("d_out", "go")):
         flag, number = _circular_groups(angle, keys, name, tol_deg)
         out = out.withColumn(f"__{name}", flag).withColumn(f"__n{name}", number)
@@ -34,12 +32,12 @@ def direction_groups(sightings: DataFrame, tol_deg: float = DIRECTION_TOLERANCE)
     return out.withColumn("dir_group", F.concat_ws(":", F.col("gi").cast("string"), F.col("go").cast("string"))).drop("gi", "go")
 
 
-def neighbour_distance(a: Column, b: Column, peak_a: Column, peak_b: Column, missing_dbm: float = MISSING_DBM) -> Column:
+def neighbour_distance(a: Column, b: Column, peak_a: Column, peak_b: Column, missing_dbm: float = MISSING_DBM, count_master: bool = False) -> Column:
     """Root mean square gap of two neighbour maps over the emitters of either; an emitter missing on one side
-    counts there as if heard at the missing strength."""
+    counts there as if heard at the missing strength. ``count_master`` also counts the master, whose gap is 0."""
     gaps = F.map_values(F.map_zip_with(a, b, lambda _, x, y: F.pow(F.coalesce(x, peak_a - missing_dbm) - F.coalesce(y, peak_b - missing_dbm), F.lit(2))))
     total = F.aggregate(gaps, F.lit(0.0), lambda s, g: s + g)
-    return F.when(F.size(gaps) > 0, F.sqrt(total / F.size(gaps))).otherwise(0.0)
+    return F.when(F.size(gaps) > 0, F.sqrt(total / (F.size(gaps) + int(count_master)))).otherwise(0.0)
 
 
 def neighbour_distance_pairs(sightings: DataFrame, block: tuple[str, ...] = ("building_id", "emitter")) -> DataFrame:
@@ -54,101 +52,186 @@ def neighbour_distance_pairs(sightings: DataFrame, block: tuple[str, ...] = ("bu
     return pairs.select(*[F.col(f"a.{c}").alias(c) for c in block], F.col("a.sighting_id").alias("a_id"), F.col("b.sighting_id").alias("b_id"), d.alias("dist"))
 
 
+class Distances:
+    """The same distance between sightings of a block, in NumPy, some rows at a time.
+
+    With ``angles`` (d_in, d_out) pairs that differ by more than the tolerance in either are infinitely far.
+    """
+
+    def __init__(self, maps: list[dict[str, float]], peaks: np.ndarray, missing: float = MISSING_DBM, angles: np.ndarray | None = None, tol_deg: float = DIRECTION_TOLERANCE, count_master: bool = False) -> None:
+        keys = sorted({k for m in maps for k in m})
+        at = {k: i for i, k in enumerate(keys)}
+        v, self.has = np.zeros((len(maps), len(keys))), np.zeros((len(maps), len(keys)), bool)
+        for i, m in enumerate(maps):
+            for k, x in m.items():
+                v[i, at[k]], self.has[i, at[k]] = x, True
+        self.filled = np.where(self.has, v, (peaks - missing)[:, None])
+        self.angles, self.tol, self.more = angles, tol_deg, int(count_master)
+
+    def __len__(self) -> int:
+        return len(self.filled)
+
+    def rows(self, some: np.ndarray, to: np.ndarray | None = None) -> np.ndarray:
+        """Distances of the given sightings to those of ``to`` (all)."""
+        filled, has = (self.filled, self.has) if to is None else (self.filled[to], self.has[to])
+        out = np.empty((len(some), len(filled)))
+        for k, i in enumerate(some.tolist()):
+            either = has | self.has[i]
+            n = either.sum(1)
+            out[k] = np.where(n > 0, np.sqrt(((filled - self.filled[i]) ** 2 * either).sum(1) / np.maximum(n + self.more, 1)), 0.0)
+            if self.angles is not None:
+                gap = np.abs((self.angles if to is None else self.angles[to]) - self.angles[i]) % 360
+                out[k][(np.minimum(gap, 360 - gap) > self.tol).any(1)] = np.inf
+        return out
+
+
 def distance_matrix(maps: list[dict[str, float]], peaks: np.ndarray, missing: float = MISSING_DBM) -> np.ndarray:
-    """The same distance for all pairs of a block, in NumPy."""
-    keys = sorted({k for m in maps for k in m})
-    at = {k: i for i, k in enumerate(keys)}
-    v, has = np.zeros((len(maps), len(keys))), np.zeros((len(maps), len(keys)), bool)
-    for i, m in enumerate(maps):
-        for k, x in m.items():
-            v[i, at[k]], has[i, at[k]] = x, True
-    filled = np.where(has, v, (peaks - missing)[:, None])
-    out = np.zeros((len(maps), len(maps)))
-    for i in range(len(maps)):
-        either = has | has[i]
-        out[i] = np.sqrt(((filled - filled[i]) ** 2 * either).sum(1) / np.maximum(either.sum(1), 1))
-    return out
+    d = Distances(maps, peaks, missing)
+    return d.rows(np.arange(len(d)))
 
 
-def average_linkage(d: np.ndarray, cut: float = CUT_DBM) -> np.ndarray:
-    """Cluster labels (least member of each) of bottom-up average linkage, stopped at the cut.
+def _chain(m: int, row, merge, cut: float) -> np.ndarray:
+    """Bottom-up average linkage by nearest-neighbour chains: the least member of each cluster.
 
-    A heap of pair distances with lazy deletion: O(m^2 log m). Ties go to the least members.
+    ``row(x)`` gives cluster x's mean distances to all clusters (infinite to itself and to merged ones), ``merge(x,
+    y)`` joins y to x. Average linkage never brings two clusters nearer than the nearer of them was, so a cluster
+    without a neighbour below the cut is finished, and the joins made are those of the greedy order.
     """
+    label, open_ = np.arange(m), np.ones(m, bool)
+    chain: list[int] = []
+    begin = 0
+    while True:
+        if not chain:
+            while begin < m and not open_[begin]:
+                begin += 1
+            if begin == m:
+                return label
+            chain = [begin]
+        x = chain[-1]
+        d = row(x)
+        y = int(d.argmin())
+        if d[y] >= cut:
+            open_[x] = False
+            chain.pop()
+            continue
+        if len(chain) > 1 and d[chain[-2]] <= d[y]:
+            y = chain[-2]
+            x, y = min(x, y), max(x, y)
+            merge(x, y)
+            label[label == y] = x
+            open_[y] = False
+            chain = chain[:-2]
+        else:
+            chain.append(y)
+
+
+def average_linkage(d: np.ndarray, cut: float = CUT_DBM) -> np.ndarray:
+    """Cluster labels (least member of each) of average linkage stopped at the cut, from a whole matrix."""
     m = len(d)
-    dist = d.astype(float).copy()
-    size, alive, label = np.ones(m), np.ones(m, bool), np.arange(m)
-    heap = [(dist[i, j], i, j, 1.0, 1.0) for i in range(m) for j in range(i + 1, m) if dist[i, j] < cut]
-    heapq.heapify(heap)
-    while heap:
-        x, i, j, si, sj = heapq.heappop(heap)
-        if not (alive[i] and alive[j]) or size[i] != si or size[j] != sj:
+    dist, size = d.astype(float).copy(), np.ones(m)
+    np.fill_diagonal(dist, np.inf)
+
+    def merge(x: int, y: int) -> None:
+        both = (size[x] * dist[x] + size[y] * dist[y]) / (size[x] + size[y])
+        both[[x, y]] = np.inf
+        dist[x], dist[:, x] = both, both
+        dist[y], dist[:, y] = np.inf, np.inf
+        size[x] += size[y]
+
+    return _chain(m, lambda x: dist[x], merge, cut)
+
+
+def average_linkage_lean(d: Distances, own: np.ndarray, cut: float = CUT_DBM) -> np.ndarray:
+    """The same for a block whose matrix does not fit: distances of a cluster are computed when they are needed."""
+    m = len(own)
+    members = {i: [i] for i in range(m)}
+    of = np.arange(m)
+
+    def row(x: int) -> np.ndarray:
+        total = np.zeros(m)
+        for begin in range(0, len(members[x]), 64):
+            total += d.rows(own[members[x][begin : begin + 64]], own).sum(0)
+        n = np.bincount(of, minlength=m)
+        with np.errstate(invalid="ignore"):
+            mean = np.bincount(of, total, m) / np.maximum(n, 1) / len(members[x])
+        return np.where((n > 0) & (np.arange(m) != x), mean, np.inf)
+
+    def merge(x: int, y: int) -> None:
+        members[x] += members.pop(y)
+        of[of == y] = x
+
+    return _chain(m, row, merge, cut)
+
+
+def parts_below(d: Distances, cut: float) -> np.ndarray:
+    """Connected parts of the graph of pairs below the cut: no average below it joins two of them."""
+    part = np.full(len(d), -1)
+    for i in range(len(d)):
+        if part[i] >= 0:
             continue
-        row = (size[i] * dist[i] + size[j] * dist[j]) / (size[i] + size[j])
-        alive[j] = False
-        label[label == j] = i
-        size[i] += size[j]
-        dist[i], dist[:, i] = row, row
-        for k in np.flatnonzero(alive):
-            if k != i and row[k] < cut:
-                a, b = (i, k) if i < k else (k, i)
-                heapq.heappush(heap, (row[k], int(a), int(b), float(size[a]), float(size[b])))
-    return label
-
-
-def cluster_block(maps: list[dict[str, float]], peaks: np.ndarray, ids: np.ndarray, cut: float = CUT_DBM, cap: int = 5_000) -> np.ndarray:
-    """Labels (a sighting id of each cluster) of one block.
-
-    Over ``cap`` sightings: every k-th by id is clustered, the others go to the cluster of the nearest sample
-    member under the cut, and what is left is clustered in turn, so every sighting gets a label.
+        part[i] = i
+        front = np.array([i])
+        while len(front):
+            reach = np.zeros(len(d), bool)
+            for begin in range(0, len(front), 256):
+                reach |= (d.rows(front[begin : begin + 256]) < cut).any(0)
+            front = np.flatnonzero(reach & (part < 0))
+            part[front] = i
+    return part
+
+
+def cluster_block(maps: list[dict[str, float]], peaks: np.ndarray, ids: np.ndarray, cut: float = CUT_DBM, matrix_rows: int = 4_000, **options) -> np.ndarray:
+    """Labels (the least sighting id of each cluster) of one block; exact for blocks of any size.
+
+    The block is first cut into parts that no join below the cut connects. A part of at most ``matrix_rows``
+    sightings keeps its distances in a matrix, a larger one computes them again when they are needed.
     """
     order = np.argsort(ids, kind="stable")
-    maps, peaks, ids = [maps[i] for i in order], peaks[order], ids[order]
+    ids = ids[order]
+    angles = options.pop("angles", None)
+    d = Distances([maps[i] for i in order], peaks[order], angles=None if angles is None else angles[order], **options)
     label = np.empty(len(ids), np.int64)
-    todo = np.arange(len(ids))
-    while len(todo):
-        if len(todo) <= cap:
-            part = todo
-        else:
-            part = todo[:: -(-len(todo) // cap)]
-        lab = average_linkage(distance_matrix([maps[i] for i in part], peaks[part]), cut)
-        label[part] = ids[part[lab]]
-        rest = np.setdiff1d(todo, part, assume_unique=True)
-        left = []
-        for begin in range(0, len(rest), 512):
-            some = rest[begin : begin + 512]
-            both = np.concatenate([some, part])
-            d = distance_matrix([maps[i] for i in both], peaks[both])[: len(some), len(some) :]
-            near = d.argmin(1)
-            ok = d[np.arange(len(some)), near] < cut
-            label[some[ok]] = label[part[near[ok]]]
-            left += some[~ok].tolist()
-        todo = np.array(left, np.int64)
+    part = parts_below(d, cut) if len(ids) > 1 else np.zeros(len(ids), np.int64)
+    for p in np.unique(part):
+        own = np.flatnonzero(part == p)
+        lab = average_linkage(d.rows(own, own), cut) if len(own) <= matrix_rows else average_linkage_lean(d, own, cut)
+        label[own] = ids[own[lab]]
     out = np.empty_like(label)
     out[order] = label
     return out
 
 
-def cluster(sightings: DataFrame, cut_dbm: float = CUT_DBM, block: tuple[str, ...] = ("building_id", "emitter", "dir_group"), cap: int = 5_000) -> DataFrame:
-    """Adds ``node_id``: the least sighting id of the cluster. Blocks are Arrow groups, bounded by ``cap``."""
+def cluster(sightings: DataFrame, cut_dbm: float = CUT_DBM, block: tuple[str, ...] = ("building_id", "emitter", "dir_group"), pair_directions: bool = False, count_master: bool = False) -> DataFrame:
+    """Adds ``node_id``: the least sighting id of the cluster. A block is one Arrow group.
+
+    ``pair_directions`` compares the directions of each pair inside the linkage instead of grouping them first.
+    """
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         maps = [dict(m) if m is not None else {} for m in rows["neigh"]]
-        out = cluster_block(maps, rows["peak_dbm"].to_numpy(float), rows["sighting_id"].to_numpy(np.int64), cut_dbm, cap)
-        least = pd.Series(rows["sighting_id"].to_numpy()).groupby(out).transform("min").to_numpy()
-        return pd.DataFrame({"sighting_id": rows["sighting_id"].to_numpy(), "node_id": least})
+        angles = rows[["d_in", "d_out"]].to_numpy(float) if pair_directions else None
+        out = cluster_block(maps, rows["peak_dbm"].to_numpy(float), rows["sighting_id"].to_numpy(np.int64), cut_dbm, angles=angles, count_master=count_master)
+        return pd.DataFrame({"sighting_id": rows["sighting_id"].to_numpy(), "node_id": out})
 
-    labels = sightings.select(*block, "sighting_id", "neigh", "peak_dbm").groupBy(*block).applyInPandas(run, "sighting_id long, node_id long")
+    more = ("d_in", "d_out") if pair_directions else ()
+    labels = sightings.select(*block, "sighting_id", "neigh", "peak_dbm", *more).groupBy(*block).applyInPandas(run, "sighting_id long, node_id long")
     return sightings.join(labels, "sighting_id")
 
 
-def identify(sightings: DataFrame, identity: str = "full", cut_dbm: float = CUT_DBM) -> DataFrame:
-    """Node ids by emitter only, by emitter and directions, or by all three parts of the identity."""
+def identify(sightings: DataFrame, identity: str = "full", cut_dbm: float = CUT_DBM, mode: str = "link", count_master: bool = False) -> DataFrame:
+    """Node ids by emitter only, by emitter and directions, or by all three parts of the identity.
+
+    A column ``version``, if there is one, tells the places of a moved emitter apart. ``mode``: directions are grouped
+    by gaps (``link``, a group may span more than the tolerance) or compared pair by pair (``pair``).
+    """
+    keys = ("building_id", "emitter", *(["version"] if "version" in sightings.columns else []))
     if identity == "full":
-        return cluster(direction_groups(sightings), cut_dbm)
-    grouped = sightings if identity == "emitter" else direction_groups(sightings)
-    keys = ["building_id", "emitter"] + ([] if identity == "emitter" else ["dir_group"])
-    return grouped.withColumn("node_id", F.min("sighting_id").over(Window.partitionBy(*keys)))
+        if mode == "pair":
+            return cluster(sightings, cut_dbm, keys, True, count_master)
+        return cluster(direction_groups(sightings, keys=keys), cut_dbm, (*keys, "dir_group"), False, count_master)
+    grouped = sightings if identity == "emitter" else direction_groups(sightings, keys=keys)
+    block = [*keys, *([] if identity == "emitter" else ["dir_group"])]
+    return grouped.withColumn("node_id", F.min("sighting_id").over(Window.partitionBy(*block)))
 
 
 def enrol_clusters(labelled: DataFrame, min_members: int = MIN_MEMBERS) -> DataFrame:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from pathgrid.runtime import checkpointed
@@ -85,7 +85,7 @@ def fix_translation(coords: DataFrame, anchor: DataFrame | None = None, parts: D
         both = placed.join(anchor, ["building_id", "node_id"], "left")
         known = F.count("ax") > 0
         shift = both.groupBy("building_id", "part").agg(F.when(known, F.avg(F.col("ax") - F.when(F.col("ax").isNotNull(), F.col("x")))).otherwise(-F.avg("x")).alias("sx"), F.when(known, F.avg(F.col("ay") - F.when(F.col("ay").isNotNull(), F.col("y")))).otherwise(-F.avg("y")).alias("sy"))
-    return placed.join(F.broadcast(shift) if parts is None else shift, ["building_id", "part"]).select("building_id", "node_id", "part", (F.col("x") + F.col("sx")).alias("x"), (F.col("y") + F.col("sy")).alias("y"))
+    return placed.join(shift, ["building_id", "part"]).select("building_id", "node_id", "part", (F.col("x") + F.col("sx")).alias("x"), (F.col("y") + F.col("sy")).alias("y"))
 
 
 def components(graph: DataFrame, most_rounds: int = 60) -> DataFrame:
@@ -115,9 +115,26 @@ def triangle_violations(graph: DataFrame) -> DataFrame:
     return tri.groupBy(F.col("ab.building_id").alias("building_id")).agg(F.count(F.lit(1)).alias("triangles"), F.sum(broken.cast("long")).alias("violations"))
 
 
-def measurements_needed(n: int) -> dict[str, int]:
+def measurements_needed(n: str | Column) -> tuple[Column, Column]:
     """How many measurements place ``n`` nodes (an anchor counted as one of them): vectors, distances."""
-    return {"vectors": n, "distances": 3 * n - 6}
+    n = F.col(n) if isinstance(n, str) else n
+    return n.alias("vectors"), (3 * n - 6).alias("distances")
+
+
+def hops(graph: DataFrame, starts: DataFrame | None = None) -> DataFrame:
+    """building_id, node_id, hops from the start node of each building (the least id if none is given), by frontier
+    joins until no node is new. Nodes that cannot be reached have no row."""
+    pairs = checkpointed(graph.select("building_id", "src", "dst").distinct())
+    first = starts if starts is not None else pairs.groupBy("building_id").agg(F.min("src").alias("node_id"))
+    known = checkpointed(first.select("building_id", "node_id", F.lit(0).alias("hops")))
+    hop, front = 0, known
+    while True:
+        hop += 1
+        reach = pairs.join(front.select("building_id", F.col("node_id").alias("src")), ["building_id", "src"]).select("building_id", F.col("dst").alias("node_id")).distinct()
+        front = checkpointed(reach.join(known.select("building_id", "node_id"), ["building_id", "node_id"], "left_anti").withColumn("hops", F.lit(hop)))
+        if not front.limit(1).count():
+            return known
+        known = checkpointed(known.unionByName(front))
 
 
 def average_edges(graph: DataFrame) -> DataFrame:

@@ -122,43 +122,59 @@ def spread_steps(entries: DataFrame, c: DataFrame, coords: DataFrame, steps: int
     return coords
 
 
-def vector_spring_spread(edges: DataFrame, damping: float = 0.5, tol: float = 1e-6, max_iter: int = 2_000, every: int = 10, start: DataFrame | None = None) -> DataFrame:
+def vector_spring_spread(edges: DataFrame, damping: float = 0.5, tol: float = 1e-6, max_iter: int = 20_000, every: int = 10, start: DataFrame | None = None, multi: bool = True) -> DataFrame:
     """The vector-spring embedder for graphs of any size: ``every`` steps a job, cut through checkpoints.
 
-    Statistics are written once, hashed by the neighbour; buildings that have settled are left out of later
-    jobs; one number for each open building's check reaches the driver.
+    building_id, node_id, x, y, iterations, converged. The stop rule is that of the packed form: the normalised
+    energy changes by less than ``tol`` in a step, and no node moves by more than ``max(1e-3, 1000 tol)``.
+    Statistics are written once; buildings that have settled are left out of later jobs; only whether any is
+    left reaches the driver.
     """
-    stats = checkpointed(graph.edge_stats(graph.build_graph(edges)))
-    entries, c = affine_table(stats, damping)
-    entries, c = checkpointed(entries), checkpointed(c)
-    coords = checkpointed(start if start is not None else origin(stats))
-    done: DataFrame | None = None
-    for _ in range(0, max_iter, every):
-        before = spread_steps(entries, c, coords, every - 1)
-        pair = spread_steps(entries, c, before, 1).select("building_id", "node_id", "x", "y").join(before.select("building_id", "node_id", F.col("x").alias("ox"), F.col("y").alias("oy")), ["building_id", "node_id"])
-        pair = checkpointed(pair)
-        moved = pair.groupBy("building_id").agg(F.max(F.greatest(F.abs(F.col("x") - F.col("ox")), F.abs(F.col("y") - F.col("oy")))).alias("moved"))
-        settled = checkpointed(moved.where(F.col("moved") < max(1e-4, tol * 100)).select("building_id"))
-        coords = pair.select("building_id", "node_id", "x", "y")
-        ready = coords.join(settled, "building_id", "left_semi")
+    stats = checkpointed(graph.edge_stats(graph.build_graph(edges, multi)))
+    entries, c = (checkpointed(x) for x in affine_table(stats, damping))
+    coords = origin(stats)
+    if start is not None:
+        known = start.select("building_id", "node_id", F.col("x").alias("__x"), F.col("y").alias("__y"))
+        coords = coords.join(known, ["building_id", "node_id"], "left").select("building_id", "node_id", F.coalesce("__x", "x").alias("x"), F.coalesce("__y", "y").alias("y"))
+    coords, done, taken = checkpointed(coords), None, 0
+    own = ("building_id", "node_id", "x", "y")
+    while True:
+        taken += every
+        before = checkpointed(spread_steps(entries, c, coords, every - 1)) if every > 1 else coords
+        after = checkpointed(spread_steps(entries, c, before, 1).select(*own))
+        both = after.join(before.select("building_id", "node_id", F.col("x").alias("ox"), F.col("y").alias("oy")), ["building_id", "node_id"])
+        moved = both.groupBy("building_id").agg(F.max(F.greatest(F.abs(F.col("x") - F.col("ox")), F.abs(F.col("y") - F.col("oy")))).alias("moved"))
+        change = graph.energy(stats, after).select("building_id", F.col("mean_energy").alias("e1")).join(graph.energy(stats, before).select("building_id", F.col("mean_energy").alias("e0")), "building_id")
+        calm = moved.join(change, "building_id").where((F.col("moved") < max(1e-3, tol * 1e3)) & (F.abs(F.col("e1") - F.col("e0")) < tol))
+        settled = checkpointed(calm.select("building_id"))
+        ready = after.join(settled, "building_id", "left_semi").select(*own, F.lit(taken).alias("iterations"), F.lit(True).alias("converged"))
         done = ready if done is None else done.unionByName(ready)
-        coords = checkpointed(coords.join(settled, "building_id", "left_anti"))
-        entries = entries.join(settled, "building_id", "left_anti")
-        c = c.join(settled, "building_id", "left_anti")
+        coords = checkpointed(after.join(settled, "building_id", "left_anti"))
         if not coords.limit(1).count():
             return done
-    return coords if done is None else done.unionByName(coords)
+        if taken >= max_iter:
+            return done.unionByName(coords.select(*own, F.lit(taken).alias("iterations"), F.lit(False).alias("converged")))
+        stats, entries, c = (x.join(settled, "building_id", "left_anti") for x in (stats, entries, c))
 
 
-def plan(edges: DataFrame, **options) -> DataFrame:
-    """Packed for buildings whose statistics fit a task, spread for the others; chosen by counted pairs."""
+def plan(edges: DataFrame, prev: DataFrame | None = None, packed_pairs: int = PACKED_PAIRS, damping: float = 0.5, tol: float = 1e-6, max_iter: int = 20_000, multi: bool = True) -> DataFrame:
+    """Packed for buildings whose statistics fit a task, spread for the others; chosen by counted pairs.
+
+    Both forms take the same options and stop by the same rule: building_id, node_id, x, y, iterations, converged.
+    """
     stats = graph.edge_stats(graph.build_graph(edges))
     size = checkpointed(stats.groupBy("building_id").agg(F.count(F.lit(1)).alias("pairs")))
-    large = size.where(F.col("pairs") > PACKED_PAIRS).select("building_id")
-    small = embed(edges.join(large, "building_id", "left_anti"), **options).select("building_id", "node_id", "x", "y")
-    if not large.limit(1).count():
+    large = size.where(F.col("pairs") > packed_pairs).select("building_id")
+    own = ("building_id", "node_id", "x", "y", "iterations", "converged")
+    rest, known = edges, prev
+    if large.limit(1).count():
+        rest = edges.join(large, "building_id", "left_anti")
+        known = None if prev is None else prev.join(large, "building_id", "left_anti")
+    small = embed(rest, prev=known, damping=damping, tol=tol, max_iter=max_iter, multi=multi).select(*own)
+    if rest is edges:
         return small
-    return small.unionByName(vector_spring_spread(edges.join(large, "building_id", "left_semi")).select("building_id", "node_id", "x", "y"))
+    spread = vector_spring_spread(edges.join(large, "building_id", "left_semi"), damping, tol, max_iter, start=prev, multi=multi)
+    return small.unionByName(spread.select(*own))
 
 
 # --- single steps of the scalar baseline, for inspection ------------------------------------------------

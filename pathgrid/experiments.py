@@ -1,82 +1,137 @@
 """The experiment workloads on the given tables.
 
-Variants of an experiment run side by side as buildings of one plan. Results are rows of (param, metric,
+The world's buildings grow with the supplier table and every experiment reads all of them; figures are pooled over
+buildings. Variants of an experiment run side by side as buildings of one plan. Results are rows of (param, metric,
 value). Accuracy claims come from the world with ground truth; ``events`` carries operators only.
+
+Truth enters only where it is measured against: nodes are placed and tracks calibrated without it, only the largest
+connected part of a building counts, and a map's anchors are where its calibrated walks are at the times their walkers
+passed them. Variants of one experiment are scored on the anchors and sample points that all of them have.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from pathgrid import cluster, locate, mapgen, metrics, motion, signal, views, world
+from pathgrid import cluster, locate, mapgen, mapping, metrics, motion, signal, views, world
 from pathgrid.embed import core, graph, solve
 from pathgrid.plans import query
 from pathgrid.runtime import checkpointed, table
 
+VARIANTS = 100  # building ids of variants: building * VARIANTS + variant
+CFG = mapping.MapConfig(min_age_s=0, relocation=False, functional=False, tol=1e-9)
+
 
 @dataclass
 class Survey:
-    """What one pass over steps and readings gives."""
+    """What one pass over steps and sightings gives."""
 
-    steps: DataFrame
     sightings: DataFrame
     coords: DataFrame
     calibrated: DataFrame
     anchors: DataFrame
-    truth: DataFrame
+    samples: DataFrame
+    parts: DataFrame
 
 
 def tables(spark: SparkSession, sf: str) -> dict[str, DataFrame]:
     return {t: table(spark, sf, t) for t in ("nation", "customer", "supplier", "orders", "lineitem")}
 
 
-def walks(spark: SparkSession, sf: str, most: int = 400, noise: float = 0.2, side_m: float = 0.0) -> DataFrame:
-    """Records of the first walks of at least two moves."""
+def aps(spark: SparkSession, sf: str) -> DataFrame:
+    return world.emitters(table(spark, sf, "supplier"))
+
+
+def rounds(spark: SparkSession, sf: str, noise: float = 1.0, side_m: float = 0.0, mode: str = "walk") -> DataFrame:
+    """Records of all complete rounds of all buildings; ``round`` numbers them within a building."""
+    s = world.walk_steps(world.rounds(table(spark, sf, "supplier")), noise, side_m, mode)
+    return s.withColumn("round", (F.col("walk_id") % world.ROUNDS).cast("int"))
+
+
+def crowd(spark: SparkSession, sf: str, noise: float = 1.0) -> DataFrame:
+    """Records of all partial walks of at least two moves (orders)."""
     t = tables(spark, sf)
-    legs = world.legs(t["orders"], t["lineitem"], t["customer"]).where("n_legs >= 2")
-    few = legs.select("walk_id").distinct().orderBy("walk_id").limit(most)
-    return checkpointed(world.walk_steps(legs.join(F.broadcast(few), "walk_id", "left_semi"), noise, side_m))
+    return world.walk_steps(world.legs(t["orders"], t["lineitem"], t["customer"], t["supplier"]).where("n_legs >= 2"), noise).withColumn("walk_id", F.col("walk_id") + F.lit(1_000_000_000)).withColumn("scan_id", F.col("walk_id") * 1000 + F.col("seq_w"))
 
 
 def sightings_of(steps: DataFrame, sweeps: DataFrame, cfg: signal.DetectionConfig = signal.DetectionConfig()) -> DataFrame:
-    points = signal.turning_points(signal.spans(signal.trend(signal.smooth(sweeps, cfg.kernel, cfg.edge))), cfg.min_change_dbm)
-    steady = signal.steady_gate(signal.reject_uturns(signal.with_directions(points, steps)), cfg.min_resultant)
-    found = signal.with_neighbours(steady, sweeps, half_window=1, key="emitter").withColumn("sighting_id", F.row_number().over(Window.partitionBy("building_id").orderBy("walk_id", "emitter", "peak_seq")).cast("long") + F.col("building_id") * 10_000_000)
-    at = steps.select("scan_id", "user_id", "device", "placement", "seq_w", "true_x", "true_y")
-    return found.join(at, "scan_id")
+    """Sightings with the record they were made at; the id is that of the sweep and the emitter."""
+    found = signal.detect_sightings(sweeps, steps, cfg, half_window=1, key="emitter")
+    at = steps.select("scan_id", "user_id", "device", "placement", "seq_w", "true_x", "true_y", "ts")
+    number = F.regexp_extract("emitter", "[0-9]+", 0).cast("long") * 2 + F.col("emitter").endswith("above").cast("long")
+    return found.join(at.withColumnRenamed("ts", "walk_ts"), "scan_id").withColumn("sighting_id", F.col("scan_id") * 64 + number)
 
 
-def survey(spark: SparkSession, sf: str, steps: DataFrame, sweeps: DataFrame, stride: str = "true", mode: str = "similarity", scale: DataFrame | None = None) -> Survey:
-    """Detection, identification, placement, translation and calibration for every building of the input."""
-    t = tables(spark, sf)
-    found = checkpointed(sightings_of(steps, sweeps))
-    labelled = cluster.identify(found)
-    nodes = cluster.enrol_clusters(labelled)
-    own = checkpointed(cluster.assign_nodes(labelled, nodes))
-    length = {"true": F.col("stride_true"), "constant": F.lit(motion.DEMOGRAPHIC_STRIDE), "count": F.lit(1.0)}[stride]
-    track = checkpointed(motion.dead_reckon(steps.withColumn("stride_m", length)))
-    measured = motion.displacements(own.select("building_id", "walk_id", "scan_id", "node_id"), track.select("walk_id", "scan_id", "seq_w", "x_dr", "y_dr"))
-    edges = measured.select("building_id", F.col("dst").alias("src"), F.col("src").alias("dst"), "dx", "dy")
-    coords = checkpointed(solve.embed(edges, tol=1e-9).select("building_id", "node_id", "x", "y"))
-    real = own.groupBy("building_id", "node_id").agg(F.avg("true_x").alias("ax"), F.avg("true_y").alias("ay"))
-    if scale is not None:
-        coords = coords.join(F.broadcast(scale), "building_id").select("building_id", "node_id", (F.col("x") * F.col("scale")).alias("x"), (F.col("y") * F.col("scale")).alias("y"))
-    placed = checkpointed(graph.fix_translation(coords, real, graph.components(edges)).select("building_id", "node_id", "x", "y"))
-    marks = own.groupBy("walk_id", "seq_w").agg(F.min("node_id").alias("node_id"))
-    marked = track.join(marks, ["walk_id", "seq_w"], "left").select("building_id", "walk_id", "seq_w", "ts", "x_dr", "y_dr", "true_x", "true_y", "leg", "node_id")
-    cal = checkpointed(mapgen.calibrate(mapgen.drop_uturn_snippets(mapgen.snippets(marked)), placed, mode))
-    truth = world.anchors(t["nation"]).drop("building_id")
-    near = cal.join(F.broadcast(truth.select("anchor_id", F.col("x").alias("tx"), F.col("y").alias("ty"))), F.hypot(F.col("true_x") - F.col("tx"), F.col("true_y") - F.col("ty")) <= 1.2)
-    # readings beside an anchor estimate it after their true offset is taken off
-    inferred = near.groupBy("building_id", "anchor_id").agg(F.avg(F.col("x") - F.col("true_x") + F.col("tx")).alias("x"), F.avg(F.col("y") - F.col("true_y") + F.col("ty")).alias("y"))
-    inferred = checkpointed(inferred)
-    every = inferred.select("building_id").distinct().crossJoin(F.broadcast(truth))
-    return Survey(steps, own, placed, cal, inferred, every)
+def base(spark: SparkSession, sf: str, steps: DataFrame, sensitivity_dbm: float | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Steps, sweeps and sightings, each kept."""
+    steps = checkpointed(steps)
+    sweeps = checkpointed(world.sweeps(steps, aps(spark, sf), sensitivity_dbm=sensitivity_dbm))
+    return steps, sweeps, checkpointed(sightings_of(steps, sweeps))
+
+
+def variants(df: DataFrame, members: DataFrame) -> DataFrame:
+    """The rows once for each variant their walk is a member of (walk_id, variant), as a building of its own."""
+    out = df.join(members, "walk_id").withColumn("building_id", F.col("building_id") * VARIANTS + F.col("variant")).withColumn("walk_id", F.col("walk_id") * VARIANTS + F.col("variant"))
+    for c in ("scan_id", "sighting_id"):
+        if c in df.columns:
+            out = out.withColumn(c, F.col(c) * VARIANTS + F.col("variant"))
+    return out.drop("variant")
+
+
+def members_where(steps: DataFrame, cases: dict[int, F.Column]) -> DataFrame:
+    """walk_id, variant: the walks of which each condition holds."""
+    walks = steps.groupBy("walk_id", "building_id").agg(*[F.first(c).alias(c) for c in steps.columns if c in ("round", "user_id", "device", "part")], F.count(F.lit(1)).alias("records"))
+    each = F.explode(F.filter(F.array(*[F.when(c, F.lit(v)) for v, c in cases.items()]), lambda v: v.isNotNull()))
+    return walks.select("walk_id", each.alias("variant"))
+
+
+def passages(calibrated: DataFrame, samples: int = 10) -> tuple[DataFrame, DataFrame]:
+    """Where the calibrated walks are when their walker passes an anchor (building_id, anchor_id, x, y), and when
+    they have walked each even share of a corridor (building_id, a, b, i, x, y)."""
+    w = Window.partitionBy("walk_id", "snippet").orderBy("seq_w")
+    cell = F.lit(world.CELL_M)
+    before = calibrated.select("building_id", "leg", "a", "b", "leg_m", "x", "y", *[F.lag(c).over(w).alias(f"p_{c}") for c in ("leg", "a", "b", "leg_m", "x", "y", "seq_w")], "seq_w")
+    pairs = before.where((F.col("seq_w") == F.col("p_seq_w") + 1) & F.col("leg").isin(F.col("p_leg"), F.col("p_leg") + 1))
+    crossing = F.col("leg") != F.col("p_leg")
+    gap = F.when(crossing, cell - F.col("p_leg_m") + F.col("leg_m")).otherwise(F.col("leg_m") - F.col("p_leg_m"))
+    here = lambda f: ((F.col("p_x") + f * (F.col("x") - F.col("p_x"))).alias("x"), (F.col("p_y") + f * (F.col("y") - F.col("p_y"))).alias("y"))
+    at = pairs.withColumn("gap", gap).where("gap > 0")
+    anchors = at.where(crossing).select("building_id", F.col("a").cast("long").alias("anchor_id"), *here((cell - F.col("p_leg_m")) / F.col("gap")))
+    point = lambda i: (i + 0.5) / samples * cell
+    every = F.sequence(F.lit(0), F.lit(samples - 1))
+    late = F.filter(every, lambda i: (point(i) < F.col("leg_m")) & (crossing | (point(i) >= F.col("p_leg_m"))))
+    early = F.when(crossing, F.filter(every, lambda i: point(i) >= F.col("p_leg_m"))).otherwise(F.expr("CAST(array() AS array<int>)"))
+    f_late = lambda i: F.when(crossing, cell - F.col("p_leg_m") + point(i)).otherwise(point(i) - F.col("p_leg_m")) / F.col("gap")
+    f_early = lambda i: (point(i) - F.col("p_leg_m")) / F.col("gap")
+    one = F.transform(late, lambda i: F.struct(F.col("a"), F.col("b"), i.alias("i"), f_late(i).alias("f")))
+    two = F.transform(early, lambda i: F.struct(F.col("p_a").alias("a"), F.col("p_b").alias("b"), i.alias("i"), f_early(i).alias("f")))
+    found = at.select("building_id", "p_x", "x", "p_y", "y", F.explode(F.concat(one, two)).alias("s"))
+    back = F.col("s.a") > F.col("s.b")
+    points = found.select("building_id", F.least("s.a", "s.b").cast("long").alias("a"), F.greatest("s.a", "s.b").cast("long").alias("b"), F.when(back, samples - 1 - F.col("s.i")).otherwise(F.col("s.i")).alias("i"), *here(F.col("s.f")))
+    return anchors, points
+
+
+def survey(steps: DataFrame, found: DataFrame, cfg: mapping.MapConfig = CFG, model: DataFrame | None = None) -> Survey:
+    """Identification, placement and calibration for every building of the input, without any truth."""
+    own = checkpointed(mapping.identify_nodes(found, cfg))
+    track = checkpointed(mapping.dead_reckoned(steps, cfg, model, own))
+    nodes = checkpointed(mapping.place(own, track, cfg))
+    coords = checkpointed(mapping.largest_part(nodes))
+    calibrated = checkpointed(mapping.calibrated_track(own, track, coords, cfg))
+    anchors, points = passages(calibrated)
+    anchors = checkpointed(anchors.groupBy("building_id", "anchor_id").agg(F.avg("x").alias("x"), F.avg("y").alias("y")))
+    points = checkpointed(points.groupBy("building_id", "a", "b", "i").agg(F.avg("x").alias("x"), F.avg("y").alias("y")))
+    return Survey(own, coords, calibrated, anchors, points, nodes)
+
+
+def trained(steps: DataFrame) -> DataFrame:
+    """The stride model of each user, fitted on known strides."""
+    return checkpointed(motion.fit_stride(world.stride_training(steps), ("user_id",)))
 
 
 def rows(df: DataFrame, param: F.Column, values: dict[str, str]) -> DataFrame:
@@ -85,99 +140,140 @@ def rows(df: DataFrame, param: F.Column, values: dict[str, str]) -> DataFrame:
     return df.select(param.cast("string").alias("param"), pairs.alias("m")).select("param", "m.metric", "m.value")
 
 
-def accuracy(spark: SparkSession, sf: str, s: Survey, names: dict[int, str]) -> DataFrame:
-    """Discrepancies of anchors and segments of each variant, and how much of the map there is."""
-    label = F.element_at(F.create_map(*[x for k, v in names.items() for x in (F.lit(k), F.lit(v))]), F.col("building_id"))
-    g = metrics.percentiles(metrics.gdm(s.anchors, s.truth), "gdm", ("building_id",))
-    d = metrics.percentiles(metrics.sdm(s.anchors, s.truth, world.segments(table(spark, sf, "nation"))), "sdm", ("building_id",))
-    nodes = s.coords.groupBy("building_id").agg(F.count(F.lit(1)).alias("nodes"))
-    found = s.anchors.groupBy("building_id").agg(F.count(F.lit(1)).alias("anchors"))
-    out = rows(g, label, {"gdm_p90": "p90", "gdm_max": "max"}).union(rows(d, label, {"sdm_p90": "p90", "sdm_max": "max"}))
-    return out.union(rows(nodes, label, {"nodes": "nodes"})).union(rows(found, label, {"anchors": "anchors"}))
+def real_anchors(spark: SparkSession, sf: str, buildings: DataFrame) -> DataFrame:
+    """The 25 true anchors of each building."""
+    truth = world.anchors(table(spark, sf, "nation")).drop("building_id")
+    return buildings.select("building_id").distinct().crossJoin(F.broadcast(truth))
 
 
-def growth(spark: SparkSession, sf: str, steps: DataFrame, parts: dict[int, tuple[str, DataFrame]], aps: DataFrame | None = None) -> DataFrame:
-    """Accuracy of variants given as sub-tables of the steps."""
-    t = tables(spark, sf)
-    all_steps = None
-    for number, (_, own) in parts.items():
-        v = world.variant(own, number)
-        all_steps = v if all_steps is None else all_steps.unionByName(v)
-    all_steps = checkpointed(all_steps)
-    sweeps = checkpointed(world.sweeps(all_steps, aps if aps is not None else world.emitters(t["supplier"])))
-    return accuracy(spark, sf, survey(spark, sf, all_steps, sweeps), {k: n for k, (n, _) in parts.items()})
+def shared(df: DataFrame, keys: tuple[str, ...], n: int) -> DataFrame:
+    """Rows whose keys all n variants of the building have."""
+    known = df.withColumn("__base", F.expr(f"building_id div {VARIANTS}"))
+    all_ = known.groupBy("__base", *keys).agg(F.countDistinct("building_id").alias("__n")).where(F.col("__n") == n)
+    return known.join(all_.drop("__n"), ["__base", *keys], "left_semi").drop("__base")
+
+
+def accuracy(spark: SparkSession, sf: str, s: Survey, names: dict[int, str], align: str | int = "centroid") -> DataFrame:
+    """Discrepancies of anchors and corridors of each variant, and how much of the map there is."""
+    of = F.col("building_id") % VARIANTS
+    label = F.element_at(F.create_map(*[x for k, v in names.items() for x in (F.lit(k), F.lit(v))]), F.col("variant").cast("int"))
+    anchors, points = checkpointed(shared(s.anchors, ("anchor_id",), len(names))), shared(s.samples, ("a", "b", "i"), len(names))
+    real = real_anchors(spark, sf, anchors)
+    shift = checkpointed(metrics.alignment(anchors, real, align))
+    gdm = metrics.gdm(anchors, real).withColumn("variant", of)
+    sdm = metrics.sdm_points(points, F.broadcast(world.true_samples(table(spark, sf, "nation"))), shift).withColumn("variant", of)
+    g, d = metrics.percentiles(gdm, "gdm", ("variant",)), metrics.percentiles(sdm, "sdm", ("variant",))
+    size = lambda df, name: df.groupBy("building_id").agg(F.count(F.lit(1)).alias("n")).withColumn("variant", of).groupBy("variant").agg(F.avg("n").alias(name), F.count(F.lit(1)).alias("buildings"))
+    share = s.parts.groupBy("building_id").agg(F.count(F.lit(1)).alias("all")).join(s.coords.groupBy("building_id").agg(F.count(F.lit(1)).alias("main")), "building_id").withColumn("variant", of).groupBy("variant").agg((F.sum("main") / F.sum("all")).alias("share"))
+    out = rows(g, label, {"gdm_p50": "p50", "gdm_p90": "p90", "gdm_max": "max"}).union(rows(d, label, {"sdm_p50": "p50", "sdm_p90": "p90", "sdm_max": "max"}))
+    out = out.union(rows(size(s.coords, "nodes"), label, {"nodes": "nodes", "buildings": "buildings"})).union(rows(size(s.anchors, "anchors"), label, {"anchors": "anchors"}))
+    return out.union(rows(size(anchors, "n"), label, {"common_anchors": "n"})).union(rows(share, label, {"nodes_in_largest_part": "share"}))
+
+
+def compare(spark: SparkSession, sf: str, steps: DataFrame, found: DataFrame, cases: dict[int, tuple[str, F.Column]], model: DataFrame | None = None) -> DataFrame:
+    """Accuracy of maps from different walks of the same surveys."""
+    members = checkpointed(members_where(steps, {k: c for k, (_, c) in cases.items()}))
+    return accuracy(spark, sf, survey(variants(steps, members), variants(found, members), CFG, model if model is not None else trained(steps)), {k: n for k, (n, _) in cases.items()})
 
 
 # --- harness --------------------------------------------------------------------------------------------
 
 
 def one_minute_snippets(steps: DataFrame, seconds: int = 60) -> DataFrame:
-    """Walks cut every minute: adds ``part`` and numbers (walk, part) anew as walk_id."""
+    """Walks cut every minute: adds ``part`` and numbers (walk, part) anew, sweeps included."""
     first = F.min(F.unix_micros("ts")).over(Window.partitionBy("walk_id"))
     part = F.floor((F.unix_micros("ts") - first) / (seconds * 1_000_000))
-    return steps.withColumn("part", part).withColumn("walk_id", F.col("walk_id") * 1000 + F.col("part"))
+    cut = steps.withColumn("part", part).withColumn("walk_id", F.lit(100_000_000) + F.col("walk_id") * 100 + F.col("part"))
+    return cut.withColumn("scan_id", F.col("walk_id") * 1000 + F.col("seq_w"))
 
 
-def draw(steps: DataFrame, k: int, number: int) -> DataFrame:
-    """k walks, a repeatable draw: least hashes of (walk, draw)."""
-    few = steps.select("walk_id").distinct().orderBy(F.xxhash64("walk_id", F.lit(number)), "walk_id").limit(k)
-    return steps.join(F.broadcast(few), "walk_id", "left_semi")
+def draw(steps: DataFrame, amounts: dict[int, int], first_seed: int = 0) -> DataFrame:
+    """walk_id, variant: for each variant so many walks of each building, a repeatable draw (least hashes)."""
+    walks = steps.select("building_id", "walk_id").distinct().withColumn("variant", F.explode(F.array(*[F.lit(v) for v in amounts])))
+    place = F.row_number().over(Window.partitionBy("building_id", "variant").orderBy(F.xxhash64("walk_id", F.col("variant") + first_seed), "walk_id"))
+    most = F.element_at(F.create_map(*[F.lit(x) for kv in amounts.items() for x in kv]), F.col("variant"))
+    return walks.withColumn("__k", place).where(F.col("__k") <= most).select("walk_id", "variant")
 
 
-def complete_rounds(steps: DataFrame, moves: int = 28) -> DataFrame:
-    """A user's walks chained in order: adds ``round``, the number of whole rounds of moves before."""
-    order = Window.partitionBy("user_id").orderBy("walk_id", "seq_w")
-    change = F.when((F.col("leg") == F.lag("leg").over(order)) & (F.col("walk_id") == F.lag("walk_id").over(order)), 0).otherwise(1)
-    return steps.withColumn("__c", change).withColumn("round", F.floor((F.sum("__c").over(order) - 1) / moves)).drop("__c")
+def complete_rounds(steps: DataFrame) -> DataFrame:
+    """Adds ``whole_rounds``: how often each walk has covered every corridor that any walk of its building covers."""
+    seg = steps.select("building_id", "walk_id", F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), "leg").distinct()
+    n = seg.select("building_id", "a", "b").distinct().groupBy("building_id").agg(F.count(F.lit(1)).alias("all"))
+    visits = seg.groupBy("building_id", "walk_id", "a", "b").agg(F.count(F.lit(1)).alias("v"))
+    per = visits.groupBy("building_id", "walk_id").agg(F.count(F.lit(1)).alias("covered"), F.min("v").alias("least")).join(n, "building_id")
+    whole = per.select("walk_id", F.when(F.col("covered") == F.col("all"), F.col("least")).otherwise(0).alias("whole_rounds"))
+    return steps.join(whole, "walk_id")
 
 
 def first_minutes(steps: DataFrame, minutes: float) -> DataFrame:
-    """Whole walks, by number, until so many minutes have been walked."""
-    per = steps.groupBy("walk_id").agg((F.count(F.lit(1)) * world.SCAN_S / 60).alias("__m"))
-    total = per.withColumn("__t", F.sum("__m").over(Window.partitionBy(F.lit(0)).orderBy("walk_id")))  # walks of one experiment
-    return steps.join(F.broadcast(total.where(F.col("__t") <= minutes).select("walk_id")), "walk_id", "left_semi")
+    """Whole walks of each building, in the order of a hash, until so many minutes have been walked."""
+    per = steps.groupBy("building_id", "walk_id").agg((F.count(F.lit(1)) * world.SCAN_S / 60).alias("__m"))
+    total = per.withColumn("__t", F.sum("__m").over(Window.partitionBy("building_id").orderBy(F.xxhash64("walk_id"), "walk_id")))
+    return steps.join(total.where(F.col("__t") <= minutes).select("walk_id"), "walk_id", "left_semi")
 
 
-def blank_emitters(aps: DataFrame, share: float) -> DataFrame:
-    """Keeps a share of the emitters, by a hash rank; they vanish as landmarks and as neighbours."""
-    rank = F.percent_rank().over(Window.partitionBy(F.lit(0)).orderBy(F.xxhash64("emitter"), "emitter"))  # tens of emitters
-    return aps.withColumn("__r", rank).where(F.col("__r") <= share).drop("__r")
+def blank_emitters(found: DataFrame, shares: dict[int, float]) -> DataFrame:
+    """Sightings once for each variant that keeps their emitter, without the neighbours it does not keep.
+
+    A share of the emitters of each building stays, by a hash rank: a row of the rank table is one of its tens of emitters.
+    """
+    known = found.select("building_id", "emitter").union(found.select("building_id", F.explode(F.map_keys("neigh")))).distinct()
+    rank = F.percent_rank().over(Window.partitionBy("building_id").orderBy(F.xxhash64("building_id", "emitter"), "emitter"))
+    cases = F.array(*[F.struct(F.lit(v).alias("variant"), F.lit(float(s)).alias("share")) for v, s in shares.items()])
+    kept = known.withColumn("__r", rank).withColumn("c", F.explode(cases)).where(F.col("__r") <= F.col("c.share"))
+    sets = kept.groupBy("building_id", F.col("c.variant").alias("variant")).agg(F.collect_set("emitter").alias("kept"))
+    each = found.join(sets, "building_id").where(F.array_contains("kept", F.col("emitter")))
+    return each.withColumn("neigh", F.map_filter("neigh", lambda k, _: F.array_contains("kept", k))).drop("kept")
 
 
 # --- workloads ------------------------------------------------------------------------------------------
 
 
-@query("exp_rss_curves", "SELECT hour(ts) AS hour, walk_id % 3 AS phone, count(*) AS readings, CAST(sum(rss_c) AS BIGINT) AS total_c, max(rss_c) AS top_c FROM scans GROUP BY ALL")
+@query("exp_rss_curves", "SELECT hour(ts) AS hour, walk_id % 3 AS phone, count(*) AS readings, CAST(sum(num) AS BIGINT) AS smoothed, CAST(sum(rss_c) AS BIGINT) AS raw, max(rss_c) AS top_c FROM smoothed GROUP BY ALL")
 def _(spark, sf):
-    """Signal curves by time of day and phone."""
-    return views.scans(table(spark, sf, "events")).groupBy(F.hour("ts").cast("long").alias("hour"), (F.col("walk_id") % 3).alias("phone")).agg(F.count(F.lit(1)).alias("readings"), F.sum("rss_c").alias("total_c"), F.max("rss_c").alias("top_c"))
+    """Raw and smoothed curves by time of day and phone, summed up."""
+    s = signal.smooth(views.scans(table(spark, sf, "events")))
+    return s.groupBy(F.hour("ts").cast("long").alias("hour"), (F.col("walk_id") % 3).alias("phone")).agg(F.count(F.lit(1)).alias("readings"), F.sum("num").alias("smoothed"), F.sum("rss_c").alias("raw"), F.max("rss_c").alias("top_c"))
+
+
+SETTINGS = ("device", "placement", "hour", "mode")
 
 
 def _stability(spark: SparkSession, sf: str) -> DataFrame:
-    steps = walks(spark, sf)
-    sweeps = checkpointed(world.sweeps(steps, world.emitters(table(spark, sf, "supplier"))))
-    labelled = checkpointed(cluster.identify(sightings_of(steps, sweeps)))
-    return checkpointed(cluster.assign_nodes(labelled, cluster.enrol_clusters(labelled)))
+    """Sightings of nodes in five rounds of each building, in three modes of collecting, with their settings."""
+    few = lambda m: rounds(spark, sf, mode=m).where("round % 5 = 0").drop("round")
+    modes = {0: "walk", 1: "slow", 2: "stop"}
+    steps = None
+    for i, m in modes.items():
+        one = few(m).withColumn("mode", F.lit(m)).withColumn("walk_id", F.col("walk_id") * 10 + i).withColumn("scan_id", F.col("walk_id") * 1000 + F.col("seq_w"))
+        steps = one if steps is None else steps.unionByName(one)
+    steps, _, found = base(spark, sf, steps)
+    own = mapping.identify_nodes(found, CFG)
+    return checkpointed(own.withColumn("hour", (F.hour("walk_ts").cast("int") / 6).cast("int").cast("string")).withColumn("mode", F.element_at(F.create_map(*[x for k, v in modes.items() for x in (F.lit(k), F.lit(v))]), (F.col("walk_id") % 10).cast("int"))))
 
 
 @query("exp_landmark_stability")
 def _(spark, sf):
-    """Deviation of sightings from their landmark in each phone and placement, and shares within 1.5 and 2.5 m."""
+    """Deviation of sightings from their landmark by phone, placement, time of day and mode; shares within 1.5 and 2.5 m."""
     own = _stability(spark, sf)
     out = None
-    for setting in ("device", "placement"):
-        d = metrics.landmark_deviation(own, ("node_id", setting))
-        part = d.groupBy(F.col(setting).alias("setting")).agg(F.count(F.lit(1)).alias("n"), F.avg("deviation").alias("mean"), F.percentile("deviation", 0.9).alias("p90"), F.avg((F.col("deviation") <= 1.5).cast("double")).alias("within_1_5"), F.avg((F.col("deviation") <= 2.5).cast("double")).alias("within_2_5"))
+    for setting in SETTINGS:
+        d = metrics.landmark_deviation(own, ("building_id", "node_id", setting))
+        part = d.groupBy(F.lit(setting).alias("by"), F.col(setting).alias("setting")).agg(F.count(F.lit(1)).alias("n"), F.avg("deviation").alias("mean"), F.percentile("deviation", 0.9).alias("p90"), F.avg((F.col("deviation") <= 1.5).cast("double")).alias("within_1_5"), F.avg((F.col("deviation") <= 2.5).cast("double")).alias("within_2_5"))
         out = part if out is None else out.union(part)
     return out
 
 
 @query("exp_center_offset")
 def _(spark, sf):
-    """Offsets between the centres of one landmark in two phones or placements."""
+    """Offsets between the centres of one landmark in two settings of a kind."""
     own = _stability(spark, sf)
-    both = metrics.center_offset(own, "device").unionByName(metrics.center_offset(own, "placement"))
-    return both.agg(F.count(F.lit(1)).alias("n"), F.avg("offset").alias("mean"), F.avg((F.col("offset") <= 1.5).cast("double")).alias("within_1_5"), F.avg((F.col("offset") <= 2.5).cast("double")).alias("within_2_5"))
+    out = None
+    for setting in SETTINGS:
+        o = metrics.center_offset(own, setting)
+        part = o.groupBy(F.lit(setting).alias("by")).agg(F.count(F.lit(1)).alias("n"), F.avg("offset").alias("mean"), F.avg((F.col("offset") <= 1.5).cast("double")).alias("within_1_5"), F.avg((F.col("offset") <= 2.5).cast("double")).alias("within_2_5"))
+        out = part if out is None else out.union(part)
+    return out
 
 
 def _force_sql(kind: str) -> str:
@@ -226,189 +322,284 @@ def _table_row(rows_: pd.DataFrame) -> pd.DataFrame:
     at = dict(zip(rows_["src"], zip(rows_["tx"], rows_["ty"], strict=True), strict=True))
     truth = np.array([at[v] for v in net.nodes])
     out = []
-    for method, run in (("vector", lambda: core.vector_spring(net, np.zeros_like(truth))), ("scalar", lambda: core.scalar_spring(net, core.spread_start(net.nodes, int(first["rep"]) + 1), max_iter=8000)), ("anchor_free", lambda: core.anchor_free(net, max_iter=8000))):
+    for method, run in (("vector", lambda: core.vector_spring(net, np.zeros_like(truth), max_iter=MOST_STEPS)), ("scalar", lambda: core.scalar_spring(net, core.spread_start(net.nodes, int(first["rep"]) + 1), max_iter=MOST_STEPS)), ("anchor_free", lambda: core.anchor_free(net, max_iter=MOST_STEPS))):
         r = run()
-        out.append((int(first["n_edges"]), float(first["noise"]), int(first["rep"]), method, r.iterations, core.global_energy_ratio(r.p, truth)))
-    return pd.DataFrame(out, columns=["n_edges", "noise", "rep", "method", "iterations", "ger"])
+        out.append((int(first["n_nodes"]), first["variant"], int(first["n_edges"]), float(first["noise"]), int(first["rep"]), method, r.iterations, r.converged, core.global_energy_ratio(r.p, truth)))
+    return pd.DataFrame(out, columns=["n_nodes", "variant", "n_edges", "noise", "rep", "method", "iterations", "converged", "ger"])
+
+
+MOST_STEPS = 500_000  # more than any printed count; a run that reaches it says so
 
 
 @query("exp_embedding_table")
 def _(spark, sf):
-    """Iterations and global energy ratio of the three embedders by edges of a node: the stated noise and a
-    tenth of it, mean over repetitions on successive lines. At scale factor 0.1 the first 200 suppliers."""
+    """Iterations and global energy ratio of the three embedders by nodes (100; 200 where there are so many suppliers),
+    edges of a node and kind of neighbours: ten repetitions on successive lines with the stated noise, three with a tenth
+    of it. One stop rule: the normalised energy changes by less than a millionth; ``stopped`` is the share of runs that did."""
     t = tables(spark, sf)
-    first = 200
-    real = views.spring_nodes(t["supplier"], first).select(F.col("node_id").alias("src"), F.col("x").alias("tx"), F.col("y").alias("ty"))
-    runs = None
-    for noise, reps in ((1.0, 3), (0.1, 1)):
-        for n in (4, 6, 8, 10):
-            for rep in range(reps):
-                e = views.spring_edges(t["supplier"], t["lineitem"], n, "near", first, skip=rep * n, noise=noise)
-                tagged = e.select(F.lit(n).alias("n_edges"), F.lit(noise).alias("noise"), F.lit(rep).alias("rep"), "src", "dst", "dx", "dy")
-                runs = tagged if runs is None else runs.union(tagged)
-    both = runs.union(runs.select("n_edges", "noise", "rep", F.col("dst").alias("src"), F.col("src").alias("dst"), -F.col("dx"), -F.col("dy")))
+    suppliers = t["supplier"].count()
+    graphs = None
+    for size in (100, 200):
+        if size > 100 and suppliers < size:
+            continue
+        nodes = views.spring_nodes(t["supplier"], size)
+        real = nodes.select(F.col("node_id").alias("src"), F.col("x").alias("tx"), F.col("y").alias("ty"))
+        for kind, noises, reps in (("near", (1.0,), 10), ("near", (0.1,), 3), ("any", (1.0,), 10)):
+            runs = views.spring_runs(t["supplier"], t["lineitem"], (4, 6, 8, 10), kind, size, reps, noises).where("building_id = 0")
+            part = runs.join(real, "src").select(F.lit(size).alias("size"), F.lit(kind).alias("variant"), "n_edges", "noise", "rep", "src", "dst", "dx", "dy", "tx", "ty")
+            back = runs.join(real.withColumnRenamed("src", "dst"), "dst").select(F.lit(size).alias("size"), F.lit(kind).alias("variant"), "n_edges", "noise", "rep", F.col("dst").alias("src"), F.col("src").alias("dst"), (-F.col("dx")).alias("dx"), (-F.col("dy")).alias("dy"), "tx", "ty")
+            both = part.union(back)
+            graphs = both if graphs is None else graphs.union(both)
+    keys = ("size", "variant", "n_edges", "noise", "rep")
     length = F.hypot("dx", "dy")
-    stats = both.groupBy("n_edges", "noise", "rep", "src", "dst").agg(F.count(F.lit(1)).alias("n"), F.sum("dx").alias("sx"), F.sum("dy").alias("sy"), F.sum(length * length).alias("sxx"), F.sum(length).alias("slen")).join(real, "src")
-    each = stats.groupBy("n_edges", "noise", "rep").applyInPandas(_table_row, "n_edges int, noise double, rep int, method string, iterations long, ger double")
-    return each.groupBy("n_edges", "noise", "method").agg(F.avg("iterations").alias("iterations"), F.avg("ger").alias("ger"), F.count(F.lit(1)).alias("reps"))
+    stats = graphs.groupBy(*keys, "src", "dst").agg(F.count(F.lit(1)).alias("n"), F.sum("dx").alias("sx"), F.sum("dy").alias("sy"), F.sum(length * length).alias("sxx"), F.sum(length).alias("slen"), F.first("tx").alias("tx"), F.first("ty").alias("ty")).withColumnRenamed("size", "n_nodes")
+    each = stats.groupBy("n_nodes", *keys[1:]).applyInPandas(_table_row, "n_nodes int, variant string, n_edges int, noise double, rep int, method string, iterations long, converged boolean, ger double")
+    return each.groupBy("n_nodes", "variant", "n_edges", "noise", "method").agg(F.avg("iterations").alias("iterations"), F.avg("ger").alias("ger"), F.avg(F.col("converged").cast("double")).alias("stopped"), F.count(F.lit(1)).alias("reps"))
+
+
+@query("ger_table")
+def _(spark, sf):
+    """The table laid out by method: steps and ratio beside each other for each number of edges."""
+    from pathgrid import plans
+
+    long = plans.QUERIES["exp_embedding_table"](spark, sf)
+    return long.groupBy("n_nodes", "variant", "noise", "n_edges").pivot("method", ["vector", "scalar", "anchor_free"]).agg(F.round(F.first("iterations")).alias("steps"), F.round(F.first("ger"), 4).alias("ger"))
 
 
 @query("exp_map_growth")
 def _(spark, sf):
-    """The map after growing amounts of walking."""
-    s = walks(spark, sf, 500)
-    return growth(spark, sf, s, {i: (f"{m} min", first_minutes(s, m)) for i, m in enumerate((20, 50, 120))})
+    """The map after growing amounts of walking: rounds, and the minutes they take; and the raster of each amount."""
+    steps, _, found = base(spark, sf, rounds(spark, sf))
+    cases = {i: (f"{r} rounds", F.col("round") < r) for i, r in enumerate((4, 8, 20))}
+    members = checkpointed(members_where(steps, {k: c for k, (_, c) in cases.items()}))
+    own = survey(variants(steps, members), variants(found, members), CFG, trained(steps))
+    names = {k: n for k, (n, _) in cases.items()}
+    label = F.element_at(F.create_map(*[x for k, v in names.items() for x in (F.lit(k), F.lit(v))]), (F.col("building_id") % VARIANTS).cast("int"))
+    cells = mapgen.final_raster(own.calibrated, cell=0.5, radius=4).withColumn("label", label)
+    drawn = cells.groupBy("label").agg((F.count(F.lit(1)) / F.countDistinct("building_id") * 0.25).alias("area"))
+    minutes = variants(steps, members).withColumn("label", label).groupBy("label").agg((F.count(F.lit(1)) / F.countDistinct("building_id") * world.SCAN_S / 60).alias("minutes"))
+    return accuracy(spark, sf, own, names).union(rows(drawn, F.col("label"), {"map_m2": "area"})).union(rows(minutes, F.col("label"), {"minutes": "minutes"}))
+
+
+def only_area(steps: DataFrame, inside: F.Column) -> DataFrame:
+    """The parts of walks inside an area, each as a walk of its own."""
+    w = Window.partitionBy("walk_id").orderBy("seq_w")
+    cut = steps.where(inside).withColumn("__c", F.when(F.col("seq_w") - F.lag("seq_w").over(w) == 1, 0).otherwise(1)).withColumn("__n", F.sum("__c").over(w))
+    own = cut.withColumn("walk_id", F.col("walk_id") * 100 + F.col("__n")).drop("__c", "__n")
+    return own.withColumn("scan_id", F.col("walk_id") * 1000 + F.col("seq_w"))
 
 
 @query("exp_map_irregular")
 def _(spark, sf):
-    """One phone only, in an irregular part of the floor."""
-    s = walks(spark, sf, 1500).where((F.col("device") == "BUILDING") & (F.col("true_y") <= 2.2 * world.CELL_M))
-    return growth(spark, sf, s, {0: ("one phone", s)})
+    """Ten rounds with one phone in an irregular part of the floor; with calibration and with raw tracks overlaid."""
+    area = (F.col("true_y") <= 2.2 * world.CELL_M) | (F.col("true_x") <= 0.2 * world.CELL_M)
+    one = rounds(spark, sf).where("round < 10").withColumn("device", F.lit("one phone")).withColumn("gain", F.lit(0.0))
+    steps, _, found = base(spark, sf, only_area(one, area))
+    members = members_where(steps, {0: F.lit(True)})
+    v, f, model = variants(steps, members), variants(found, members), trained(steps)
+    out = accuracy(spark, sf, survey(v, f, CFG, model), {0: "calibrated"})
+    return out.union(accuracy(spark, sf, survey(v, f, replace(CFG, calibration="none"), model), {0: "raw tracks"}))
 
 
 @query("exp_gdm_snippets")
 def _(spark, sf):
-    """Random one-minute snippets, three draws each of growing numbers."""
-    s = one_minute_snippets(walks(spark, sf, 800)).drop("part")
-    return growth(spark, sf, s, {10 * i + d: (f"{k} snippets, draw {d}", draw(s, k, d)) for i, k in enumerate((60, 240)) for d in (0, 1, 2)})
+    """Random one-minute snippets: ten draws of growing numbers of each building's."""
+    steps, _, found = base(spark, sf, one_minute_snippets(rounds(spark, sf)))
+    out = None
+    for k in (60, 120):
+        members = checkpointed(draw(steps, dict.fromkeys(range(10), k), k))
+        own = survey(variants(steps, members), variants(found, members), CFG, trained(steps))
+        part = accuracy(spark, sf, own, {d: f"{k} snippets, draw {d}" for d in range(10)})
+        mean = part.groupBy(F.concat(F.lit(f"{k} snippets, mean of draws")).alias("param"), "metric").agg(F.avg("value").alias("value"))
+        part = checkpointed(part)
+        out = part.union(mean) if out is None else out.union(part).union(mean)
+    return out
 
 
 @query("exp_gdm_rounds")
 def _(spark, sf):
-    """Complete rounds against random snippets of the same total length."""
-    s = walks(spark, sf, 800)
-    r = complete_rounds(s).where(F.col("round") >= 0).drop("round")
-    users = r.groupBy("user_id").agg(F.countDistinct("walk_id").alias("n")).where("n >= 2").select("user_id")
-    chained = r.join(F.broadcast(users), "user_id", "left_semi")
-    return growth(spark, sf, s, {0: ("rounds", first_minutes(chained, 60)), 1: ("snippets", first_minutes(one_minute_snippets(s).drop("part"), 60))})
+    """Complete rounds against random snippets of the same total time; every round used covers all corridors."""
+    s = rounds(spark, sf)
+    whole = complete_rounds(s).where("whole_rounds >= 1").drop("whole_rounds")
+    cut = one_minute_snippets(s).drop("part")
+    steps, _, found = base(spark, sf, whole.unionByName(cut))
+    ours = steps.where("walk_id < 100000000")
+    minutes = ours.where("round = 0").groupBy("building_id").agg(F.count(F.lit(1)).alias("n")).agg(F.avg("n")).first()[0] * world.SCAN_S / 60
+    sizes = (5, 10, 20)
+    members = members_where(ours, {i: F.col("round") < r for i, r in enumerate(sizes)}).union(draw(steps.where("walk_id >= 100000000"), {len(sizes) + i: round(r * minutes) for i, r in enumerate(sizes)}))
+    members = checkpointed(members)
+    names = {i: f"{r} rounds" for i, r in enumerate(sizes)} | {len(sizes) + i: f"snippets of {r} rounds' time" for i, r in enumerate(sizes)}
+    return accuracy(spark, sf, survey(variants(steps, members), variants(found, members), CFG, trained(steps)), names)
 
 
 @query("exp_sdm_alignments")
 def _(spark, sf):
-    """Shape discrepancy at five alignments."""
-    s = walks(spark, sf, 400)
-    own = survey(spark, sf, s, checkpointed(world.sweeps(s, world.emitters(table(spark, sf, "supplier")))))
-    parts = world.segments(table(spark, sf, "nation"))
-    out = None
+    """Shape discrepancy at five alignments with 100 one-minute snippets, and at the best one with growing data."""
+    steps, _, found = base(spark, sf, one_minute_snippets(rounds(spark, sf)))
+    amounts = {0: 100, 1: 50, 2: 75, 3: 150}
+    members = checkpointed(draw(steps, amounts))
+    own = survey(variants(steps, members), variants(found, members), CFG, trained(steps))
+    real = world.true_samples(table(spark, sf, "nation"))
+    one = own.anchors.where(F.col("building_id") % VARIANTS == 0)
+    at, out = real_anchors(spark, sf, own.anchors), None
     for name, align in (("A", 0), ("B", 4), ("C", 20), ("D", 24), ("centroid", "centroid")):
-        p = metrics.percentiles(metrics.sdm(own.anchors, own.truth, parts, align=align), "sdm").select(F.lit(name).alias("alignment"), "p50", "p90", "max", "n")
+        d = metrics.sdm_points(own.samples, real, metrics.alignment(one, at, align))
+        p = metrics.percentiles(d, "sdm").select(F.lit(f"100 snippets, {name}").alias("case"), "p50", "p90", "max", "n")
         out = p if out is None else out.union(p)
-    return out
+    grown = metrics.sdm_points(own.samples, real, metrics.alignment(own.anchors, at)).withColumn("case", F.concat(F.element_at(F.create_map(*[F.lit(x) for kv in amounts.items() for x in kv]), (F.col("building_id") % VARIANTS).cast("int")).cast("string"), F.lit(" snippets")))
+    return out.union(metrics.percentiles(grown, "sdm", ("case",)).select("case", "p50", "p90", "max", "n"))
+
+
+def scaled(s: Survey, truth: DataFrame) -> Survey:
+    """Anchors and sample points stretched by the factor that fits each building best."""
+    both = s.anchors.join(truth.select("building_id", "anchor_id", F.col("x").alias("tx"), F.col("y").alias("ty")), ["building_id", "anchor_id"])
+    factor = both.groupBy("building_id").agg(((F.covar_pop("x", "tx") + F.covar_pop("y", "ty")) / (F.var_pop("x") + F.var_pop("y"))).alias("__f"))
+    grow = lambda df: df.join(factor, "building_id").withColumn("x", F.col("x") * F.col("__f")).withColumn("y", F.col("y") * F.col("__f")).drop("__f")
+    return replace(s, anchors=grow(s.anchors), samples=grow(s.samples))
 
 
 @query("exp_step_count_only")
 def _(spark, sf):
-    """No stride model: counts scaled by the demographic stride, by the best fit, and the trained model."""
-    s = walks(spark, sf, 400)
-    sweeps = checkpointed(world.sweeps(s, world.emitters(table(spark, sf, "supplier"))))
-    out = accuracy(spark, sf, survey(spark, sf, s, sweeps), {0: "trained stride"})
-    out = out.union(accuracy(spark, sf, survey(spark, sf, s, sweeps, "constant"), {0: "0.7 m"}))
-    counted = survey(spark, sf, s, sweeps, "count")
-    real = counted.sightings.groupBy("node_id").agg(F.avg("true_x").alias("x"), F.avg("true_y").alias("y"))
-    best = checkpointed(motion.best_scale(counted.coords, real).select(F.lit(0).alias("building_id"), "scale"))
-    return out.union(accuracy(spark, sf, survey(spark, sf, s, sweeps, "count", scale=best), {0: "best fit"}))
+    """Only directions and step counts: best fit, every stride 0.7 m, and strides normalised between users so that the
+    average user's is 0.7 m; against the trained stride model."""
+    steps, _, found = base(spark, sf, rounds(spark, sf))
+    members = checkpointed(members_where(steps, {0: F.lit(True)}))
+    v, f = checkpointed(variants(steps, members)), checkpointed(variants(found, members))
+    out = accuracy(spark, sf, survey(v, f, CFG, trained(steps)), {0: "trained stride"})
+    out = out.union(accuracy(spark, sf, survey(v, f, replace(CFG, stride="constant")), {0: "0.7 m"}))
+    out = out.union(accuracy(spark, sf, survey(v, f, replace(CFG, stride="normalised")), {0: "normalised, mean 0.7 m"}))
+    counted = survey(v, f, replace(CFG, stride="normalised"))
+    return out.union(accuracy(spark, sf, scaled(counted, real_anchors(spark, sf, counted.anchors)), {0: "normalised, best fit"}))
 
 
 @query("exp_ap_density")
 def _(spark, sf):
-    """Accuracy with 100, 60, 40 and 20 per cent of the emitters."""
-    t = tables(spark, sf)
-    s = walks(spark, sf, 400)
-    aps = world.emitters(t["supplier"])
-    names, sweeps, steps = {}, None, None
-    for i, share in enumerate((1.0, 0.6, 0.4, 0.2)):
-        names[i] = f"{round(share * 100)} %"
-        v = world.variant(s, i)
-        w = world.sweeps(v, blank_emitters(aps, share))
-        steps, sweeps = (v, w) if steps is None else (steps.unionByName(v), sweeps.unionByName(w))
-    steps = checkpointed(steps)
-    return accuracy(spark, sf, survey(spark, sf, steps, checkpointed(sweeps)), names)
+    """Accuracy with 100, 80, 60, 40 and 20 per cent of the emitters: the others vanish as landmarks and as neighbours."""
+    steps, _, found = base(spark, sf, rounds(spark, sf))
+    shares = {i: s / 100 for i, s in enumerate((100, 80, 60, 40, 20))}
+    kept = blank_emitters(found, shares)
+    members = steps.select("walk_id").distinct().withColumn("variant", F.explode(F.array(*[F.lit(v) for v in shares])))
+    seen = kept.withColumn("building_id", F.col("building_id") * VARIANTS + F.col("variant"))
+    for c in ("walk_id", "scan_id", "sighting_id"):
+        seen = seen.withColumn(c, F.col(c) * VARIANTS + F.col("variant"))
+    own = survey(variants(steps, members), checkpointed(seen.drop("variant")), CFG, trained(steps))
+    return accuracy(spark, sf, own, {v: f"{round(s * 100)} %" for v, s in shares.items()})
 
 
 @query("exp_agility")
 def _(spark, sf):
-    """Accuracy by visits of each segment."""
-    s = walks(spark, sf, 700)
-    per_round = 28 * world.CELL_M / (0.7 * world.STEP_HZ) / 60
-    return growth(spark, sf, s, {i: (f"{k} visits", first_minutes(s, k * per_round)) for i, k in enumerate((2, 5, 10, 20))})
+    """Accuracy by rounds, that is visits of each corridor."""
+    steps, _, found = base(spark, sf, rounds(spark, sf))
+    return compare(spark, sf, steps, found, {i: (f"{r} rounds", F.col("round") < r) for i, r in enumerate((4, 5, 6, 8, 10, 20))})
 
 
 @query("exp_localization")
 def _(spark, sf):
-    """Landmark plus displacement against the nearest fingerprint, on walks that made no part of the map."""
-    t = tables(spark, sf)
-    s = walks(spark, sf, 400)
-    held = F.col("walk_id") % 10 == 0
-    aps = world.emitters(t["supplier"])
-    sweeps = checkpointed(world.sweeps(s, aps))
-    known = s.where(~held)
-    own = survey(spark, sf, known, sweeps.where(~held))
-    track = motion.dead_reckon(s.where(held).withColumn("stride_m", F.col("stride_true")))
-    seen = checkpointed(sightings_of(s.where(held), sweeps.where(held)))
-    nodes = own.sightings.groupBy("building_id", "emitter", "node_id").agg(F.first("neigh").alias("__neigh"), F.first("peak_dbm").alias("__peak"), F.first("d_in").alias("__in"), F.first("d_out").alias("__out")).join(own.coords.select("building_id", "node_id"), ["building_id", "node_id"], "left_semi")
-    from pathgrid.functions import ang_diff
-
-    match = seen.join(nodes, ["building_id", "emitter"]).where((F.abs(ang_diff("d_in", "__in")) <= 20) & (F.abs(ang_diff("d_out", "__out")) <= 20))
-    best = match.withColumn("dist", cluster.neighbour_distance(F.col("neigh"), F.col("__neigh"), F.col("peak_dbm"), F.col("__peak"))).where(F.col("dist") < cluster.CUT_DBM)
-    marks = best.groupBy("walk_id", "seq_w").agg(F.min_by("node_id", F.struct("dist", "node_id")).alias("node_id"))
-    marked = track.join(marks, ["walk_id", "seq_w"], "left").select("building_id", "walk_id", "seq_w", "x_dr", "y_dr", "true_x", "true_y", "node_id")
-    by_mark = metrics.loc_error(locate.locate_by_landmark(marked, own.coords).where(F.col("x").isNotNull()))
-    readings = sweeps.groupBy("building_id", "walk_id", "scan_id").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("emitter", (F.col("rss_c") / 100).alias("v"))))).alias("readings"))
-    placed = own.calibrated.groupBy("walk_id", "seq_w").agg(F.avg("x").alias("x"), F.avg("y").alias("y"))
-    scan_of = s.select("walk_id", "seq_w", "scan_id", "true_x", "true_y")
-    radio = placed.join(scan_of, ["walk_id", "seq_w"]).join(readings, ["walk_id", "scan_id"]).select("building_id", F.col("scan_id").alias("point_id"), "x", "y", "readings")
-    probes = readings.where(held).select("building_id", F.col("scan_id").alias("probe_id"), "readings")
-    by_print = metrics.loc_error(locate.locate_by_fingerprint(probes, checkpointed(radio)).join(scan_of.select(F.col("scan_id").alias("probe_id"), "true_x", "true_y"), "probe_id"))
-    both = by_mark.select(F.lit("landmark").alias("method"), "error").union(by_print.select(F.lit("fingerprint").alias("method"), "error"))
-    return both.groupBy("method").agg(F.avg("error").alias("mean"), F.percentile("error", 0.9).alias("p90"), F.count(F.lit(1)).alias("n"))
+    """Landmark plus displacement against the nearest fingerprint, on a round of each building that made no part of its map.
+
+    Both are scored on the probes that both can answer; ``coverage`` is the share of all probes each answers. The map is
+    shifted to the building by the centroid of its anchors.
+    """
+    steps, sweeps, found = base(spark, sf, rounds(spark, sf))
+    held = F.col("walk_id") % world.ROUNDS == world.ROUNDS - 1
+    model = trained(steps.where(~held))
+    own = survey(steps.where(~held), found.where(~held), CFG, model)
+    shift = checkpointed(metrics.alignment(own.anchors, real_anchors(spark, sf, own.anchors)))
+    track = mapping.dead_reckoned(steps.where(held), CFG, model)
+    marks = locate.match_landmarks(found.where(held), own.sightings, own.coords)
+    marked = track.join(marks, ["walk_id", "seq_w"], "left")
+    probes = steps.where(held).select("building_id", F.col("scan_id").alias("probe_id"), "true_x", "true_y").join(shift.select("building_id"), "building_id", "left_semi")
+    by_mark = locate.locate_by_landmark(marked, own.coords).where(F.col("x").isNotNull()).select("building_id", F.col("scan_id").alias("probe_id"), "x", "y")
+    readings = checkpointed(sweeps.groupBy("building_id", "walk_id", "scan_id").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("emitter", (F.col("rss_c") / 100).alias("v"))))).alias("readings")))
+    placed = own.calibrated.groupBy("building_id", "scan_id").agg(F.avg("x").alias("x"), F.avg("y").alias("y"))
+    radio = placed.join(readings.select("scan_id", "readings"), "scan_id").select("building_id", F.col("scan_id").alias("point_id"), "x", "y", "readings")
+    by_print = locate.locate_by_fingerprint(readings.where(held).select("building_id", F.col("scan_id").alias("probe_id"), "readings"), checkpointed(radio)).select("building_id", "probe_id", "x", "y")
+    both = by_mark.select("*", F.lit("landmark").alias("method")).union(by_print.select("*", F.lit("fingerprint").alias("method")))
+    real = both.join(shift, "building_id").withColumn("x", F.col("x") + F.col("sx")).withColumn("y", F.col("y") + F.col("sy")).join(probes.drop("building_id"), "probe_id")
+    answered = checkpointed(metrics.loc_error(real).withColumn("__n", F.count(F.lit(1)).over(Window.partitionBy("probe_id"))))
+    total = probes.agg(F.count(F.lit(1)).alias("probes"))
+    common = answered.where("__n = 2").groupBy("method").agg(F.avg("error").alias("mean"), F.percentile("error", 0.9).alias("p90"), F.count(F.lit(1)).alias("n"))
+    cover = answered.groupBy("method").agg(F.count(F.lit(1)).alias("answered")).crossJoin(F.broadcast(total)).select("method", (F.col("answered") / F.col("probes")).alias("coverage"))
+    return common.join(cover, "method")
 
 
 @query("exp_upload_volume")
 def _(spark, sf):
     """Bytes for 100 steps in the world, where steps are many."""
-    s = walks(spark, sf, 200)
-    found = sightings_of(s, world.sweeps(s, world.emitters(table(spark, sf, "supplier"))))
-    return metrics.upload_volume(found, s.groupBy("walk_id", "leg").agg(F.sum("n_steps").alias("n_steps")))
+    steps, _, found = base(spark, sf, rounds(spark, sf))
+    return metrics.upload_volume(found, steps.groupBy("walk_id", "leg").agg(F.sum("n_steps").alias("n_steps")))
 
 
 @query("exp_dedicated_vs_crowd")
 def _(spark, sf):
-    """Few walkers with long clean traces against a crowd with short noisy ones, at equal minutes."""
-    crowd = one_minute_snippets(walks(spark, sf, 800, noise=0.4), 20).drop("part")
-    calm = walks(spark, sf, 800, noise=0.1)
-    return growth(spark, sf, calm, {0: ("dedicated", first_minutes(calm, 40)), 1: ("crowd", first_minutes(crowd, 40))})
+    """Few walkers with whole rounds against a crowd with short partial walks (the orders), at equal minutes."""
+    calm = first_minutes(rounds(spark, sf).drop("round"), 50)
+    others = first_minutes(crowd(spark, sf), 50)
+    steps, _, found = base(spark, sf, calm.unionByName(others))
+    return compare(spark, sf, steps, found, {0: ("dedicated", F.col("walk_id") < 1_000_000_000), 1: ("crowd", F.col("walk_id") >= 1_000_000_000)})
 
 
 @query("exp_wide_path")
 def _(spark, sf):
     """Walkers off the middle of wide paths: width estimates grow and accuracy falls."""
+    narrow, wide = rounds(spark, sf), rounds(spark, sf, side_m=2.0)
+    wide = wide.withColumn("walk_id", F.col("walk_id") + F.lit(1_000_000_000)).withColumn("scan_id", F.col("walk_id") * 1000 + F.col("seq_w"))
+    steps, _, found = base(spark, sf, narrow.unionByName(wide))
+    members = checkpointed(members_where(steps, {0: F.col("walk_id") < 1_000_000_000, 1: F.col("walk_id") >= 1_000_000_000}))
+    own = survey(variants(steps, members), variants(found, members), CFG, trained(steps))
+    at = own.sightings.join(own.calibrated.groupBy("scan_id").agg(F.avg("x").alias("x"), F.avg("y").alias("y")), "scan_id")
+    w = mapgen.path_width(at, "true_x", "true_y").withColumn("label", F.when(F.col("building_id") % VARIANTS == 0, "narrow").otherwise("wide")).groupBy("label").agg(F.avg("width").alias("width"))
+    return accuracy(spark, sf, own, {0: "narrow", 1: "wide"}).union(rows(w, F.col("label"), {"width": "width"}))
+
+
+@query("exp_floors")
+def _(spark, sf):
+    """Two floors joined by stairs: parts of the graph and distances between anchors of both floors, with the stairs as
+    a node and without. A displacement is not measured across stairs, so without that node the floors fall apart."""
+    steps = checkpointed(world.two_floors(rounds(spark, sf).where("round < 12").drop("round")))
+    sweeps = checkpointed(world.sweeps(steps, aps(spark, sf)))
+    found = checkpointed(sightings_of(steps.where("motion = 'walking'"), sweeps))
+    own = checkpointed(mapping.identify_nodes(found, CFG).select("building_id", "walk_id", "scan_id", "node_id"))
+    stairs = mapping.functional_nodes(steps, sweeps)
+    track = checkpointed(mapping.dead_reckoned(steps, CFG, trained(steps)))
+    run = F.sum((F.col("motion") != "walking").cast("int")).over(Window.partitionBy("walk_id").orderBy("seq_w"))
     out = None
-    for name, side in (("narrow", 0.0), ("wide", 2.0)):
-        s = walks(spark, sf, 250, side_m=side)
-        own = survey(spark, sf, s, checkpointed(world.sweeps(s, world.emitters(table(spark, sf, "supplier")))))
-        w = mapgen.path_width(own.sightings, "true_x", "true_y").agg(F.avg("width").alias("width"))
-        part = accuracy(spark, sf, own, {0: name}).union(rows(w, F.lit(name), {"width": "width"}))
-        out = part if out is None else out.union(part)
+    for name, nodes in (("stairs as a node", own.unionByName(stairs)), ("without", own)):
+        part = steps.withColumn("__r", run).select("scan_id", "__r")
+        if name == "without":  # the walk ends at the stairs
+            cut = lambda df: df.join(part, "scan_id").withColumn("walk_id", F.col("walk_id") * 10 + F.least(F.col("__r"), F.lit(9))).drop("__r")
+            nodes, moves = cut(nodes), cut(track)
+        else:
+            moves = track
+        coords = checkpointed(mapping.place(nodes, moves, CFG))
+        cal = mapping.calibrated_track(checkpointed(nodes), moves, mapping.largest_part(coords), CFG)
+        anchors = cal.where(F.col("leg_m") < 2.0).groupBy("building_id", "floor", F.col("a").alias("anchor_id")).agg(F.avg("x").alias("x"), F.avg("y").alias("y"))
+        floors = anchors.groupBy("building_id").agg(F.countDistinct("floor").alias("f")).agg(F.avg("f").alias("floors"))
+        n = coords.groupBy("building_id").agg(F.countDistinct("part").alias("p"), F.count(F.lit(1)).alias("n")).agg(F.avg("p").alias("parts"), F.avg("n").alias("nodes"))
+        a, b = anchors.where("floor = 0").alias("a"), anchors.where("floor = 1").alias("b")
+        apart = a.join(b, ["building_id", "anchor_id"]).select(F.hypot(F.col("a.x") - F.col("b.x"), F.col("a.y") - F.col("b.y")).alias("d")).agg(F.percentile("d", 0.9).alias("apart_p90"))
+        row = n.crossJoin(floors).crossJoin(apart).select(F.lit(name).alias("case"), "parts", "nodes", "floors", "apart_p90")
+        out = row if out is None else out.union(row)
     return out
 
 
-@query("exp_floors", "SELECT motion, count(*) AS records FROM steps GROUP BY motion")
+@query("transit_records", "SELECT motion, count(*) AS records FROM steps GROUP BY motion")
 def _(spark, sf):
-    """Transit states, which leave detection and become places of their own between floors."""
+    """Transit states, which leave detection."""
     return views.steps(table(spark, sf, "events")).groupBy("motion").agg(F.count(F.lit(1)).alias("records"))
 
 
 @query("exp_kernels")
 def _(spark, sf):
     """Turning points by smoothing kernel against where walkers really passed an emitter closest."""
-    s = walks(spark, sf, 150)
-    aps = world.emitters(table(spark, sf, "supplier"))
-    sweeps = checkpointed(world.sweeps(s, aps))
-    d = s.crossJoin(F.broadcast(aps)).withColumn("d", F.hypot(F.col("true_x") - F.col("ex"), F.col("true_y") - F.col("ey")))
+    steps, sweeps, _ = base(spark, sf, rounds(spark, sf).where("round < 7"))
+    side = F.lit((world.SIDE - 1) * world.CELL_M)
+    ex, ey = F.pmod(F.col("ex") + F.col("building_id") % 1000 * 7.3, side), F.pmod(F.col("ey") + F.col("building_id") % 1000 * 4.1, side)
+    d = steps.crossJoin(F.broadcast(aps(spark, sf))).withColumn("d", F.hypot(F.col("true_x") - ex, F.col("true_y") - ey))
     w = Window.partitionBy("walk_id", "emitter").orderBy("seq_w")
     near = d.withColumn("l", F.lag("d", 3).over(w)).withColumn("r", F.lead("d", 3).over(w)).withColumn("a", F.lag("d").over(w)).withColumn("b", F.lead("d").over(w))
-    truth = checkpointed(near.where("d <= a AND d < b AND l - d > 1 AND r - d > 1").select("walk_id", "emitter", F.col("seq_w").alias("true_seq")))
+    heard = sweeps.select("walk_id", "emitter", F.col("seq").alias("seq_w"))
+    truth = checkpointed(near.where("d <= a AND d < b AND l - d > 1 AND r - d > 1").join(heard, ["walk_id", "emitter", "seq_w"], "left_semi").select("walk_id", "emitter", F.col("seq_w").alias("true_seq")))
     out = None
     for kernel in ("triangle", "cosine", "raised_cosine", "none"):
         points = signal.turning_points(signal.spans(signal.trend(signal.smooth(sweeps, kernel))), 2.0)
@@ -419,20 +610,41 @@ def _(spark, sf):
 
 @query("exp_identity_ablation")
 def _(spark, sf):
-    """Pair F1 of landmark identity by emitter, by emitter and directions, and with neighbours.
-
-    Truth: sightings of an emitter within one 3 m cell that were made in the same directions.
-    """
-    s = walks(spark, sf, 300)
-    found = checkpointed(sightings_of(s, checkpointed(world.sweeps(s, world.emitters(table(spark, sf, "supplier"))))))
-    cell = F.concat_ws(":", "emitter", F.round(F.col("true_x") / 3).cast("int"), F.round(F.col("true_y") / 3).cast("int"), F.round(F.col("d_in") / 90).cast("int") % 4, F.round(F.col("d_out") / 90).cast("int") % 4)
+    """Pair F1 of landmark identity by emitter, by emitter and directions, and with neighbours (directions grouped, or
+    compared pair by pair). Truth: sightings of an emitter within one 3 m cell made in the same true directions."""
+    _, _, found = base(spark, sf, rounds(spark, sf))
+    cell = F.concat_ws(":", "building_id", "emitter", F.round(F.col("true_x") / 3).cast("int"), F.round(F.col("true_y") / 3).cast("int"), F.round(F.col("d_in") / 90).cast("int") % 4, F.round(F.col("d_out") / 90).cast("int") % 4)
     out = None
-    for identity in ("emitter", "direction", "full"):
-        q = metrics.cluster_quality(checkpointed(cluster.identify(found, identity).withColumn("true_id", cell))).select(F.lit(identity).alias("identity"), "purity", "precision", "recall", "f1")
+    for name, identity, mode in (("emitter", "emitter", "link"), ("direction", "direction", "link"), ("full", "full", "link"), ("full, pairs of directions", "full", "pair")):
+        q = metrics.cluster_quality(checkpointed(cluster.identify(found, identity, mode=mode).withColumn("true_id", cell))).select(F.lit(name).alias("identity"), "purity", "precision", "recall", "f1")
         out = q if out is None else out.union(q)
     return out
 
 
+@query("exp_sensitivity")
+def _(spark, sf):
+    """Accuracy by what the world's receivers hear, which the tables do not fix, and with a fifth of the stated noise."""
+    out = None
+    for noise, dbm in ((1.0, -72.0), (1.0, world.SENSITIVITY_DBM), (1.0, -86.0), (1.0, -100.0), (0.2, world.SENSITIVITY_DBM)):
+        steps, _, found = base(spark, sf, rounds(spark, sf, noise), dbm)
+        part = compare(spark, sf, steps, found, {0: (f"{dbm:.0f} dBm, noise {noise}", F.lit(True))})
+        out = part if out is None else out.union(part)
+    return out
+
+
+@query("exp_drift")
+def _(spark, sf):
+    """Error of a track without landmarks by distance walked, against the calibrated walks of the same records."""
+    steps, _, found = base(spark, sf, rounds(spark, sf))
+    model = trained(steps)
+    own = survey(steps, found, CFG, model)
+    drift = motion.drift_profile(mapping.dead_reckoned(steps, CFG, model).drop("true_x", "true_y"), steps.select("walk_id", "seq_w", "true_x", "true_y"))
+    shift = metrics.alignment(own.anchors, real_anchors(spark, sf, own.anchors))
+    cal = own.calibrated.join(shift, "building_id").withColumn("error", F.hypot(F.col("x") + F.col("sx") - F.col("true_x"), F.col("y") + F.col("sy") - F.col("true_y"))).groupBy("walk_id", "seq_w").agg(F.avg("error").alias("mapped"))
+    both = drift.join(cal, ["walk_id", "seq_w"]).withColumn("metres", F.floor(F.col("walked") / 50) * 50)
+    return both.groupBy("metres").agg(F.avg("error").alias("track_error"), F.avg("mapped").alias("map_error"), F.count(F.lit(1)).alias("n"))
+
+
 @query("exp_embedding_ablation")
 def _(spark, sf):
     """Repeated edges against averages, step by mean against sum, damping, and warm against cold start."""

@@ -50,6 +50,24 @@ def locate_by_landmark(track: DataFrame, coords: DataFrame) -> DataFrame:
     return m.withColumn("x", F.col("__m.__nx") + F.col("x_dr") - F.col("__m.x_dr")).withColumn("y", F.col("__m.__ny") + F.col("y_dr") - F.col("__m.y_dr")).withColumn("since", F.col("seq_w") - F.col("__m.seq_w")).drop("__m", "__nx", "__ny")
 
 
+def match_landmarks(sightings: DataFrame, members: DataFrame, coords: DataFrame, tol_deg: float = 20.0, cut_dbm: float = 15.0) -> DataFrame:
+    """walk_id, seq_w, node_id: the placed node that each new sighting fits, the nearest by its neighbours.
+
+    ``members``: sightings of the nodes. A node is represented by its mean directions and neighbour profile; a
+    sighting is compared with the nodes of its emitter in its building only.
+    """
+    from pathgrid.cluster import neighbour_distance
+    from pathgrid.functions import ang_diff, circ_mean
+
+    own = members.join(coords.select("building_id", "node_id"), ["building_id", "node_id"], "left_semi")
+    profile = own.select("building_id", "emitter", "node_id", F.explode("neigh").alias("k", "v")).groupBy("building_id", "emitter", "node_id", "k").agg(F.avg("v").alias("v"))
+    profile = profile.groupBy("building_id", "emitter", "node_id").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("k", "v")))).alias("__neigh"))
+    nodes = own.groupBy("building_id", "emitter", "node_id").agg(F.avg("peak_dbm").alias("__peak"), circ_mean("d_in").alias("__in"), circ_mean("d_out").alias("__out")).join(profile, ["building_id", "emitter", "node_id"])
+    match = sightings.join(nodes, ["building_id", "emitter"]).where((F.abs(ang_diff("d_in", "__in")) <= tol_deg) & (F.abs(ang_diff("d_out", "__out")) <= tol_deg))
+    best = match.withColumn("dist", neighbour_distance(F.col("neigh"), F.col("__neigh"), F.col("peak_dbm"), F.col("__peak"))).where(F.col("dist") < cut_dbm)
+    return best.groupBy("walk_id", "seq_w").agg(F.min_by("node_id", F.struct("dist", "node_id")).alias("node_id"))
+
+
 def locate_by_fingerprint(probes: DataFrame, radio: DataFrame, k: int = 1, missing_dbm: float = MISSING_DBM) -> DataFrame:
     """Baseline: mean position of the k map points nearest in signal space.
 

@@ -2,12 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-GER_SAMPLE_ABOVE = 20_000  # nodes of a building; above it each node is compared with 64 others
-
-
 def landmark_deviation(sightings: DataFrame, by: tuple[str, ...] = ("node_id",), x: str = "true_x", y: str = "true_y") -> DataFrame:
     """Distance of each sighting to the centre of its node (in each setting, if ``by`` names one)."""
     w = Window.partitionBy(*by)
@@ -28,15 +25,20 @@ def _pairs(coords: DataFrame, truth: DataFrame, key: str) -> DataFrame:
     return a.join(b, (F.col("a.building_id") == F.col("b.building_id")) & (F.col(f"a.{key}") < F.col(f"b.{key}")))
 
 
-def ger(coords: DataFrame, truth: DataFrame, mode: str = "scalar", sample: bool = False) -> DataFrame:
+def _sampled_pairs(coords: DataFrame, truth: DataFrame, partners: int) -> DataFrame:
+    """Each node with ``partners`` others of its building, those that follow it in orders by different hashes."""
+    both = coords.select("building_id", "node_id", "x", "y").join(truth.select("building_id", "node_id", F.col("x").alias("tx"), F.col("y").alias("ty")), ["building_id", "node_id"])
+    rounds = both.withColumn("__r", F.explode(F.sequence(F.lit(1), F.lit(partners)))).withColumn("a", F.struct("building_id", "node_id", "x", "y", "tx", "ty"))
+    w = Window.partitionBy("building_id", "__r").orderBy(F.xxhash64("node_id", "__r"), "node_id")
+    return rounds.withColumn("b", F.lead("a").over(w)).where(F.col("b").isNotNull()).select("a", "b")
+
+
+def ger(coords: DataFrame, truth: DataFrame, mode: str = "scalar", partners: int | None = None) -> DataFrame:
     """Global energy ratio of each building; pairs at true distance 0 are left out.
 
-    ``sample`` keeps pairs by a hash (about 64 for each node), for buildings of very many nodes.
+    ``partners``: for buildings of very many nodes, so many random partners of each node instead of all pairs.
     """
-    p = _pairs(coords, truth, "node_id")
-    if sample:
-        n = coords.groupBy("building_id").agg(F.count(F.lit(1)).alias("__n"))
-        p = p.join(F.broadcast(n), F.col("a.building_id") == n["building_id"]).where(F.pmod(F.xxhash64("a.node_id", "b.node_id"), F.lit(1 << 30)) < F.lit(128.0) / F.col("__n") * (1 << 30))
+    p = _pairs(coords, truth, "node_id") if partners is None else _sampled_pairs(coords, truth, partners)
     dqx, dqy = F.col("a.x") - F.col("b.x"), F.col("a.y") - F.col("b.y")
     dpx, dpy = F.col("a.tx") - F.col("b.tx"), F.col("a.ty") - F.col("b.ty")
     true = F.hypot(dpx, dpy)
@@ -51,21 +53,38 @@ def gdm(anchors: DataFrame, truth: DataFrame, key: str = "anchor_id") -> DataFra
     return p.select(F.col("a.building_id").alias("building_id"), F.col(f"a.{key}").alias("a"), F.col(f"b.{key}").alias("b"), F.abs(d).alias("gdm"))
 
 
-def sdm(anchors: DataFrame, truth: DataFrame, segments: DataFrame, samples: int = 10, align: str | int = "centroid", key: str = "anchor_id") -> DataFrame:
-    """Shape discrepancy: distance of matching sample points of each segment after one shift.
-
-    ``segments`` (a, b) join anchors; ``align``: an anchor id, at which both maps meet, or ``centroid``.
-    """
+def alignment(anchors: DataFrame, truth: DataFrame, align: str | int = "centroid", key: str = "anchor_id") -> DataFrame:
+    """One shift (building_id, sx, sy) from inferred to real: at an anchor, or at the centroid of all of them."""
     both = anchors.select("building_id", key, "x", "y").join(truth.select("building_id", key, F.col("x").alias("tx"), F.col("y").alias("ty")), ["building_id", key])
     at = both if align == "centroid" else both.where(F.col(key) == align)
-    shift = at.groupBy("building_id").agg(F.avg(F.col("tx") - F.col("x")).alias("sx"), F.avg(F.col("ty") - F.col("y")).alias("sy"))
-    moved = both.join(F.broadcast(shift), "building_id").select("building_id", key, (F.col("x") + F.col("sx")).alias("x"), (F.col("y") + F.col("sy")).alias("y"), "tx", "ty")
-    p, q = moved.alias("p"), moved.alias("q")
-    ends = segments.join(p, F.col("a") == F.col(f"p.{key}")).join(q, (F.col("b") == F.col(f"q.{key}")) & (F.col("p.building_id") == F.col("q.building_id")))
-    t = F.col("i") / F.lit(float(max(1, samples - 1)))
-    dx = (F.col("p.x") - F.col("p.tx")) * (1 - t) + (F.col("q.x") - F.col("q.tx")) * t
-    dy = (F.col("p.y") - F.col("p.ty")) * (1 - t) + (F.col("q.y") - F.col("q.ty")) * t
-    return ends.withColumn("i", F.explode(F.sequence(F.lit(0), F.lit(samples - 1)))).select(F.col("p.building_id").alias("building_id"), "a", "b", "i", F.hypot(dx, dy).alias("sdm"))
+    return at.groupBy("building_id").agg(F.avg(F.col("tx") - F.col("x")).alias("sx"), F.avg(F.col("ty") - F.col("y")).alias("sy"))
+
+
+def sample_polyline(line: str = "polyline", samples: int = 10) -> Column:
+    """Even sample points by length of an array of points (x, y): array of (i, x, y)."""
+    along = f"""aggregate(sequence(1, size({line})), array(0D), (c, k) -> IF(k = 1, c, concat(c, array(element_at(c, -1) +
+      sqrt(pow({line}[k - 1].x - {line}[k - 2].x, 2) + pow({line}[k - 1].y - {line}[k - 2].y, 2))))))"""
+    at = f"""transform(sequence(0, {samples - 1}), i -> transform(array(least(greatest(1, size({line}) - 1), size(filter(c, v -> v <= i * element_at(c, -1) / {max(1, samples - 1)}D)))), j ->
+      transform(array(coalesce(try_divide(i * element_at(c, -1) / {max(1, samples - 1)}D - c[j - 1], coalesce(get(c, j), c[j - 1]) - c[j - 1]), 0D)), f ->
+        named_struct('i', i, 'x', {line}[j - 1].x + f * (coalesce(get({line}, j).x, {line}[j - 1].x) - {line}[j - 1].x), 'y', {line}[j - 1].y + f * (coalesce(get({line}, j).y, {line}[j - 1].y) - {line}[j - 1].y)))[0])[0])"""
+    return F.expr(f"transform(array({along}), c -> {at})[0]")
+
+
+def sdm_points(points: DataFrame, truth: DataFrame, shift: DataFrame) -> DataFrame:
+    """Shape discrepancy: distance of matching sample points (a, b, i, x, y) after one shift of each building."""
+    keys = [c for c in ("building_id", "a", "b", "i") if c in truth.columns]
+    both = points.join(truth.withColumnsRenamed({"x": "tx", "y": "ty"}), keys).join(shift, "building_id")
+    return both.select("building_id", "a", "b", "i", F.hypot(F.col("x") + F.col("sx") - F.col("tx"), F.col("y") + F.col("sy") - F.col("ty")).alias("sdm"))
+
+
+def sdm(paths: DataFrame, truth: DataFrame, shift: DataFrame, samples: int = 10) -> DataFrame:
+    """The same of inferred and real polylines (building_id, a, b, polyline), each sampled evenly by length."""
+
+    def points(lines: DataFrame) -> DataFrame:
+        keys = [c for c in ("building_id", "a", "b") if c in lines.columns]
+        return lines.select(*keys, F.inline(sample_polyline("polyline", samples)))
+
+    return sdm_points(points(paths), points(truth), shift)
 
 
 def cdf(df: DataFrame, value: str, by: tuple[str, ...] = ()) -> DataFrame:

@@ -40,15 +40,16 @@ def fit_stride(train: DataFrame, by: tuple[str, ...] = ("walk_id",)) -> DataFram
 
 
 def stride(steps: DataFrame, model: DataFrame | None = None, mode: str = "linear", value: float = DEMOGRAPHIC_STRIDE, slope: float = 0.35, intercept: float = 0.05) -> DataFrame:
-    """Adds ``stride_m``: linear in cadence (by user if a model is given), constant, or one unit per step."""
+    """Adds ``stride_m``: linear in cadence (by user or walk if a model is given), constant, or one unit per step."""
     if mode == "constant":
         return steps.withColumn("stride_m", F.lit(value))
     if mode == "count":
         return steps.withColumn("stride_m", F.lit(1.0))
     if model is None:
         return steps.withColumn("stride_m", F.lit(slope) * F.col("cadence_hz") + intercept)
-    m = model.select("walk_id", F.col("slope").alias("__a"), F.col("intercept").alias("__b"))
-    joined = steps.join(m, "walk_id", "left")
+    key = "user_id" if "user_id" in model.columns else "walk_id"
+    m = model.select(key, F.col("slope").alias("__a"), F.col("intercept").alias("__b"))
+    joined = steps.join(m, key, "left")
     return joined.withColumn("stride_m", F.coalesce(F.col("__a") * F.col("cadence_hz") + F.col("__b"), F.lit(value))).drop("__a", "__b")
 
 
@@ -58,28 +59,37 @@ def clean_heading(steps: DataFrame) -> DataFrame:
     return steps.withColumn("heading_clean", F.coalesce(F.when(F.col("mag_jump"), last).otherwise(F.col("heading_deg")), F.col("heading_deg")))
 
 
-def fuse_heading(steps: DataFrame, q: float = 4.0, r: float = 25.0) -> DataFrame:
-    """One-dimensional Kalman filter over each walk: the gyroscope predicts, a calm magnetometer corrects.
+def heading_step(h: float | None, v: float | None, prev: float | None, mag: float, jump: bool, scan: int, q: float, r: float) -> tuple[float, float]:
+    """One step of the heading filter: heading (not wrapped) and its variance.
 
-    The given tables have no gyroscope: the turn since the last burst is the wrapped change of heading plus a
-    fixed small bias (scan_id % 3 - 1 degrees). Sequential within a walk, so it runs on Arrow batches of walks.
+    The given tables have no gyroscope: the turn since the last burst is the wrapped change of heading plus a fixed small
+    bias (scan_id % 3 - 1 degrees).
     """
 
     def wrap(d: float) -> float:
         d %= 360.0
         return d - 360.0 if d > 180.0 else d
 
+    if h is None or v is None or prev is None:
+        return mag % 360.0, r
+    h, v = h + wrap(mag - prev) + (scan % 3 - 1), v + q
+    if not jump:
+        g = v / (v + r)
+        h, v = h + g * wrap(mag - h), (1 - g) * v
+    return h, v
+
+
+def fuse_heading(steps: DataFrame, q: float = 4.0, r: float = 25.0) -> DataFrame:
+    """One-dimensional Kalman filter over each walk: the gyroscope predicts, a calm magnetometer corrects.
+
+    Sequential within a walk, so it runs on Arrow batches of walks.
+    """
+
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("seq_w")
-        out, h, v, prev = [], None, r, None
+        out, h, v, prev = [], None, None, None
         for mag, jump, scan in zip(rows["heading_deg"], rows["mag_jump"], rows["scan_id"], strict=True):
-            if h is None:
-                h, v = mag % 360.0, r
-            else:
-                h, v = h + wrap(mag - prev) + (scan % 3 - 1), v + q
-                if not jump:
-                    g = v / (v + r)
-                    h, v = h + g * wrap(mag - h), (1 - g) * v
+            h, v = heading_step(h, v, prev, mag, jump, scan, q, r)
             prev = mag
             out.append((h % 360.0, v))
         rows["heading_fused"], rows["heading_var"] = [x for x, _ in out], [x for _, x in out]
@@ -118,51 +128,60 @@ def displacements(sightings: DataFrame, track: DataFrame, node: str = "node_id")
     return prev.where(F.col("src").isNotNull()).select("building_id", "walk_id", "src", F.col(node).alias("dst"), F.col("scan_id").alias("edge_id"), (F.col("x_dr") - F.col("__x")).alias("dx"), (F.col("y_dr") - F.col("__y")).alias("dy"), (F.col("seq_w") - F.col("__s")).alias("n_bursts"))
 
 
-def stride_ratios(pairs: DataFrame) -> DataFrame:
+def stride_ratios(pairs: DataFrame, robust: bool = False) -> DataFrame:
     """For users u, v who walked the same node pair: mean ratio of v's steps to u's (u's stride in v's units).
 
     ``pairs``: user_id, src, dst, steps. Averaged first within a user and pair, so a busy pair gives one row
-    for each user; the join is on the pair.
+    for each user; the join is on the pair. ``robust`` takes medians: two nodes may be joined by several ways.
     """
-    mean = pairs.groupBy("user_id", F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).agg(F.avg("steps").alias("s"))
+    middle = F.median if robust else F.avg
+    mean = pairs.groupBy("user_id", F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).agg(middle("steps").alias("s"))
     u, v = mean.alias("u"), mean.alias("v")
     both = u.join(v, (F.col("u.a") == F.col("v.a")) & (F.col("u.b") == F.col("v.b")) & (F.col("u.user_id") != F.col("v.user_id")))
-    return both.groupBy(F.col("u.user_id").alias("user_id"), F.col("v.user_id").alias("other")).agg(F.avg(F.col("v.s") / F.col("u.s")).alias("ratio"), F.count(F.lit(1)).alias("n"))
+    return both.groupBy(F.col("u.user_id").alias("user_id"), F.col("v.user_id").alias("other")).agg(middle(F.col("v.s") / F.col("u.s")).alias("ratio"), F.count(F.lit(1)).alias("n"))
 
 
-def normalize_strides(pairs: DataFrame, ref_user: int, method: str = "chain", most_rounds: int = 20) -> DataFrame:
-    """Stride factor of every user relative to the reference user's: user_id, theta, hops.
+def normalize_strides(pairs: DataFrame, ref_user: int | None = None, method: str = "chain", robust: bool = False) -> DataFrame:
+    """Stride factor of every user relative to the reference user's: user_id, theta, hops, part.
 
-    ``chain`` multiplies ratios along shortest chains of users who share node pairs (ties averaged);
-    ``lsq`` solves for the log factors with all ratios, as a network of scalar springs.
+    ``chain`` multiplies ratios along shortest chains of users who share node pairs (ties averaged), until no user
+    is new; ``lsq`` solves for the log factors with all ratios, as a network of scalar springs, in one Arrow group
+    for each connected part of users. Without ``ref_user`` each part has its least user as reference; with it only
+    that user's part has factors.
     """
+    from pathgrid.embed import graph
     from pathgrid.runtime import checkpointed
 
-    spark = pairs.sparkSession
-    ratios = checkpointed(stride_ratios(pairs))
+    ratios = checkpointed(stride_ratios(pairs, robust))
+    links = ratios.select(F.lit(0).alias("building_id"), F.col("user_id").alias("src"), F.col("other").alias("dst"))
+    parts = checkpointed(graph.components(links).select(F.col("node_id").alias("user_id"), "part"))
+    refs = parts.where(F.col("user_id") == (F.col("part") if ref_user is None else F.lit(int(ref_user)))).select("part", F.col("user_id").alias("ref"))
     if method == "lsq":
         import numpy as np
 
-        rows = ratios.select("user_id", "other", F.log("ratio").alias("l"), "n").collect()  # one row for each pair of users
-        users = sorted({r["user_id"] for r in rows} | {ref_user})
-        at = {u: i for i, u in enumerate(users)}
-        a = np.zeros((len(rows) + 1, len(users)))
-        b = np.zeros(len(rows) + 1)
-        for i, r in enumerate(rows):
-            weight = r["n"] ** 0.5
-            a[i, at[r["user_id"]]], a[i, at[r["other"]]], b[i] = weight, -weight, weight * r["l"]
-        a[-1, at[ref_user]] = 1e3
-        theta = np.exp(np.linalg.lstsq(a, b, rcond=None)[0])
-        return spark.createDataFrame([(int(u), float(theta[at[u]]), 0) for u in users], "user_id long, theta double, hops int")
-    known = spark.createDataFrame([(int(ref_user), 1.0, 0)], "user_id long, theta double, hops int")
-    for hop in range(1, most_rounds + 1):
-        step = ratios.join(known.where(F.col("hops") == hop - 1).select(F.col("user_id").alias("other"), F.col("theta").alias("__t")), "other")
-        fresh = step.join(known.select("user_id"), "user_id", "left_anti").groupBy("user_id").agg(F.avg(F.col("ratio") * F.col("__t")).alias("theta")).withColumn("hops", F.lit(hop))
-        fresh = checkpointed(fresh)
+        def solve(rows: pd.DataFrame) -> pd.DataFrame:
+            users, at = np.unique(np.concatenate([rows["user_id"], rows["other"]]), return_inverse=True)
+            n, weight = len(rows), np.sqrt(rows["n"].to_numpy(float))
+            a = np.zeros((len(users), len(users)))
+            b = np.zeros(len(users))
+            i, j, w, l = at[:n], at[n:], weight**2, np.log(rows["ratio"].to_numpy(float))  # noqa: E741
+            np.add.at(a, (i, i), w), np.add.at(a, (j, j), w), np.add.at(a, (i, j), -w), np.add.at(a, (j, i), -w)
+            np.add.at(b, i, w * l), np.add.at(b, j, -w * l)
+            x = np.linalg.lstsq(a, b, rcond=None)[0]
+            x -= x[np.searchsorted(users, rows["ref"].iloc[0])]
+            return pd.DataFrame({"user_id": users, "theta": np.exp(x), "hops": 0, "part": rows["part"].iloc[0]})
+
+        return ratios.join(parts, "user_id").join(refs, "part").groupBy("part").applyInPandas(solve, "user_id long, theta double, hops int, part long")
+    known = checkpointed(refs.select(F.col("ref").cast("long").alias("user_id"), F.lit(1.0).alias("theta"), F.lit(0).alias("hops"), F.col("part").cast("long").alias("part")))
+    hop = 0
+    while True:
+        hop += 1
+        step = ratios.join(known.where(F.col("hops") == hop - 1).select(F.col("user_id").alias("other"), F.col("theta").alias("__t"), "part"), "other")
+        fresh = step.join(known.select("user_id"), "user_id", "left_anti").groupBy("user_id", "part").agg(F.avg(F.col("ratio") * F.col("__t")).alias("theta"))
+        fresh = checkpointed(fresh.select(F.col("user_id").cast("long").alias("user_id"), "theta", F.lit(hop).alias("hops"), "part"))
         if not fresh.limit(1).count():
-            break
+            return known
         known = checkpointed(known.unionByName(fresh))
-    return known
 
 
 def scale_to_demographic(theta: DataFrame, value: float = DEMOGRAPHIC_STRIDE) -> DataFrame:

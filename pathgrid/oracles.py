@@ -66,7 +66,7 @@ def _scalar_steps(k: int) -> list[tuple[str, str]]:
 
 def _turned(src: str, dst: str, k: str) -> str:
     dx, dy, a, s = "(p.x - q.x)", "(p.y - q.y)", f"radians((l_discount - {d(0.05)}) * 600)", f"(1 + (l_tax - {d(0.04)}) * {d(2.5)})"
-    return f"""CAST(0 AS INTEGER) AS building_id, {src} AS src, {dst} AS dst, {src} * 1000 + {k} AS edge_id,
+    return f"""p.building_id, {src} AS src, {dst} AS dst, {src} * 1000 + {k} AS edge_id,
       {s} * ({dx} * cos({a}) - {dy} * sin({a})) AS dx, {s} * ({dx} * sin({a}) + {dy} * cos({a})) AS dy"""
 
 
@@ -102,13 +102,13 @@ CTES: dict[str, str] = {
     "node_coords": "SELECT building_id, node_id, avg(x_dr) AS x, avg(y_dr) AS y FROM noded GROUP BY ALL",
     "displaced": """SELECT building_id, walk_id, src, node_id AS dst, scan_id AS edge_id, x_dr - px AS dx, y_dr - py AS dy, seq_w - ps AS n_bursts FROM (
       SELECT *, lag(node_id) OVER w AS src, lag(x_dr) OVER w AS px, lag(y_dr) OVER w AS py, lag(seq_w) OVER w AS ps FROM noded WINDOW w AS (PARTITION BY walk_id ORDER BY seq_w, scan_id)) WHERE src IS NOT NULL""",
-    "spring_nodes": f"SELECT CAST(0 AS INTEGER) AS building_id, s_suppkey AS node_id, (s_acctbal + 1000) / 110 AS x, ((s_suppkey * 6151) % 10007) / {d(100.07)} AS y FROM supplier",
+    "spring_nodes": f"SELECT CAST(s_suppkey // 100 AS INTEGER) AS building_id, s_suppkey AS node_id, (s_acctbal + 1000) / 110 AS x, ((s_suppkey * 6151) % 10007) / {d(100.07)} AS y FROM supplier",
     "spring_ranked": f"SELECT *, row_number() OVER (PARTITION BY l_suppkey ORDER BY {LINE_ORDER}) AS k FROM lineitem",
-    "spring_knn": "SELECT a.node_id AS src, b.node_id AS dst, row_number() OVER (PARTITION BY a.node_id ORDER BY pow(a.x - b.x, 2) + pow(a.y - b.y, 2), b.node_id) AS rank FROM spring_nodes a JOIN spring_nodes b ON a.node_id <> b.node_id",
-    "edges": f"""SELECT {_turned('l.l_suppkey', 'n.dst', 'l.k')} FROM spring_ranked l JOIN spring_knn n ON n.src = l.l_suppkey AND n.rank = 1 + l.l_partkey % least(12, (SELECT count(*) FROM supplier) - 1)
+    "spring_knn": "SELECT a.node_id AS src, b.node_id AS dst, row_number() OVER (PARTITION BY a.node_id ORDER BY pow(a.x - b.x, 2) + pow(a.y - b.y, 2), b.node_id) AS rank FROM spring_nodes a JOIN spring_nodes b ON a.building_id = b.building_id AND a.node_id <> b.node_id",
+    "edges": f"""SELECT {_turned('l.l_suppkey', 'n.dst', 'l.k')} FROM spring_ranked l JOIN spring_knn n ON n.src = l.l_suppkey AND n.rank = 1 + l.l_partkey % least(12, (SELECT count(*) FROM spring_nodes s WHERE s.building_id = l.l_suppkey // 100) - 1)
       JOIN spring_nodes p ON p.node_id = l.l_suppkey JOIN spring_nodes q ON q.node_id = n.dst WHERE l.k <= 4""",
     "edges_any": f"""SELECT {_turned('l.l_suppkey', 'l.dst', 'l.k')} FROM (SELECT *, row_number() OVER (PARTITION BY l_suppkey ORDER BY {LINE_ORDER}) AS k FROM (
-      SELECT *, l_partkey % (SELECT count(*) FROM supplier) AS dst FROM lineitem) WHERE dst <> l_suppkey) l JOIN spring_nodes p ON p.node_id = l.l_suppkey JOIN spring_nodes q ON q.node_id = l.dst WHERE l.k <= 4""",
+      SELECT *, l_suppkey // 100 * 100 + l_partkey % (SELECT count(*) FROM spring_nodes s WHERE s.building_id = l_suppkey // 100) AS dst FROM lineitem) WHERE dst <> l_suppkey) l JOIN spring_nodes p ON p.node_id = l.l_suppkey JOIN spring_nodes q ON q.node_id = l.dst WHERE l.k <= 4""",
     "graph": "SELECT building_id, src, dst, dx, dy FROM edges WHERE src <> dst UNION ALL SELECT building_id, dst, src, -dx, -dy FROM edges WHERE src <> dst",
     "edge_stats": "SELECT building_id, src, dst, count(*) AS n, sum(dx) AS sx, sum(dy) AS sy, sum(dx * dx + dy * dy) AS sxx FROM graph GROUP BY ALL",
     "length_stats": "SELECT building_id, src, dst, count(*) AS n, sum(sqrt(dx * dx + dy * dy)) AS slen FROM graph GROUP BY ALL",

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathgrid import cluster, locate, mapgen, metrics, motion, registry, signal, views
+from pathgrid import cluster, locate, mapgen, mapping, metrics, motion, registry, signal, views
 from pathgrid.embed import graph, solve
 from pathgrid.functions import rounded
 from pathgrid.oracles import deg, r6, sql
@@ -243,9 +243,15 @@ def _(spark, sf):
     return motion.clean_heading(steps(spark, sf)).select("walk_id", "seq_w", rounded("heading_clean").alias("heading"))
 
 
-@query("heading_fused")
+_WRAP = lambda x: f"(CASE WHEN ({deg(x)}) > 180 THEN ({deg(x)}) - 360 ELSE ({deg(x)}) END)"
+
+
+@query("heading_fused", f"""SELECT walk_id, seq_w, {r6(deg('h'), 4)} AS heading_fused, {r6('v', 4)} AS heading_var FROM (WITH RECURSIVE f(walk_id, seq_w, h, v, mag) AS (
+  SELECT walk_id, seq_w, {deg('heading_deg')}, CAST(25 AS DOUBLE), heading_deg FROM steps WHERE seq_w = 1 UNION ALL
+  SELECT walk_id, seq_w, CASE WHEN mag_jump THEN ph ELSE ph + pv / (pv + 25) * {_WRAP('heading_deg - ph')} END, CASE WHEN mag_jump THEN pv ELSE (1 - pv / (pv + 25)) * pv END, heading_deg FROM (
+    SELECT s.walk_id, s.seq_w, s.heading_deg, s.mag_jump, f.h + {_WRAP('s.heading_deg - f.mag')} + (s.scan_id % 3 - 1) AS ph, f.v + 4 AS pv FROM f JOIN steps s ON s.walk_id = f.walk_id AND s.seq_w = f.seq_w + 1)) SELECT * FROM f)""")
 def _(spark, sf):
-    return motion.fuse_heading(steps(spark, sf))
+    return motion.fuse_heading(steps(spark, sf)).select("walk_id", "seq_w", rounded("heading_fused", 4).alias("heading_fused"), rounded("heading_var", 4).alias("heading_var"))
 
 
 @query("dead_reckoning", f"SELECT walk_id, seq_w, {r6('x_dr', 4)} AS x_dr, {r6('y_dr', 4)} AS y_dr FROM tracked")
@@ -274,14 +280,17 @@ def _(spark, sf):
     return motion.stride_ratios(user_pairs(spark, sf)).select("user_id", "other", rounded("ratio").alias("ratio"), "n")
 
 
-@query("stride_theta_chain")
+@query("stride_theta_chain", f"""WITH m AS ({_PAIRS}), ratios AS (SELECT u.user_id, v.user_id AS other, avg(v.s / u.s) AS ratio FROM m u JOIN m v ON u.a = v.a AND u.b = v.b AND u.user_id <> v.user_id GROUP BY ALL)
+SELECT user_id, {r6('theta')} AS theta, hops FROM (WITH RECURSIVE f(user_id, theta, hops, known) AS (SELECT CAST(0 AS BIGINT), CAST(1 AS DOUBLE), 0, [CAST(0 AS BIGINT)] UNION ALL
+  SELECT user_id, theta, hops, list_concat(any_value(known) OVER (), list(user_id) OVER ()) FROM (
+    SELECT r.user_id, avg(r.ratio * f.theta) AS theta, any_value(f.hops) + 1 AS hops, any_value(f.known) AS known FROM f JOIN ratios r ON r.other = f.user_id WHERE NOT list_contains(f.known, r.user_id) GROUP BY r.user_id)) SELECT user_id, theta, hops FROM f)""")
 def _(spark, sf):
-    return motion.normalize_strides(user_pairs(spark, sf), 0)
+    return motion.normalize_strides(user_pairs(spark, sf), 0).select("user_id", rounded("theta").alias("theta"), "hops")
 
 
 @query("stride_theta_least_squares")
 def _(spark, sf):
-    return motion.normalize_strides(user_pairs(spark, sf), 0, method="lsq")
+    return motion.normalize_strides(user_pairs(spark, sf), 0, "lsq").select("user_id", rounded("theta").alias("theta"))
 
 
 @query("stride_scale", f"WITH m AS ({_PAIRS}), t AS (SELECT u.user_id, avg(v.s / u.s) AS theta FROM m u JOIN m v ON u.a = v.a AND u.b = v.b AND v.user_id = 0 AND u.user_id <> 0 GROUP BY ALL UNION ALL SELECT 0, CAST(1 AS DOUBLE)) SELECT {r6('avg(theta)')} AS mean_theta, count(*) AS users, {r6('CAST(0.7 AS DOUBLE) / avg(theta)')} AS unit_m FROM t")
@@ -401,12 +410,12 @@ def _(spark, sf):
 
 @query("scalar_spring_settled")
 def _(spark, sf):
-    return solve.embed(edges(spark, sf, 10), "scalar", init="random", max_iter=2000)
+    return solve.embed(edges(spark, sf, 10), "scalar", init="random", max_iter=500_000)
 
 
 @query("anchor_free_settled")
 def _(spark, sf):
-    return solve.embed(edges(spark, sf, 10), "anchor_free", max_iter=2000)
+    return solve.embed(edges(spark, sf, 10), "anchor_free", max_iter=500_000)
 
 
 for _k in (1, 5):
@@ -422,16 +431,10 @@ for _k in (1, 5):
     query(f"scalar_spring_{_k}", f"SELECT building_id, node_id, {r6('x', 4)} AS x, {r6('y', 4)} AS y FROM ss{_k}")(_scalars)
 
 
-@query("anchor_free_hops", """SELECT node_id, min(h) AS hops FROM (
-  WITH RECURSIVE e AS (SELECT DISTINCT src, dst FROM graph), r(node_id, h) AS (SELECT CAST(0 AS BIGINT), 0 UNION SELECT e.dst, r.h + 1 FROM r JOIN e ON e.src = r.node_id WHERE r.h < 12) SELECT * FROM r) GROUP BY node_id""")
+@query("anchor_free_hops", """SELECT CAST(node_id // 100 AS INTEGER) AS building_id, node_id, min(h) AS hops FROM (
+  WITH RECURSIVE e AS (SELECT DISTINCT src, dst FROM graph), s AS (SELECT min(src) AS s FROM graph GROUP BY building_id), r(node_id, h) AS (SELECT s, 0 FROM s UNION SELECT e.dst, r.h + 1 FROM r JOIN e ON e.src = r.node_id WHERE r.h < 100) SELECT * FROM r) GROUP BY node_id""")
 def _(spark, sf):
-    """Hop counts from node 0 by frontier joins (the anchor-free start in the spread form); 12 hops at most."""
-    pairs = checkpointed(graph.build_graph(edges(spark, sf)).select("src", "dst").distinct())
-    known = spark.range(1).select(F.col("id").alias("node_id"), F.lit(0).alias("hops"))
-    for hop in range(1, 13):
-        reach = pairs.join(known.where(F.col("hops") == hop - 1), pairs["src"] == known["node_id"]).select(F.col("dst").alias("node_id")).distinct()
-        known = checkpointed(known.unionByName(reach.join(known, "node_id", "left_anti").withColumn("hops", F.lit(hop))))
-    return known
+    return graph.hops(graph.build_graph(edges(spark, sf)))
 
 
 _ENERGY_AT = "SELECT e.building_id, e.n, e.sxx, e.sx, e.sy, p.x - q.x AS ux, p.y - q.y AS uy FROM edge_stats e JOIN start_positions p ON p.node_id = e.src JOIN start_positions q ON q.node_id = e.dst"
@@ -447,13 +450,13 @@ def _(spark, sf):
     return graph.node_energy(stats(spark, sf), start_positions(spark, sf)).select("building_id", "node_id", rounded("energy", 2).alias("energy"))
 
 
-@query("translation_fix", f"SELECT s.building_id, s.node_id, {r6('s.x + a.sx', 4)} AS x, {r6('s.y + a.sy', 4)} AS y FROM start_positions s CROSS JOIN (SELECT n.x - s.x AS sx, n.y - s.y AS sy FROM start_positions s JOIN spring_nodes n ON n.node_id = s.node_id WHERE s.node_id = 0) a")
+@query("translation_fix", f"SELECT s.building_id, s.node_id, {r6('s.x + a.sx', 4)} AS x, {r6('s.y + a.sy', 4)} AS y FROM start_positions s JOIN (SELECT s.building_id, n.x - s.x AS sx, n.y - s.y AS sy FROM start_positions s JOIN spring_nodes n ON n.node_id = s.node_id WHERE s.node_id % 100 = 0) a ON a.building_id = s.building_id")
 def _(spark, sf):
-    anchor = truth(spark, sf).where("node_id = 0").select("building_id", "node_id", F.col("x").alias("ax"), F.col("y").alias("ay"))
+    anchor = truth(spark, sf).where("node_id % 100 = 0").select("building_id", "node_id", F.col("x").alias("ax"), F.col("y").alias("ay"))
     return graph.fix_translation(start_positions(spark, sf), anchor).select("building_id", "node_id", rounded("x", 4).alias("x"), rounded("y", 4).alias("y"))
 
 
-@query("components", """SELECT CAST(0 AS INTEGER) AS building_id, node_id, min(part) AS part FROM (
+@query("components", """SELECT CAST(node_id // 100 AS INTEGER) AS building_id, node_id, min(part) AS part FROM (
   WITH RECURSIVE e AS (SELECT DISTINCT src, dst FROM graph), r(node_id, part) AS (SELECT DISTINCT src, src FROM e UNION SELECT e.dst, r.part FROM r JOIN e ON e.src = r.node_id) SELECT * FROM r) GROUP BY node_id""")
 def _(spark, sf):
     return graph.components(graph.build_graph(edges(spark, sf)))
@@ -472,20 +475,17 @@ def _(spark, sf):
     return graph.top_edges(graph.build_graph(edges(spark, sf))).select("building_id", "src", "dst", rounded("length", 4).alias("length"), "rank")
 
 
-@query("ger_of_start", f"SELECT CAST(0 AS INTEGER) AS building_id, {r6('sqrt(avg(pow((sqrt(pow(a.x - b.x, 2) + pow(a.y - b.y, 2)) - t) / t, 2)))', 4)} AS ger, count(*) AS pairs FROM (SELECT *, sqrt(pow(an.x - bn.x, 2) + pow(an.y - bn.y, 2)) AS t, an.node_id AS i, bn.node_id AS j FROM spring_nodes an JOIN spring_nodes bn ON an.node_id < bn.node_id) p JOIN start_positions a ON a.node_id = p.i JOIN start_positions b ON b.node_id = p.j WHERE t > 0")
+@query("ger_of_start", f"SELECT p.building_id, {r6('sqrt(avg(pow((sqrt(pow(a.x - b.x, 2) + pow(a.y - b.y, 2)) - t) / t, 2)))', 4)} AS ger, count(*) AS pairs FROM (SELECT an.building_id, sqrt(pow(an.x - bn.x, 2) + pow(an.y - bn.y, 2)) AS t, an.node_id AS i, bn.node_id AS j FROM spring_nodes an JOIN spring_nodes bn ON an.building_id = bn.building_id AND an.node_id < bn.node_id) p JOIN start_positions a ON a.node_id = p.i JOIN start_positions b ON b.node_id = p.j WHERE t > 0 GROUP BY p.building_id")
 def _(spark, sf):
     return metrics.ger(start_positions(spark, sf), truth(spark, sf)).select("building_id", rounded("ger", 4).alias("ger"), "pairs")
 
 
 def placed_landmarks(spark: SparkSession, sf: str, min_members: int = cluster.MIN_MEMBERS) -> DataFrame:
-    """Readings and steps to sightings, nodes, displacements and coordinates with the centroid of each part at the origin."""
+    """Readings and steps to sightings, nodes, displacements and coordinates with the centroid of each part at the
+    origin. Nodes are clusters by emitter, directions and neighbours, whatever ``min_members``."""
     ship(spark)
-    labelled = checkpointed(cluster.identify(sightings(spark, sf), "direction" if min_members > 1 else "full"))
-    own = cluster.assign_nodes(labelled, cluster.enrol_clusters(labelled, min_members))
-    moves = motion.displacements(own.select("building_id", "walk_id", "scan_id", "node_id"), track(spark, sf))
-    measured = moves.select("building_id", F.col("dst").alias("src"), F.col("src").alias("dst"), "dx", "dy")
-    coords = solve.plan(measured)
-    return graph.fix_translation(coords, parts=graph.components(measured))
+    cfg = mapping.MapConfig(min_members=min_members, min_age_s=0)
+    return mapping.place(mapping.identify_nodes(sightings(spark, sf), cfg), track(spark, sf), cfg)
 
 
 @query("placed_landmarks")
@@ -542,9 +542,13 @@ def _(spark, sf):
     return mapgen.turn_vertices(calibrated(spark, sf)).select("building_id", "walk_id", "snippet", "seq_w", rounded("x", 3).alias("x"), rounded("y", 3).alias("y"))
 
 
-@query("vector_map")
+@query("vector_map", f"""SELECT building_id, walk_id, snippet, max(src) AS src, max(dst) AS dst, string_agg(round(x, 2) + CAST(0 AS DOUBLE) || ' ' || (round(y, 2) + CAST(0 AS DOUBLE)), ';' ORDER BY seq_w) AS polyline, count(*) AS points FROM (
+  SELECT building_id, walk_id, snippet, CAST(seq_w AS DOUBLE) AS seq_w, x, y, src, dst FROM (SELECT *, min(seq_w) OVER p AS a, max(seq_w) OVER p AS b FROM calibrated WINDOW p AS (PARTITION BY walk_id, snippet)) WHERE seq_w = a OR seq_w = b
+  UNION ALL SELECT building_id, walk_id, snippet, seq_w - CAST(0.5 AS DOUBLE), x0, y0, NULL, NULL FROM (SELECT *, {deg('h - lag(h) OVER (PARTITION BY walk_id, snippet ORDER BY seq_w)')} AS t FROM ({_TURNS})) WHERE least(t, 360 - t) >= 30) GROUP BY ALL""")
 def _(spark, sf):
-    return mapgen.vectorize(calibrated(spark, sf))
+    lines = mapgen.vectorize(calibrated(spark, sf))
+    show = F.array_join(F.transform("polyline", lambda p: F.concat_ws(" ", rounded(p["x"], 2).cast("string"), rounded(p["y"], 2).cast("string"))), ";")
+    return lines.select("building_id", "walk_id", "snippet", "src", "dst", show.alias("polyline"), F.size("polyline").cast("long").alias("points"))
 
 
 @query("path_width", f"SELECT building_id, node_id, {r6('4 * coalesce(stddev_samp(x_dr * cos(radians(d_in)) - y_dr * sin(radians(d_in))), 0)', 3)} AS width, count(*) AS n FROM noded GROUP BY ALL")
@@ -552,9 +556,10 @@ def _(spark, sf):
     return mapgen.path_width(noded(spark, sf)).select("building_id", "node_id", rounded("width", 3).alias("width"), "n")
 
 
-@query("open_area_flag")
+@query("open_area_flag", f"""SELECT building_id, count(*) AS cells, {r6('avg(CASE WHEN r < CAST(0.5 AS DOUBLE) THEN CAST(1 AS DOUBLE) ELSE CAST(0 AS DOUBLE) END)')} AS open_share FROM (
+  SELECT building_id, floor(x1 / 10) AS ix, floor(y1 / 10) AS iy, count(*) AS n, sqrt(pow(avg(sin(2 * atan2(x1 - x0, y1 - y0))), 2) + pow(avg(cos(2 * atan2(x1 - x0, y1 - y0))), 2)) AS r FROM moves GROUP BY ALL) WHERE n >= 4 GROUP BY building_id""")
 def _(spark, sf):
-    return mapgen.open_area_flag(calibrated(spark, sf), cell=10.0)
+    return mapgen.open_area_flag(calibrated(spark, sf), cell=10.0).select("building_id", "cells", rounded("open_share").alias("open_share"))
 
 
 # --- locating -------------------------------------------------------------------------------------------
@@ -618,7 +623,7 @@ def _(spark, sf):
     return metrics.center_offset(own, "setting", x="x_dr", y="y_dr").select("node_id", "setting_a", "setting_b", rounded("offset", 3).alias("offset_m"))
 
 
-_GDM = "SELECT a.node_id AS a, b.node_id AS b, abs(sqrt(pow(s.x - t.x, 2) + pow(s.y - t.y, 2)) - sqrt(pow(a.x - b.x, 2) + pow(a.y - b.y, 2))) AS gdm FROM spring_nodes a JOIN spring_nodes b ON a.node_id < b.node_id JOIN start_positions s ON s.node_id = a.node_id JOIN start_positions t ON t.node_id = b.node_id"
+_GDM = "SELECT a.node_id AS a, b.node_id AS b, abs(sqrt(pow(s.x - t.x, 2) + pow(s.y - t.y, 2)) - sqrt(pow(a.x - b.x, 2) + pow(a.y - b.y, 2))) AS gdm FROM spring_nodes a JOIN spring_nodes b ON a.building_id = b.building_id AND a.node_id < b.node_id JOIN start_positions s ON s.node_id = a.node_id JOIN start_positions t ON t.node_id = b.node_id"
 
 
 @query("gdm", f"SELECT a, b, {r6('gdm', 4)} AS gdm FROM ({_GDM})")
@@ -634,21 +639,43 @@ def _(spark, sf):
 
 def _sdm_sql(align: str) -> str:
     where = "" if align == "centroid" else f"WHERE s.node_id = {align}"
-    return f"""SELECT a, b, CAST(i AS INTEGER) AS i, {r6('sqrt(pow((px + sx - ptx) * (1 - i / CAST(9 AS DOUBLE)) + (qx + sx - qtx) * (i / CAST(9 AS DOUBLE)), 2) + pow((py + sy - pty) * (1 - i / CAST(9 AS DOUBLE)) + (qy + sy - qty) * (i / CAST(9 AS DOUBLE)), 2))', 4)} AS sdm FROM (
-      SELECT p.node_id AS a, q.node_id AS b, p.x AS px, p.y AS py, q.x AS qx, q.y AS qy, pt.x AS ptx, pt.y AS pty, qt.x AS qtx, qt.y AS qty, sh.sx, sh.sy FROM start_positions p JOIN start_positions q ON q.node_id = p.node_id + 1
-        JOIN spring_nodes pt ON pt.node_id = p.node_id JOIN spring_nodes qt ON qt.node_id = q.node_id CROSS JOIN (SELECT avg(n.x - s.x) AS sx, avg(n.y - s.y) AS sy FROM start_positions s JOIN spring_nodes n ON n.node_id = s.node_id {where}) sh), range(0, 10) t(i)"""
+    at = lambda c: f"CASE WHEN s <= l1 THEN p{c} + coalesce(s / nullif(l1, 0), 0) * (m{c} - p{c}) ELSE m{c} + coalesce((s - l1) / nullif(l2, 0), 0) * (q{c} - m{c}) END + s{c} - (pt{c} + i / CAST(9 AS DOUBLE) * (qt{c} - pt{c}))"
+    return f"""SELECT building_id, a, b, CAST(i AS INTEGER) AS i, {r6(f"sqrt(pow({at('x')}, 2) + pow({at('y')}, 2))", 4)} AS sdm FROM (SELECT *, i * (l1 + l2) / CAST(9 AS DOUBLE) AS s FROM (
+      SELECT *, sqrt(pow(mx - px, 2) + pow(my - py, 2)) AS l1, sqrt(pow(qx - mx, 2) + pow(qy - my, 2)) AS l2 FROM (
+      SELECT p.building_id, p.node_id AS a, q.node_id AS b, p.x AS px, p.y AS py, q.x AS qx, q.y AS qy, (p.x + q.x) / 2 + 3 AS mx, (p.y + q.y) / 2 - 2 AS my, pt.x AS ptx, pt.y AS pty, qt.x AS qtx, qt.y AS qty, sh.sx, sh.sy FROM start_positions p JOIN start_positions q ON q.building_id = p.building_id AND q.node_id = p.node_id + 1
+        JOIN spring_nodes pt ON pt.node_id = p.node_id JOIN spring_nodes qt ON qt.node_id = q.node_id JOIN (SELECT s.building_id, avg(n.x - s.x) AS sx, avg(n.y - s.y) AS sy FROM start_positions s JOIN spring_nodes n ON n.node_id = s.node_id {where} GROUP BY s.building_id) sh ON sh.building_id = p.building_id)), range(0, 10) t(i))"""
+
+
+def _lines(nodes: DataFrame, bend: bool) -> DataFrame:
+    """A path from each node to the one of the next number, with a bend in its middle if asked for."""
+    a, b = nodes.alias("a"), nodes.alias("b")
+    ends = a.join(b, (F.col("a.building_id") == F.col("b.building_id")) & (F.col("b.node_id") == F.col("a.node_id") + 1))
+    middle = F.array(F.struct(((F.col("a.x") + F.col("b.x")) / 2 + 3).alias("x"), ((F.col("a.y") + F.col("b.y")) / 2 - 2).alias("y")))
+    end = lambda s: F.array(F.struct(F.col(f"{s}.x").alias("x"), F.col(f"{s}.y").alias("y")))
+    return ends.select("a.building_id", F.col("a.node_id").alias("a"), F.col("b.node_id").alias("b"), F.concat(end("a"), *([middle] if bend else []), end("b")).alias("polyline"))
 
 
 for _name, _align in (("centroid", "centroid"), ("anchor", 0)):
 
     def _sdm(spark, sf, align=_align):
-        nodes = truth(spark, sf)
-        parts = nodes.select(F.col("node_id").alias("a"), (F.col("node_id") + 1).alias("b"))
-        return metrics.sdm(start_positions(spark, sf), nodes, parts, align=align, key="node_id").select("a", "b", "i", rounded("sdm", 4).alias("sdm"))
+        nodes, placed = truth(spark, sf), start_positions(spark, sf)
+        shift = metrics.alignment(placed, nodes, align, "node_id")
+        return metrics.sdm(_lines(placed, True), _lines(nodes, False), shift).select("building_id", "a", "b", "i", rounded("sdm", 4).alias("sdm"))
 
     query(f"sdm_{_name}", _sdm_sql(str(_align)))(_sdm)
 
 
+@query("ger_vectors", f"SELECT p.building_id, {r6('sqrt(avg((pow((a.x - b.x) - dx, 2) + pow((a.y - b.y) - dy, 2)) / (dx * dx + dy * dy)))', 4)} AS ger, count(*) AS pairs FROM (SELECT an.building_id, an.x - bn.x AS dx, an.y - bn.y AS dy, an.node_id AS i, bn.node_id AS j FROM spring_nodes an JOIN spring_nodes bn ON an.building_id = bn.building_id AND an.node_id < bn.node_id) p JOIN start_positions a ON a.node_id = p.i JOIN start_positions b ON b.node_id = p.j WHERE dx * dx + dy * dy > 0 GROUP BY p.building_id")
+def _(spark, sf):
+    return metrics.ger(start_positions(spark, sf), truth(spark, sf), "vector").select("building_id", rounded("ger", 4).alias("ger"), "pairs")
+
+
+@query("measurements_needed", "SELECT building_id, count(*) AS nodes, count(*) AS vectors, 3 * count(*) - 6 AS distances FROM spring_nodes GROUP BY building_id")
+def _(spark, sf):
+    n = truth(spark, sf).groupBy("building_id").agg(F.count(F.lit(1)).alias("nodes"))
+    return n.select("building_id", "nodes", *graph.measurements_needed("nodes"))
+
+
 @query("coverage", f"SELECT building_id, count(*) AS walks, CAST(sum(bursts) AS BIGINT) AS bursts, CAST(sum(steps) AS BIGINT) AS steps, {r6('sum(minutes)', 3)} AS minutes FROM (SELECT building_id, walk_id, count(*) AS bursts, sum(n_steps) AS steps, (epoch_us(max(ts)) - epoch_us(min(ts))) / CAST(60000000 AS DOUBLE) AS minutes FROM steps GROUP BY ALL) GROUP BY building_id")
 def _(spark, sf):
     return metrics.coverage(steps(spark, sf)).select("building_id", "walks", "bursts", "steps", rounded("minutes", 3).alias("minutes"))
@@ -664,6 +691,45 @@ def _(spark, sf):
     return metrics.upload_volume(sightings(spark, sf), steps(spark, sf))
 
 
+@query("relocation_epochs", """WITH e AS (SELECT DISTINCT building_id, emitter, epoch_us(peak_ts) // 604800000000 AS epoch FROM sightings), p AS (SELECT building_id, emitter, epoch_us(peak_ts) // 604800000000 AS epoch, list(DISTINCT nb) AS ks FROM neighbours GROUP BY ALL),
+k AS (SELECT *, last_value(ks IGNORE NULLS) OVER (PARTITION BY building_id, emitter ORDER BY epoch ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS before FROM e LEFT JOIN p USING (building_id, emitter, epoch)),
+v AS (SELECT building_id, emitter, epoch, CAST(sum(CASE WHEN ks IS NOT NULL AND before IS NOT NULL AND len(list_intersect(ks, before)) / CAST(len(list_distinct(list_concat(ks, before))) AS DOUBLE) < CAST(0.6 AS DOUBLE) THEN 1 ELSE 0 END) OVER (PARTITION BY building_id, emitter ORDER BY epoch) AS BIGINT) AS version FROM k)
+SELECT s.building_id, s.emitter, s.sighting_id, v.version FROM sightings s JOIN v ON v.building_id = s.building_id AND v.emitter = s.emitter AND v.epoch = epoch_us(s.peak_ts) // 604800000000""")
+def _(spark, sf):
+    return registry.epoch_versions(sightings(spark, sf), 604_800, 0.6).select("building_id", "emitter", "sighting_id", "version")
+
+
+def built(spark: SparkSession, sf: str) -> mapping.Built:
+    """The whole chain on the events: enrolment, versions, clusters, springs, calibration, raster, radio map."""
+    return mapping.build_map(scans(spark, sf), steps(spark, sf), mapping.MapConfig(min_age_s=3600, cell=2.0, half_width=2.0, radius=2))
+
+
+@query("map_of_events")
+def _(spark, sf):
+    """Readings and steps to the pathway raster."""
+    return built(spark, sf).raster
+
+
+@query("map_snippets")
+def _(spark, sf):
+    """Calibrated snippets between real nodes."""
+    return built(spark, sf).calibrated.select("building_id", "walk_id", "snippet", "seq_w", "src", "dst", "x", "y")
+
+
+@query("map_radio")
+def _(spark, sf):
+    """The radio map of the real nodes' calibrated walks."""
+    return built(spark, sf).radio
+
+
+@query("map_located")
+def _(spark, sf):
+    """Positions by the last real landmark and the displacement since."""
+    b = built(spark, sf)
+    marks = b.sightings.join(b.track.select("walk_id", "scan_id", "seq_w"), ["walk_id", "scan_id"]).groupBy("walk_id", "seq_w").agg(F.min("node_id").alias("node_id"))
+    return locate.locate_by_landmark(b.track.join(marks, ["walk_id", "seq_w"], "left"), b.coords).where(F.col("x").isNotNull()).select("building_id", "walk_id", "seq_w", "x", "y", "since")
+
+
 @query("loc_error", f"SELECT probe_id, {r6('sqrt(pow(e.x - t.x, 2) + pow(e.y - t.y, 2))', 1)} AS error FROM ({_fp_sql(1)}) e JOIN fp t ON t.fp_id = e.probe_id")
 def _(spark, sf):
     probes, radio = _fp_sets(spark, sf)

@@ -32,7 +32,10 @@ class DetectionConfig:
     uturn_tolerance: float = 30.0
     min_resultant: float = 0.6
     max_cadence_sd: float | None = None
-    scan_lag_s: float = 1.5
+    walking_only: bool = False
+    inner_uturns: bool = False
+    max_jump_dbm: float | None = None
+    scan_lag_s: float = 0.0
 
 
 def series() -> Window:
@@ -127,6 +130,27 @@ def reject_uturns(points: DataFrame, tolerance: float = 30.0) -> DataFrame:
     return points.where(F.abs(ang_diff("d_out", "d_in")) <= 180.0 - tolerance)
 
 
+def reject_inner_uturns(points: DataFrame, steps: DataFrame, tolerance: float = 30.0) -> DataFrame:
+    """Drops points with a U-turn anywhere inside their rise or fall: a step nearly opposite to the one before it."""
+    w = Window.partitionBy("walk_id").orderBy("seq_w")
+    turns = steps.withColumn("__u", F.abs(ang_diff("heading_deg", F.lag("heading_deg").over(w))) > 180.0 - tolerance).where("__u").select(F.col("walk_id").alias("__w"), F.col("ts").alias("__t"))
+    inside = (F.col("walk_id") == F.col("__w")) & (F.col("__t") > F.col("rise_start")) & (F.col("__t") <= F.col("fall_end"))
+    return points.join(turns, inside, "left_anti")
+
+
+def reject_placement_changes(points: DataFrame, scans: DataFrame, max_jump_dbm: float = 10.0) -> DataFrame:
+    """Drops points during whose rise or fall all emitters jump together, as when the phone is put elsewhere.
+
+    The jump of a sweep is the median change of its emitters since the sweep before; one emitter alone says nothing.
+    """
+    w = Window.partitionBy("walk_id", "emitter").orderBy("seq")
+    change = scans.withColumn("__d", F.col("rss_c") - F.lag("rss_c").over(w)).withColumn("__s", F.lag("seq").over(w)).where(F.col("__s") == F.col("seq") - 1)
+    sweep = change.groupBy("walk_id", "ts").agg(F.median("__d").alias("__m"), F.countDistinct("emitter").alias("__n"))
+    jumps = sweep.where((F.col("__n") >= 2) & (F.abs("__m") > max_jump_dbm * 100)).select(F.col("walk_id").alias("__w"), F.col("ts").alias("__t"))
+    inside = (F.col("walk_id") == F.col("__w")) & (F.col("__t") > F.col("rise_start")) & (F.col("__t") <= F.col("fall_end"))
+    return points.join(jumps, inside, "left_anti")
+
+
 def steady_gate(points: DataFrame, min_resultant: float = 0.6, max_cadence_sd: float | None = None, walking_only: bool = False) -> DataFrame:
     """Keeps points met at steady headings (and cadence, and while walking, if asked for)."""
     ok = (F.col("r_in") >= min_resultant) & (F.col("r_out") >= min_resultant)
@@ -162,12 +186,21 @@ def shift_for_latency(scans: DataFrame, scan_lag_s: float = 1.5) -> DataFrame:
     return scans.withColumn("ts", F.col("ts") - F.make_dt_interval(secs=F.lit(scan_lag_s)))
 
 
-def detect_sightings(scans: DataFrame, steps: DataFrame, cfg: DetectionConfig = DetectionConfig()) -> DataFrame:
-    """Readings and steps to sightings: emitter, directions, neighbours and peak."""
+def detect_sightings(scans: DataFrame, steps: DataFrame, cfg: DetectionConfig = DetectionConfig(), half_window: int = 4, key: str = "heard") -> DataFrame:
+    """Readings and steps to sightings: emitter, directions, neighbours and peak.
+
+    ``half_window`` and ``key`` say which readings are neighbours (see ``with_neighbours``).
+    """
     readings, moves = scans.repartition("walk_id"), steps.repartition("walk_id")
+    if cfg.scan_lag_s:
+        readings = shift_for_latency(readings, cfg.scan_lag_s)
     points = turning_points(spans(trend(smooth(readings, cfg.kernel, cfg.edge))), cfg.min_change_dbm, cfg.min_peak_dbm)
-    steady = steady_gate(reject_uturns(with_directions(points, moves), cfg.uturn_tolerance), cfg.min_resultant, cfg.max_cadence_sd)
-    return with_neighbours(steady, readings).withColumn("sighting_id", F.col("scan_id"))
+    if cfg.inner_uturns:
+        points = reject_inner_uturns(points, moves, cfg.uturn_tolerance)
+    if cfg.max_jump_dbm is not None:
+        points = reject_placement_changes(points, readings, cfg.max_jump_dbm)
+    steady = steady_gate(reject_uturns(with_directions(points, moves), cfg.uturn_tolerance), cfg.min_resultant, cfg.max_cadence_sd, cfg.walking_only)
+    return with_neighbours(steady, readings, half_window, key).withColumn("sighting_id", F.col("scan_id"))
 
 
 def functional_sightings(steps: DataFrame, scans: DataFrame) -> DataFrame:

@@ -167,6 +167,81 @@ def online_dead_reckoning(steps: DataFrame) -> DataFrame:
     return steps.groupBy("walk_id").applyInPandasWithState(run, TRACK, "x double, y double, seq int", "append", GroupStateTimeout.NoTimeout)
 
 
+def online_heading(steps: DataFrame, q: float = 4.0, r: float = 25.0) -> DataFrame:
+    """The heading filter over a stream of bursts (walk_id, ts, scan_id, heading_deg, mag_jump): heading and variance of
+    a walk are its state."""
+    from pathgrid.motion import heading_step
+
+    def run(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        h, v, prev, seq = state.get if state.exists else (None, None, None, 0)
+        out = []
+        for row in pd.concat(list(batches)).sort_values(["ts", "scan_id"]).itertuples():
+            h, v = heading_step(h, v, prev, row.heading_deg, row.mag_jump, row.scan_id, q, r)
+            prev, seq = row.heading_deg, seq + 1
+            out.append((key[0], seq, h % 360.0, v))
+        state.update((h, v, prev, seq))
+        yield pd.DataFrame(out, columns=["walk_id", "seq_w", "heading_fused", "heading_var"])
+
+    return steps.groupBy("walk_id").applyInPandasWithState(run, "walk_id long, seq_w int, heading_fused double, heading_var double", "h double, v double, prev double, seq int", "append", GroupStateTimeout.NoTimeout)
+
+
+def online_locator(bursts: DataFrame, coords: DataFrame) -> DataFrame:
+    """Positions of a stream of bursts (building_id, walk_id, ts, n_steps, stride_m, heading_deg, node_id): the last landmark's
+    place, from a stream-static join with the map, plus what was walked since. Nothing before the first landmark."""
+    import math
+
+    marked = bursts.join(coords.select("building_id", "node_id", F.col("x").alias("nx"), F.col("y").alias("ny")), ["building_id", "node_id"], "left")
+
+    def run(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        known, x, y, seq, since = state.get if state.exists else (False, 0.0, 0.0, 0, 0)
+        out = []
+        for row in pd.concat(list(batches)).sort_values("ts").itertuples():
+            h, d = math.radians(row.heading_deg), row.n_steps * row.stride_m
+            x, y, seq, since = x + d * math.sin(h), y + d * math.cos(h), seq + 1, since + 1
+            if pd.notna(row.nx):
+                known, x, y, since = True, float(row.nx), float(row.ny), 0
+            if known:
+                out.append((key[0], seq, x, y, since))
+        state.update((known, x, y, seq, since))
+        yield pd.DataFrame(out, columns=["walk_id", "seq_w", "x", "y", "since"])
+
+    return marked.groupBy("walk_id").applyInPandasWithState(run, "walk_id long, seq_w int, x double, y double, since int", "known boolean, x double, y double, seq int, since int", "append", GroupStateTimeout.NoTimeout)
+
+
+def aged_sightings(sightings: DataFrame, min_age_s: int = 86_400, idle: str = "30 days") -> DataFrame:
+    """Sightings (building_id, emitter, sighting_id, peak_ts and more) of a stream, held back until their emitter is old
+    enough, and then let go with their columns as JSON: building_id, emitter, sighting_id, payload.
+
+    The parked ones are the state of an emitter; an emitter not heard of for ``idle`` takes its parked ones with it.
+    """
+    own = sightings.select("building_id", "emitter", "sighting_id", "peak_ts", F.to_json(F.struct(*sightings.columns)).alias("payload")).withWatermark("peak_ts", "1 day")
+
+    def run(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        first, last, ids, payloads = state.get if state.exists else (None, None, [], [])
+        ids, payloads = list(ids), list(payloads)
+        columns = ["building_id", "emitter", "sighting_id", "payload"]
+        if state.hasTimedOut:
+            state.remove()
+            return
+        rows = pd.concat(list(batches))
+        us = rows["peak_ts"].astype("datetime64[us]").astype("int64")
+        first, last = min(int(us.min()), first if first is not None else int(us.min())), max(int(us.max()), last if last is not None else int(us.max()))
+        ids, payloads = ids + rows["sighting_id"].astype("int64").tolist(), payloads + rows["payload"].tolist()
+        out: list[tuple] = []
+        if last - first >= min_age_s * 1_000_000:
+            out, ids, payloads = [(key[0], key[1], i, p) for i, p in zip(ids, payloads, strict=True)], [], []
+        state.update((first, last, ids, payloads))
+        state.setTimeoutTimestamp(max(last // 1000, state.getCurrentWatermarkMs()) + int(pd.Timedelta(idle).total_seconds() * 1000))
+        yield pd.DataFrame(out, columns=columns)
+
+    return own.groupBy("building_id", "emitter").applyInPandasWithState(run, "building_id int, emitter string, sighting_id long, payload string", "first long, last long, ids array<long>, payloads array<string>", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def use_rocksdb(spark) -> None:
+    """Keeps the state of queries started from now on in RocksDB, on disk, instead of on the heap."""
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+
+
 def scans_with_steps(scans: DataFrame, steps: DataFrame, seconds: int = 5) -> DataFrame:
     """Stream-stream join of readings and bursts of a walk within a few seconds of each other."""
     a = scans.withWatermark("ts", "1 day").select(F.col("walk_id").alias("w"), F.col("ts").alias("scan_ts"), "scan_id", "rss_c")
@@ -190,6 +265,38 @@ def update_statistics(edges: DataFrame, path: str, checkpoint: str):
     return edges.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint)
 
 
+def update_nodes(sightings: DataFrame, path: str, checkpoint: str, identity: str = "full"):
+    """foreachBatch sink that keeps landmarks up to date: a micro-batch's sightings are written under its number, and
+    the emitters it touches are clustered again with all their sightings so far. A repeated batch replaces itself."""
+    from pathgrid import cluster
+
+    def write(batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession
+        batch.write.mode("overwrite").parquet(f"{path}/sightings/batch={number}")
+        touched = spark.read.parquet(f"{path}/sightings/batch={number}").select("building_id", "emitter").distinct()
+        known = spark.read.parquet(f"{path}/sightings").where(F.col("batch") <= number).drop("batch").join(touched, ["building_id", "emitter"], "left_semi")
+        cluster.identify(known, identity).select("building_id", "emitter", "sighting_id", "node_id").write.mode("overwrite").parquet(f"{path}/nodes/batch={number}")
+
+    return sightings.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint)
+
+
+def current_nodes(spark, path: str) -> DataFrame:
+    """The node of every sighting: for each emitter what its latest batch found."""
+    rows = spark.read.parquet(f"{path}/nodes")
+    latest = rows.groupBy("building_id", "emitter").agg(F.max("batch").alias("batch"))
+    return rows.join(latest, ["building_id", "emitter", "batch"]).drop("batch")
+
+
+def update_coords(spark, path: str, track: DataFrame, prev: DataFrame | None = None, cfg=None) -> DataFrame:
+    """Coordinates of the current nodes, started from the previous ones."""
+    from pathgrid import cluster, mapping
+
+    cfg = cfg or mapping.MapConfig(min_age_s=0)
+    sightings = spark.read.parquet(f"{path}/sightings").drop("batch")
+    labelled = sightings.join(current_nodes(spark, path).select("sighting_id", "node_id"), "sighting_id")
+    return mapping.place(cluster.assign_nodes(labelled, cluster.enrol_clusters(labelled, cfg.min_members)), track, cfg, prev)
+
+
 def edge_statistics(spark, path: str) -> DataFrame:
     """The statistics of all batches: sums of sums."""
     return spark.read.parquet(path).groupBy("building_id", "src", "dst").agg(*[F.sum(c).alias(c) for c in ("n", "sx", "sy", "sxx")])

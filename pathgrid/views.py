@@ -8,6 +8,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+NODES_OF_BUILDING = 100
 LINE_ORDER = ("l_orderkey", "l_partkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate")
 
 
@@ -46,42 +47,53 @@ def steps(events: DataFrame) -> DataFrame:
     )
 
 
-def spring_nodes(supplier: DataFrame, first: int | None = None) -> DataFrame:
-    """True node positions in a 100 by 100 square."""
-    own = supplier if first is None else supplier.where(F.col("s_suppkey") < first)
-    return own.select(F.lit(0).alias("building_id"), F.col("s_suppkey").alias("node_id"), ((F.col("s_acctbal") + 1000) / 110).alias("x"), (((F.col("s_suppkey") * 6151) % 10007) / F.lit(100.07)).alias("y"))
+def spring_nodes(supplier: DataFrame, size: int = NODES_OF_BUILDING) -> DataFrame:
+    """True node positions in 100 by 100 squares; a building has ``size`` suppliers, successive by key."""
+    return supplier.select(F.expr(f"CAST(s_suppkey div {size} AS INT)").alias("building_id"), F.col("s_suppkey").alias("node_id"), ((F.col("s_acctbal") + 1000) / 110).alias("x"), (((F.col("s_suppkey") * 6151) % 10007) / F.lit(100.07)).alias("y"))
 
 
-def spring_edges(supplier: DataFrame, lineitem: DataFrame, n: int = 4, variant: str = "near", first: int | None = None, skip: int = 0, noise: float = 1.0) -> DataFrame:
+def spring_edges(supplier: DataFrame, lineitem: DataFrame, n: int = 4, variant: str = "near", size: int = NODES_OF_BUILDING, noise: float = 1.0) -> DataFrame:
     """Noisy displacement measurements: ``n`` of each node, to near nodes or to any.
 
-    ``skip`` leaves out that many lines first (another repetition); ``noise`` scales both errors.
-    The neighbour table compares the nodes of one building with each other (hundreds of rows).
+    ``noise`` scales both errors. Nodes are compared with those of their building only, of which there are ``size``.
     """
-    nodes = spring_nodes(supplier, first)
+    runs = spring_runs(supplier, lineitem, (n,), variant, size, 1, (noise,))
+    return runs.select("building_id", "src", "dst", (F.col("src") * 1000 + F.col("k")).alias("edge_id"), "dx", "dy")
+
+
+def spring_runs(supplier: DataFrame, lineitem: DataFrame, edges: tuple[int, ...], variant: str = "near", size: int = NODES_OF_BUILDING, reps: int = 1, noises: tuple[float, ...] = (1.0,)) -> DataFrame:
+    """The measurements of several experiments in one plan: n_edges, rep, noise, building_id, src, dst, k, dx, dy.
+
+    Repetition r with n edges takes lines r * n + 1 to (r + 1) * n of each node. Lines are numbered once and
+    nodes ranked once; the experiments are an explode of a numbered line.
+    """
+    nodes = spring_nodes(supplier, size)
     count = nodes.groupBy("building_id").agg(F.count(F.lit(1)).alias("n_nodes"))
-    lines = lineitem.join(F.broadcast(nodes.select(F.col("node_id").alias("l_suppkey"))), "l_suppkey")
-    per_node = Window.partitionBy("l_suppkey").orderBy(*LINE_ORDER)
-    own = lines.crossJoin(F.broadcast(count))
+    sized = nodes.join(count, "building_id").select("building_id", F.col("node_id").alias("l_suppkey"), F.col("x").alias("px"), F.col("y").alias("py"), "n_nodes")
+    own = lineitem.select(*LINE_ORDER, "l_suppkey").join(sized, "l_suppkey")
+    if variant == "any":
+        own = own.withColumn("dst", F.col("building_id") * F.lit(size).cast("long") + F.col("l_partkey") % F.col("n_nodes")).where(F.col("dst") != F.col("l_suppkey"))
+    most = reps * max(edges)
+    place = F.row_number().over(Window.partitionBy("l_suppkey").orderBy(*LINE_ORDER))
+    numbered = own.withColumn("k", place).where(F.col("k") <= most)
+    runs = numbered.withColumn("n_edges", F.explode(F.array(*[F.lit(n) for n in edges]))).withColumn("rep", F.expr("CAST((k - 1) div n_edges AS INT)")).where(F.col("rep") < reps)
+    runs = runs.withColumn("noise", F.explode(F.array(*[F.lit(float(x)) for x in noises])))
+    to = nodes.select("building_id", F.col("node_id").alias("dst"), F.col("x").alias("qx"), F.col("y").alias("qy"))
     if variant == "any":
-        own = own.withColumn("dst", F.col("l_partkey") % F.col("n_nodes")).where(F.col("dst") != F.col("l_suppkey"))
-        picked = own.withColumn("k", F.row_number().over(per_node)).where((F.col("k") > skip) & (F.col("k") <= skip + n))
+        placed = runs.join(to, ["building_id", "dst"])
     else:
-        a, b = nodes.alias("a"), nodes.alias("b")
-        distance = F.pow(F.col("a.x") - F.col("b.x"), 2) + F.pow(F.col("a.y") - F.col("b.y"), 2)
-        pairs = a.join(b, (F.col("a.building_id") == F.col("b.building_id")) & (F.col("a.node_id") != F.col("b.node_id")))
-        place = F.row_number().over(Window.partitionBy("src").orderBy("d2", "dst"))
-        ranks = pairs.select(F.col("a.node_id").alias("src"), F.col("b.node_id").alias("dst"), distance.alias("d2")).withColumn("rank", place).where(F.col("rank") <= 20)
-        pool = F.least(F.lit(12 if n <= 8 else 20), F.col("n_nodes") - 1)
-        few = own.withColumn("k", F.row_number().over(per_node)).where((F.col("k") > skip) & (F.col("k") <= skip + n)).withColumn("rank", F.lit(1) + F.col("l_partkey") % pool)
-        picked = few.withColumnRenamed("l_suppkey", "src").join(ranks.select("src", "rank", "dst"), ["src", "rank"]).withColumnRenamed("src", "l_suppkey")
-    p, q = nodes.select(F.col("node_id").alias("l_suppkey"), F.col("x").alias("px"), F.col("y").alias("py")), nodes.select(F.col("node_id").alias("dst"), F.col("x").alias("qx"), F.col("y").alias("qy"))
-    placed = picked.join(F.broadcast(p), "l_suppkey").join(F.broadcast(q), "dst")
-    turn = F.radians((F.col("l_discount") - 0.05) * 600 * noise)
-    scale = F.lit(1.0) + (F.col("l_tax") - 0.04) * 2.5 * noise
+        a, b = nodes.alias("a"), to.alias("b")
+        distance = F.pow(F.col("a.x") - F.col("b.qx"), 2) + F.pow(F.col("a.y") - F.col("b.qy"), 2)
+        pairs = a.join(b, (F.col("a.building_id") == F.col("b.building_id")) & (F.col("a.node_id") != F.col("b.dst")))
+        near = F.row_number().over(Window.partitionBy("l_suppkey").orderBy("d2", "dst"))
+        ranks = pairs.select(F.col("a.node_id").alias("l_suppkey"), "b.dst", "b.qx", "b.qy", distance.alias("d2")).withColumn("rank", near).where(F.col("rank") <= 20)
+        pool = F.least(F.when(F.col("n_edges") <= 8, 12).otherwise(20), F.col("n_nodes") - 1)
+        placed = runs.where("n_nodes > 1").withColumn("rank", F.lit(1) + F.col("l_partkey") % pool).join(ranks.drop("d2"), ["l_suppkey", "rank"])
+    turn = F.radians((F.col("l_discount") - 0.05) * 600 * F.col("noise"))
+    scale = F.lit(1.0) + (F.col("l_tax") - 0.04) * 2.5 * F.col("noise")
     dx, dy = F.col("px") - F.col("qx"), F.col("py") - F.col("qy")
     return placed.select(
-        F.lit(0).alias("building_id"), F.col("l_suppkey").alias("src"), "dst", (F.col("l_suppkey") * 1000 + F.col("k")).alias("edge_id"),
+        "n_edges", "rep", "noise", "building_id", F.col("l_suppkey").alias("src"), "dst", "k",
         (scale * (dx * F.cos(turn) - dy * F.sin(turn))).alias("dx"), (scale * (dx * F.sin(turn) + dy * F.cos(turn))).alias("dy"),
     )
 

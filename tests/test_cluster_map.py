@@ -1,5 +1,6 @@
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from pathgrid import cluster, locate, mapgen, metrics
 
@@ -24,10 +25,10 @@ def test_linkage_equals_the_naive_one(seed):
     assert (cluster.average_linkage(d, 15.0) == naive_linkage(d, 15.0)).all()
 
 
-def test_large_blocks_are_sampled_but_whole():
+def test_large_blocks_are_whole():
     rng = np.random.default_rng(3)
     maps = [{"a": float(10 * (i % 2) * 10 + rng.random())} for i in range(60)]
-    labels = cluster.cluster_block(maps, np.full(60, -50.0), np.arange(60), cap=10)
+    labels = cluster.cluster_block(maps, np.full(60, -50.0), np.arange(60), matrix_rows=10)
     assert len(set(labels[::2])) == 1 and len(set(labels[1::2])) == 1 and labels[0] != labels[1]
 
 
@@ -102,7 +103,7 @@ def test_measures(spark):
     truth = spark.createDataFrame([(0, 0, 0.0, 0.0), (0, 1, 3.0, 4.0)], "building_id int, anchor_id long, x double, y double")
     got = spark.createDataFrame([(0, 0, 1.0, 1.0), (0, 1, 4.0, 5.0)], "building_id int, anchor_id long, x double, y double")
     assert metrics.gdm(got, truth).first()["gdm"] == 0.0
-    seg = spark.createDataFrame([(0, 1)], "a long, b long")
-    assert metrics.percentiles(metrics.sdm(got, truth, seg), "sdm").first()["max"] == 0.0
+    line = lambda df: df.groupBy("building_id").agg(F.array_sort(F.collect_list(F.struct("x", "y"))).alias("polyline")).select("building_id", F.lit(0).alias("a"), F.lit(1).alias("b"), "polyline")
+    assert metrics.percentiles(metrics.sdm(line(got), line(truth), metrics.alignment(got, truth)), "sdm").first()["max"] < 1e-9
     q = metrics.cluster_quality(spark.createDataFrame([(1, 1), (1, 1), (2, 1), (2, 2)], "node_id long, true_id long")).first()
     assert q["purity"] == 0.75 and abs(q["f1"] - 2 * 1 / (2 + 3)) < 1e-9
