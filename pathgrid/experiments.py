@@ -241,7 +241,7 @@ SETTINGS = ("device", "placement", "hour", "mode")
 
 def _stability(spark: SparkSession, sf: str) -> DataFrame:
     """Sightings of nodes in five rounds of each building, in three modes of collecting, with their settings."""
-    few = lambda m: rounds(spark, sf, mode=m).where("round % 5 = 0").drop("round")
+    few = lambda m: rounds(spark, sf, mode=m).where("round % 6 = 0").drop("round")
     modes = {0: "walk", 1: "slow", 2: "stop"}
     steps = None
     for i, m in modes.items():
