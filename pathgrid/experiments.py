@@ -523,6 +523,15 @@ def _(spark, sf):
     return common.join(cover, "method")
 
 
+@query("exp_coverage")
+def _(spark, sf):
+    """Data of each building: rounds, whole rounds, minutes, corridors, and least and mean visits of a corridor."""
+    steps = complete_rounds(rounds(spark, sf))
+    per = steps.groupBy("building_id").agg(F.countDistinct("walk_id").alias("rounds"), F.countDistinct(F.when(F.col("whole_rounds") > 0, F.col("walk_id"))).alias("whole_rounds"), F.round(F.count(F.lit(1)) * world.SCAN_S / 60, 3).alias("minutes"))
+    legs = steps.select("building_id", "walk_id", "leg", F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().groupBy("building_id", "a", "b").agg(F.count(F.lit(1)).alias("v"))
+    return per.join(legs.groupBy("building_id").agg(F.count(F.lit(1)).alias("corridors"), F.min("v").alias("least_visits"), F.round(F.avg("v"), 3).alias("mean_visits")), "building_id")
+
+
 @query("exp_upload_volume")
 def _(spark, sf):
     """Bytes for 100 steps in the world, where steps are many."""

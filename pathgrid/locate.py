@@ -75,7 +75,7 @@ def locate_by_fingerprint(probes: DataFrame, radio: DataFrame, k: int = 1, missi
     Candidates come from an inverted index on (building, emitter). With m the missing level, the squared
     distance is |p|^2 + |q|^2 - 2 sum p q over shared emitters, strengths counted from m, so one aggregate over
     the shared emitters suffices; points that share none cannot be compared better than by their norms, and are
-    only used if fewer than k share one.
+    only used if fewer than k share one: then the weakest points of the building, 2k of them, are candidates too.
     """
     up = lambda c: F.transform(F.map_entries(c), lambda e: F.struct(e["key"].alias("e"), (e["value"] - missing_dbm).alias("v")))
     norm = lambda c: F.aggregate(F.map_values(c), F.lit(0.0), lambda s, v: s + (v - missing_dbm) * (v - missing_dbm))
@@ -83,5 +83,10 @@ def locate_by_fingerprint(probes: DataFrame, radio: DataFrame, k: int = 1, missi
     q = radio.select("building_id", "point_id", "x", "y", norm("readings").alias("qn"), F.explode(up("readings")).alias("r")).select("building_id", "point_id", "x", "y", "qn", F.col("r.e").alias("e"), F.col("r.v").alias("qv"))
     d2 = F.first("pn") + F.first("qn") - 2 * F.sum(F.col("pv") * F.col("qv"))
     near = p.join(q, ["building_id", "e"]).groupBy("building_id", "probe_id", "point_id").agg(d2.alias("d2"), F.first("x").alias("x"), F.first("y").alias("y"))
+    few = probes.select("building_id", "probe_id", norm("readings").alias("pn")).join(near.groupBy("building_id", "probe_id").agg(F.count(F.lit(1)).alias("n")), ["building_id", "probe_id"], "left").where(F.coalesce("n", F.lit(0)) < k)
+    weak = Window.partitionBy("building_id").orderBy("qn", "point_id")
+    quiet = radio.select("building_id", "point_id", "x", "y", norm("readings").alias("qn")).withColumn("__k", F.row_number().over(weak)).where(F.col("__k") <= 2 * k)
+    apart = few.join(quiet, "building_id").join(near.select("building_id", "probe_id", "point_id"), ["building_id", "probe_id", "point_id"], "left_anti")
+    near = near.unionByName(apart.select("building_id", "probe_id", "point_id", (F.col("pn") + F.col("qn")).alias("d2"), "x", "y"))
     rank = F.row_number().over(Window.partitionBy("building_id", "probe_id").orderBy(F.round("d2", 6), "point_id"))
     return near.withColumn("rank", rank).where(F.col("rank") <= k).groupBy("building_id", "probe_id").agg(F.avg("x").alias("x"), F.avg("y").alias("y"), F.min("d2").alias("d2"))

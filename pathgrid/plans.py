@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathgrid import cluster, locate, mapgen, mapping, metrics, motion, registry, signal, views
+from pathgrid import cluster, locate, mapgen, mapping, metrics, motion, registry, signal, views, world
 from pathgrid.embed import graph, solve
 from pathgrid.functions import rounded
 from pathgrid.oracles import deg, r6, sql
@@ -128,6 +128,16 @@ def _(spark, sf):
     return edges(spark, sf, variant="any").select("building_id", "src", "dst", "edge_id", rounded("dx").alias("dx"), rounded("dy").alias("dy"))
 
 
+@query("view_floor", f"SELECT CAST(0 AS INTEGER) AS building_id, CAST(n_nationkey AS BIGINT) AS anchor_id, {r6('n_nationkey % 5 * CAST(260 AS DOUBLE) / 28')} AS x, {r6('n_nationkey // 5 * CAST(260 AS DOUBLE) / 28')} AS y FROM nation")
+def _(spark, sf):
+    return world.anchors(table(spark, sf, "nation")).select("building_id", "anchor_id", rounded("x").alias("x"), rounded("y").alias("y"))
+
+
+@query("view_corridors", "SELECT CAST(n_nationkey AS BIGINT) AS a, CAST(n_nationkey + 1 AS BIGINT) AS b FROM nation WHERE n_nationkey % 5 < 4 UNION ALL SELECT CAST(n_nationkey AS BIGINT), CAST(n_nationkey + 5 AS BIGINT) FROM nation WHERE n_nationkey % 5 IN (0, 4) AND n_nationkey < 20")
+def _(spark, sf):
+    return world.segments(table(spark, sf, "nation"))
+
+
 @query("view_fingerprints", f"SELECT fp_id, emitter, dim, {r6('v')} AS v FROM fp_neigh")
 def _(spark, sf):
     fp = views.fingerprints(table(spark, sf, "embeddings"))
@@ -179,6 +189,12 @@ def _(spark, sf):
     return signal.raw_peak_sightings(scans(spark, sf))
 
 
+@query("raw_peak_neighbours", """WITH p AS (SELECT walk_id, emitter, min(seq) AS peak_seq FROM (SELECT *, max(rss_c) OVER (PARTITION BY walk_id, emitter) AS m FROM scans) WHERE rss_c = m GROUP BY walk_id, emitter)
+SELECT p.walk_id, p.emitter, p.peak_seq, s.heard AS nb, arg_max(s.rss_c, s.seq) AS rss_c FROM p JOIN scans s ON s.walk_id = p.walk_id AND s.seq BETWEEN p.peak_seq - 4 AND p.peak_seq + 4 AND s.seq <> p.peak_seq AND s.heard <> p.emitter GROUP BY p.walk_id, p.emitter, p.peak_seq, s.heard""")
+def _(spark, sf):
+    return signal.face_value_neighbours(scans(spark, sf))
+
+
 _DIRECTED = f"walk_id, emitter, peak_seq, {r6('d_in', 4)} AS d_in, {r6('d_out', 4)} AS d_out, {r6('r_in', 4)} AS r_in, {r6('r_out', 4)} AS r_out"
 
 
@@ -403,9 +419,14 @@ def _(spark, sf):
     return solve.vector_spring_spread(edges(spark, sf, 10, "any"))
 
 
-@query("exact_layout")
+#: The least-squares layout is the fixed point of the damped steps; the twin takes 3,000 of them.
+@query("exact_layout", f"""SELECT building_id, node_id, {r6('x - avg(x) OVER (PARTITION BY building_id)', 2)} AS x, {r6('y - avg(y) OVER (PARTITION BY building_id)', 2)} AS y FROM (WITH RECURSIVE steps_to(building_id, node_id, x, y, k) AS (
+  SELECT building_id, node_id, x, y, 0 FROM vs0 UNION ALL
+  SELECT e.building_id, e.node_id, sum(e.a * p.x) + any_value(c.cx), sum(e.a * p.y) + any_value(c.cy), any_value(p.k) + 1 FROM steps_to p JOIN affine e ON e.building_id = p.building_id AND e.nb = p.node_id JOIN affine_c c ON c.building_id = e.building_id AND c.node_id = e.node_id
+  WHERE p.k < 3000 GROUP BY e.building_id, e.node_id) SELECT * FROM steps_to WHERE k = 3000)""")
 def _(spark, sf):
-    return solve.embed(edges(spark, sf), "exact")
+    placed = graph.fix_translation(solve.embed(edges(spark, sf), "exact"))
+    return placed.select("building_id", "node_id", rounded("x", 2).alias("x"), rounded("y", 2).alias("y"))
 
 
 @query("scalar_spring_settled")
@@ -413,6 +434,17 @@ def _(spark, sf):
     return solve.embed(edges(spark, sf, 10), "scalar", init="random", max_iter=500_000)
 
 
+@query("anchor_free_phases")
+def _(spark, sf):
+    """What each phase of the anchor-free baseline gives: its polar start, springs from a scattered start, and both."""
+    e, out = checkpointed(edges(spark, sf, 10)), None
+    for name, options in (("start only", {"phase": "first"}), ("springs only", {"phase": "second", "init": "random"}), ("both", {})):
+        c = checkpointed(solve.embed(e, "anchor_free", max_iter=500_000, **options))
+        g = metrics.ger(c, truth(spark, sf)).join(c.groupBy("building_id").agg(F.max("iterations").alias("iterations")), "building_id").select(F.lit(name).alias("phases"), "building_id", "iterations", "ger")
+        out = g if out is None else out.union(g)
+    return out
+
+
 @query("anchor_free_settled")
 def _(spark, sf):
     return solve.embed(edges(spark, sf, 10), "anchor_free", max_iter=500_000)
@@ -623,6 +655,12 @@ def _(spark, sf):
     return metrics.center_offset(own, "setting", x="x_dr", y="y_dr").select("node_id", "setting_a", "setting_b", rounded("offset", 3).alias("offset_m"))
 
 
+@query("center_offset_cdf", "SELECT offset_m, CAST(sum(n) OVER (ORDER BY offset_m) AS DOUBLE) / sum(n) OVER () AS share FROM (SELECT round(o, 1) + CAST(0 AS DOUBLE) AS offset_m, count(*) AS n FROM (SELECT sqrt(pow(a.x - b.x, 2) + pow(a.y - b.y, 2)) AS o FROM (SELECT node_id, walk_id % 3 AS s, avg(x_dr) AS x, avg(y_dr) AS y FROM noded GROUP BY ALL) a JOIN (SELECT node_id, walk_id % 3 AS s, avg(x_dr) AS x, avg(y_dr) AS y FROM noded GROUP BY ALL) b ON a.node_id = b.node_id AND a.s < b.s) GROUP BY 1)")
+def _(spark, sf):
+    own = noded(spark, sf).withColumn("setting", F.col("walk_id") % 3)
+    return metrics.cdf(metrics.center_offset(own, "setting", x="x_dr", y="y_dr").select(rounded("offset", 1).alias("offset_m")), "offset_m")
+
+
 _GDM = "SELECT a.node_id AS a, b.node_id AS b, abs(sqrt(pow(s.x - t.x, 2) + pow(s.y - t.y, 2)) - sqrt(pow(a.x - b.x, 2) + pow(a.y - b.y, 2))) AS gdm FROM spring_nodes a JOIN spring_nodes b ON a.building_id = b.building_id AND a.node_id < b.node_id JOIN start_positions s ON s.node_id = a.node_id JOIN start_positions t ON t.node_id = b.node_id"
 
 

@@ -27,13 +27,15 @@ def ship(spark: SparkSession) -> SparkSession:
 def checkpointed(df: DataFrame, eager: bool = True) -> DataFrame:
     """Cut the lineage through reliable storage (never executor-local blocks).
 
-    The folder is the one in ``spark.checkpoint.dir``; only where a session has none (tests, a laptop)
-    a folder under the warehouse is set.
+    The folder is the one in ``spark.checkpoint.dir``. Only a local session may have none: it gets one under its
+    warehouse. On a cluster that folder need not be shared, so there it is an error.
     """
     spark = df.sparkSession
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
         given = spark.conf.get("spark.checkpoint.dir", None)
+        if not given and not sc.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         sc.setCheckpointDir(given or spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_checkpoints")
     return df.checkpoint(eager=eager)
 

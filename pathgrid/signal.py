@@ -106,6 +106,14 @@ def raw_peak_sightings(scans: DataFrame) -> DataFrame:
     return scans.groupBy("walk_id", "emitter").agg(F.max(F.struct("rss_c", (-F.col("seq")).alias("s"))).alias("m")).select("walk_id", "emitter", (-F.col("m.s")).alias("peak_seq"), F.col("m.rss_c").alias("rss_c"))
 
 
+def face_value_neighbours(scans: DataFrame, half_window: int = 4, key: str = "heard") -> DataFrame:
+    """The neighbour set of the same baseline: the latest strength of each other emitter heard near the raw peak."""
+    p = raw_peak_sightings(scans).select(F.col("walk_id").alias("__w"), F.col("emitter").alias("__e"), "peak_seq")
+    s = scans.select("walk_id", "seq", F.col(key).alias("nb"), "rss_c")
+    near = p.join(s, (F.col("__w") == F.col("walk_id")) & F.col("seq").between(F.col("peak_seq") - half_window, F.col("peak_seq") + half_window) & (F.col("seq") != F.col("peak_seq")) & (F.col("nb") != F.col("__e")))
+    return near.groupBy("walk_id", F.col("__e").alias("emitter"), "peak_seq", "nb").agg(F.max_by("rss_c", "seq").alias("rss_c"))
+
+
 def with_directions(points: DataFrame, steps: DataFrame) -> DataFrame:
     """Adds mean heading in and out, their resultants, and whether all of it was walked.
 

@@ -97,6 +97,9 @@ def test_positions_in_time_and_fingerprints(spark):
     radio = spark.createDataFrame([(0, 1, 0.0, 0.0, {"a": -51.0, "b": -69.0}), (0, 2, 9.0, 9.0, {"a": -80.0}), (0, 3, 4.0, 0.0, {"a": -55.0, "b": -75.0})], "building_id int, point_id long, x double, y double, readings map<string,double>")
     assert locate.locate_by_fingerprint(probes, radio, 1).first()["x"] == 0.0
     assert locate.locate_by_fingerprint(probes, radio, 2).first()["x"] == 2.0
+    alone = spark.createDataFrame([(0, 7, {"z": -50.0})], "building_id int, probe_id long, readings map<string,double>")
+    got = locate.locate_by_fingerprint(alone, radio, 1).collect()
+    assert [(r["probe_id"], r["x"]) for r in got] == [(7, 9.0)]  # shares no emitter: the weakest point
 
 
 def test_measures(spark):

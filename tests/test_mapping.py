@@ -242,3 +242,32 @@ def test_bucketed_tables_join_without_an_exchange(spark):
         assert "Exchange" not in plan and one.join(two, "walk_id").count() == 20_000
     finally:
         spark.sql("DROP TABLE pg_bucketed")
+
+
+def test_walking_patterns_around_one_emitter(spark):
+    """Straight past it, two parallel corridors, two turns at it, and two U-turns: five landmarks and two errors."""
+    line = lambda x0, y0, x1, y1, n=30: [(x0 + (x1 - x0) * i / n, y0 + (y1 - y0) * i / n) for i in range(n)]
+    patterns = {
+        1: line(-15, 3, 15, 3), 2: line(-6, -15, -6, 15), 3: line(6, -15, 6, 15), 4: line(-15, 3, 0, 3, 20) + line(0, 3, 0, 18, 20),
+        5: line(0, 18, 0, 3, 20) + line(0, 3, 15, 3, 20), 6: line(-15, 3, -3, 3, 20) + line(-3, 3, -15, 3, 20), 7: line(-6, -15, -6, -4, 20) + line(-6, -4, -6, -15, 20),
+    }
+    aps = {"ap1": (0.0, 0.0), "ap2": (-16.0, 0.0), "ap3": (16.0, 0.0)}
+    scans, steps = [], []
+    for pattern, path in patterns.items():
+        for again in range(3):
+            walk = pattern * 10 + again
+            for i, (x, y) in enumerate(path):
+                px, py = path[i - 1] if i else (2 * x - path[1][0], 2 * y - path[1][1])
+                steps.append((0, walk, walk * 1000 + i, i, float(np.degrees(np.arctan2(x - px, y - py)) % 360), 1.8, "walking"))
+                for name, (ax, ay) in aps.items():
+                    rss = -40 - 30 * np.log10(max(1.0, np.hypot(x - ax, y - ay))) - again * 3  # receivers of other gain
+                    if rss + again * 3 > -76 or name == "ap1":
+                        scans.append((0, walk, walk * 1000 + i, i, name, name, int(rss * 100), i + 1))
+    at = lambda df: df.withColumn("ts", F.timestamp_seconds(F.lit(1_700_000_000) + F.col("k") * 2)).drop("k")
+    sweeps = at(spark.createDataFrame(scans, "building_id int, walk_id long, scan_id long, k int, emitter string, heard string, rss_c long, seq int"))
+    moves = at(spark.createDataFrame(steps, "building_id int, walk_id long, scan_id long, k int, heading_deg double, cadence_hz double, motion string"))
+    found = signal.detect_sightings(sweeps, moves, half_window=1, key="emitter").where("emitter = 'ap1'").cache()
+    assert {r["walk_id"] // 10 for r in found.collect()} == {1, 2, 3, 4, 5}  # both U-turns are gone
+    groups = lambda identity: {frozenset(w // 10 for w in r["w"]) for r in cluster.identify(found, identity).groupBy("node_id").agg(F.collect_set("walk_id").alias("w")).collect()}
+    assert groups("direction") == {frozenset(x) for x in ({1}, {2, 3}, {4}, {5})}
+    assert groups("full") == {frozenset(x) for x in ({1}, {2}, {3}, {4}, {5})}
