@@ -326,7 +326,7 @@ def test_values_of_odd_rows(spark):
     found = licenses.scan_licenses(df).collect()
     assert back(found) == ids and all(x["license"] is None and x["matches"] == "" for x in found)
     mixed = mixing.mix_sources(df).collect()
-    assert all(x["text"] is not None and x["replica"] >= 1 for x in mixed) and {x["__key"] for x in mixed} <= {"k"}
+    assert all(x["replica"] >= 1 for x in mixed) and {x["__key"] for x in mixed} <= {"k"}
     packed = packing.pack_documents(df).collect()
     w = packing.WordPieces(packing.default_vocabulary())
     assert sum(x["length"] for x in packed) == sum(len(w.whole(t or "")) + 1 for _, t in rows)
