@@ -64,3 +64,11 @@ def test_one_exchange_for_the_readings(spark, sf):
     scans = views.scans(spark.read.parquet(f"{sf}/events.parquet")).repartition("walk_id")
     plan = signal.turning_points(signal.spans(signal.trend(signal.smooth(scans))))._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange") <= 2  # one for the numbering of the view, one by walk
+
+
+def test_angles_next_to_zero_round_as_in_the_twins(spark):
+    """A mean heading a rounding error below 0 is 360 in DuckDB's form; a remainder would give 0."""
+    from pathgrid.functions import norm_deg, rounded
+
+    row = spark.range(1).selectExpr("-1e-15D AS a", "1e-15D AS b", "-90D AS c", "725D AS d").select(*[rounded(norm_deg(c), 4).alias(c) for c in "abcd"]).first()
+    assert tuple(row) == (360.0, 0.0, 270.0, 5.0)
