@@ -17,7 +17,8 @@ holds together through its closest pairs. Buckets are first worked off where the
 only rows that no forwarded row surely resembles go on to meet those of other tasks, ``FORWARD`` at most from
 each 50,000 rows. That is a first pass and only saves work: a second one compares, in every bucket of over
 ``SMALL`` different texts, all rows of different classes found so far, so no tie between classes is left out.
-Its buckets are cut into blocks, so that no task holds a whole one.
+Its buckets are cut into blocks, so that no task holds a whole one, and pairs are checked inside the block where
+they meet: only links that join classes leave it.
 
 Defined results: null text counts as empty; texts without words are equal only to equal texts; a class id is
 the least doc_id of the class (null only if it has none).
@@ -29,6 +30,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -43,6 +45,7 @@ COMMON, LEAST_WEIGHT = 0.02, 0.5
 MAYBE, SURELY = THRESHOLD - 0.15, THRESHOLD + 0.07  # estimates have a standard deviation of 0.037
 SMALL, NEAREST, FORWARD, CHUNK = 32, 5, 256, 2048
 SALTS = 64
+BLOCK = 16_000_000  # characters of each side of a block in the second pass
 MOST_BROADCAST = 500_000  # large buckets; a row is a bucket's key, its sizes and a text's key
 _LOW = _U((1 << 48) - 1)
 
@@ -74,36 +77,61 @@ class Weights:
         return tf * np.where(self.keys[at] == h, np.minimum(self.idf[at], 1), 1)
 
 
-def common_runs(docs: DataFrame, block: int = 500) -> Weights:
-    """Document frequencies of the runs that more than about ``COMMON`` of the documents hold.
+def common_runs(docs: DataFrame, block: int = 2000) -> Weights:
+    """Exact document frequencies of the runs that at least ``COMMON`` of the documents hold.
 
-    Lossy counting: a task drops, block by block, what cannot be common in it; the counts left are added up.
-    At most (mean runs of a document) / COMMON hashes reach the driver.
+    Two passes over the texts. The first counts within blocks of documents and forwards what half of ``COMMON`` of a block
+    holds (its count less what a run that is not forwarded may have): a run that is common over all stays above the bound
+    that these sums leave. The second counts each of those runs in every document, so nothing is estimated or left out.
+    About (mean runs of a document) / COMMON * 2 hashes at most reach the driver.
     """
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys, counts, n, since = np.zeros(0, _U), np.zeros(0, np.int64), 0, 0
+    def least(n: int) -> int:  # less one it is below COMMON * n, so a common run is forwarded by one block at least
+        return max(int(np.ceil(n * COMMON / 2)), 2 if n * COMMON > 1 else 1)
+
+    def forward(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[np.ndarray] = []
+        n = runs = 0
+
+        def work() -> pa.RecordBatch:
+            keys, counts = np.unique(np.concatenate(held), return_counts=True)
+            more = counts - (least(n) - 1)
+            left = more > 0
+            held.clear()
+            out = [np.append(keys[left].astype(np.int64), -1), np.append(more[left], least(n) - 1), np.append(np.zeros(left.sum(), np.int64), n)]
+            return pa.RecordBatch.from_arrays([pa.array(x) for x in out], ["run", "n", "docs"])
+
         for batch in batches:
             for a, b, texts in text_chunks(batch.column(0)):
-                _, h, _ = weighted_sets(texts)
-                new, c = np.unique(h, return_counts=True)
-                if b - a >= 50:
-                    new, c = new[c > 1], c[c > 1]
-                keys, where = np.unique(np.concatenate([keys, new]), return_inverse=True)
-                counts = np.bincount(where, np.concatenate([counts, c]), minlength=len(keys)).astype(np.int64)
-                n, since = n + b - a, since + b - a
-                if since >= block:
-                    left = counts >= max(2, n * COMMON / 4)
-                    keys, counts, since = keys[left], counts[left], 0
-        left = counts >= max(2, n * COMMON / 2)
-        yield pa.RecordBatch.from_arrays([pa.array(np.append(keys[left].astype(np.int64), -1)), pa.array(np.append(counts[left], n))], ["run", "n"])
-
-    found = checkpointed(docs.select("text").mapInArrow(run, "run long, n long").groupBy("run").agg(F.sum("n").alias("n")))
+                held.append(weighted_sets(texts)[1])
+                n, runs = n + b - a, runs + len(held[-1])
+                if n >= block or (runs >= 4_000_000 and n * COMMON > 1):
+                    yield work()
+                    n = runs = 0
+        if n:
+            yield work()
+
+    found = checkpointed(docs.select("text").mapInArrow(forward, "run long, n long, docs long").groupBy("run").agg(F.sum("n").alias("n"), F.sum("docs").alias("docs")))
     total = found.where("run = -1").first()
-    if total is None or not total["n"]:
+    if total is None:
         return Weights(np.zeros(0, _U), np.zeros(0))
-    rows = found.where((F.col("run") >= 0) & (F.col("n") >= COMMON * total["n"])).toPandas()
-    return Weights(rows["run"].to_numpy(np.int64).astype(_U), rows["n"].to_numpy(np.float64) / total["n"])
+    maybe = found.where((F.col("run") >= 0) & (F.col("n") + total["n"] >= COMMON * total["docs"])).select("run").toPandas()["run"].to_numpy(np.int64).astype(_U)
+    maybe.sort()
+    if not len(maybe):
+        return Weights(maybe, np.zeros(0))
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts = np.zeros(len(maybe), np.int64)
+        for batch in batches:
+            for _, _, texts in text_chunks(batch.column(0)):
+                h = weighted_sets(texts)[1]
+                at = np.minimum(np.searchsorted(maybe, h), len(maybe) - 1)
+                counts += np.bincount(at[maybe[at] == h], minlength=len(maybe))
+        some = np.flatnonzero(counts)
+        yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(counts[some])], ["run", "n"])
+
+    rows = docs.select("text").mapInArrow(count, "run long, n long").groupBy("run").agg(F.sum("n").alias("n")).where(F.col("n") >= COMMON * total["docs"]).toPandas()
+    return Weights(maybe[rows["run"].to_numpy(np.int64)], rows["n"].to_numpy(np.float64) / total["docs"])
 
 
 def _uniform(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -192,6 +220,33 @@ def _estimates(part: np.ndarray, sketch: np.ndarray) -> np.ndarray:
     return (equal / np.float32(BINS) - np.float32(1 / 16)) / np.float32(1 - 1 / 16)
 
 
+_ZEROS = np.array([(x & 15 == 0) + (x < 16) for x in range(256)], np.uint8)
+
+
+def link_small(sketch: np.ndarray, order: np.ndarray, first: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of rows that may be similar, of all buckets of 2 to ``SMALL`` rows: those at ``order[first : first + size]``."""
+    left, right = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    for n in range(2, SMALL + 1):
+        at = first[size == n]
+        i, j = np.triu_indices(n, 1)
+        step = max(1, 200_000 // len(i))
+        for begin in range(0, len(at), step):
+            some = at[begin : begin + step, None]
+            x, y = order[some + i].ravel(), order[some + j].ravel()
+            equal = _ZEROS[sketch[x] ^ sketch[y]].sum(1, dtype=np.int64)
+            ok = (equal / BINS - 1 / 16) / (1 - 1 / 16) >= MAYBE
+            left.append(x[ok])
+            right.append(y[ok])
+    return np.concatenate(left), np.concatenate(right)
+
+
+def _distinct(pairs: np.ndarray) -> np.ndarray:
+    """Each unordered pair of numbers below 2^31 once, the lesser first."""
+    low, high = pairs.min(1, initial=1 << 31), pairs.max(1, initial=0)
+    code = np.unique(low << 31 | high)
+    return np.stack([code >> 31, code & ((1 << 31) - 1)], 1)
+
+
 def link_bucket(sketch: np.ndarray) -> tuple[list[int], list[tuple[int, int]]]:
     """Rows of one bucket that go on to meet others, and pairs that may be similar."""
     n = len(sketch)
@@ -221,7 +276,7 @@ def link_bucket(sketch: np.ndarray) -> tuple[list[int], list[tuple[int, int]]]:
 
 
 def signatures(docs: DataFrame, weights: Weights) -> DataFrame:
-    """__key, sketch and bands of each distinct text with words, with and (if they differ) without weights. ``docs``: __key (binary), text."""
+    """__key, sketch, bands and bytes of each distinct text with words, with and (if they differ) without weights. ``docs``: __key (binary), text."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -231,10 +286,11 @@ def signatures(docs: DataFrame, weights: Weights) -> DataFrame:
                 plain = np.arange(len(of)) >= n_weighted
                 bands = pa.ListArray.from_arrays(np.arange(len(s) + 1, dtype=np.int32) * BANDS, pa.array(band_keys(s).view(np.int64).ravel()))
                 small = pack_sketch(s).tobytes()
-                yield pa.RecordBatch.from_arrays([keys, pa.FixedSizeBinaryArray.from_buffers(pa.binary(SKETCH), len(s), [None, pa.py_buffer(small)]).cast(pa.binary()), bands, pa.array(plain)], ["__key", "sketch", "bands", "plain"])
+                length = pa.array(np.array([len(t) for t in texts], np.int64)[of])
+                yield pa.RecordBatch.from_arrays([keys, pa.FixedSizeBinaryArray.from_buffers(pa.binary(SKETCH), len(s), [None, pa.py_buffer(small)]).cast(pa.binary()), bands, pa.array(plain), length], ["__key", "sketch", "bands", "plain", "length"])
 
-    signed = docs.mapInArrow(sign, "__key binary, sketch binary, bands array<long>, plain boolean")
-    return signed.groupBy("__key", "plain").agg(F.first("sketch").alias("sketch"), F.first("bands").alias("bands"))
+    signed = docs.mapInArrow(sign, "__key binary, sketch binary, bands array<long>, plain boolean, length long")
+    return signed.groupBy("__key", "plain").agg(F.first("sketch").alias("sketch"), F.first("bands").alias("bands"), F.first("length").alias("length"))
 
 
 def _whole_groups(batches: Iterator[pa.RecordBatch], name: str) -> Iterator[pa.Table]:
@@ -263,29 +319,30 @@ def candidates(signed: DataFrame) -> DataFrame:
         def work() -> Iterator[pa.RecordBatch]:
             rows = pa.Table.from_batches(held)
             held.clear()
-            keys = rows.column(0).to_pylist()
-            sketch = np.frombuffer(b"".join(rows.column(1).to_pylist()), np.uint8).reshape(-1, SKETCH)
+            keys, packed = rows.column(0).combine_chunks(), rows.column(1).combine_chunks()
+            sketch = np.frombuffer(b"".join(packed.to_pylist()), np.uint8).reshape(-1, SKETCH)
             bands = np.concatenate([c.flatten().to_numpy() for c in rows.column(2).chunks]).view(_U).reshape(-1, BANDS)
-            links: set[tuple[int, int]] = set()
+            links = [np.zeros((0, 2), np.int64)]
             for j in range(BANDS):
                 order = np.argsort(bands[:, j], kind="stable")
                 key = bands[order, j]
                 first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
                 size = np.diff(np.append(first, len(key)))
+                links.append(np.stack(link_small(sketch, order, first, size), 1))
                 lead, weight = np.ones(len(key), bool), np.ones(len(key), np.int64)
-                for f, n in zip(first[size > 1].tolist(), size[size > 1].tolist(), strict=True):
+                for f, n in zip(first[size > SMALL].tolist(), size[size > SMALL].tolist(), strict=True):
                     own = order[f : f + n]
                     leaders, pairs = link_bucket(sketch[own])
                     lead[f : f + n] = False
                     lead[[f + i for i in leaders]] = True
                     weight[f + leaders[0]] += n - len(leaders)
-                    links.update((int(own[a]), int(own[b])) for a, b in pairs)
-                some = order[lead]
-                yield pa.RecordBatch.from_arrays([pa.array(key[lead].astype(np.int64)), pa.array([keys[i] for i in some.tolist()], pa.binary()), pa.array([sketch[i].tobytes() for i in some.tolist()], pa.binary()), pa.nulls(len(some), pa.binary()), pa.array(weight[lead])], ["band", "a", "sketch", "b", "n"])
-            if links:
-                x, y = zip(*sorted(links), strict=True)
-                spread = mix(np.arange(len(x), dtype=_U)).astype(np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(spread), pa.array([keys[i] for i in x], pa.binary()), pa.nulls(len(x), pa.binary()), pa.array([keys[i] for i in y], pa.binary()), pa.array(np.zeros(len(x), np.int64))], ["band", "a", "sketch", "b", "n"])
+                    links.append(own[np.array(pairs, np.int64).reshape(-1, 2)])
+                some = pa.array(order[lead])
+                yield pa.RecordBatch.from_arrays([pa.array(key[lead].astype(np.int64)), keys.take(some), packed.take(some), pa.nulls(len(some), pa.binary()), pa.array(weight[lead])], ["band", "a", "sketch", "b", "n"])
+            found = _distinct(np.concatenate(links))
+            if len(found):
+                spread = mix(np.arange(len(found), dtype=_U)).astype(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(spread), keys.take(pa.array(found[:, 0])), pa.nulls(len(found), pa.binary()), keys.take(pa.array(found[:, 1])), pa.array(np.zeros(len(found), np.int64))], ["band", "a", "sketch", "b", "n"])
 
         n = 0
         for batch in batches:
@@ -300,72 +357,124 @@ def candidates(signed: DataFrame) -> DataFrame:
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Rows sorted by band: links pass, leaders of one band are compared."""
         for rows in _whole_groups(batches, "band"):
-            a, b = rows.column("a").to_pylist(), rows.column("b").to_pylist()
-            out = [(x, y) for x, y in zip(a, b, strict=True) if y is not None]
-            at = np.array([i for i, y in enumerate(b) if y is None], np.int64)
-            band, weight = rows.column("band").to_numpy()[at], rows.column("n").to_numpy()[at]
+            passed = rows.filter(pc.is_valid(rows.column("b")))
+            out = set(zip(passed.column("a").to_pylist(), passed.column("b").to_pylist(), strict=True))
+            led = rows.filter(pc.is_null(rows.column("b")))
+            band, weight = led.column("band").to_numpy(), led.column("n").to_numpy()
             first = np.flatnonzero(np.concatenate([[True], band[1:] != band[:-1]])) if len(band) else np.zeros(0, np.int64)
             size = np.diff(np.append(first, len(band)))
+            large = band[first][np.add.reduceat(weight, first) > SMALL] if len(band) else band
             many = size > 1
             if many.any():
-                sketches = rows.column("sketch").to_pylist()
-                for f, n in zip(first[many].tolist(), size[many].tolist(), strict=True):
-                    own = at[f : f + n].tolist()
-                    _, links = link_bucket(np.frombuffer(b"".join(sketches[i] for i in own), np.uint8).reshape(-1, SKETCH))
-                    out += [(a[own[i]], a[own[j]]) for i, j in links]
-            out = list({(x, y) if x < y else (y, x) for x, y in out if x != y})
-            large = band[first][np.add.reduceat(weight, first) > SMALL] if len(band) else band
-            none, nulls = pa.nulls(len(large), pa.binary()), pa.nulls(len(out), pa.int64())
-            yield pa.RecordBatch.from_arrays([pa.concat_arrays([pa.array([x for x, _ in out], pa.binary()), none]), pa.concat_arrays([pa.array([y for _, y in out], pa.binary()), none]), pa.concat_arrays([nulls, pa.array(large, pa.int64())])], ["a", "b", "band"])
+                own = led.filter(pa.array(np.repeat(many, size)))
+                keys, sketch = own.column("a").to_pylist(), np.frombuffer(b"".join(own.column("sketch").to_pylist()), np.uint8).reshape(-1, SKETCH)
+                size = size[many]
+                at = np.cumsum(size) - size
+                out.update((keys[i], keys[j]) for i, j in zip(*(x.tolist() for x in link_small(sketch, np.arange(len(keys)), at, size)), strict=True))
+                for f, n in zip(at[size > SMALL].tolist(), size[size > SMALL].tolist(), strict=True):
+                    _, links = link_bucket(sketch[f : f + n])
+                    out.update((keys[f + i], keys[f + j]) for i, j in links)
+            pairs = list({(x, y) if x < y else (y, x) for x, y in out if x != y})
+            none, nulls = pa.nulls(len(large), pa.binary()), pa.nulls(len(pairs), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.concat_arrays([pa.array([x for x, _ in pairs], pa.binary()), none]), pa.concat_arrays([pa.array([y for _, y in pairs], pa.binary()), none]), pa.concat_arrays([nulls, pa.array(large, pa.int64())])], ["a", "b", "band"])
 
     led = signed.select("__key", "sketch", "bands").mapInArrow(near_by, "band long, a binary, sketch binary, b binary, n long")
     return led.repartition("band").sortWithinPartitions("band").mapInArrow(meet, "a binary, b binary, band long").distinct()
 
 
 def in_large_buckets(signed: DataFrame, large: DataFrame) -> DataFrame:
-    """band, __key, sketch: the rows of the large buckets. ``large``: band."""
+    """band, __key, sketch, length: the rows of the large buckets. ``large``: band."""
     few = large.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST
-    return signed.select("__key", "sketch", F.explode("bands").alias("band")).join(F.broadcast(large) if few else large, "band")
+    return signed.select("__key", "sketch", "length", F.explode("bands").alias("band")).join(F.broadcast(large) if few else large, "band")
 
 
-def across(rows: DataFrame, roots: DataFrame, few: bool, nearest: int | None = None) -> DataFrame:
-    """Second pass: pairs a, b that share a large bucket, are of different classes so far and may be similar.
+def block_links(texts: list[str], code: np.ndarray, pairs: np.ndarray, weights: Weights, threshold: float) -> list[tuple[int, int]]:
+    """Links between similar texts of one block that join all the classes which its pairs join; at most one less than texts.
 
-    Of a bucket all rows outside its largest class meet all rows, block against block. With ``nearest`` each
-    of them keeps so many rows of a block: they join most classes, so that few pairs are left for a pass
-    without it. ``rows``: band, __key, sketch; ``roots``: node, root; ``few``: can buckets be broadcast?
+    ``pairs`` (rows of two text numbers) are checked exactly, those of one text at a time, unless links found before have
+    already joined their classes (``code``).
+    """
+    doc, h, count = weighted_sets(texts)
+    w = weights.of(h, count)
+    _, run = np.unique(h, return_inverse=True)
+    start = np.searchsorted(doc, np.arange(len(texts) + 1))
+    total, each = np.bincount(doc, w, len(texts)), np.diff(start)
+    own, label, out = np.zeros(len(run)), code.copy(), []
+    pairs = pairs[np.argsort(pairs[:, 0], kind="stable")]
+    left, first = np.unique(pairs[:, 0], return_index=True)
+    for p, f, e in zip(left.tolist(), first.tolist(), [*first[1:].tolist(), len(pairs)], strict=True):
+        others = pairs[f:e, 1]
+        mine = slice(start[p], start[p + 1])
+        own[run[mine]] = w[mine]
+        others = others[label[others] != label[p]]
+        for begin in range(0, len(others), 256):
+            q = others[begin : begin + 256]
+            q = q[label[q] != label[p]]
+            if not len(q):
+                continue
+            n = each[q]
+            of = np.repeat(np.arange(len(q)), n)
+            at = np.arange(n.sum()) + np.repeat(start[q] - (np.cumsum(n) - n), n)
+            mass = own[run[at]]
+            low, both = np.bincount(of, np.minimum(mass, w[at]), len(q)), np.bincount(of, mass > 0, len(q))
+            like = np.maximum(low / np.maximum(total[p] + total[q] - low, 1e-12), both / np.maximum(each[p] + n - both, 1))
+            for x in q[like >= threshold].tolist():
+                if label[x] != label[p]:
+                    out.append((p, x))
+                    label[label == label[x]] = label[p]
+        own[run[mine]] = 0
+    return out
+
+
+def across(rows: DataFrame, roots: DataFrame, few: bool, texts: DataFrame, weights: Weights, threshold: float = THRESHOLD) -> DataFrame:
+    """Second pass: links a, b of similar texts that share a large bucket and are of different classes so far.
+
+    Of a bucket all rows outside its largest class meet all rows, block against block, and a block has the texts: pairs are
+    estimated and checked where they meet, and only links that join classes leave it, one less than its texts at most. So
+    pairs of a large group never become rows. Blocks hold ``CHUNK`` texts and about ``BLOCK`` characters of each side.
+    ``rows``: band, __key, sketch, length; ``roots``: node, root; ``few``: can buckets be broadcast? ``texts``: __key, text.
     """
     named = rows.join(roots.select(F.col("node").alias("__key"), "root"), "__key", "left").withColumn("root", F.coalesce("root", "__key"))
-    parts = named.groupBy("band", "root").agg(F.count(F.lit(1)).alias("n"))
-    buckets = parts.groupBy("band").agg(F.sum("n").alias("all"), F.max(F.struct("n", "root")).alias("main")).where(F.col("all") > F.col("main.n"))
-    buckets = buckets.select("band", F.col("main.root").alias("main"), F.ceil(F.col("all") / CHUNK).alias("nj"), F.ceil((F.col("all") - F.col("main.n")) / CHUNK).alias("ni"))
+    parts = named.groupBy("band", "root").agg(F.count(F.lit(1)).alias("n"), F.sum("length").alias("m"))
+    buckets = parts.groupBy("band").agg(F.sum("n").alias("all"), F.sum("m").alias("chars"), F.max(F.struct("n", "root", "m")).alias("main")).where(F.col("all") > F.col("main.n"))
+    blocks = lambda n, m: F.ceil(F.greatest(n / CHUNK, m / BLOCK))
+    buckets = buckets.select("band", F.col("main.root").alias("main"), blocks(F.col("all"), F.col("chars")).alias("nj"), blocks(F.col("all") - F.col("main.n"), F.col("chars") - F.col("main.m")).alias("ni"))
     cells = """concat(transform(sequence(0L, ni - 1), x -> named_struct('i', x, 'j', pmod(h, nj), 'other', false)),
         IF(root = main, CAST(array() AS array<struct<i: bigint, j: bigint, other: boolean>>), transform(sequence(0L, nj - 1), x -> named_struct('i', pmod(h, ni), 'j', x, 'other', true))))"""
     placed = named.join(F.broadcast(buckets) if few else buckets, "band").withColumn("h", F.xxhash64("__key"))
     dealt = placed.select("band", "__key", "root", "sketch", F.explode(F.expr(cells)).alias("c"))
-    dealt = dealt.select(F.xxhash64("band", "c.i", "c.j").alias("cell"), "__key", "root", "sketch", F.col("c.other").alias("other"))
+    dealt = dealt.select(F.xxhash64("band", "c.i", "c.j").alias("cell"), "__key", "root", "sketch", F.col("c.other").alias("other")).join(texts, "__key")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for table in _whole_groups(batches, "cell"):
-            cell, other = table.column("cell").to_numpy(), table.column("other").to_numpy()
-            keys, sketches, number = table.column("__key").to_pylist(), table.column("sketch").to_pylist(), {}
-            code = np.array([number.setdefault(r, len(number)) for r in table.column("root").to_pylist()], np.int64)
-            out: set[tuple[bytes, bytes]] = set()
+            cell = table.column("cell").to_numpy()
             first = np.flatnonzero(np.concatenate([[True], cell[1:] != cell[:-1]]))
             for f, e in zip(first.tolist(), [*first[1:].tolist(), len(cell)], strict=True):
-                left, right = f + np.flatnonzero(other[f:e]), f + np.flatnonzero(~other[f:e])
+                rows_ = table.slice(f, e - f)
+                other, keys = rows_.column("other").to_numpy(), rows_.column("__key").to_pylist()
+                left, right = np.flatnonzero(other), np.flatnonzero(~other)
                 if not len(left) or not len(right):
                     continue
-                a, b = (np.frombuffer(b"".join(sketches[i] for i in x.tolist()), np.uint8).reshape(-1, SKETCH) for x in (left, right))
+                sketch = np.frombuffer(b"".join(rows_.column("sketch").to_pylist()), np.uint8).reshape(-1, SKETCH)
+                roots_, text = {}, {}
+                row_class = np.array([roots_.setdefault(r, len(roots_)) for r in rows_.column("root").to_pylist()], np.int64)
+                of = np.array([text.setdefault(k, len(text)) for k in keys], np.int64)  # a text may be on both sides, with two sketches
+                found = [np.zeros((0, 2), np.int64)]
                 for begin in range(0, len(left), 256):
                     some = left[begin : begin + 256]
-                    alike = np.where(code[some][:, None] != code[right], _estimates(a[begin : begin + 256], b), -1)
-                    if nearest is not None and nearest < len(right):
-                        alike = np.where(alike >= np.partition(alike, -nearest, axis=1)[:, -nearest, None], alike, -1)
-                    for i, j in np.argwhere(alike >= MAYBE).tolist():
-                        x, y = keys[some[i]], keys[right[j]]
-                        out.add((x, y) if x < y else (y, x))
-            yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.binary()), pa.array([y for _, y in out], pa.binary())], ["a", "b"])
+                    i, j = np.nonzero((row_class[some][:, None] != row_class[right]) & (_estimates(sketch[some], sketch[right]) >= MAYBE))
+                    found.append(np.stack([of[some[i]], of[right[j]]], 1))
+                pairs = _distinct(np.concatenate(found))
+                if not len(pairs):
+                    continue
+                used, pairs = np.unique(pairs, return_inverse=True)
+                at = np.zeros(len(text), np.int64)
+                at[of] = np.arange(len(of))
+                strings = rows_.column("text").take(pa.array(at[used])).to_pylist()
+                names = list(text)
+                links = [(names[used[x]], names[used[y]]) for x, y in block_links(strings, row_class[at[used]], pairs.reshape(-1, 2), weights, threshold)]
+                if links:
+                    yield pa.RecordBatch.from_arrays([pa.array([min(x) for x in links], pa.binary()), pa.array([max(x) for x in links], pa.binary())], ["a", "b"])
 
     return dealt.repartition("cell").sortWithinPartitions("cell").mapInArrow(compare, "a binary, b binary").distinct()
 
@@ -441,23 +550,21 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD) -> tuple[DataFrame, D
     signed = checkpointed(signatures(own.select("__key", text.alias("text")), weights))
     found = checkpointed(candidates(signed))
 
-    def similar(pairs: DataFrame) -> DataFrame:
-        ends = pairs.select(F.col("a").alias("__key")).union(pairs.select(F.col("b").alias("__key"))).distinct()
+    def texts_of(ends: DataFrame) -> DataFrame:
         reps = keys.join(ends, "__key", "left_semi")
         involved = spare_copies(own.select(F.col("__key"), F.col("doc_id").cast("long").alias("__id"), text.alias("text")), hot)
-        involved = involved.join(reps, "__key").where(F.col("__id").eqNullSafe(F.col("__rep_id"))).select("__key", F.lit(True).alias("__rep"), "text")
-        return checkpointed(verified(involved, pairs, weights, threshold))
+        return involved.join(reps, "__key").where(F.col("__id").eqNullSafe(F.col("__rep_id"))).select("__key", "text")
 
-    roots = components(similar(found.where("a IS NOT NULL").select("a", "b")))
+    pairs = found.where("a IS NOT NULL").select("a", "b")
+    ends = pairs.select(F.col("a").alias("__key")).union(pairs.select(F.col("b").alias("__key"))).distinct()
+    roots = components(checkpointed(verified(texts_of(ends).withColumn("__rep", F.lit(True)), pairs, weights, threshold)))
     large = found.where("a IS NULL").select("band")
     n_large = large.count()
     if n_large:
         rows = checkpointed(in_large_buckets(signed, large))
-        for nearest in (1, None):
-            left_out = checkpointed(across(rows, roots, n_large <= MOST_BROADCAST, nearest))
-            if not left_out.limit(1).count():
-                break
-            roots = merged(roots, similar(left_out))
+        left_out = checkpointed(across(rows, roots, n_large <= MOST_BROADCAST, texts_of(rows.select("__key").distinct()), weights, threshold))
+        if left_out.limit(1).count():
+            roots = merged(roots, left_out)
     linked = roots.withColumnRenamed("node", "__key").join(keys, "__key")
     least = linked.groupBy("root").agg(F.min(F.struct(F.col("__rep_id").isNull().alias("n"), F.col("__rep_id").alias("i"), F.col("__key").alias("k"))).alias("m"))
     named = linked.join(least, "root").select("__key", F.col("m.i").alias("__class"), F.col("m.k").alias("__class_key"))

@@ -346,3 +346,44 @@ def test_mixing_draws_large_rates(spark):
     assert rate > 2 * mixing.MOST_RATE
     got = sorted(r["replica"] for r in mixing.mix_sources(df, {"big": 0.1, "rare": 0.9}).where("source = 'rare'").collect())
     assert got == list(range(1, len(got) + 1)) and abs(len(got) - rate) < 5 * rate**0.5
+
+
+def test_common_runs_are_counted_exactly(spark):
+    """A run spread unevenly over tasks has its whole count: 60 of 2,600 documents, most of them in one task."""
+    texts = [prose(40, 900 + i) for i in range(2600)]
+    for i in [*range(0, 40), *range(700, 2600, 95)]:
+        texts[i] += " five words in a row"
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartitionByRange(4, "doc_id")
+    weights = neardup.common_runs(df)
+    h, doc = shingle_hashes(texts, 5)
+    runs, n = np.unique(np.unique(np.stack([doc.astype(np.uint64), h >> np.uint64(16)], 1), axis=0)[:, 1], return_counts=True)
+    common = n >= neardup.COMMON * len(texts)
+    assert common.any() and weights.keys.tolist() == runs[common].tolist()
+    idf = np.maximum(neardup.LEAST_WEIGHT, np.log(len(texts) / n[common]) / np.log(1 / neardup.COMMON))
+    assert np.allclose(weights.idf, idf)
+
+
+def test_pairs_of_a_large_group_stay_in_their_block():
+    """Near copies 0.65 to 0.8 like one another give no rows, and similar ones one less than their number."""
+    r = random.Random(13)
+    base = prose(200, 41).split()
+    texts = []
+    for i in range(300):
+        v = list(base)
+        for at in r.sample(range(200), 5 if i < 250 else 1):
+            v[at] = f"own{i}x{at}"
+        texts.append(" ".join(v))
+    none = neardup.Weights(np.zeros(0, np.uint64), np.zeros(0))
+    i, j = np.triu_indices(300, 1)
+    w, plain = neardup.similarities([texts[x] for x in i], [texts[x] for x in j], none)
+    similar = set(zip(i[np.maximum(w, plain) >= 0.8].tolist(), j[np.maximum(w, plain) >= 0.8].tolist(), strict=True))
+    links = neardup.block_links(texts, np.arange(300), np.stack([i, j], 1), none, 0.8)
+    assert {tuple(sorted(x)) for x in links} <= similar and len(links) < 300 < len(similar)
+
+    def parts(edges):
+        label = list(range(300))
+        for a, b in edges:
+            label = [label[a] if x == label[b] else x for x in label]
+        return [label.index(x) for x in label]
+
+    assert parts(links) == parts(similar)
