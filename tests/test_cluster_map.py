@@ -110,3 +110,16 @@ def test_measures(spark):
     assert metrics.percentiles(metrics.sdm(line(got), line(truth), metrics.alignment(got, truth)), "sdm").first()["max"] < 1e-9
     q = metrics.cluster_quality(spark.createDataFrame([(1, 1), (1, 1), (2, 1), (2, 2)], "node_id long, true_id long")).first()
     assert q["purity"] == 0.75 and abs(q["f1"] - 2 * 1 / (2 + 3)) < 1e-9
+
+
+def test_closest_pairs_without_pair_rows(spark, sf):
+    """Parts of a block meet one another: the same as the least of all pairs, ties by ids."""
+    from pathgrid import cluster, plans
+
+    fp = plans.fingerprint_sightings(spark, sf)
+    twice = fp.union(fp.withColumn("sighting_id", F.col("sighting_id") + 1_000_000))
+    for df in (fp, twice):
+        show = lambda d: sorted((r["emitter"], r["a_id"], r["b_id"], round(r["dist"], 9)) for r in d.collect())
+        assert show(cluster.closest_pairs(df, rows=7)) == show(cluster.first_merge(cluster.neighbour_distance_pairs(df)))
+    plan = plans.QUERIES["first_merge"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "map_zip_with" not in plan
