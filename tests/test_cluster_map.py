@@ -123,3 +123,13 @@ def test_closest_pairs_without_pair_rows(spark, sf):
         assert show(cluster.closest_pairs(df, rows=7)) == show(cluster.first_merge(cluster.neighbour_distance_pairs(df)))
     plan = plans.QUERIES["first_merge"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert "map_zip_with" not in plan
+
+
+def test_loc_error_from_rounded_places(spark, tmp_path):
+    """Places are rounded to four digits before the error, as in the twin."""
+    from pathgrid import plans
+
+    rows = [(i, [1.0 if k == i // 2 % 64 else 0.0 for k in range(64)], 0) for i in range(400)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").write.parquet(str(tmp_path / "embeddings.parquet"))
+    plan = plans.QUERIES["loc_error"](spark, str(tmp_path))._jdf.queryExecution().optimizedPlan().toString()
+    assert "round(" in plan.split("HYPOT")[-1] and ", 4)" in plan
