@@ -391,8 +391,8 @@ def in_large_buckets(signed: DataFrame, large: DataFrame) -> DataFrame:
 def block_links(texts: list[str], code: np.ndarray, pairs: np.ndarray, weights: Weights, threshold: float) -> list[tuple[int, int]]:
     """Links between similar texts of one block that join all the classes which its pairs join; at most one less than texts.
 
-    ``pairs`` (rows of two text numbers) are checked exactly, those of one text at a time, unless links found before have
-    already joined their classes (``code``).
+    ``pairs`` (a matrix of booleans over the texts) are checked exactly, those of one text at a time, unless links found
+    before have already joined their classes (``code``).
     """
     doc, h, count = weighted_sets(texts)
     w = weights.of(h, count)
@@ -400,10 +400,8 @@ def block_links(texts: list[str], code: np.ndarray, pairs: np.ndarray, weights:
     start = np.searchsorted(doc, np.arange(len(texts) + 1))
     total, each = np.bincount(doc, w, len(texts)), np.diff(start)
     own, label, out = np.zeros(len(run)), code.copy(), []
-    pairs = pairs[np.argsort(pairs[:, 0], kind="stable")]
-    left, first = np.unique(pairs[:, 0], return_index=True)
-    for p, f, e in zip(left.tolist(), first.tolist(), [*first[1:].tolist(), len(pairs)], strict=True):
-        others = pairs[f:e, 1]
+    for p in np.flatnonzero(pairs.any(1)).tolist():
+        others = np.flatnonzero(pairs[p])
         mine = slice(start[p], start[p + 1])
         own[run[mine]] = w[mine]
         others = others[label[others] != label[p]]
@@ -459,20 +457,21 @@ def across(rows: DataFrame, roots: DataFrame, few: bool, texts: DataFrame, weigh
                 roots_, text = {}, {}
                 row_class = np.array([roots_.setdefault(r, len(roots_)) for r in rows_.column("root").to_pylist()], np.int64)
                 of = np.array([text.setdefault(k, len(text)) for k in keys], np.int64)  # a text may be on both sides, with two sketches
-                found = [np.zeros((0, 2), np.int64)]
+                like = np.zeros((len(text), len(text)), bool)  # a bit of a pair instead of two numbers: a block may have millions
                 for begin in range(0, len(left), 256):
                     some = left[begin : begin + 256]
                     i, j = np.nonzero((row_class[some][:, None] != row_class[right]) & (_estimates(sketch[some], sketch[right]) >= MAYBE))
-                    found.append(np.stack([of[some[i]], of[right[j]]], 1))
-                pairs = _distinct(np.concatenate(found))
-                if not len(pairs):
+                    i, j = of[some[i]], of[right[j]]
+                    like[np.minimum(i, j), np.maximum(i, j)] = True
+                used = np.flatnonzero(like.any(0) | like.any(1))
+                if not len(used):
                     continue
-                used, pairs = np.unique(pairs, return_inverse=True)
+                like = like[np.ix_(used, used)]
                 at = np.zeros(len(text), np.int64)
                 at[of] = np.arange(len(of))
                 strings = rows_.column("text").take(pa.array(at[used])).to_pylist()
                 names = list(text)
-                links = [(names[used[x]], names[used[y]]) for x, y in block_links(strings, row_class[at[used]], pairs.reshape(-1, 2), weights, threshold)]
+                links = [(names[used[x]], names[used[y]]) for x, y in block_links(strings, row_class[at[used]], like, weights, threshold)]
                 if links:
                     yield pa.RecordBatch.from_arrays([pa.array([min(x) for x in links], pa.binary()), pa.array([max(x) for x in links], pa.binary())], ["a", "b"])
 

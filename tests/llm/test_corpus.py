@@ -377,7 +377,7 @@ def test_pairs_of_a_large_group_stay_in_their_block():
     i, j = np.triu_indices(300, 1)
     w, plain = neardup.similarities([texts[x] for x in i], [texts[x] for x in j], none)
     similar = set(zip(i[np.maximum(w, plain) >= 0.8].tolist(), j[np.maximum(w, plain) >= 0.8].tolist(), strict=True))
-    links = neardup.block_links(texts, np.arange(300), np.stack([i, j], 1), none, 0.8)
+    links = neardup.block_links(texts, np.arange(300), np.triu(np.ones((300, 300), bool), 1), none, 0.8)
     assert {tuple(sorted(x)) for x in links} <= similar and len(links) < 300 < len(similar)
 
     def parts(edges):
