@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pathgrid import world
+from pyspark.sql import functions as F
+
+from pathgrid import locate, world
 from pathgrid.runtime import table
 
 
@@ -10,6 +12,28 @@ def test_rounds_are_dealt_to_all_tasks_and_not_taken_for_small(spark, sf):
     legs = world.rounds(table(spark, sf, "supplier"))
     assert legs.rdd.getNumPartitions() == int(spark.conf.get("spark.sql.shuffle.partitions"))
     few = legs.select("walk_id", "leg")
-    estimate = int(few._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    estimate = int(str(few._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     assert estimate >= 12 * few.count()
     assert legs.select("walk_id", "leg").distinct().count() == len(world.tour()) * table(spark, sf, "supplier").count()
+
+
+def test_probes_meet_all_points_without_a_row_for_any_pair(spark):
+    rows = [(0, i, float(i % 7), float(i % 5), {f"e{(i + j) % 9}": -40.0 - (i * (j + 3)) % 50 for j in range(3)}) for i in range(60)]
+    rows += [(1, 900, 1.0, 2.0, {"far": -60.0})]
+    points = spark.createDataFrame(rows, "building_id int, point_id long, x double, y double, readings map<string, double>")
+    probes = points.select("building_id", (F.col("point_id") * 3).alias("probe_id"), F.transform_values("readings", lambda _, v: v - 1.0).alias("readings"))
+    probes = probes.union(spark.createDataFrame([(0, 7, {"unknown": -50.0})], probes.schema))
+    found = locate.locate_by_fingerprint(probes, points, 3, rows=16)
+    got = {(r["building_id"], r["probe_id"]): (round(r["x"], 9), round(r["y"], 9)) for r in found.collect()}
+    for b, probe, own in [tuple(r) for r in probes.collect()]:
+        d = []
+        for _, i, x, y, m in [r for r in rows if r[0] == b]:
+            d2 = sum((v + 100) ** 2 for v in own.values()) + sum((v + 100) ** 2 for v in m.values()) - 2 * sum((own[e] + 100) * (m[e] + 100) for e in own.keys() & m.keys())
+            d.append((0 if own.keys() & m.keys() else 1, round(d2, 6), i, x, y))
+        shared = [e for e in d if e[0] == 0]
+        if len(shared) < 3:
+            quiet = sorted((sum((v + 100) ** 2 for v in m.values()), i) for c, i, _, _, m in rows if c == b)[:6]
+            shared += [e for e in d if e[0] == 1 and e[2] in {i for _, i in quiet}]
+        best = sorted(e[1:] for e in shared)[:3]
+        assert got[b, probe] == (round(sum(e[2] for e in best) / len(best), 9), round(sum(e[3] for e in best) / len(best), 9))
+    assert len(got) == probes.count()
