@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from pathgrid import locate, world
+from pathgrid import locate, signal, world
 from pathgrid.runtime import table
 
 
@@ -37,3 +37,19 @@ def test_probes_meet_all_points_without_a_row_for_any_pair(spark):
         best = sorted(e[1:] for e in shared)[:3]
         assert got[b, probe] == (round(sum(e[2] for e in best) / len(best), 9), round(sum(e[3] for e in best) / len(best), 9))
     assert len(got) == probes.count()
+
+
+def test_neighbours_are_looked_up_by_reading_number_and_points_are_made_once(spark):
+    readings = [(w, i, e, -4000 - (w * 7 + i * 31 + len(e) * 13) % 5000) for w in (1, 2) for i in range(1, 40) for e in ("a", "bb", "ccc") if (i * len(e) + w) % 4]
+    scans = spark.createDataFrame(readings, "walk_id long, seq int, heard string, rss_c long")
+    own = [(0, w, e, i, -50.5 - i) for w in (1, 2, 3) for e in ("a", "bb") for i in (1, 7, 20, 39)]
+    points = spark.createDataFrame(own, "building_id int, walk_id long, emitter string, peak_seq int, peak_dbm double")
+    found = signal.with_neighbours(points, scans, 2)
+    plan = str(found._jdf.queryExecution().optimizedPlan().toString())
+    assert plan.count("Join ") == 1 and "(__at#" in plan
+    assert found.columns == [*points.columns, "neigh"]
+    got = {(r["walk_id"], r["emitter"], r["peak_seq"]): r["neigh"] for r in found.collect()}
+    assert len(got) == len(own)
+    for _, w, e, i, peak in own:
+        latest = {h: r for v, s, h, r in readings if v == w and 0 < abs(s - i) <= 2 and h != e}  # in the order of seq
+        assert {k: round(v, 9) for k, v in got[w, e, i].items()} == {h: round(peak - r / 100, 9) for h, r in latest.items()}
