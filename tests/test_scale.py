@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import functions as F
 
-from pathgrid import locate, signal, world
+from pathgrid import cluster, locate, signal, world
 from pathgrid.runtime import table
 
 
@@ -53,3 +54,20 @@ def test_neighbours_are_looked_up_by_reading_number_and_points_are_made_once(spa
     for _, w, e, i, peak in own:
         latest = {h: r for v, s, h, r in readings if v == w and 0 < abs(s - i) <= 2 and h != e}  # in the order of seq
         assert {k: round(v, 9) for k, v in got[w, e, i].items()} == {h: round(peak - r / 100, 9) for h, r in latest.items()}
+
+
+def test_equal_sightings_are_one_row_of_the_linkage(monkeypatch):
+    rng = np.random.default_rng(3)
+    kinds = [{f"e{k}": float(v) for k, v in enumerate(rng.normal(0, 12, 4)) if rng.random() < 0.7} for _ in range(30)]
+    ids = rng.permutation(1200)[:300].astype(np.int64)
+    maps, peaks = [kinds[i % 30] for i in range(300)], np.array([-50.0 - i % 30 for i in range(300)])
+    seen = []
+    linkage = cluster.average_linkage
+    monkeypatch.setattr(cluster, "average_linkage", lambda d, *a: seen.append(len(d)) or linkage(d, *a))
+    got = cluster.cluster_block(maps, peaks, ids)
+    assert sum(seen) == 30
+    order = np.argsort(ids)
+    whole = linkage(cluster.distance_matrix([maps[i] for i in order], peaks[order]))
+    assert (got[order] == ids[order][whole]).all()
+    for rows in (0, 5, 12):  # no matrix, or one as soon as so few clusters are left
+        assert (cluster.cluster_block(maps, peaks, ids, matrix_rows=rows) == got).all()
