@@ -71,3 +71,19 @@ def test_equal_sightings_are_one_row_of_the_linkage(monkeypatch):
     assert (got[order] == ids[order][whole]).all()
     for rows in (0, 5, 12):  # no matrix, or one as soon as so few clusters are left
         assert (cluster.cluster_block(maps, peaks, ids, matrix_rows=rows) == got).all()
+
+
+def test_pairs_come_from_parts_of_a_block_dealt_to_all_tasks(spark):
+    rows = [(0, f"ap{i % 2}", i, -40.0 - i % 7, {f"e{(i + j) % 9}": float((i * (j + 3)) % 50) for j in range(i % 4)}) for i in range(90)]
+    seen = spark.createDataFrame(rows, "building_id int, emitter string, sighting_id long, peak_dbm double, neigh map<string,double>")
+    pairs = cluster.neighbour_distance_pairs(seen, rows=16)
+    plan = str(pairs._jdf.queryExecution().executedPlan().toString())
+    assert "FlatMapGroupsIn" in plan and "REPARTITION_BY_NUM" in plan
+    got = {(r["emitter"], r["a_id"], r["b_id"]): r["dist"] for r in pairs.collect()}
+    assert pairs.count() == len(got) == 2 * 45 * 44 // 2
+    for e in ("ap0", "ap1"):
+        own = [r for r in rows if r[1] == e]
+        d = cluster.distance_matrix([r[4] for r in own], np.array([r[3] for r in own]))
+        for x in range(45):
+            for y in range(x + 1, 45):
+                assert abs(got[e, own[x][2], own[y][2]] - d[x, y]) < 1e-12
