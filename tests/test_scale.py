@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import functions as F
 
-from pathgrid import cluster, locate, signal, world
+from pathgrid import cluster, experiments, locate, signal, walks, world
 from pathgrid.runtime import table
 
 
@@ -87,3 +87,43 @@ def test_pairs_come_from_parts_of_a_block_dealt_to_all_tasks(spark):
         for x in range(45):
             for y in range(x + 1, 45):
                 assert abs(got[e, own[x][2], own[y][2]] - d[x, y]) < 1e-12
+
+
+def test_sightings_of_whole_walks_are_those_of_the_readings_and_need_no_exchange(spark, sf):
+    steps = experiments.rounds(spark, sf)
+    aps = experiments.aps(spark, sf)
+    found = walks.sightings(steps, aps)
+    plan = str(found._jdf.queryExecution().executedPlan().toString())
+    assert plan.count("Exchange hashpartitioning") == 1 and "Sort" not in plan and "Window" not in plan
+    own = [f.split()[0] for f in walks.SIGHTINGS.split(", ")]
+    for steps, floors in ((steps, False), (experiments.whole_walks(world.two_floors(steps.where("round < 2").drop("round"))), True)):
+        got = {r["sighting_id"]: r.asDict() for r in walks.sightings(steps, aps, walking_only=floors).collect()}
+        moves = steps.where("motion = 'walking'") if floors else steps
+        want = {r["sighting_id"]: r.asDict() for r in experiments.sightings_of(moves, world.sweeps(steps, aps)).select(*own).collect()}
+        assert got.keys() == want.keys() and len(got) > 10
+        for k, r in want.items():
+            for c in own:
+                close = c in ("d_in", "d_out", "peak_dbm", "true_x", "true_y")
+                assert abs(got[k][c] - r[c]) < 1e-9 if close else got[k][c].keys() == r[c].keys() if c == "neigh" else got[k][c] == r[c]
+            assert all(abs(got[k]["neigh"][e] - v) < 1e-9 for e, v in r["neigh"].items())
+
+
+def test_small_blocks_share_arrow_batches_of_the_clustering(spark):
+    rows = [(i % 40, f"ap{i % 3}", i, -40.0 - i % 7, {f"e{(i + j) % 5}": float((i * (j + 3)) % 40) for j in range(i % 4)}) for i in range(400)]
+    seen = spark.createDataFrame(rows, "building_id int, emitter string, sighting_id long, peak_dbm double, neigh map<string,double>")
+    seen = seen.union(seen.sparkSession.createDataFrame([(7, "ap1", 999, -50.0, None)], seen.schema))
+    found = cluster.cluster(seen, block=("building_id", "emitter"))
+    assert "MapInArrow" in (plan := str(found._jdf.queryExecution().executedPlan().toString())) and "FlatMapGroups" not in plan
+    got = {r["sighting_id"]: r["node_id"] for r in found.collect()}
+    assert len(got) == len(rows) + 1
+    blocks: dict = {}
+    for r in [*rows, (7, "ap1", 999, -50.0, {})]:
+        blocks.setdefault(r[:2], []).append(r)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 7)  # blocks go over the ends of batches
+    try:
+        again = {r["sighting_id"]: r["node_id"] for r in found.collect()}
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    for own in blocks.values():
+        lab = cluster.cluster_block([r[4] for r in own], np.array([r[3] for r in own]), np.array([r[2] for r in own]))
+        assert [got[r[2]] for r in own] == [again[r[2]] for r in own] == lab.tolist()
