@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import functions as F
 
-from pathgrid import cluster, experiments, locate, signal, walks, world
+from pathgrid import cluster, experiments, locate, mapping, motion, signal, walks, world
 from pathgrid.runtime import table
 
 
@@ -127,3 +127,28 @@ def test_small_blocks_share_arrow_batches_of_the_clustering(spark):
     for own in blocks.values():
         lab = cluster.cluster_block([r[4] for r in own], np.array([r[3] for r in own]), np.array([r[2] for r in own]))
         assert [got[r[2]] for r in own] == [again[r[2]] for r in own] == lab.tolist()
+
+
+def test_a_survey_walks_all_variants_at_once_and_exchanges_no_records(spark, sf):
+    steps = experiments.rounds(spark, sf)
+    found = walks.sightings(steps, experiments.aps(spark, sf)).cache()
+    found = experiments.variants(found, steps.select("walk_id").distinct().crossJoin(spark.range(2).selectExpr("CAST(id AS INT) AS variant")).where("variant = 0 OR walk_id % 3 > 0"))
+    model = motion.fit_stride(world.stride_training(steps), ("user_id",)).cache()
+    built = experiments.survey(steps, found, experiments.CFG, model, experiments.VARIANTS)
+    own = built.sightings
+    passed = walks.passages(steps, own.join(built.coords, ["building_id", "node_id"]).select("walk_id", "seq_w", "node_id", "x", "y"), model, "linear", experiments.VARIANTS)
+    exchanged = [line for line in str(passed._jdf.queryExecution().executedPlan().toString()).splitlines() if "Exchange hashpartitioning(" in line]
+    assert exchanged and not any("seq_w, leg" in line or "heading" in line for line in exchanged)
+    members = own.select("walk_id").distinct().select((F.expr("walk_id div 100")).alias("walk_id"), (F.col("walk_id") % 100).cast("int").alias("variant"))
+    track = mapping.dead_reckoned(experiments.variants(steps, members), experiments.CFG, model).cache()
+    want = mapping.calibrated_track(own, track, built.coords, experiments.CFG).cache()
+    key = lambda r: (r["walk_id"], r["snippet"], r["seq_w"])
+    a, b = ({key(r): r for r in df.select("building_id", "walk_id", "snippet", "scan_id", "seq_w", "src", "dst", "x", "y").collect()} for df in (built.calibrated, want))
+    assert a.keys() == b.keys() and len(a) > 100
+    for k, r in b.items():
+        assert all(a[k][c] == r[c] for c in ("building_id", "scan_id", "src", "dst")) and abs(a[k]["x"] - r["x"]) < 1e-9 and abs(a[k]["y"] - r["y"]) < 1e-9
+    anchors, points = experiments.passages(want)
+    for ours, theirs, by in ((built.anchors, anchors, ("building_id", "anchor_id")), (built.samples, points, ("building_id", "a", "b", "i"))):
+        mean = {tuple(r[c] for c in by): (r["x"], r["y"]) for r in theirs.groupBy(*by).agg(F.avg("x").alias("x"), F.avg("y").alias("y")).collect()}
+        got = {tuple(r[c] for c in by): (r["x"], r["y"]) for r in ours.collect()}
+        assert got.keys() == mean.keys() and all(abs(p - q) < 1e-9 for k in mean for p, q in zip(got[k], mean[k], strict=True))
