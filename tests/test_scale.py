@@ -152,3 +152,12 @@ def test_a_survey_walks_all_variants_at_once_and_exchanges_no_records(spark, sf)
         mean = {tuple(r[c] for c in by): (r["x"], r["y"]) for r in theirs.groupBy(*by).agg(F.avg("x").alias("x"), F.avg("y").alias("y")).collect()}
         got = {tuple(r[c] for c in by): (r["x"], r["y"]) for r in ours.collect()}
         assert got.keys() == mean.keys() and all(abs(p - q) < 1e-9 for k in mean for p, q in zip(got[k], mean[k], strict=True))
+
+
+def test_readings_of_records_are_those_of_the_sweeps(spark, sf):
+    steps, aps = experiments.rounds(spark, sf).where("round < 2"), experiments.aps(spark, sf)
+    got = {r["scan_id"]: r["readings"] for r in walks.readings(steps, aps, ("scan_id",)).collect()}
+    want: dict = {}
+    for r in world.sweeps(steps, aps).select("scan_id", "emitter", "rss_c").collect():
+        want.setdefault(r["scan_id"], {})[r["emitter"]] = r["rss_c"] / 100
+    assert got == want and len(got) > 100
