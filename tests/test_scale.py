@@ -5,7 +5,8 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import functions as F
 
-from pathgrid import cluster, experiments, locate, mapping, motion, signal, walks, world
+from pathgrid import cluster, experiments, locate, mapping, motion, runtime, signal, walks, world
+from pathgrid.embed import graph
 from pathgrid.runtime import table
 
 
@@ -161,3 +162,25 @@ def test_readings_of_records_are_those_of_the_sweeps(spark, sf):
     for r in world.sweeps(steps, aps).select("scan_id", "emitter", "rss_c").collect():
         want.setdefault(r["scan_id"], {})[r["emitter"]] = r["rss_c"] / 100
     assert got == want and len(got) > 100
+
+
+def test_estimates_of_kept_tables_stay_small_over_the_rounds_of_a_loop(spark):
+    rows = spark.range(40).select((F.col("id") % 8).alias("k"), (F.col("id") * 3).alias("v"))
+    kept = runtime.checkpointed(rows.groupBy("k").agg(F.sum("v").alias("v")))
+    want = sorted(tuple(r) for r in kept.collect())
+    for _ in range(7):
+        kept = runtime.checkpointed(kept.join(kept.select("k", F.col("v").alias("w")), "k").join(kept.select("k", F.col("v").alias("u")), "k").select("k", F.expr("(u + v + w) div 3").alias("v")))
+        assert runtime.estimated_bits(kept) <= runtime.MOST_BITS
+    assert sorted(tuple(r) for r in kept.collect()) == want
+
+
+def test_parts_of_buildings_are_found_in_one_task_each(spark):
+    rng = np.random.default_rng(5)
+    edges = [(b, int(s), int(d)) for b in range(5) for s, d in rng.integers(0, 60, (35, 2)) * (b + 1) + 7]
+    edges += [(9, i, i + 1) for i in range(120)]  # a long chain
+    frame = spark.createDataFrame(edges, "building_id int, src long, dst long")
+    packed = graph.components(frame)
+    assert "FlatMapGroupsInPandas" in str(packed._jdf.queryExecution().executedPlan().toString())
+    got = sorted(tuple(r) for r in packed.collect())
+    assert got == sorted(tuple(r) for r in graph.components(frame, packed_pairs=60).collect()) == sorted(tuple(r) for r in graph.components(frame, packed_pairs=0).collect())
+    assert {p for b, _, p in got if b == 9} == {0} and packed.schema["node_id"].dataType.simpleString() == "bigint"
