@@ -184,3 +184,22 @@ def test_parts_of_buildings_are_found_in_one_task_each(spark):
     got = sorted(tuple(r) for r in packed.collect())
     assert got == sorted(tuple(r) for r in graph.components(frame, packed_pairs=60).collect()) == sorted(tuple(r) for r in graph.components(frame, packed_pairs=0).collect())
     assert {p for b, _, p in got if b == 9} == {0} and packed.schema["node_id"].dataType.simpleString() == "bigint"
+
+
+def test_sensitivities_are_looked_at_in_one_pass_over_the_records(spark, sf):
+    steps, aps = experiments.rounds(spark, sf).where("round < 6"), experiments.aps(spark, sf)
+    levels = (-72.0, -79.0, -100.0)
+    found = walks.sightings(steps, aps, levels)
+    assert str(found._jdf.queryExecution().executedPlan().toString()).count("MapInArrow") == 1
+    got = sorted((r.asDict() for r in found.collect()), key=lambda r: (r["variant"], r["sighting_id"]))
+    want = [r.asDict() | {"variant": k} for k, dbm in enumerate(levels) for r in sorted(walks.sightings(steps, aps, dbm).collect(), key=lambda r: r["sighting_id"])]
+    assert got == want and {r["variant"] for r in got} == {0, 1, 2}
+
+
+def test_sightings_at_one_record_come_in_the_order_of_their_nodes(spark):
+    own = [(0, 1, 10 * s, n) for s in (1, 2, 3) for n in (7, 3, 5, 9, 1)]
+    track = spark.createDataFrame([(1, 10 * s, s, float(s), -2.0 * s) for s in (1, 2, 3)], "walk_id long, scan_id long, seq_w int, x_dr double, y_dr double")
+    for rows in (own, own[::-1]):
+        seen = spark.createDataFrame(rows, "building_id int, walk_id long, scan_id long, node_id long")
+        moves = sorted((r["src"], r["dst"], r["dx"]) for r in motion.displacements(seen, track).collect())
+        assert moves == sorted([(a, b, 0.0) for a, b in ((1, 3), (3, 5), (5, 7), (7, 9))] * 3 + [(9, 1, 1.0)] * 2)
