@@ -203,3 +203,19 @@ def test_sightings_at_one_record_come_in_the_order_of_their_nodes(spark):
         seen = spark.createDataFrame(rows, "building_id int, walk_id long, scan_id long, node_id long")
         moves = sorted((r["src"], r["dst"], r["dx"]) for r in motion.displacements(seen, track).collect())
         assert moves == sorted([(a, b, 0.0) for a, b in ((1, 3), (3, 5), (5, 7), (7, 9))] * 3 + [(9, 1, 1.0)] * 2)
+
+
+def test_sightings_of_variants_leave_their_neighbours_at_the_clustering(spark, sf):
+    steps = experiments.rounds(spark, sf)
+    found = walks.sightings(steps, experiments.aps(spark, sf))
+    keep = ("building_id", "walk_id", "scan_id", "seq_w", "user_id")
+    slim = mapping.identify_nodes(found, experiments.CFG, keep=keep)
+    assert slim.columns == [*keep, "node_id"]
+    want = mapping.identify_nodes(found, experiments.CFG).select(*slim.columns)
+    got = sorted(tuple(r) for r in slim.collect())
+    assert got == sorted(tuple(r) for r in want.collect()) and len(got) > 10
+    members = steps.select("walk_id").distinct().withColumn("variant", F.lit(0))
+    built = experiments.survey(steps, experiments.variants(found, members), experiments.CFG, None, experiments.VARIANTS)
+    assert "neigh" not in built.sightings.columns
+    one, other = (sorted((r["building_id"] % 100, r["x"]) for r in experiments.only(built, {v: ""}).anchors.collect()) for v in (0, 1))
+    assert len(one) == built.anchors.count() and not other
